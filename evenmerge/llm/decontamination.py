@@ -66,7 +66,8 @@ class Canon:
 
     def __init__(self) -> None:
         self.cache: dict[str, int] = {}
-        self.rows: list[tuple[int, int, int, bool]] = []
+        self.table = np.zeros((1024, 3), np.uint64)
+        self.ends = np.zeros(1024, bool)
 
     def row(self, token: str) -> tuple[int, int, int, bool]:
         ends = token.rstrip("\"')]*#$%&»”")[-1:] in (".", "!", "?", ":")
@@ -87,26 +88,23 @@ class Canon:
         return inside, plain, after if after is not None else inside, ends
 
     def ids(self, tokens: list[str]) -> np.ndarray:
-        if len(self.rows) > CACHE:
-            self.cache.clear()
-            self.rows.clear()
         cache = self.cache
         try:
             return np.fromiter((cache[t] for t in tokens), dtype=np.int64, count=len(tokens))
         except KeyError:
-            for t in dict.fromkeys(tokens):
+            if len(cache) > CACHE:
+                cache.clear()
+            for t in tokens:
                 if t not in cache:
-                    cache[t] = len(self.rows)
-                    self.rows.append(self.row(t))
-            self.table = np.array([r[:3] for r in self.rows], dtype=np.uint64).reshape(-1, 3) if len(self.rows) < 4096 else self._grown()
-            self.ends = np.array([r[3] for r in self.rows], dtype=bool)
+                    n = len(cache)
+                    if n == len(self.ends):
+                        self.table = np.concatenate([self.table, np.zeros_like(self.table)])
+                        self.ends = np.concatenate([self.ends, np.zeros_like(self.ends)])
+                    inside, first, after, self.ends[n] = self.row(t)
+                    self.table[n] = inside, first, after
+                    cache[t] = n
             return np.fromiter((cache[t] for t in tokens), dtype=np.int64, count=len(tokens))
 
-    def _grown(self) -> np.ndarray:
-        have = getattr(self, "table", np.zeros((0, 3), np.uint64))
-        have = have if len(have) <= len(self.rows) else have[:0]
-        return np.concatenate([have, np.array([r[:3] for r in self.rows[len(have) :]], dtype=np.uint64).reshape(-1, 3)])
-
 
 def template(text: str | None, canon: Canon) -> tuple[np.ndarray, np.ndarray, list[str]]:
     """(codes, index of the raw token, raw tokens) of the canonical text."""
