@@ -52,7 +52,8 @@ GIVEN = frozenset("alice anna bob carl carlos carol charlie david diana emma eri
 _NUMBER = re.compile(r"[+-]?\d+(?:[.,:/]\d+)*")
 _GLUED = re.compile(r"(\d)([A-Za-z%]+)(?![A-Za-z0-9])")
 _EDGE = ".,;:!?\"'()[]{}<>|*#$€£&_=+/\\~`«»“”„…–—-"
-_MASK = np.uint64((1 << 64) - 1)
+_ENDS = frozenset(".!?:")
+_UNKNOWN = 0x3D4D51C2D82B14B1
 _NUM, _UNIT, _NAME = np.uint64(0x51ED270B9F1B3A01), np.uint64(0x7C3A1F0E44D2B903), np.uint64(0x2B8E1C5D90A7F605)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 
@@ -64,28 +65,36 @@ def _word_hash(word: str) -> int:
 class Canon:
     """Raw token -> (code in a sentence, code at its start, code after a number, ends a sentence); cached."""
 
-    def __init__(self) -> None:
+    def __init__(self, known: dict[str, int] | None = None) -> None:
+        """``known``: the items' words; any other word stands as one unknown that no window holds."""
         self.cache: dict[str, int] = {}
         self.table = np.zeros((1024, 3), np.uint64)
         self.ends = np.zeros(1024, bool)
+        self.known = known
+        self.words: dict[str, int] = {}
 
     def row(self, token: str) -> tuple[int, int, int, bool]:
-        ends = token.rstrip("\"')]*#$%&»”")[-1:] in (".", "!", "?", ":")
-        core = token.strip(_EDGE)
+        if token.isalpha():
+            core, ends = token, False
+        else:
+            ends = token.rstrip("\"')]*#$%&»”")[-1:] in _ENDS
+            core = token.strip(_EDGE)
+            if not core:
+                return (0, 0, int(_UNIT), False) if token == "%" else (0, 0, 0, ends)
+            if not core.isalpha() and _NUMBER.fullmatch(core.rstrip("%")):
+                return int(_NUM), int(_NUM), int(_NUM), ends
         low = core.lower()
-        if not core:
-            if token and token[-1] == "%":
-                return 0, 0, int(_UNIT), False
-            return 0, 0, 0, ends
-        if _NUMBER.fullmatch(core.rstrip("%")) or low in NUMBER_WORDS:
+        if low in NUMBER_WORDS:
             return int(_NUM), int(_NUM), int(_NUM), ends
-        plain = _word_hash(low)
-        after = int(_UNIT) if low in UNITS else None
-        if low in GIVEN and core[0].isupper():
+        if self.known is None:
+            plain = self.words[low] = _word_hash(low)
+        else:
+            plain = self.known.get(low, _UNKNOWN)
+        titled = core is not low and core[0].isupper() and len(core) > 1 and core[1:].islower()
+        if titled and low in GIVEN:
             return int(_NAME), int(_NAME), int(_NAME), ends
-        titled = core[0].isupper() and core[1:].islower() and len(core) > 1
         inside = int(_NAME) if titled else plain
-        return inside, plain, after if after is not None else inside, ends
+        return inside, plain, int(_UNIT) if low in UNITS else inside, ends
 
     def ids(self, tokens: list[str]) -> np.ndarray:
         cache = self.cache
@@ -168,13 +177,14 @@ class Index:
             self.places[h].append((n, k))
         self.windows += len(found)
 
-    def sealed(self) -> Index:
+    def sealed(self, known: dict[str, int]) -> Index:
         bits = max(16, (max(1, len(self.places)) * 16).bit_length())
         self.shift = np.uint64(64 - bits)
         self.filter = np.zeros(1 << bits, bool)
         keys = np.fromiter(self.places, dtype=np.uint64, count=len(self.places))
         self.filter[(keys * _BASE) >> self.shift] = True
         self.places = dict(self.places)
+        self.known = dict(known)
         return self
 
     def matches(self, text: str | None, canon: Canon) -> list[tuple[int, int, int, int, int]]:
@@ -222,9 +232,9 @@ def indexes(benchmark: DataFrame) -> Iterator[Index]:
     for row in benchmark.select("item_id", "text").toLocalIterator():
         block.add(row[0], row[1], canon)
         if block.windows >= BLOCK_WINDOWS:
-            yield block.sealed()
+            yield block.sealed(canon.words)
             block = Index()
-    yield block.sealed()
+    yield block.sealed(canon.words)
 
 
 def matches(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
@@ -234,7 +244,7 @@ def matches(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
         shared = spark.sparkContext.broadcast(index)
 
         def find(batches: Iterator[pd.DataFrame], shared=shared) -> Iterator[pd.DataFrame]:
-            block, canon = shared.value, Canon()
+            block, canon = shared.value, Canon(shared.value.known)
             for batch in batches:
                 rows = [(doc, block.items[item][0], block.items[item][1], covered, slots, start, end) for doc, text in zip(batch["doc_id"], batch["text"], strict=True) for item, covered, start, end, slots in block.matches(text, canon)]
                 frame = pd.DataFrame(rows, columns=["doc_id", "item_id", "windows", "matched", "slots", "start", "end"])
@@ -253,7 +263,7 @@ def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
         @F.pandas_udf("boolean")
         def clear(batches: Iterator[pd.Series], shared=shared) -> Iterator[pd.Series]:
-            block, canon = shared.value, Canon()
+            block, canon = shared.value, Canon(shared.value.known)
             for texts in batches:
                 yield pd.Series([not block.matches(t, canon) for t in texts], dtype=bool)
 
