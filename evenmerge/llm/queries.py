@@ -7,12 +7,14 @@ from evenmerge.llm.decontamination import op9_decontamination
 from evenmerge.llm.jaccard import op2_jaccard_join
 from evenmerge.llm.licenses import op5_license_scan
 from evenmerge.llm.mixing import op6_pivotal_mix
+from evenmerge.llm.pii import op4_pii
 from evenmerge.llm.toxicity import op10_toxicity
 from evenmerge.llm.urls import op3_url_filter
 
 QUERIES = {
     "op2_jaccard_join": op2_jaccard_join,
     "op3_url_filter": op3_url_filter,
+    "op4_pii": op4_pii,
     "op5_license_scan": op5_license_scan,
     "op6_pivotal_mix": op6_pivotal_mix,
     "op9_decontamination": op9_decontamination,
@@ -20,5 +22,6 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op4_pii": op4_pii,
     "op5_license_scan": licenses.oracle(),
 }
