@@ -255,19 +255,22 @@ def matches(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     return out.withColumn("coverage", F.col("matched") / F.col("windows"))
 
 
+def _clear(shared):
+    """Pandas UDF: text -> holds no item of the shared index."""
+
+    @F.pandas_udf("boolean")
+    def clear(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        block, canon = shared.value, Canon(shared.value.known)
+        for texts in batches:
+            yield pd.Series([not block.matches(t, canon) for t in texts], dtype=bool)
+
+    return clear
+
+
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents without an occurrence of any item, all columns as they are."""
-    spark = docs.sparkSession
     for index in indexes(benchmark):
-        shared = spark.sparkContext.broadcast(index)
-
-        @F.pandas_udf("boolean")
-        def clear(batches: Iterator[pd.Series], shared=shared) -> Iterator[pd.Series]:
-            block, canon = shared.value, Canon(shared.value.known)
-            for texts in batches:
-                yield pd.Series([not block.matches(t, canon) for t in texts], dtype=bool)
-
-        docs = docs.where(clear("text"))
+        docs = docs.where(_clear(docs.sparkSession.sparkContext.broadcast(index))("text"))
     return docs
 
 

@@ -38,7 +38,7 @@ from math import comb
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from evenmerge.llm.common import stage_table
@@ -344,31 +344,53 @@ def _verified(docs: DataFrame, classes: DataFrame, maybe: DataFrame, threshold:
     return grouped(dealt, ["root", "bi", "bj"]).mapInPandas(verify, "key binary, links bigint, root binary")
 
 
-def join(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
-    """One row per document: doc_id, n_links, component_id, kept.
-
-    ``n_links`` counts the other documents at least as similar as the threshold,
-    copies included; ``component_id`` is the smallest id reachable by links;
-    ``kept`` marks the one document of each component that has it.
-    """
+def labelled(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
+    """doc_id, th, key, n_links, component_id, chosen (doc_id, th of the one document that stands for the group)."""
     marks = stage_table(fingerprint(docs), "jaccard-marks")
     some = marks.where(F.col("key").isNotNull())
-    first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "th"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("no"), "doc_id", "th"))
     classes = some.groupBy("key").agg(first.alias("f"), F.count(F.lit(1)).alias("m"), F.first("sig").alias("sig"))
-    classes = stage_table(classes.select("key", F.col("f.doc_id").alias("doc_id"), F.col("f.th").alias("th"), "m", "sig"), "jaccard-classes")
+    classes = stage_table(classes.select("key", F.col("f.doc_id").alias("doc_id"), F.col("f.th").alias("th"), "m", "sig", "f"), "jaccard-classes")
     maybe = stage_table(components(_candidate_edges(classes, threshold, tolerance)), "jaccard-maybe")
     parts = stage_table(_verified(docs, classes, maybe, threshold, tolerance), "jaccard-links")
     linked = components(parts.select(F.col("key").alias("a"), F.col("root").alias("b")))
     counts = parts.groupBy("key").agg(F.sum("links").alias("links"))
-    members = classes.select("key", "doc_id", "m").join(linked, F.col("key") == F.col("node"))
-    ids = members.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    found = members.join(ids, "root").join(counts, "key").select("key", "component_id", "links")
-    per_class = classes.select("key", "doc_id", "m").join(found, "key", "left").select(
-        F.col("key").alias("of"), F.coalesce("component_id", "doc_id").alias("component_id"), (F.coalesce("links", F.lit(0)) + F.col("m") - 1).alias("n_links")
+    members = classes.select("key", "f").join(linked, F.col("key") == F.col("node"))
+    chosen = members.groupBy("root").agg(F.min("f").alias("chosen"))
+    found = members.join(chosen, "root").join(counts, "key").select("key", "chosen", "links")
+    per_class = classes.select("key", "f", "m").join(found, "key", "left").select(
+        F.col("key").alias("of"), F.coalesce("chosen", "f").alias("chosen"), (F.coalesce("links", F.lit(0)) + F.col("m") - 1).alias("n_links")
     )
-    placed = marks.select("doc_id", "key").join(per_class, F.col("key") == F.col("of"), "left")
-    component = F.when(F.col("key").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
-    return placed.select("doc_id", F.coalesce("n_links", F.lit(0)).cast("bigint").alias("n_links"), component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(False)).alias("kept"))
+    placed = marks.select("doc_id", "th", "key").join(per_class, F.col("key") == F.col("of"), "left")
+    component = F.when(F.col("key").isNull(), F.col("doc_id")).otherwise(F.col("chosen.doc_id"))
+    return placed.select("doc_id", "th", "key", F.coalesce("n_links", F.lit(0)).cast("bigint").alias("n_links"), component.alias("component_id"), "chosen")
+
+
+def join(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
+    """One row per document: doc_id, n_links, component_id, kept.
+
+    ``n_links`` counts the other documents at least as similar as the threshold,
+    copies included; ``component_id`` is the smallest id reachable by links;
+    ``kept`` marks the document of each component that has it.
+    """
+    rows = labelled(docs, threshold, tolerance)
+    return rows.select("doc_id", "n_links", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept"))
+
+
+def one_of_each(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
+    """One document of each group of near copies and all others, with their columns as they are.
+
+    Rows without a word stay.  Rows that repeat the chosen id and text count as one.
+    """
+    rows = labelled(docs, threshold, tolerance)
+    free = F.col("key").isNull()
+    chosen = rows.where(free | ((F.col("th") == F.col("chosen.th")) & F.col("doc_id").eqNullSafe(F.col("chosen.doc_id"))))
+    names = chosen.select(F.coalesce("doc_id", F.lit(0)).alias("_id"), F.col("doc_id").isNull().alias("_no"), F.col("th").alias("_th"), free.alias("_free")).distinct()
+    doc_id = F.col("doc_id").cast("bigint")
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.coalesce(doc_id, F.lit(0)).alias("_id"), doc_id.isNull().alias("_no"), F.xxhash64(F.col("text").cast("string")).alias("_th"))
+    same = ["_id", "_no", "_th"]
+    kept = packed.join(names, same).withColumn("_n", F.row_number().over(Window.partitionBy(*same).orderBy("_free"))).where("_free or _n = 1")
+    return kept.select(*[F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def op2_jaccard_join(spark, sf_dir):
