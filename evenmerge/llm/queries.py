@@ -5,6 +5,7 @@ from __future__ import annotations
 from evenmerge.llm import licenses
 from evenmerge.llm.decontamination import op9_decontamination
 from evenmerge.llm.jaccard import op2_jaccard_join
+from evenmerge.llm.language import op8_language
 from evenmerge.llm.licenses import op5_license_scan
 from evenmerge.llm.mixing import op6_pivotal_mix
 from evenmerge.llm.pii import op4_pii
@@ -17,6 +18,7 @@ QUERIES = {
     "op4_pii": op4_pii,
     "op5_license_scan": op5_license_scan,
     "op6_pivotal_mix": op6_pivotal_mix,
+    "op8_language": op8_language,
     "op9_decontamination": op9_decontamination,
     "op10_toxicity": op10_toxicity,
 }
