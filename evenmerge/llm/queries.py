@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from evenmerge.llm import licenses
 from evenmerge.llm.decontamination import op9_decontamination
+from evenmerge.llm.hmm import op7_hmm_score
 from evenmerge.llm.jaccard import op2_jaccard_join
 from evenmerge.llm.language import op8_language
 from evenmerge.llm.licenses import op5_license_scan
@@ -18,6 +19,7 @@ QUERIES = {
     "op4_pii": op4_pii,
     "op5_license_scan": op5_license_scan,
     "op6_pivotal_mix": op6_pivotal_mix,
+    "op7_hmm_score": op7_hmm_score,
     "op8_language": op8_language,
     "op9_decontamination": op9_decontamination,
     "op10_toxicity": op10_toxicity,
