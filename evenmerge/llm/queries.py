@@ -5,6 +5,7 @@ from __future__ import annotations
 from evenmerge.llm import licenses
 from evenmerge.llm.decontamination import op9_decontamination
 from evenmerge.llm.hmm import op7_hmm_score
+from evenmerge.llm.hnsw import op1_hnsw_near_duplicates
 from evenmerge.llm.jaccard import op2_jaccard_join
 from evenmerge.llm.language import op8_language
 from evenmerge.llm.licenses import op5_license_scan
@@ -14,6 +15,7 @@ from evenmerge.llm.toxicity import op10_toxicity
 from evenmerge.llm.urls import op3_url_filter
 
 QUERIES = {
+    "op1_hnsw_near_duplicates": op1_hnsw_near_duplicates,
     "op2_jaccard_join": op2_jaccard_join,
     "op3_url_filter": op3_url_filter,
     "op4_pii": op4_pii,
