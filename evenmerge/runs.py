@@ -70,6 +70,11 @@ def form(df: DataFrame, key: SortKey, run_by: Column | None = None, num_runs: in
     return RunSet(rows, key)
 
 
+def kept(runs: RunSet) -> RunSet:
+    """The same runs, persisted in memory and on disk for the jobs that follow."""
+    return RunSet(runs.df.persist(), runs.key, runs._sizes, runs.path)
+
+
 def store(runs: RunSet, path: str) -> RunSet:
     """Write runs as one directory a run, in order, with a manifest of sizes and key."""
     spark = runs.spark
