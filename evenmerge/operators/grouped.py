@@ -26,7 +26,7 @@ def distinct(df: DataFrame, columns: list[str] | None = None, pieces: int = 8, r
     order = W.partitionBy("piece_id").orderBy(*formed.key.full_order())
     marked = tagged.select("piece_id", *columns, F.lag(value).over(order).alias("_before"))
     # the last value of each piece, carried over empty pieces: one row a piece
-    ends = tagged.groupBy("piece_id").agg(F.max_by(value, F.struct(*[F.col(c).isNotNull() for c in columns[:0]], *[_rankable(c) for c in columns])).alias("_end"))
+    ends = tagged.groupBy("piece_id").agg(F.max_by(value, F.struct(*[_rankable(c) for c in columns])).alias("_end"))
     carried = ends.withColumn("_last", F.lag("_end").over(W.partitionBy(F.lit(0)).orderBy("piece_id"))).select("piece_id", "_last")
     kept = marked.join(carried, "piece_id").where(~value.eqNullSafe(F.coalesce("_before", "_last")))
     return kept.select(*columns)
