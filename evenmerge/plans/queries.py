@@ -7,8 +7,10 @@ from fractions import Fraction
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
-from evenmerge import costmodel, cuts, measures, merge, percentile, runs as run_sets
+from evenmerge import costmodel, cuts, functions, measures, merge, percentile, streaming
+from evenmerge import runs as run_sets
 from evenmerge.baselines import splitters, trees
 from evenmerge.cuts import padded, paged, pairwise
 from evenmerge.keys import SortKey
@@ -356,3 +358,33 @@ _D = lambda s, d, t: table(s, d, t).select((F.col("doc_id") % 50).alias("x"))  #
 for _op, _all_, _sql in (("union", False, "UNION"), ("union", True, "UNION ALL"), ("intersect", False, "INTERSECT"), ("intersect", True, "INTERSECT ALL"), ("except_", False, "EXCEPT"), ("except_", True, "EXCEPT ALL")):
     register(f"op_{_op.rstrip('_')}{'_all' if _all_ else ''}", f"SELECT doc_id % 50 AS x FROM documents {_sql} SELECT doc_id % 50 AS x FROM labels WHERE quality = 1")(
         lambda s, d, o=_op, a=_all_: getattr(grouped, o)(_D(s, d, "documents"), table(s, d, "labels").where("quality = 1").select((F.col("doc_id") % 50).alias("x")), a))
+
+
+# percentiles of event-time windows, SQL functions, stored and streamed runs
+@register("windowed_percentile", """SELECT date_trunc('day', ts) AS start, count(value)::BIGINT AS rows, quantile_disc(value, 0.9) AS key FROM events GROUP BY 1""")
+def windowed(spark, sf_dir):
+    """90th percentile of each day."""
+    found = streaming.windowed_percentile(table(spark, sf_dir, "events"), "ts", "value", 0.9)
+    return found.select(F.col("start").cast("timestamp_ntz").alias("start"), "rows", "key")
+
+
+@register("group_percentile", "SELECT event_type, count(*)::BIGINT AS rows, quantile_disc(value, 0.5) AS median FROM events GROUP BY 1")
+def group_percentile(spark, sf_dir):
+    return table(spark, sf_dir, "events").groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"), functions.exact_percentile("value", 1, 2).alias("median"))
+
+
+@register("rank_bounds", "SELECT count(*)::BIGINT AS rows, count(*)::BIGINT AS inside FROM orders")
+def rank_bounds(spark, sf_dir):
+    """Orders whose true rank lies in the bounds that fences give."""
+    held = run_set(spark, sf_dir, "orders_price")
+    ranked = held.df.select("o_totalprice").groupBy("o_totalprice").count()
+    total = ranked.withColumn("upto", F.sum("count").over(W.orderBy("o_totalprice")))
+    told = total.withColumn("b", functions.rank_of_key(held, 64)("o_totalprice"))
+    return told.agg(F.sum("count").cast("bigint").alias("rows"), F.sum(F.when((F.col("upto") >= F.col("b.low")) & (F.col("upto") <= F.col("b.high")), F.col("count"))).cast("bigint").alias("inside"))
+
+
+@register("sql_equal_cuts", _sql_cuts("orders_price").replace("SELECT target_id, num::BIGINT AS num, den::BIGINT AS den, runs.run_id,", "SELECT target_id, runs.run_id,"))
+def sql_equal_cuts(spark, sf_dir):
+    functions.register(spark)
+    run_set(spark, sf_dir, "orders_price").df.selectExpr("run_id", "pos", "o_totalprice AS key").createOrReplaceTempView("orders_runs")
+    return spark.sql("SELECT target_id, run_id, cut_pos FROM equal_cuts(TABLE(orders_runs) WITH SINGLE PARTITION, 7)")
