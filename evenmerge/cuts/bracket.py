@@ -21,8 +21,9 @@ from pyspark.sql import Window as W
 from evenmerge.runs import RunSet
 
 FENCE = 128
-#: Rows of a level that is ranked outright.
-SMALL = 20_000
+#: Rows of a level that is ranked outright, in one task, at most; rows times targets there at most.
+SMALL = 1_000_000
+PRODUCT = 20_000_000
 
 
 def _coarser(rows: DataFrame, every: int) -> DataFrame:
@@ -38,7 +39,7 @@ def _outright(rows: DataFrame, order: list, targets: DataFrame) -> DataFrame:
 def _levels(rows: DataFrame, order: list, targets: DataFrame, sizes: dict[int, int], every: int, small: int) -> DataFrame:
     total = sum(sizes.values())
     if total <= small:
-        return _outright(rows, order, targets)
+        return _outright(rows, order, targets).persist()
     coarse = {r: n // every for r, n in sizes.items()}
     fences, m = sum(coarse.values()), len(sizes)
     low = F.greatest(F.lit(0), F.floor((F.col("rank") - m * (every - 1)) / every)).cast("bigint")
@@ -60,11 +61,13 @@ def _levels(rows: DataFrame, order: list, targets: DataFrame, sizes: dict[int, i
     place = W.partitionBy("rank").orderBy(*order)
     inside = fetched.withColumn("n", F.row_number().over(place)).join(below, "rank").where(F.col("n") <= F.col("rank") - F.col("below"))
     extra = inside.groupBy("rank", "run_id").agg(F.max("pos").alias("last"))
-    return blocks.join(extra, ["rank", "run_id"], "left").select("rank", "run_id", F.greatest(F.col("begin") * every, F.coalesce("last", F.lit(0))).alias("cut"))
+    # targets x runs rows, read by both joins of the level below
+    return blocks.join(extra, ["rank", "run_id"], "left").select("rank", "run_id", F.greatest(F.col("begin") * every, F.coalesce("last", F.lit(0))).alias("cut")).persist()
 
 
-def cuts(runs: RunSet, ranks: list[int], every: int = FENCE, small: int = SMALL) -> DataFrame:
+def cuts(runs: RunSet, ranks: list[int], every: int = FENCE, small: int | None = None) -> DataFrame:
     """Cut table at the ranks."""
+    small = max(20_000, min(SMALL, PRODUCT // max(1, len(ranks)))) if small is None else small
     spark, sizes = runs.spark, {r: n for r, n in runs.sizes.items() if n}
     total = sum(sizes.values())
     listed = spark.createDataFrame([(t, r, total) for t, r in enumerate(ranks, 1)], "target_id int, num bigint, den bigint")
