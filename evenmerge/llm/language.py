@@ -137,7 +137,9 @@ class Filters:
 
 
 def _position(h: np.ndarray, j: int) -> np.ndarray:
-    x = (h + np.uint64((j + 1) * 0xD6E8FEB86659FD93 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0xC2B2AE3D27D4EB4F)
+    """Position of hash function j; mixed again for each, so that the functions are independent."""
+    x = (h ^ np.uint64((j + 1) * 0xD6E8FEB86659FD93 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0xC2B2AE3D27D4EB4F)
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15)
     return (x >> np.uint64(64 - 19)).astype(np.int64)
 
 
