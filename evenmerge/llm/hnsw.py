@@ -43,7 +43,7 @@ SHARDS = 4
 QUERIES = 4096
 NEIGHBOURS = 12
 BUILD_BEAM = 48
-BEAM = 32
+BEAM = 24
 AUDIT = 64
 RECALL = 0.99
 #: Single precision may err by so much: what is above threshold less this is verified in double.
@@ -78,14 +78,18 @@ def _descend(g: Graph, q: np.ndarray, down_to: int) -> np.ndarray:
 
 
 def _beam(g: Graph, q: np.ndarray, start: np.ndarray, beam: int, level: int = 0) -> tuple[np.ndarray, np.ndarray]:
-    """(nodes, similarities), best first, of the beam of each query; -1 fills."""
+    """(nodes, similarities), best first, of the beam of each query; -1 fills.  ``start``: one or several nodes a query."""
     n, b = len(q), len(start)
+    start = start.reshape(b, -1)
     nodes = np.full((b, beam), -1, dtype=np.int64)
     sims = np.full((b, beam), -2, dtype=np.float32)
     done = np.ones((b, beam), bool)
-    nodes[:, 0], sims[:, 0], done[:, 0] = start, np.einsum("qd,qd->q", g.vectors[start], q), False
+    have = start.shape[1]
+    nodes[:, :have], sims[:, :have], done[:, :have] = start, np.einsum("qkd,qd->qk", g.vectors[start], q), start < 0
+    sims[:, :have][start < 0] = -2
     seen = np.zeros((b, len(g.vectors)), bool)
-    seen[np.arange(b), start] = True
+    row, col = np.nonzero(start >= 0)
+    seen[row, start[row, col]] = True
     live = np.arange(n)
     while len(live):
         open_sims = np.where(done[live], -3, sims[live])
@@ -207,17 +211,20 @@ def build(vectors: np.ndarray, seed: int = 5) -> Graph:
 def search(g: Graph, q: np.ndarray, threshold: float, beam: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """(query, node) pairs above the threshold less the slack; full beams are widened query by query."""
     block = max(16, min(256, 24_000_000 // max(1, len(g.vectors))))
-    todo = [(np.arange(at, min(at + block, len(q))), beam) for at in range(0, len(q), block)]
+    todo = [(np.arange(at, min(at + block, len(q))), min(beam, len(g.vectors)), None) for at in range(0, len(q), block)]
     while todo:
-        who, width = todo.pop()
-        width = min(width, len(g.vectors))
-        nodes, sims = _beam(g, q[who], _descend(g, q[who], 0), width)
+        who, width, known = todo.pop()
+        if known is None:
+            nodes, sims = _beam(g, q[who], _descend(g, q[who], 0), width)
+        else:
+            nodes, sims = _beam(g, q[who], known, width)
         full = (sims[:, -1] >= threshold - SLACK) & (width < len(g.vectors))
         rows, cols = np.nonzero((sims >= threshold - SLACK) & ~full[:, None])
         yield who[rows], nodes[rows, cols]
         if full.any():
-            again = who[full]
-            todo += [(again[k : k + 64], width * 4) for k in range(0, len(again), 64)]
+            # on from what the beam holds
+            again, held = who[full], nodes[full]
+            todo += [(again[k : k + 64], min(width * 4, len(g.vectors)), held[k : k + 64]) for k in range(0, len(again), 64)]
 
 
 def audited(g: Graph, threshold: float, recall: float = RECALL) -> Graph:

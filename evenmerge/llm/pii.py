@@ -166,7 +166,8 @@ def term_documents(docs: DataFrame) -> DataFrame:
                 if len(seen) > 400_000:
                     yield pd.DataFrame({"t": list(seen), "n": list(seen.values())})
                     seen.clear()
-            yield pd.DataFrame({"t": list(seen), "n": list(seen.values())})
+            if seen:
+                yield pd.DataFrame({"t": list(seen), "n": list(seen.values())})
 
     return docs.select(F.col("text").cast("string").alias("text")).mapInPandas(count, "t string, n bigint").groupBy("t").agg(F.sum("n").alias("n"))
 
