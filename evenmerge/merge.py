@@ -47,6 +47,7 @@ def merge_pieces(runs: RunSet, cuts: DataFrame, pieces: int, engine: str = "sort
         if not frames:
             return
         whole = pd.concat(frames, ignore_index=True)
+        whole = whole.astype({c: object for c, kind in whole.dtypes.items() if pd.api.types.is_string_dtype(kind)})
         slices = [part.sort_values("pos") for _, part in whole.groupby("run_id")]
         order = [i for _, i in heapq.merge(*[[(key_of(key, r), i) for i, r in zip(s.index, s.to_dict("records"), strict=True)] for s in slices])]
         yield whole.loc[order]
