@@ -46,6 +46,8 @@ RATIO = 1.5
 POSITIONS = 1 << 19
 HASHES = 3
 UNDETERMINED = "und"
+#: Languages at most; they are named in one expression.
+LANGUAGES = 4096
 #: Languages of one bitmask word; more languages take more words.
 WORD = 64
 
@@ -146,13 +148,19 @@ def _position(h: np.ndarray, j: int) -> np.ndarray:
 def sample_rows(docs: DataFrame, usable: Column, sample: int = SAMPLE) -> DataFrame:
     """lang, text of at most about ``sample`` usable documents a language.
 
-    A language's share of its rows is kept by a hash, so no language is gathered
-    in one task; the bound is met in expectation.
+    A language's share of its rows is kept by a hash, row by row: no text is
+    shuffled for it and no language gathered in one task; the bound is met in
+    expectation.
     """
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & usable)
-    share = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).select(F.col("lang").alias("of"), F.least(F.lit(1.0), F.lit(float(sample)) / F.col("n")).alias("share"))
+    counts = rows.groupBy("lang").count().limit(LANGUAGES + 1).collect()
+    if len(counts) > LANGUAGES:
+        raise ValueError(f"more than {LANGUAGES} languages")
+    if not counts:
+        return rows.select("lang", "text").limit(0)
+    share = F.create_map(*[F.lit(x) for lang, n in sorted(counts) for x in (lang, min(1.0, sample / n))])[F.col("lang")]
     luck = F.shiftrightunsigned(F.xxhash64(F.lit(8), "doc_id", F.length("text")), 11).cast("double") / F.lit(float(1 << 53))
-    return rows.select("lang", "text", luck.alias("luck")).join(share, F.col("lang") == F.col("of")).where("luck < share").select("lang", "text")
+    return rows.where(luck < share).select("lang", "text")
 
 
 def fit(docs: DataFrame, usable: Column | None = None, sample: int = SAMPLE) -> Filters:
