@@ -30,39 +30,42 @@ def _coarser(rows: DataFrame, every: int) -> DataFrame:
     return rows.where(F.col("pos") % every == 0).withColumn("pos", (F.col("pos") / every).cast("bigint"))
 
 
-def _outright(rows: DataFrame, order: list, targets: DataFrame) -> DataFrame:
+def _listed(rows: DataFrame, values: list, schema: str) -> DataFrame:
+    return rows.sparkSession.createDataFrame(values, schema)
+
+
+def _outright(rows: DataFrame, order: list, ranks: list[int]) -> DataFrame:
     """(rank, run_id, cut): per-run counts of the first ``rank`` rows of a small level."""
     ranked = rows.select("run_id", "pos", F.row_number().over(W.partitionBy(F.lit(0)).orderBy(*order)).cast("bigint").alias("n"))
+    targets = F.broadcast(_listed(rows, [(r,) for r in ranks], "rank bigint"))
     return ranked.join(targets, F.col("n") <= F.col("rank")).groupBy("rank", "run_id").agg(F.max("pos").alias("cut"))
 
 
-def _levels(rows: DataFrame, order: list, targets: DataFrame, sizes: dict[int, int], every: int, small: int) -> DataFrame:
+def _levels(rows: DataFrame, order: list, ranks: list[int], sizes: dict[int, int], every: int, small: int) -> DataFrame:
+    """(rank, run_id, cut) for positive ranks; runs without a row below the cut may be missing."""
     total = sum(sizes.values())
-    if total <= small:
-        return _outright(rows, order, targets).persist()
+    if total <= small or not ranks:
+        return _outright(rows, order, ranks)
     coarse = {r: n // every for r, n in sizes.items()}
     fences, m = sum(coarse.values()), len(sizes)
-    low = F.greatest(F.lit(0), F.floor((F.col("rank") - m * (every - 1)) / every)).cast("bigint")
-    high = F.ceil(F.col("rank") / every).cast("bigint")
-    around = targets.select("rank", F.least(low, F.lit(fences)).alias("low"), high.alias("high"))
-    both = around.select(F.col("low").alias("rank")).unionByName(around.select(F.least("high", F.lit(fences)).alias("rank"))).distinct()
-    found = _levels(_coarser(rows, every), order, both.where("rank > 0"), coarse, every, small)
-    every_run = rows.sparkSession.createDataFrame(sorted(sizes.items()), "run_id int, size bigint")
-    grid = around.crossJoin(F.broadcast(every_run))  # targets x runs: the size of the result
-    at = lambda name: found.select(F.col("rank").alias(name), "run_id", F.col("cut").alias(f"{name}_cut"))
-    grid = grid.join(at("low"), ["low", "run_id"], "left").join(at("high"), ["high", "run_id"], "left")
-    begin = F.coalesce("low_cut", F.lit(0))
-    # past the last fence the blocks run to the end of the run
-    end = F.when(F.col("high") > fences, F.ceil(F.col("size") / every)).otherwise(F.least(F.coalesce("high_cut", F.lit(0)) + 1, F.ceil(F.col("size") / every)))
-    blocks = grid.select("rank", "run_id", begin.cast("bigint").alias("begin"), end.cast("bigint").alias("end"))
-    wanted = blocks.where("end > begin").select("rank", "run_id", F.explode(F.expr("sequence(begin, end - 1)")).alias("block"))
+    around = [(r, min(fences, max(0, (r - m * (every - 1)) // every)), -(-r // every)) for r in ranks]
+    asked = sorted({low for _, low, _ in around if low} | {min(high, fences) for _, _, high in around if fences})
+    found = _levels(_coarser(rows, every), order, asked, coarse, every, small).withColumnRenamed("rank", "at")
+    sides = _listed(rows, [(r, at, side) for r, low, high in around for side, at in ((0, low), (1, min(high, fences)))], "rank bigint, at bigint, side int")
+    cut_at = lambda side: F.max(F.when(F.col("side") == side, F.col("cut")))
+    brackets = found.join(F.broadcast(sides), "at").groupBy("rank", "run_id").agg(cut_at(0).alias("low"), cut_at(1).alias("high"))
+    # targets x runs: the size of the result
+    grid = _listed(rows, [(r, int(high > fences)) for r, _, high in around], "rank bigint, past int").crossJoin(F.broadcast(_listed(rows, sorted(sizes.items()), "run_id int, size bigint")))
+    last = F.ceil(F.col("size") / every)
+    end = F.when(F.col("past") == 1, last).otherwise(F.least(F.coalesce("high", F.lit(0)) + 1, last))
+    blocks = grid.join(brackets, ["rank", "run_id"], "left").select("rank", "run_id", F.coalesce("low", F.lit(0)).cast("bigint").alias("begin"), end.cast("bigint").alias("end"))
+    blocks = blocks.withColumn("below", F.sum("begin").over(W.partitionBy("rank")) * every)
+    span = F.when(F.col("end") > F.col("begin"), F.sequence(F.col("begin"), F.greatest("begin", F.col("end") - 1))).otherwise(F.array().cast("array<bigint>"))
+    wanted = blocks.select("rank", "run_id", "begin", "below", F.explode(span).alias("block"))
     fetched = rows.withColumn("block", F.floor((F.col("pos") - 1) / every)).join(wanted, ["run_id", "block"])
-    below = blocks.groupBy("rank").agg((F.sum("begin") * every).alias("below"))
-    place = W.partitionBy("rank").orderBy(*order)
-    inside = fetched.withColumn("n", F.row_number().over(place)).join(below, "rank").where(F.col("n") <= F.col("rank") - F.col("below"))
-    extra = inside.groupBy("rank", "run_id").agg(F.max("pos").alias("last"))
-    # targets x runs rows, read by both joins of the level below
-    return blocks.join(extra, ["rank", "run_id"], "left").select("rank", "run_id", F.greatest(F.col("begin") * every, F.coalesce("last", F.lit(0))).alias("cut")).persist()
+    inside = fetched.withColumn("n", F.row_number().over(W.partitionBy("rank").orderBy(*order))).where(F.col("n") <= F.col("rank") - F.col("below"))
+    ends = inside.select("rank", "run_id", F.col("pos").alias("cut")).unionByName(blocks.select("rank", "run_id", (F.col("begin") * every).alias("cut")))
+    return ends.groupBy("rank", "run_id").agg(F.max("cut").alias("cut"))
 
 
 def cuts(runs: RunSet, ranks: list[int], every: int = FENCE, small: int | None = None) -> DataFrame:
@@ -71,11 +74,9 @@ def cuts(runs: RunSet, ranks: list[int], every: int = FENCE, small: int | None =
     spark, sizes = runs.spark, {r: n for r, n in runs.sizes.items() if n}
     total = sum(sizes.values())
     listed = spark.createDataFrame([(t, r, total) for t, r in enumerate(ranks, 1)], "target_id int, num bigint, den bigint")
-    targets = listed.select(F.col("num").alias("rank")).where("rank > 0").distinct()
-    found = _levels(runs.keyed(), runs.key.full_order(), targets, sizes, every, small) if total else None
-    every_run = spark.createDataFrame([(r,) for r in sorted(runs.sizes)] or [], "run_id int")
-    grid = listed.crossJoin(F.broadcast(every_run))
-    if found is None:
+    grid = listed.crossJoin(F.broadcast(spark.createDataFrame([(r,) for r in sorted(runs.sizes)], "run_id int")))
+    if not total:
         return grid.select("target_id", "num", "den", "run_id", F.lit(0).cast("bigint").alias("cut_pos"))
+    found = _levels(runs.keyed(), runs.key.full_order(), sorted({r for r in ranks if r}), sizes, every, small)
     joined = grid.join(found.withColumnRenamed("rank", "num"), ["num", "run_id"], "left")
     return joined.select("target_id", "num", "den", "run_id", F.coalesce("cut", F.lit(0)).cast("bigint").alias("cut_pos"))
