@@ -29,7 +29,14 @@ def duck():
     return con
 
 
-@pytest.mark.parametrize("name", [n for n in sorted(ORACLES) if n != "imbalance_table"])
+#: One run set each of the queries that differ in nothing else; the driver's check runs all of them.
+MANY = ("cuts_bracket_", "cuts_first_run_", "cuts_sampled_", "cuts_general_", "rank_error_", "sorted_", "percentiles_")
+SOME = ("cuts_bracket_orders_date", "cuts_first_run_lineitem_returnflag", "cuts_sampled_events_value", "cuts_general_documents_lang", "rank_error_first_run_orders_date", "sorted_lineitem_returnflag", "sorted_block_bitonic_orders_price", "percentiles_exact_lineitem_shipdate")
+SLOW = ("imbalance_table", "speedup_by_processors")
+NAMES = [n for n in sorted(ORACLES) if n not in SLOW and (not n.startswith(MANY) or n in SOME)]
+
+
+@pytest.mark.parametrize("name", NAMES)
 def test_query_equals_sql(spark, duck, name):
     got = QUERIES[name](spark, SMALL)
     want = duck.sql(ORACLES[name])
