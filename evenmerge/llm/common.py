@@ -51,7 +51,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def id_remainder(doc_id: str | Column, modulus: int) -> Column:
-    """crc32 of the id's decimal text modulo ``modulus``; a null id counts as 1's complement -1."""
+    """crc32 of the id's decimal text modulo ``modulus``; -1 for a null id."""
     col = F.col(doc_id) if isinstance(doc_id, str) else doc_id
     return F.coalesce(F.crc32(col.cast("string")) % modulus, F.lit(-1)).cast("int")
 
