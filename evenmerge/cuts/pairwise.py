@@ -2,9 +2,8 @@
 
 from __future__ import annotations
 
-from evenmerge.counters import Counted
+from evenmerge.counters import CostCounters, Counted
 from evenmerge.cuts.general import CutResult, _Known, run_searches
-from evenmerge.counters import CostCounters
 from evenmerge.probe import Probe
 
 
