@@ -5,7 +5,8 @@ Texts are canonicalised to templates: numbers become <num>, units after a number
 of names is one), all else lower case without punctuation.  Windows of
 ``WINDOW`` template tokens with at least ``LITERALS`` literal ones are hashed and
 joined with those of the benchmark items.  Matching windows of a document are
-gathered to occurrences of an item; an occurrence counts when it covers
+chained to occurrences of an item, rising in the document and in the item, so an
+item may repeat its own windows; an occurrence counts when it covers
 ``COVERAGE`` of the item's windows and its slots are consistent: a value of the
 item always stands where one value stands in the document.  A question whose
 numbers and names were exchanged is thus caught, one that merely has its shape
@@ -150,6 +151,35 @@ def window_hashes(codes: np.ndarray, size: int) -> np.ndarray:
     return h
 
 
+def chains(pairs: list[tuple[int, int]], gap: int) -> tuple[np.ndarray, np.ndarray]:
+    """(length, hit before or -1) of the longest chain that ends in each hit.
+
+    ``pairs``: (document position, item window), sorted.  A chain rises in both,
+    steps over at most ``gap`` positions and, of equal lengths, takes the nearest
+    window before; an item window that repeats thus stays in its alignment.
+    """
+    score, before = np.ones(len(pairs), np.int64), np.full(len(pairs), -1, np.int64)
+    if all(a[0] < b[0] and a[1] < b[1] for a, b in zip(pairs, pairs[1:])):
+        return np.arange(1, len(pairs) + 1), np.arange(-1, len(pairs) - 1)
+    # slot k + 1: the latest hit of window k; slot 0: none
+    slots = max(k for _, k in pairs) + 2
+    place, best, last, hit = np.arange(slots), np.zeros(slots, np.int64), np.full(slots, -gap - 1), np.full(slots, -1, np.int64)
+    begin = 0
+    while begin < len(pairs):
+        i, end = pairs[begin][0], begin + 1
+        while end < len(pairs) and pairs[end][0] == i:
+            end += 1
+        live = np.where(last >= i - gap, best, 0)
+        most = np.maximum.accumulate(live)
+        source = np.maximum.accumulate(np.where((live == most) & (live > 0), place, 0))
+        ks = np.fromiter((k for _, k in pairs[begin:end]), np.int64, end - begin)
+        score[begin:end] = most[ks] + 1
+        before[begin:end] = np.where(most[ks] > 0, hit[source[ks]], -1)
+        best[ks + 1], last[ks + 1], hit[ks + 1] = score[begin:end], i, np.arange(begin, end)
+        begin = end
+    return score, before
+
+
 @dataclass
 class Index:
     """Windows of one block of items."""
@@ -197,18 +227,53 @@ class Index:
                 for item, k in self.places.get(int(h[i]), ()):
                     if self.items[item][2] == size:
                         hits[item].append((i, k))
-        out = []
-        for item, pairs in hits.items():
-            pairs.sort()
-            begin = 0
-            for end in range(1, len(pairs) + 1):
-                # a repeated item window, or a gap longer than the item, starts a new occurrence
-                if end == len(pairs) or pairs[end][0] - pairs[end - 1][0] > len(self.codes[item]) or pairs[end][1] < pairs[end - 1][1]:
-                    got = self._accept(item, pairs[begin:end], codes, at, raw)
-                    if got:
-                        out.append(got)
-                    begin = end
-        return out
+        return [got for item, pairs in hits.items() for got in self._occurrences(item, pairs, codes, at, raw)]
+
+    def _occurrences(self, item: int, pairs: list[tuple[int, int]], codes: np.ndarray, at: np.ndarray, raw: list[str]) -> list[tuple[int, int, int, int, int]]:
+        """Accepted occurrences of one item, by place; ``pairs``: its (document position, item window) hits."""
+        need, gap = COVERAGE * self.items[item][1], len(self.codes[item])
+        pairs.sort()
+        out, begin = [], 0
+        for end in range(1, len(pairs) + 1):
+            # a gap longer than the item starts a new occurrence
+            if end < len(pairs) and pairs[end][0] - pairs[end - 1][0] <= gap:
+                continue
+            part, begin = pairs[begin:end], end
+            if len({k for _, k in part}) < need:
+                continue
+            zero = part[0][0]
+            taken = np.zeros(part[-1][0] - zero + 1, bool)
+
+            def take(chain: list[tuple[int, int]]) -> None:
+                got = self._accept(item, chain, codes, at, raw)
+                if got:
+                    out.append(got)
+                    taken[chain[0][0] - zero : chain[-1][0] - zero + 1] = True  # noqa: B023
+
+            score, before = chains(part, gap)
+            tried = np.zeros(len(part), bool)
+            for n in np.argsort(-score, kind="stable").tolist():
+                if score[n] < need:
+                    break
+                if tried[n] or taken[part[n][0] - zero]:
+                    continue
+                chain = []
+                while n >= 0 and not taken[part[n][0] - zero]:
+                    chain.append(part[n])
+                    tried[n] = True
+                    n = before[n]
+                take(chain[::-1])
+            # a chain of inconsistent slots may hide a consistent one of a single alignment
+            lines: dict[int, list[tuple[int, int]]] = defaultdict(list)
+            for i, k in part:
+                if not taken[i - zero]:
+                    lines[i - k].append((i, k))
+            for line in sorted(lines.values(), key=len, reverse=True):
+                if len(line) < need:
+                    break
+                if not taken[line[0][0] - zero : line[-1][0] - zero + 1].any():
+                    take(line)
+        return sorted(out, key=lambda got: got[2])
 
     def _accept(self, item: int, pairs: list[tuple[int, int]], codes: np.ndarray, at: np.ndarray, raw: list[str]):
         _, windows, size = self.items[item]

@@ -211,6 +211,40 @@ def test_slots_must_be_consistent():
     assert see(item.replace("5", "8", 1).replace("5", "9", 1)) == 0
 
 
+REPEATED = [
+    "The baker of the village sold 4 loaves and gave 3 rolls away . " * 2,
+    "Every morning before the sun is up the old keeper of the harbour light walks 6 miles along the stony beach . " * 2,
+    "The red boat carries 5 heavy crates home . " * 3,
+    "the wheel turns and turns and " * 12,
+]
+
+
+@pytest.mark.parametrize("item", REPEATED)
+def test_items_that_repeat_their_windows(item):
+    canon, index = dec.Canon(), dec.Index()
+    index.add(1, item, canon)
+    index.sealed(canon.words)
+    see = lambda t: index.matches(t, dec.Canon(index.known))
+    windows = index.items[0][1]
+    assert [m[1] for m in see("some words before. " + item + " and some after")] == [windows]
+    assert [m[1] for m in see(item + " other things stand in between here. " * 20 + item)] == [windows] * 2
+
+
+def test_chains_keep_alignment_and_slots():
+    item = "The first shop sells 5 apples and 6 ripe pears to us . The first shop sells 3 apples and 3 ripe pears to us ."
+    canon, index = dec.Canon(), dec.Index()
+    index.add(1, item, canon)
+    index.sealed(canon.words)
+    see = lambda t: index.matches(t, dec.Canon(index.known))
+    assert [m[1] for m in see(item)] == [index.items[0][1]]
+    # a second copy that lacks its head, next to a whole one
+    long = " ".join(f"w{chr(97 + k // 26)}{chr(97 + k % 26)}x" for k in range(60))
+    index = dec.Index()
+    index.add(1, long, canon)
+    index.sealed(canon.words)
+    assert [m[1] for m in see(long + " " + " ".join(long.split()[10:]))] == [53, 43]
+
+
 def test_decontamination_finds_planted_items(spark):
     docs = spark.read.parquet(f"{MEDIUM}/documents.parquet")
     bench = spark.read.parquet(f"{MEDIUM}/benchmark.parquet")
