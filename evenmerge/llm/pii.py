@@ -2,19 +2,20 @@
 
 Patterns find protected entities (email, ip, card, phone).  The method then asks
 which terms give an entity away: over the corpus, how strongly does seeing the
-term near the entity reveal it?  With a context being one document,
+term beside the entity reveal it?  With a context being one document,
 
-    revealed(t; e) = log(N p(t near e) / (p(t) p(e))) / log(1 / p(e)),
+    revealed(t; e) = log(N p(t with e) / (p(t) p(e))) / log(1 / p(e)),
 
 the pointwise mutual information of term and entity as a share of the entity's
 own information.  A term of at least ``SUPPORT`` different contexts of an entity
 is removed where the share reaches ``REMOVE`` and generalised to a class where
-it reaches ``GENERALISE``.  Contexts are counted by the words around the entity,
-so copies of one document are one context.
+it reaches ``GENERALISE``, at every place in each document that holds the entity.
+Contexts are distinct texts, so copies of one document are one context.
 
-One pass scans the texts and emits spans and the contexts of the entities; term
-frequencies are pre-aggregated in the same kind of pass, map-side, and only
-terms near entities are kept after the shuffle.
+One pass scans the texts and emits spans and, of documents with entities, all
+terms and their places; only entities of ``SUPPORT`` distinct texts are paired
+with terms.  Term frequencies are pre-aggregated in the same kind of pass,
+map-side, and only terms beside entities are kept after the shuffle.
 
 Defined cases: null text is empty text, it has no span; repeated rows are
 judged each and count as one context; null ids are values like others; extra
@@ -23,21 +24,17 @@ columns are ignored or kept; empty tables give no rows.
 
 from __future__ import annotations
 
-import hashlib
 import re
-from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from evenmerge.llm.common import stage_table
 
 KINDS = ("email", "ip", "card", "phone")
-#: Words on either side of an entity that make its context.
-NEAR = 8
 SUPPORT = 3
 GENERALISE = 0.9
 REMOVE = 1.0 - 1e-9
@@ -120,38 +117,42 @@ def _terms(text: str, spans: list[tuple[int, int, str]]) -> list[tuple[int, int,
     return out
 
 
-def contexts(text: str, spans: list[tuple[int, int, str]], near: int = NEAR) -> list[tuple[str, int, str, int, int]]:
-    """(entity, context hash, term, start, end) of the words around each span."""
-    terms = _terms(text, spans)
-    starts = [t[0] for t in terms]
-    out = []
-    for s, e, kind in spans:
-        at = bisect_left(starts, s)
-        around = terms[max(0, at - near) : at + near]
-        mark = int.from_bytes(hashlib.blake2b(" ".join(t[2] for t in around).encode("utf-8", "replace"), digest_size=8).digest(), "little", signed=True)
-        entity = f"{kind}:{_DIGITS.sub('', text[s:e]) if kind in ('card', 'phone') else text[s:e].lower()}"
-        out += [(entity, mark, word, a, b) for a, b, word in around]
-    return out
+def entities(text: str, spans: list[tuple[int, int, str]]) -> list[str]:
+    """Distinct entities of the spans, each in one form."""
+    return sorted({f"{kind}:{_DIGITS.sub('', text[s:e]) if kind in ('card', 'phone') else text[s:e].lower()}" for s, e, kind in spans})
+
+
+def occurrences(text: str, spans: list[tuple[int, int, str]]) -> list[dict]:
+    """Every term outside the spans with all its places in the text."""
+    places: dict[str, list[dict]] = {}
+    for s, e, word in _terms(text, spans):
+        places.setdefault(word, []).append({"s": s, "z": e})
+    return [{"t": word, "p": at} for word, at in places.items()]
 
 
 def scan(docs: DataFrame) -> DataFrame:
-    """doc_id, base (joined spans), n_email .. n_phone, near (contexts) of every document."""
+    """doc_id, base (joined spans), n_email .. n_phone of every document; h (text hash), es (entities) and terms (with places) of those with spans."""
 
     def find(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            base, near, counts = [], [], []
+            base, named, terms, counts = [], [], [], []
             for text in batch["text"]:
                 text = text or ""
                 spans = base_spans(text)
                 kinds = Counter(k for _, _, k in spans)
                 base.append(joined(spans))
                 counts.append([kinds[k] for k in KINDS])
-                near.append([dict(zip(("e", "c", "t", "s", "z"), row, strict=True)) for row in contexts(text, spans)] if spans else None)
+                named.append(entities(text, spans) if spans else None)
+                terms.append(occurrences(text, spans) if spans else None)
             frame = pd.DataFrame(counts, columns=[f"n_{k}" for k in KINDS], dtype="int64")
-            yield frame.assign(rid=batch["rid"].to_numpy(), doc_id=batch["doc_id"].to_numpy(), base=base, near=near)[["rid", "doc_id", "base", *frame.columns, "near"]]
+            yield frame.assign(rid=batch["rid"].to_numpy(), h=batch["h"].to_numpy(), doc_id=batch["doc_id"].to_numpy(), base=base, es=named, terms=terms)[["rid", "h", "doc_id", "base", *frame.columns, "es", "terms"]]
+
+    schema = "rid bigint, h bigint, doc_id bigint, base string, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, es array<string>, terms array<struct<t:string,p:array<struct<s:int,z:int>>>>"
+    return docs.select(F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).alias("rid"), _text_hash().alias("h"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInPandas(find, schema)
 
-    schema = "rid bigint, doc_id bigint, base string, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, near array<struct<e:string,c:bigint,t:string,s:int,z:int>>"
-    return docs.select(F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).alias("rid"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInPandas(find, schema)
+
+def _text_hash() -> Column:
+    return F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))
 
 
 def term_documents(docs: DataFrame) -> DataFrame:
@@ -171,30 +172,46 @@ def term_documents(docs: DataFrame) -> DataFrame:
 
     return docs.select(F.col("text").cast("string").alias("text")).mapInPandas(count, "t string, n bigint").groupBy("t").agg(F.sum("n").alias("n"))
 
+def contexts(found: DataFrame, support: int = SUPPORT) -> DataFrame:
+    """(h, es, terms) of each distinct text, es being its entities of at least ``support`` distinct texts, and n_e of each."""
+    held = found.where(F.col("es").isNotNull()).select("h", F.explode("es").alias("e")).distinct()
+    often = held.groupBy("e").agg(F.count(F.lit(1)).alias("n_e")).where(F.col("n_e") >= support)
+    named = held.join(often, "e").groupBy("h").agg(F.collect_list(F.struct("e", "n_e")).alias("es"))
+    texts = found.where(F.col("es").isNotNull()).select("h", "terms").dropDuplicates(["h"])
+    return texts.join(named, "h")
+
+
+def _pairs(texts: DataFrame) -> DataFrame:
+    """(h, e, n_e, t, p) of every term in every distinct text of an entity."""
+    one = texts.select("h", "terms", F.explode("es").alias("x")).select("h", "x.e", "x.n_e", F.explode("terms").alias("y"))
+    return one.select("h", "e", "n_e", F.col("y.t").alias("t"), F.col("y.p").alias("p"))
+
 
-def disclosures(found: DataFrame, docs: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE) -> DataFrame:
+def disclosures(texts: DataFrame, docs: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE) -> DataFrame:
     """(e, t, share) of the terms that give an entity away."""
-    rows = found.where(F.col("near").isNotNull()).select(F.explode("near").alias("x")).select("x.e", "x.c", "x.t").distinct()
-    pair = rows.groupBy("e", "t").agg(F.count(F.lit(1)).alias("both")).where(F.col("both") >= support)
-    entity = rows.select("e", "c").distinct().groupBy("e").agg(F.count(F.lit(1)).alias("n_e"))
-    pair = stage_table(pair.join(entity, "e"), "pii-pairs")
+    pair = _pairs(texts).groupBy("e", "t").agg(F.count(F.lit(1)).alias("both"), F.first("n_e").alias("n_e")).where(F.col("both") >= support)
+    pair = stage_table(pair, "pii-pairs")
     total = docs.count()
     n_t = pair.select("t").distinct().join(term_documents(docs), "t")
-    # a term seen in fewer documents than contexts has several contexts in one of them
-    joint = F.log(F.lit(float(max(total, 1))) * F.col("both") / (F.greatest("n", "both") * F.greatest("n_e", "both")))
-    own = F.log(F.lit(float(max(total, 2))) / F.greatest("n_e", "both"))
+    joint = F.log(F.lit(float(max(total, 1))) * F.col("both") / (F.greatest("n", "both") * F.col("n_e")))
+    own = F.log(F.lit(float(max(total, 2))) / F.col("n_e"))
     return pair.join(n_t, "t").select("e", "t", F.when(own > 0, joint / own).otherwise(F.lit(0.0)).alias("share")).where(F.col("share") >= generalise)
 
 
 def spans(docs: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
     """rid, doc_id, base, n_email .. n_phone, added: the method's spans as array of (start, end, kind)."""
     found = stage_table(scan(docs), "pii-found")
-    given = stage_table(disclosures(found, docs, support, generalise), "pii-terms")
-    near = found.where(F.col("near").isNotNull()).select("rid", F.explode("near").alias("x")).select("rid", F.col("x.e").alias("e"), F.col("x.t").alias("t"), F.col("x.s").alias("s"), F.col("x.z").alias("z")).distinct()
-    kind = F.when(F.max("share") >= remove, F.lit("removed")).otherwise(F.lit("term"))
-    hit = near.join(given, ["e", "t"]).groupBy("rid", "s", "z").agg(kind.alias("k"))
-    added = hit.groupBy("rid").agg(F.array_sort(F.collect_list(F.struct("s", "z", "k"))).alias("added"))
-    return found.drop("near").join(added, "rid", "left")
+    texts = stage_table(contexts(found, support), "pii-texts")
+    given = stage_table(disclosures(texts, docs, support, generalise), "pii-terms")
+    hit = _pairs(texts).join(given, ["e", "t"]).groupBy("h", "t").agg(F.max("share").alias("share"), F.first("p").alias("p"))
+    kind = F.when(F.col("share") >= remove, F.lit("removed")).otherwise(F.lit("term"))
+    placed = hit.select("h", kind.alias("k"), F.explode("p").alias("x")).select("h", F.struct("x.s", "x.z", "k").alias("x"))
+    added = placed.groupBy("h").agg(F.array_sort(F.collect_list("x")).alias("added")).withColumnRenamed("h", "at")
+    # texts without spans go by their row, so that many copies of one meet no single task
+    key = F.when(F.col("es").isNotNull(), F.col("h")).otherwise(F.col("rid"))
+    kept = found.select("rid", "doc_id", "base", *[f"n_{k}" for k in KINDS], F.col("es").isNotNull().alias("named"), key.alias("at"))
+    out = kept.join(added, "at", "left")
+    return out.select("rid", "doc_id", "base", *[f"n_{k}" for k in KINDS], F.when(F.col("named"), F.col("added")).alias("added"))
 
 
 def _all_spans(base: str, added) -> str:

@@ -170,6 +170,18 @@ def test_pii_disclosing_terms(spark):
     assert all("Quimby" not in clean[i] and "[EMAIL]" in clean[i] for i in range(6)) and clean[100] == rows[6][1]
 
 
+def test_pii_terms_of_the_whole_document(spark):
+    filler = vocabulary_text(random.Random(4))
+    far = lambda: " ".join(filler() for _ in range(4))
+    rows = [(i, f"Quimby {far()} Quimby {far()} q.mail@site.org {far()} quimby") for i in range(5)] + [(100 + i, far()) for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r.doc_id: r for r in pii.spans(df).collect()}
+    for i, text in rows[:5]:
+        places = [(s["s"], s["z"], s["k"]) for s in got[i].added if text[s["s"] : s["z"]].lower() == "quimby"]
+        assert places == [(m.start(), m.end(), "removed") for m in re.finditer("(?i)quimby", text)] and len(places) == 3
+    assert all("quimby" not in r.text.lower() for r in pii.clean(df).collect())
+
+
 def vocabulary_text(rng):
     words = ["".join(rng.choice("klmnoprstuv") for _ in range(4)) for _ in range(3000)]
     return lambda: " ".join(rng.choice(words) for _ in range(12))
