@@ -155,22 +155,39 @@ def _text_hash() -> Column:
     return F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))
 
 
-def term_documents(docs: DataFrame) -> DataFrame:
-    """(t, n): documents that hold each term; summed within batches before the shuffle."""
+def text_copies(docs: DataFrame) -> DataFrame:
+    """(h, copies) of every distinct text."""
+    return docs.select(_text_hash().alias("h")).groupBy("h").agg(F.count(F.lit(1)).alias("copies"))
+
+
+def term_texts(docs: DataFrame, copies: DataFrame) -> DataFrame:
+    """(t, n): distinct texts that hold each term; summed within batches before the shuffle.
+
+    A row counts as 1 / copies of its text, so the copies of a text sum up to one.
+    """
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             seen: Counter[str] = Counter()
-            for text in batch["text"]:
+            for text, copies in zip(batch["text"], batch["copies"], strict=True):
                 if text:
-                    seen.update(set(_WORD.findall(text.lower())))
+                    words = {w.lower() for w in set(_WORD.findall(text))}
+                    if copies == 1:
+                        seen.update(words)
+                    else:
+                        for w in words:
+                            seen[w] += 1 / copies
                 if len(seen) > 400_000:
-                    yield pd.DataFrame({"t": list(seen), "n": list(seen.values())})
+                    yield pd.DataFrame({"t": list(seen), "n": [float(n) for n in seen.values()]})
                     seen.clear()
             if seen:
-                yield pd.DataFrame({"t": list(seen), "n": list(seen.values())})
+                yield pd.DataFrame({"t": list(seen), "n": [float(n) for n in seen.values()]})
 
-    return docs.select(F.col("text").cast("string").alias("text")).mapInPandas(count, "t string, n bigint").groupBy("t").agg(F.sum("n").alias("n"))
+    # one hash a repeated text; sent to the texts, which are not shuffled
+    many = F.broadcast(copies.where(F.col("copies") > 1).withColumnRenamed("h", "of"))
+    rows = docs.select(F.col("text").cast("string").alias("text"), _text_hash().alias("h")).join(many, F.col("h") == F.col("of"), "left")
+    weighed = rows.select("text", F.coalesce("copies", F.lit(1)).alias("copies"))
+    return weighed.mapInPandas(count, "t string, n double").groupBy("t").agg(F.round(F.sum("n")).cast("bigint").alias("n"))
 
 def contexts(found: DataFrame, support: int = SUPPORT) -> DataFrame:
     """(h, es, terms) of each distinct text, es being its entities of at least ``support`` distinct texts, and n_e of each."""
@@ -191,8 +208,10 @@ def disclosures(texts: DataFrame, docs: DataFrame, support: int = SUPPORT, gener
     """(e, t, share) of the terms that give an entity away."""
     pair = _pairs(texts).groupBy("e", "t").agg(F.count(F.lit(1)).alias("both"), F.first("n_e").alias("n_e")).where(F.col("both") >= support)
     pair = stage_table(pair, "pii-pairs")
-    total = docs.count()
-    n_t = pair.select("t").distinct().join(term_documents(docs), "t")
+    # terms, entities, both and all are counted in distinct texts
+    copies = stage_table(text_copies(docs), "pii-copies")
+    total = copies.count()
+    n_t = pair.select("t").distinct().join(term_texts(docs, copies), "t")
     joint = F.log(F.lit(float(max(total, 1))) * F.col("both") / (F.greatest("n", "both") * F.col("n_e")))
     own = F.log(F.lit(float(max(total, 2))) / F.col("n_e"))
     return pair.join(n_t, "t").select("e", "t", F.when(own > 0, joint / own).otherwise(F.lit(0.0)).alias("share")).where(F.col("share") >= generalise)

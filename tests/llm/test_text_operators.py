@@ -182,6 +182,19 @@ def test_pii_terms_of_the_whole_document(spark):
     assert all("quimby" not in r.text.lower() for r in pii.clean(df).collect())
 
 
+def test_pii_copies_are_one_context(spark):
+    filler = vocabulary_text(random.Random(8))
+    three = [f"{filler()} Quimby at q.mail@site.org {filler()}" for _ in range(3)]
+    rows = [(i, three[i % 3]) for i in range(300)] + [(1000 + i, filler()) for i in range(200)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r.doc_id: r for r in pii.spans(df).collect()}
+    for i, text in rows[:300]:
+        assert {text[s["s"] : s["z"]].lower(): s["k"] for s in got[i].added}["quimby"] == "removed"
+    assert all(got[i].added is None for i, _ in rows[300:])
+    copies = pii.text_copies(df)
+    assert copies.count() == 203 and {r.t: r.n for r in pii.term_texts(df, copies).collect()}["quimby"] == 3
+
+
 def vocabulary_text(rng):
     words = ["".join(rng.choice("klmnoprstuv") for _ in range(4)) for _ in range(3000)]
     return lambda: " ".join(rng.choice(words) for _ in range(12))
