@@ -102,6 +102,10 @@ RAW_CUES = ["licen", "copyright", "permission", "redistribut", "warrant", "domai
 
 SENTENCE_END = r"([.!?;:])[ \t\n\r]+"
 BLANK_LINE = r"\n[ \t\r]*\n"
+#: Beginnings of known sentences after which their usual text has a sentence end ("software: you", "v. 2.0").
+HEADS = ["this program is free software", "this program is distributed in the hope that it will be useful but without any warranty", "this source code form is subject to the terms of the mozilla public license v"]
+#: Adjacent pieces that make a known sentence.
+JOINS = [(head, s[len(head) + 1 :]) for s in SENTENCES.values() for head in HEADS if s.startswith(head + " ")]
 
 
 def _ids(lowered: Column, line_ends: bool) -> Column:
@@ -110,7 +114,11 @@ def _ids(lowered: Column, line_ends: bool) -> Column:
     cut = F.regexp_replace(cut, SENTENCE_END if line_ends else r"([.!?;:])[ \t]+", "$1\u0001")
     cut = F.regexp_replace(cut, r"[\n\r]", "\u0001") if line_ends else cut
     known = F.create_map(*[F.lit(x) for pair in SENTENCES.items() for x in reversed(pair)])
-    ids = F.transform(F.split(cut, "\u0001"), lambda s: known[F.trim(F.regexp_replace(s, "[^a-z0-9]+", " "))])
+    pieces = F.transform(F.split(cut, "\u0001"), lambda s: F.trim(F.regexp_replace(s, "[^a-z0-9]+", " ")))
+    line = F.concat(F.lit("\u0001"), F.array_join(pieces, "\u0001\u0001"), F.lit("\u0001"))
+    for head, rest in JOINS:
+        line = F.replace(line, F.lit(f"\u0001{head}\u0001\u0001{rest}\u0001"), F.lit(f"\u0001{head} {rest}\u0001"))
+    ids = F.transform(F.split(line, "\u0001"), lambda s: known[s])
     return F.filter(ids, lambda x: x.isNotNull())
 
 

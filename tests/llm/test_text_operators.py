@@ -106,6 +106,14 @@ def test_license_rules(spark):
     assert all(set(run) <= set(licenses.SENTENCES) for _, run in licenses.RULES)
 
 
+def test_license_notices_with_inner_sentence_ends(spark):
+    gpl = "This program is free software{} you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by\nthe Free Software Foundation{} either version {} of the License, or\n(at your option) any later version.\n\nThis program is distributed in the hope that it will be useful,\nbut WITHOUT ANY WARRANTY; without even the implied warranty of\nMERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the\nGNU General Public License for more details.\n"
+    mpl = "This Source Code Form is subject to the terms of the Mozilla Public\nLicense, v. 2.0. If a copy of the MPL was not distributed with this\nfile, You can obtain one at https://mozilla.org/MPL/2.0/.\n"
+    rows = [(1, gpl.format(":", ",", 3)), (2, gpl.format(";", ",", 2)), (3, mpl), (4, mpl.replace("\n", " ")), (5, "This program is free software; it is nice. 2 0")]
+    got = {r.doc_id: (r.licenses, r.sentence_ids) for r in licenses.scan(spark.createDataFrame(rows, "doc_id int, text string")).collect()}
+    assert got == {1: (["gpl-3.0-or-later"], ["gpl_redistribute", "gpl_hope"]), 2: (["gpl-2.0-or-later"], ["gpl2_redistribute", "gpl_hope"]), 3: (["mpl-2.0"], ["mpl_notice"]), 4: (["mpl-2.0"], ["mpl_notice"]), 5: ([], [])}
+
+
 # urls
 def test_urls(spark):
     cases = [("http://Blog.Example.COM/en/7?x", "blog.example.com", "/en/7", "example.com/en/7", "allow"), ("https://a.com/en/8#t", "a.com", "/en/8", "com/en/", "block"), ("http://example.net/de/8", "example.net", "/de/8", "example.net/de/8", "block"), ("http://xnet/de/1", "xnet", "/de/1", None, None), ("no scheme", "", "", None, None), (None, "", "", None, None), ("x://org/es/", "org", "/es/", "org/es/", "block"), ("http://h?q=/en/", "h", "", None, None), ("ftp://É.com/en/", "É.com", "/en/", "com/en/", "block"), ("a://b://c/d", "b:", "//c/d", None, None)]
