@@ -2,15 +2,17 @@
 
 Vectors are normalised in double precision and dealt to shards by a hash.  A
 shard's graph is built in batches (each batch searches the graph so far, links
-by the diversity rule, and its members are linked among each other), audited
-against brute force on a sample of its vectors, and its beam is widened until
-the audit's recall of pairs above the threshold reaches ``RECALL``.  Every vector
-then queries every shard: query blocks meet shard graphs in tasks of bounded
-size, a block of queries walks the graph in lockstep in numpy, and a query whose
-beam is full of links is widened on its own, so groups of near copies of any
-size are walked to their end.  What a beam holds is verified by cosine in double
-precision.  A task returns a count a query and a spanning forest of its links,
-never pairs; the union of the forests gives the components.
+by the diversity rule, and its members are linked among each other) and audited
+against brute force, with vectors of the shard and of the whole table; its beam
+is widened until the audited queries' recall of links reaches ``RECALL``.  Every
+vector then queries every shard: query blocks meet shard graphs in tasks of
+bounded size, and a block walks the graph in lockstep in numpy.  What a beam
+holds is verified by cosine in double precision.  Where links crowd a beam, the
+walk has found a group rather than its members: the query is then compared with
+all members of the groups it met, in blocks of cosines in double precision, so a
+group of any size costs products of matrices and never a wider beam.  A task
+returns a count a query and a spanning forest of its links, never pairs; the
+union of the forests gives the components.
 
 Equal vectors are one vector with a weight; the weights count in the links.
 
@@ -37,15 +39,25 @@ from evenmerge.llm.graph import components
 from evenmerge.llm.jaccard import forest
 
 THRESHOLD = 0.9
-#: Vectors of a shard at most on average, and shards at least.
-SHARD = 16_384
+#: Vectors of a shard at most on average (fewer where their bytes pass SHARD_BYTES), and shards at least.
+SHARD = 65_536
+SHARD_BYTES = 64 << 20
 SHARDS = 4
-QUERIES = 4096
+#: Queries of a task: a graph is sent once for so many, fewer bytes than the queries themselves.
+QUERIES = 32_768
 NEIGHBOURS = 12
 BUILD_BEAM = 48
 BEAM = 24
-AUDIT = 64
+#: A query whose beam holds this share of links or more is compared with the whole groups it met.
+FULL = 0.25
+#: Cells of a block of cosines.
+CELLS = 2_000_000
+#: Audited vectors of a shard, and of the whole table for all shards.
+AUDIT = 256
+ASKED = 512
 RECALL = 0.99
+WORST = 0.8
+WIDEST = 1536
 #: Single precision may err by so much: what is above threshold less this is verified in double.
 SLACK = 1e-4
 
@@ -57,7 +69,8 @@ class Graph:
     vectors: np.ndarray  # float32
     levels: list[np.ndarray]
     entry: int
-    beam: int = BEAM
+    beam: int = BEAM  # 0: every query meets all nodes
+    groups: np.ndarray | None = None
 
 
 def _descend(g: Graph, q: np.ndarray, down_to: int) -> np.ndarray:
@@ -208,38 +221,95 @@ def build(vectors: np.ndarray, seed: int = 5) -> Graph:
     return g
 
 
-def search(g: Graph, q: np.ndarray, threshold: float, beam: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(query, node) pairs above the threshold less the slack; full beams are widened query by query."""
+def node_groups(g: Graph, threshold: float) -> np.ndarray:
+    """Group of each node: components of the neighbour table's edges of at least 2 t^2 - 1.
+
+    Two nodes that one query is linked to are at least so similar.
+    """
+    loose, n, d = 2 * threshold * threshold - 1 - SLACK, *g.vectors.shape
+    left, right = [], []
+    step = max(16, 8_000_000 // (max(1, d) * g.levels[0].shape[1]))
+    for at in range(0, n, step):
+        near = g.levels[0][at : at + step]
+        sims = np.einsum("bkd,bd->bk", g.vectors[np.maximum(near, 0)], g.vectors[at : at + step])
+        r, c = np.nonzero((near >= 0) & (sims >= loose))
+        left.append(r + at)
+        right.append(near[r, c])
+    return forest(n, np.concatenate(left), np.concatenate(right)) if left else np.zeros(0, np.int64)
+
+
+def walk(g: Graph, q: np.ndarray, threshold: float, beam: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(query, node, crowded) above the threshold less the slack, as the beams hold them; a query is crowded if links fill a share of its beam."""
     block = max(16, min(256, 24_000_000 // max(1, len(g.vectors))))
-    todo = [(np.arange(at, min(at + block, len(q))), min(beam, len(g.vectors)), None) for at in range(0, len(q), block)]
-    while todo:
-        who, width, known = todo.pop()
-        if known is None:
-            nodes, sims = _beam(g, q[who], _descend(g, q[who], 0), width)
-        else:
-            nodes, sims = _beam(g, q[who], known, width)
-        full = (sims[:, -1] >= threshold - SLACK) & (width < len(g.vectors))
-        rows, cols = np.nonzero((sims >= threshold - SLACK) & ~full[:, None])
-        yield who[rows], nodes[rows, cols]
-        if full.any():
-            # on from what the beam holds
-            again, held = who[full], nodes[full]
-            todo += [(again[k : k + 64], min(width * 4, len(g.vectors)), held[k : k + 64]) for k in range(0, len(again), 64)]
-
-
-def audited(g: Graph, threshold: float, recall: float = RECALL) -> Graph:
-    """Widen the beam until the pairs of a sample are found."""
-    pick = np.unique(np.linspace(0, len(g.vectors) - 1, min(AUDIT, len(g.vectors))).astype(int)) if len(g.vectors) else []
-    if not len(pick):
+    width = min(beam, len(g.vectors))
+    for at in range(0, len(q) if width else 0, block):
+        part = q[at : at + block]
+        nodes, sims = _beam(g, part, _descend(g, part, 0), width)
+        held = sims >= threshold - SLACK
+        rows, cols = np.nonzero(held)
+        yield rows + at, nodes[rows, cols], (held.sum(1) >= FULL * beam)[rows]
+
+
+def crowds(who: np.ndarray, group: np.ndarray, groups: np.ndarray, cells: int = CELLS) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(queries, members) blocks of bounded size, all members of each group that a crowded query met."""
+    if not len(who):
+        return
+    members = np.argsort(groups, kind="stable")
+    of = groups[members]
+    order = np.lexsort((who, group))
+    who, group = who[order], group[order]
+    fresh = np.concatenate([[True], (who[1:] != who[:-1]) | (group[1:] != group[:-1])])
+    who, group = who[fresh], group[fresh]
+    starts = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]]))
+    for s, e in zip(starts, [*starts[1:], len(who)], strict=True):
+        lo, hi = np.searchsorted(of, [group[s], group[s] + 1])
+        step = max(1, cells // (hi - lo))
+        for at in range(s, e, step):
+            yield who[at : min(e, at + step)], members[lo:hi]
+
+
+def search(g: Graph, q: np.ndarray, threshold: float, beam: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(query, node) pairs above the threshold less the slack; crowded queries meet the whole groups they touch."""
+    crowd, met = [], []
+    for who, node, crowded in walk(g, q, threshold, beam):
+        yield who[~crowded], node[~crowded]
+        crowd.append(who[crowded])
+        met.append(g.groups[node[crowded]])
+    for who, members in crowds(np.concatenate(crowd), np.concatenate(met), g.groups) if crowd else ():
+        rows, cols = np.nonzero(q[who] @ g.vectors[members].T >= threshold - SLACK)
+        yield who[rows], members[cols]
+
+
+def audited(g: Graph, threshold: float, recall: float = RECALL, asked: np.ndarray | None = None) -> Graph:
+    """Widen the beam until the links of a sample are found, query by query.
+
+    The sample is ``AUDIT`` of the shard's own vectors and ``asked``, vectors of
+    the whole table; a query's equal is not a link of it.  The mean recall of the
+    queries that have links must reach ``recall`` and the least one ``WORST``.
+    Past ``WIDEST`` all nodes are one group that every query meets whole.
+    """
+    g.groups = node_groups(g, threshold)
+    n = len(g.vectors)
+    pick = np.unique(np.linspace(0, n - 1, min(AUDIT, n)).astype(int)) if n else np.zeros(0, int)
+    queries = g.vectors[pick] if asked is None or not len(asked) else np.concatenate([g.vectors[pick], asked])
+    if not len(queries):
         return g
-    truth = g.vectors[pick] @ g.vectors.T >= threshold
-    while g.beam < len(g.vectors):
+    # what rounding may put on either side of the threshold is no miss
+    sims = queries @ g.vectors.T
+    truth = (sims >= threshold + SLACK) & (sims < 1 - 1e-6)
+    linked = np.flatnonzero(truth.any(1))
+    truth, queries = truth[linked], queries[linked]
+    while len(linked):
         found = np.zeros_like(truth)
-        for rows, nodes in search(g, g.vectors[pick], threshold, g.beam):
+        for rows, nodes in search(g, queries, threshold, g.beam):
             found[rows, nodes] = True
-        if (found & truth).sum() >= recall * truth.sum():
+        per = (found & truth).sum(1) / truth.sum(1)
+        if per.mean() >= recall and per.min() >= WORST:
             break
         g.beam *= 2
+        if g.beam > WIDEST:
+            g.beam, g.groups = 0, np.zeros(n, np.int64)
+            break
     return g
 
 
@@ -257,27 +327,53 @@ def _matrix(units: list[bytes]) -> np.ndarray:
     return np.frombuffer(b"".join(units), dtype=np.float64).reshape(len(units), -1)
 
 
+class _Union:
+    """Smallest connected index of n nodes; edges come in portions."""
+
+    def __init__(self, n: int) -> None:
+        self.label, self.left, self.right, self.held = np.arange(n), [], [], 0
+
+    def add(self, left: np.ndarray, right: np.ndarray) -> None:
+        some = left != right
+        self.left.append(left[some])
+        self.right.append(right[some])
+        self.held += int(some.sum())
+        if self.held > 1_000_000:
+            self.labels()
+
+    def labels(self) -> np.ndarray:
+        n = np.arange(len(self.label))
+        self.label = forest(len(n), np.concatenate([n, *self.left]), np.concatenate([self.label, *self.right]))
+        self.left, self.right, self.held = [], [], 0
+        return self.label
+
+
 def links(vectors: DataFrame, threshold: float = THRESHOLD, shard: int = SHARD, shards: int = SHARDS) -> DataFrame:
     """(vid, links, root): weights of the links of each vector into one shard, and its forest root there.
 
     ``vectors``: vid (unique), dims, weight, unit.
     """
     total = vectors.groupBy("dims").agg(F.count(F.lit(1)).alias("n"))
-    plan = total.select(F.col("dims").alias("of"), F.greatest(F.lit(shards), F.ceil(F.col("n") / shard)).cast("int").alias("s"), F.ceil(F.col("n") / QUERIES).cast("int").alias("b"))
+    most = F.least(F.lit(shard), F.greatest(F.lit(1024), F.floor(F.lit(SHARD_BYTES) / (8 * F.col("dims")))))
+    plan = total.select(F.col("dims").alias("of"), F.greatest(F.lit(shards), F.ceil(F.col("n") / most)).cast("int").alias("s"), F.ceil(F.col("n") / QUERIES).cast("int").alias("b"))
     placed = vectors.join(plan, F.col("dims") == F.col("of")).select("vid", "dims", "weight", "unit", "s", "b", F.pmod(F.xxhash64(F.lit(1), "vid"), F.col("s")).cast("int").alias("shard"), F.pmod(F.xxhash64(F.lit(2), "vid"), F.col("b")).cast("int").alias("block"))
     placed = stage_table(placed, "hnsw-placed")
+    # ASKED rows at most; every shard is audited with them
+    asked_rows = placed.select("dims", "unit").orderBy(F.xxhash64(F.lit(3), "vid"), "vid").limit(ASKED).collect()
+    audit = {d: _matrix([bytes(r["unit"]) for r in asked_rows if r["dims"] == d]).astype(np.float32) for d in {r["dims"] for r in asked_rows}}
+    audit = vectors.sparkSession.sparkContext.broadcast(audit)
 
     def make(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("vid")
-        unit = _matrix(frame["unit"].tolist())
-        g = audited(build(unit.astype(np.float32)), threshold)
+        unit, dims = _matrix(frame["unit"].tolist()), int(frame["dims"].iloc[0])
+        g = audited(build(unit.astype(np.float32)), threshold, asked=audit.value.get(dims))
         return pd.DataFrame({
-            "dims": [int(frame["dims"].iloc[0])], "shard": [int(frame["shard"].iloc[0])], "blocks": [int(frame["b"].iloc[0])], "beam": [g.beam], "entry": [g.entry],
+            "dims": [dims], "shard": [int(frame["shard"].iloc[0])], "blocks": [int(frame["b"].iloc[0])], "beam": [g.beam], "entry": [g.entry],
             "vids": [frame["vid"].to_numpy(np.int64).tobytes()], "weights": [frame["weight"].to_numpy(np.int64).tobytes()], "units": [unit.tobytes()],
-            "levels": [[lv.astype(np.int32).tobytes() for lv in g.levels]],
+            "groups": [g.groups.astype(np.int32).tobytes()], "levels": [[lv.astype(np.int32).tobytes() for lv in g.levels]],
         })
 
-    graphs = placed.groupBy("dims", "shard").applyInPandas(make, "dims int, shard int, blocks int, beam int, entry int, vids binary, weights binary, units binary, levels array<binary>")
+    graphs = placed.groupBy("dims", "shard").applyInPandas(make, "dims int, shard int, blocks int, beam int, entry int, vids binary, weights binary, units binary, groups binary, levels array<binary>")
     graphs = stage_table(graphs, "hnsw-graphs")
     # every block of queries meets every shard's graph: one task each, both of bounded size
     sent = graphs.withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
@@ -290,23 +386,40 @@ def links(vectors: DataFrame, threshold: float = THRESHOLD, shard: int = SHARD,
         vids, weights = np.frombuffer(row["vids"], np.int64), np.frombuffer(row["weights"], np.int64)
         units = np.frombuffer(row["units"], np.float64).reshape(len(vids), -1)
         levels = [np.frombuffer(lv, np.int32).reshape(len(vids), -1).astype(np.int64) for lv in row["levels"]]
-        g = Graph(units.astype(np.float32), levels, int(row["entry"]), int(row["beam"]))
+        g = Graph(units.astype(np.float32), levels, int(row["entry"]), int(row["beam"]), np.frombuffer(row["groups"], np.int32).astype(np.int64))
         asking, qid = _matrix(queries["unit"].tolist()), queries["vid"].to_numpy(np.int64)
         count = np.zeros(len(qid), np.int64)
         names, place = np.unique(np.concatenate([qid, vids]), return_inverse=True)
-        label = np.arange(len(names))
-        for who, node in search(g, asking.astype(np.float32), threshold, g.beam):
-            for k in range(0, len(who), 65_536):
-                w, v = who[k : k + 65_536], node[k : k + 65_536]
-                real = (np.einsum("kd,kd->k", asking[w], units[v]) >= threshold) & (qid[w] != vids[v])
-                w, v = w[real], v[real]
-                np.add.at(count, w, weights[v])
-                label = np.minimum(label, forest(len(names), np.concatenate([place[w], np.arange(len(names))]), np.concatenate([place[len(qid) + v], label])))
-        own = np.flatnonzero((label[place[: len(qid)]] != place[: len(qid)]) | (count > 0))
-        other = np.flatnonzero(label[place[len(qid) :]] != place[len(qid) :])
+        at_q, at_v = place[: len(qid)], place[len(qid) :]
+        union = _Union(len(names))
+        crowd, met = [], []
+        for who, node, crowded in walk(g, asking.astype(np.float32), threshold, g.beam):
+            crowd.append(who[crowded])
+            met.append(g.groups[node[crowded]])
+            w, v = who[~crowded], node[~crowded]
+            real = (np.einsum("kd,kd->k", asking[w], units[v]) >= threshold) & (qid[w] != vids[v])
+            w, v = w[real], v[real]
+            np.add.at(count, w, weights[v])
+            union.add(at_q[w], at_v[v])
+        if not g.beam:
+            crowd, met = [np.arange(len(qid))], [np.zeros(len(qid), np.int64)]
+        for who, members in crowds(np.concatenate(crowd), np.concatenate(met), g.groups) if crowd else ():
+            hit = (asking[who] @ units[members].T >= threshold) & (qid[who][:, None] != vids[members])
+            count[who] += (hit @ weights[members].astype(np.float64)).astype(np.int64)
+            mine, its = at_q[who], at_v[members]
+            while True:
+                low = np.minimum(mine, np.where(hit, its, len(names)).min(1))
+                both = np.minimum(its, np.where(hit, low[:, None], len(names)).min(0))
+                if (low == mine).all() and (both == its).all():
+                    break
+                mine, its = low, both
+            union.add(np.concatenate([at_q[who], at_v[members]]), np.concatenate([mine, its]))
+        label = union.labels()
+        own = np.flatnonzero((label[at_q] != at_q) | (count > 0))
+        other = np.flatnonzero(label[at_v] != at_v)
         return pd.DataFrame({
             "vid": np.concatenate([qid[own], vids[other]]), "links": np.concatenate([count[own], np.zeros(len(other), np.int64)]),
-            "root": np.concatenate([names[label[place[own]]], names[label[place[len(qid) + other]]]]),
+            "root": np.concatenate([names[label[at_q[own]]], names[label[at_v[other]]]]),
         })
 
     return sent.groupBy("dims", "shard", "block").cogroup(asked.groupBy("dims", "shard", "block")).applyInPandas(ask, "vid bigint, links bigint, root bigint")

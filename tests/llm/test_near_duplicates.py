@@ -171,6 +171,33 @@ def test_hnsw_audit_and_widening():
     assert (found & truth).sum() >= 0.99 * truth.sum()
 
 
+def test_hnsw_on_embeddings_with_planted_groups(spark):
+    rows = [(r.vec_id, list(r.embedding)) for r in spark.read.parquet(f"{SMALL}/embeddings.parquet").collect()]
+    rng = np.random.default_rng(9)
+    for k, size in enumerate((2, 3, 5, 12, 40, 300)):
+        centre = np.array(rows[17 * k][1], float)
+        noise = rng.normal(size=(size, len(centre))) * np.linalg.norm(centre) / len(centre) ** 0.5 * 0.2
+        rows += [(100_000 + 1000 * k + i, v.tolist()) for i, v in enumerate(centre + noise)]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    got = {r.vec_id: (r.n_links, r.component_id) for r in hnsw.near_duplicates(df).collect()}
+    want = brute_vectors(rows)
+    assert sum(v[0] for v in want.values()) > 50_000
+    assert sum(v[0] for v in got.values()) >= 0.98 * sum(v[0] for v in want.values()) and all(got[d][0] <= want[d][0] for d in got)
+    assert sum(got[d] == want[d] for d in got) >= 0.98 * len(got)
+
+
+def test_hnsw_graph_without_links_is_compared_outright():
+    rng = np.random.default_rng(7)
+    v = rng.normal(size=(2000, 16))
+    v[1000:] = v[:1000] + rng.normal(size=(1000, 16)) * 0.05
+    v = (v / np.linalg.norm(v, axis=1)[:, None]).astype(np.float32)
+    g = hnsw.build(v)
+    for level in g.levels:
+        level[:] = -1
+    g = hnsw.audited(g, 0.9)
+    assert g.beam == 0 and not g.groups.any()
+
+
 def test_hnsw_rows_with_repeated_and_null_ids(spark):
     v = [1.0, 2.0, 3.0]
     df = spark.createDataFrame([(4, v), (4, v), (None, v), (2, [-1.0, 0.0, 0.0])], "vec_id bigint, embedding array<double>")
