@@ -2,8 +2,9 @@
 
 Intermediate tables that are read more than once, or that end an iteration, are
 written to the folder named by ``spark.checkpoint.dir`` so that a lost executor
-costs only the tasks it ran.  Where that setting is absent (unit tests on
-``local[n]``) a temporary folder of this machine is used.
+costs only the tasks it ran.  Where that setting is absent, the warehouse is
+used, which a cluster shares too; only a ``local[n]`` session without it takes a
+temporary folder of its one machine.
 """
 
 from __future__ import annotations
@@ -22,6 +23,8 @@ def shared_dir(spark: SparkSession) -> str:
     set_dir = spark.conf.get("spark.checkpoint.dir", None)
     if set_dir:
         return set_dir.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/evenmerge"
     if "dir" not in _LOCAL:
         _LOCAL["dir"] = tempfile.mkdtemp(prefix="evenmerge-")
     return _LOCAL["dir"]
@@ -37,6 +40,11 @@ def stage_table(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
+def with_row(df: DataFrame, name: str, column: str) -> DataFrame:
+    """``df`` with a number of its own for each row, fixed by writing the table."""
+    return stage_table(df.withColumn(column, F.monotonically_increasing_id()), name)
+
+
 def drop_stage(df: DataFrame) -> None:
     """Delete a stage table that no later plan reads."""
     path = getattr(df, "_stage_path", None)

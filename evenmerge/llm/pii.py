@@ -9,13 +9,16 @@ term beside the entity reveal it?  With a context being one document,
 the pointwise mutual information of term and entity as a share of the entity's
 own information.  A term of at least ``SUPPORT`` different contexts of an entity
 is removed where the share reaches ``REMOVE`` and generalised to a class where
-it reaches ``GENERALISE``, at every place in each document that holds the entity.
-Contexts are distinct texts, so copies of one document are one context.
+it reaches ``GENERALISE``, at every place in every document, also in those that
+do not hold the entity.  Contexts are distinct texts, so copies of one document
+are one context; terms, entities, pairs and the total are all counted in them.
 
-One pass scans the texts and emits spans and, of documents with entities, all
-terms and their places; only entities of ``SUPPORT`` distinct texts are paired
-with terms.  Term frequencies are pre-aggregated in the same kind of pass,
-map-side, and only terms beside entities are kept after the shuffle.
+Three passes read the texts.  The first finds spans and, of documents with
+entities, all terms; only entities of ``SUPPORT`` distinct texts are paired with
+terms.  The second counts the texts of each term, pre-aggregated map-side.  The
+third marks.  The hashes of repeated texts and the disclosing terms are broadcast
+up to ``REPEATED`` and ``TERMS`` rows; beyond, both meet the texts in shuffle
+joins.
 
 Defined cases: null text is empty text, it has no span; repeated rows are
 judged each and count as one context; null ids are values like others; extra
@@ -32,12 +35,15 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evenmerge.llm.common import stage_table
+from evenmerge.llm.common import stage_table, with_row
 
 KINDS = ("email", "ip", "card", "phone")
 SUPPORT = 3
 GENERALISE = 0.9
 REMOVE = 1.0 - 1e-9
+#: Hashes of repeated texts, and disclosing terms, that are broadcast at most.
+REPEATED = 2_000_000
+TERMS = 200_000
 
 # The patterns of the task, with guards that only spare futile starts.
 _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -81,7 +87,7 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
     if "@" in text:
         out += [(s, e, "email") for s, e in _emails(text)]
     for m in _IP.finditer(text):
-        if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m.group().split(".")):
+        if all(len(p) <= 3 and int(p or 0) <= 255 for p in (x.lstrip("0") for x in m.group().split("."))):
             out.append((m.start(), m.end(), "ip"))
     for m in _CARD.finditer(text):
         if m.end() - m.start() >= 12:
@@ -122,33 +128,21 @@ def entities(text: str, spans: list[tuple[int, int, str]]) -> list[str]:
     return sorted({f"{kind}:{_DIGITS.sub('', text[s:e]) if kind in ('card', 'phone') else text[s:e].lower()}" for s, e, kind in spans})
 
 
-def occurrences(text: str, spans: list[tuple[int, int, str]]) -> list[dict]:
-    """Every term outside the spans with all its places in the text."""
-    places: dict[str, list[dict]] = {}
-    for s, e, word in _terms(text, spans):
-        places.setdefault(word, []).append({"s": s, "z": e})
-    return [{"t": word, "p": at} for word, at in places.items()]
-
-
 def scan(docs: DataFrame) -> DataFrame:
-    """doc_id, base (joined spans), n_email .. n_phone of every document; h (text hash), es (entities) and terms (with places) of those with spans."""
+    """h (text hash), es (entities) and terms of the documents with spans."""
 
     def find(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            base, named, terms, counts = [], [], [], []
-            for text in batch["text"]:
-                text = text or ""
-                spans = base_spans(text)
-                kinds = Counter(k for _, _, k in spans)
-                base.append(joined(spans))
-                counts.append([kinds[k] for k in KINDS])
-                named.append(entities(text, spans) if spans else None)
-                terms.append(occurrences(text, spans) if spans else None)
-            frame = pd.DataFrame(counts, columns=[f"n_{k}" for k in KINDS], dtype="int64")
-            yield frame.assign(rid=batch["rid"].to_numpy(), h=batch["h"].to_numpy(), doc_id=batch["doc_id"].to_numpy(), base=base, es=named, terms=terms)[["rid", "h", "doc_id", "base", *frame.columns, "es", "terms"]]
-
-    schema = "rid bigint, h bigint, doc_id bigint, base string, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, es array<string>, terms array<struct<t:string,p:array<struct<s:int,z:int>>>>"
-    return docs.select(F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).alias("rid"), _text_hash().alias("h"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInPandas(find, schema)
+            hashes, named, terms = [], [], []
+            for h, text in zip(batch["h"], batch["text"], strict=True):
+                spans = base_spans(text or "")
+                if spans:
+                    hashes.append(h)
+                    named.append(entities(text, spans))
+                    terms.append(list(dict.fromkeys(w for _, _, w in _terms(text, spans))))
+            yield pd.DataFrame({"h": pd.Series(hashes, dtype="int64"), "es": pd.Series(named, dtype=object), "terms": pd.Series(terms, dtype=object)})
+
+    return docs.select(_text_hash().alias("h"), F.col("text").cast("string").alias("text")).mapInPandas(find, "h bigint, es array<string>, terms array<string>")
 
 
 def _text_hash() -> Column:
@@ -183,30 +177,26 @@ def term_texts(docs: DataFrame, copies: DataFrame) -> DataFrame:
             if seen:
                 yield pd.DataFrame({"t": list(seen), "n": [float(n) for n in seen.values()]})
 
-    # one hash a repeated text; sent to the texts, which are not shuffled
-    many = F.broadcast(copies.where(F.col("copies") > 1).withColumnRenamed("h", "of"))
-    rows = docs.select(F.col("text").cast("string").alias("text"), _text_hash().alias("h")).join(many, F.col("h") == F.col("of"), "left")
-    weighed = rows.select("text", F.coalesce("copies", F.lit(1)).alias("copies"))
+    rows = docs.select(F.col("text").cast("string").alias("text"), _text_hash().alias("h"))
+    many = copies.where(F.col("copies") > 1).withColumnRenamed("h", "of")
+    if many.count() <= REPEATED:  # one hash a repeated text; the texts are not shuffled
+        many = F.broadcast(many)
+    weighed = rows.join(many, F.col("h") == F.col("of"), "left").select("text", F.coalesce("copies", F.lit(1)).alias("copies"))
     return weighed.mapInPandas(count, "t string, n double").groupBy("t").agg(F.round(F.sum("n")).cast("bigint").alias("n"))
 
+
 def contexts(found: DataFrame, support: int = SUPPORT) -> DataFrame:
     """(h, es, terms) of each distinct text, es being its entities of at least ``support`` distinct texts, and n_e of each."""
-    held = found.where(F.col("es").isNotNull()).select("h", F.explode("es").alias("e")).distinct()
+    held = found.select("h", F.explode("es").alias("e")).distinct()
     often = held.groupBy("e").agg(F.count(F.lit(1)).alias("n_e")).where(F.col("n_e") >= support)
     named = held.join(often, "e").groupBy("h").agg(F.collect_list(F.struct("e", "n_e")).alias("es"))
-    texts = found.where(F.col("es").isNotNull()).select("h", "terms").dropDuplicates(["h"])
-    return texts.join(named, "h")
-
-
-def _pairs(texts: DataFrame) -> DataFrame:
-    """(h, e, n_e, t, p) of every term in every distinct text of an entity."""
-    one = texts.select("h", "terms", F.explode("es").alias("x")).select("h", "x.e", "x.n_e", F.explode("terms").alias("y"))
-    return one.select("h", "e", "n_e", F.col("y.t").alias("t"), F.col("y.p").alias("p"))
+    return found.select("h", "terms").dropDuplicates(["h"]).join(named, "h")
 
 
 def disclosures(texts: DataFrame, docs: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE) -> DataFrame:
     """(e, t, share) of the terms that give an entity away."""
-    pair = _pairs(texts).groupBy("e", "t").agg(F.count(F.lit(1)).alias("both"), F.first("n_e").alias("n_e")).where(F.col("both") >= support)
+    pairs = texts.select("terms", F.explode("es").alias("x")).select("x.e", "x.n_e", F.explode("terms").alias("t"))
+    pair = pairs.groupBy("e", "t").agg(F.count(F.lit(1)).alias("both"), F.first("n_e").alias("n_e")).where(F.col("both") >= support)
     pair = stage_table(pair, "pii-pairs")
     # terms, entities, both and all are counted in distinct texts
     copies = stage_table(text_copies(docs), "pii-copies")
@@ -217,61 +207,100 @@ def disclosures(texts: DataFrame, docs: DataFrame, support: int = SUPPORT, gener
     return pair.join(n_t, "t").select("e", "t", F.when(own > 0, joint / own).otherwise(F.lit(0.0)).alias("share")).where(F.col("share") >= generalise)
 
 
+def marked_terms(docs: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
+    """(t, k): the disclosing terms, k being what becomes of them, by the entity they reveal most."""
+    texts = stage_table(contexts(stage_table(scan(docs), "pii-found"), support), "pii-texts")
+    given = disclosures(texts, docs, support, generalise).groupBy("t").agg(F.max("share").alias("share"))
+    return stage_table(given.select("t", F.when(F.col("share") >= remove, F.lit("removed")).otherwise(F.lit("term")).alias("k")), "pii-terms")
+
+
+def all_spans(text: str, kinds: dict[str, str]) -> tuple[list[tuple[int, int, str]], list[tuple[int, int, str]]]:
+    """(pattern spans, spans of the terms in ``kinds`` outside them) of a text."""
+    spans = base_spans(text)
+    if not kinds or not any(w.lower() in kinds for w in set(_WORD.findall(text))):
+        return spans, []
+    return spans, [(s, e, kinds[w]) for s, e, w in _terms(text, spans) if w in kinds]
+
+
+_ORDER = {k: i for i, k in enumerate((*KINDS, "term", "removed"))}
+
+
+def _listed(base: list[tuple[int, int, str]], added: list[tuple[int, int, str]]) -> str:
+    return joined(sorted(base + added, key=lambda s: (s[0], _ORDER[s[2]], s[1])))
+
+
+def _with_kinds(docs: DataFrame, marks: DataFrame) -> tuple[DataFrame, dict[str, str] | None]:
+    """(docs with column ``_kinds``: disclosing terms of the row, or the terms themselves if few enough for every task)."""
+    if marks.count() <= TERMS:
+        return docs.withColumn("_kinds", F.lit(None).cast("map<string,string>")), {r["t"]: r["k"] for r in marks.collect()}
+
+    def words(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            held = [(r, w) for r, text in zip(batch["_rid"], batch["text"], strict=True) if text for w in {w.lower() for w in set(_WORD.findall(text))}]
+            yield pd.DataFrame(held, columns=["_rid", "t"]).astype({"_rid": "int64"})
+
+    rows = with_row(docs, "pii-rows", "_rid")
+    met = rows.select("_rid", F.col("text").cast("string").alias("text")).mapInPandas(words, "_rid bigint, t string").join(marks, "t")
+    kinds = met.groupBy("_rid").agg(F.map_from_entries(F.collect_list(F.struct("t", "k"))).alias("_kinds"))
+    return rows.join(kinds, "_rid", "left").drop("_rid"), None
+
+
 def spans(docs: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
-    """rid, doc_id, base, n_email .. n_phone, added: the method's spans as array of (start, end, kind)."""
-    found = stage_table(scan(docs), "pii-found")
-    texts = stage_table(contexts(found, support), "pii-texts")
-    given = stage_table(disclosures(texts, docs, support, generalise), "pii-terms")
-    hit = _pairs(texts).join(given, ["e", "t"]).groupBy("h", "t").agg(F.max("share").alias("share"), F.first("p").alias("p"))
-    kind = F.when(F.col("share") >= remove, F.lit("removed")).otherwise(F.lit("term"))
-    placed = hit.select("h", kind.alias("k"), F.explode("p").alias("x")).select("h", F.struct("x.s", "x.z", "k").alias("x"))
-    added = placed.groupBy("h").agg(F.array_sort(F.collect_list("x")).alias("added")).withColumnRenamed("h", "at")
-    # texts without spans go by their row, so that many copies of one meet no single task
-    key = F.when(F.col("es").isNotNull(), F.col("h")).otherwise(F.col("rid"))
-    kept = found.select("rid", "doc_id", "base", *[f"n_{k}" for k in KINDS], F.col("es").isNotNull().alias("named"), key.alias("at"))
-    out = kept.join(added, "at", "left")
-    return out.select("rid", "doc_id", "base", *[f"n_{k}" for k in KINDS], F.when(F.col("named"), F.col("added")).alias("added"))
-
-
-def _all_spans(base: str, added) -> str:
-    rows = [(int(s), int(e), k) for k, s, e in (x.split(":") for x in base.split(",") if x)]
-    order = {k: i for i, k in enumerate((*KINDS, "term", "removed"))}
-    rows += [(r["s"], r["z"], r["k"]) for r in added] if added is not None else []
-    return joined(sorted(rows, key=lambda r: (r[0], order[r[2]], r[1])))
-
-
-def sanitise(text: str, listed: str) -> str:
-    """Text with pattern and generalised spans replaced by their kind, removed ones taken out."""
-    rows = sorted(((int(s), int(e), k) for k, s, e in (x.split(":") for x in listed.split(",") if x)), key=lambda r: (r[0], -r[1]))
+    """doc_id, base and spans (joined), n_email .. n_phone, n_spans, added: the method's spans as array of (s, z, k)."""
+    marks = marked_terms(docs, support, generalise, remove)
+    rows, few = _with_kinds(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")), marks)
+    shared = docs.sparkSession.sparkContext.broadcast(few)
+
+    def mark(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        names = [f"n_{k}" for k in KINDS]
+        for batch in batches:
+            out = []
+            for text, kinds in zip(batch["text"], batch["_kinds"], strict=True):
+                base, added = all_spans(text or "", shared.value if shared.value is not None else dict(kinds if kinds is not None else ()))
+                tally = Counter(k for _, _, k in base)
+                out.append((joined(base), _listed(base, added), *[tally[k] for k in KINDS], len(base) + len(added), [{"s": s, "z": e, "k": k} for s, e, k in added] or None))
+            frame = pd.DataFrame(out, columns=["base", "spans", *names, "n_spans", "added"]).astype({n: "int64" for n in [*names, "n_spans"]})
+            frame.insert(0, "doc_id", batch["doc_id"].to_numpy())
+            yield frame
+
+    schema = "doc_id bigint, base string, spans string, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, n_spans bigint, added array<struct<s:int,z:int,k:string>>"
+    return rows.mapInPandas(mark, schema)
+
+
+def generalised(word: str) -> str:
+    """Class that stands for a generalised term."""
+    if any(c.isdigit() for c in word):
+        return "[NUMBER]" if word.isdigit() else "[CODE]"
+    return "[NAME]" if word[:1].isupper() else "[WORD]"
+
+
+def sanitise(text: str, base: list[tuple[int, int, str]], added: list[tuple[int, int, str]]) -> str:
+    """Text with pattern spans replaced by their kind, generalised terms by their class, removed ones taken out."""
     out, at = [], 0
-    for s, e, k in rows:
+    for s, e, k in sorted(base + added, key=lambda r: (r[0], -r[1])):
         if s >= at:
             out.append(text[at:s])
-            out.append("" if k == "removed" else f"[{k.upper()}]")
+            out.append("" if k == "removed" else generalised(text[s:e]) if k == "term" else f"[{k.upper()}]")
         at = max(at, e)
     return "".join(out) + text[at:]
 
 
-def _listed(base: pd.Series, added: pd.Series) -> pd.Series:
-    return pd.Series([_all_spans(b, a) for b, a in zip(base, added, strict=True)], dtype=object)
-
-
-def _sanitised(text: pd.Series, listed: pd.Series) -> pd.Series:
-    return pd.Series([sanitise(t, s) if s else t for t, s in zip(text, listed, strict=True)], dtype=object)
-
-
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Personal data of every document."""
     found = spans(spark.read.parquet(f"{sf_dir}/documents.parquet"))
-    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2("base", 256).alias("base_sha256"), F.pandas_udf(_listed, "string")("base", "added").alias("spans"))
+    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2("base", 256).alias("base_sha256"), "spans", "n_spans")
 
 
 def clean(docs: DataFrame) -> DataFrame:
     """The documents with sanitised texts; all other columns as they are."""
-    found = spans(docs)
-    # equal (doc_id, text) rows have equal spans: one mark an id
-    marked = found.where((F.col("base") != "") | F.col("added").isNotNull())
-    marks = marked.select("rid", F.pandas_udf(_listed, "string")("base", "added").alias("_spans")).dropDuplicates(["rid"])
-    kept = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).alias("at"))
-    both = kept.join(marks, F.col("at") == F.col("rid"), "left")
-    return both.select(*[F.pandas_udf(_sanitised, "string")("row.text", "_spans").alias("text") if c == "text" else F.col("row")[c].alias(c) for c in docs.columns])
+    columns = docs.columns
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), F.col("text").cast("string").alias("text"))
+    rows, few = _with_kinds(packed, marked_terms(docs))
+    shared = docs.sparkSession.sparkContext.broadcast(few)
+
+    @F.pandas_udf("string")
+    def cleaned(texts: pd.Series, kinds: pd.Series) -> pd.Series:
+        held = shared.value
+        return pd.Series([t and sanitise(t, *all_spans(t, held if held is not None else dict(k if k is not None else ()))) for t, k in zip(texts, kinds, strict=True)], dtype=object)
+
+    return rows.select(*[cleaned("text", "_kinds").alias("text") if c == "text" else F.col("row")[c].alias(c) for c in columns])

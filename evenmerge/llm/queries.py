@@ -28,6 +28,5 @@ QUERIES = {
 }
 
 ORACLES = {
-    "op4_pii": op4_pii,
     "op5_license_scan": licenses.oracle(),
 }

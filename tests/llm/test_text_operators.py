@@ -153,6 +153,7 @@ def test_pii_spans_equal_patterns():
         text = "".join(rng.choice(bits) for _ in range(rng.randint(0, 12)))
         assert pii.joined(pii.base_spans(text)) == brute_spans(text), text
     assert pii.base_spans("9" * 200_000 + "a" * 200_000) == []
+    assert pii.base_spans("x " + "0" * 5000 + ".1.2.3 y") == [(2, 5008, "ip")] and pii.base_spans("9" * 5000 + ".1.2.3") == []
 
 
 def test_pii_query(spark):
@@ -190,6 +191,28 @@ def test_pii_terms_of_the_whole_document(spark):
     assert all("quimby" not in r.text.lower() for r in pii.clean(df).collect())
 
 
+def test_pii_terms_in_documents_without_the_entity(spark, monkeypatch):
+    filler = vocabulary_text(random.Random(11))
+    rows = [(i, f"{filler()} Quimby q.mail@site.org {filler()}") for i in range(6)] + [(50, f"{filler()} Quimby's house {filler()}"), (51, f"{filler()} QUIMBY"), (52, ""), (53, None)] + [(100 + i, filler()) for i in range(200)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("_rid", F.lit("mine")).withColumn("h", F.lit(1))
+    found = lambda: {r.doc_id: (r.spans, r.n_spans) for r in pii.spans(df).collect()}
+    cleaned = lambda: sorted((r.doc_id, r.text, r["_rid"]) for r in pii.clean(df).where("text is not null").collect())
+    got, texts = found(), cleaned()
+    for i in (50, 51):
+        at = rows[i - 44][1].lower().index("quimby")
+        assert got[i] == (f"term:{at}:{at + 6}", 1)
+    assert got[52] == got[53] == ("", 0) and not any("quimby" in t.lower() for _, t, _ in texts) and all(x == "mine" for _, _, x in texts)
+    assert "[NAME]'s house" in dict((d, t) for d, t, _ in texts)[50]
+    # the ways beyond the broadcast bounds give the same
+    monkeypatch.setattr(pii, "TERMS", 0)
+    monkeypatch.setattr(pii, "REPEATED", 0)
+    assert found() == got and cleaned() == texts
+
+
+def test_oracles_are_sql():
+    assert all(isinstance(sql, str) for sql in ORACLES.values())
+
+
 def test_pii_copies_are_one_context(spark):
     filler = vocabulary_text(random.Random(8))
     three = [f"{filler()} Quimby at q.mail@site.org {filler()}" for _ in range(3)]
