@@ -102,7 +102,7 @@ def test_license_rules(spark):
     rows = [(1, mit), (2, "junk junk\nLicensed under CC BY-NC 4.0.\nmore"), (3, "see the GNU General Public Licence"), (4, None), (5, ""), (6, "Released under the MIT License. Licensed under the Apache License, Version 2.0."), (7, "ALL RIGHTS RESERVED.")]
     got = {r.doc_id: r.licenses for r in licenses.scan(spark.createDataFrame(rows, "doc_id int, text string")).collect()}
     assert got == {1: ["mit"], 2: ["cc-by-nc-4.0"], 3: [], 4: [], 5: [], 6: ["apache-2.0", "mit"], 7: ["all-rights-reserved"]}
-    assert all(any(cue in s for cue in licenses.RAW_CUES) for s in licenses.SENTENCES.values())
+    assert all(any(cue in s for cue in licenses.RAW_CUES) for listed in licenses.SENTENCES.values() for s in listed)
     assert all(set(run) <= set(licenses.SENTENCES) for _, run in licenses.RULES)
 
 
@@ -114,6 +114,77 @@ def test_license_notices_with_inner_sentence_ends(spark):
     assert got == {1: (["gpl-3.0-or-later"], ["gpl_redistribute", "gpl_hope"]), 2: (["gpl-2.0-or-later"], ["gpl2_redistribute", "gpl_hope"]), 3: (["mpl-2.0"], ["mpl_notice"]), 4: (["mpl-2.0"], ["mpl_notice"]), 5: ([], [])}
 
 
+APACHE = """Copyright 2020 The Authors
+
+Licensed under the Apache License, Version 2.0 (the "License");
+you may not use this file except in compliance with the License.
+You may obtain a copy of the License at
+
+    http://www.apache.org/licenses/LICENSE-2.0
+
+Unless required by applicable law or agreed to in writing, software
+distributed under the License is distributed on an "AS IS" BASIS,
+WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.
+See the License for the specific language governing permissions and
+limitations under the License.
+"""
+LGPL = """This library is free software; you can redistribute it and/or
+modify it under the terms of the GNU Lesser General Public
+License as published by the Free Software Foundation; either
+version 2.1 of the License, or (at your option) any later version.
+
+This library is distributed in the hope that it will be useful,
+but WITHOUT ANY WARRANTY; without even the implied warranty of
+MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the GNU
+Lesser General Public License for more details.
+"""
+BSD = """Copyright (c) 2020, X. All rights reserved.
+
+Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+
+1. Redistributions of source code must retain the above copyright notice, this
+   list of conditions and the following disclaimer.
+
+2. Redistributions in binary form must reproduce the above copyright notice,
+   this list of conditions and the following disclaimer in the documentation
+   and/or other materials provided with the distribution.
+"""
+BSD3 = BSD + """
+3. Neither the name of the copyright holder nor the names of its
+   contributors may be used to endorse or promote products derived from
+   this software without specific prior written permission.
+"""
+GPL2 = LGPL.replace("library", "program").replace("Lesser ", "").replace("2.1", "2")
+AGPL = LGPL.replace("library", "program").replace("Lesser ", "Affero ").replace("2.1", "3").replace("Foundation;", "Foundation,")
+REAL = [(APACHE, ["apache-2.0"]), (LGPL, ["lgpl-2.1-or-later"]), (BSD, ["all-rights-reserved", "bsd-2-clause"]), (BSD3, ["all-rights-reserved", "bsd-3-clause"]), (GPL2, ["gpl-2.0-or-later"]), (AGPL, ["agpl-3.0-or-later"])]
+
+
+@pytest.mark.parametrize("form", ["plain", "hash", "star", "one line", "windows"])
+def test_license_notices_as_they_stand(spark, form):
+    dress = {
+        "plain": lambda t: t, "hash": lambda t: "".join(f"# {x}\n" for x in t.splitlines()), "star": lambda t: "/*\n" + "".join(f" * {x}\n" for x in t.splitlines()) + " */\nint x;",
+        "one line": lambda t: t.replace("\n\n", ". ").replace("\n", " ").replace(":.", ":").replace("..", "."), "windows": lambda t: t.replace("\n", "\r\n"),
+    }[form]
+    rows = [(i, dress(t)) for i, (t, _) in enumerate(REAL)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r.doc_id: r.licenses for r in licenses.scan(df).collect()}
+    assert got == {i: want for i, (_, want) in enumerate(REAL)}
+    con = duckdb.connect()
+    documents = pd.DataFrame(rows, columns=["doc_id", "text"])
+    con.register("documents", documents)
+    assert {d: sql.split(";") for d, _, sql in con.sql(ORACLES["op5_license_scan"]).fetchall()} == got
+
+
+def test_license_odd_rows(spark, odd):
+    many = odd.withColumn("sentence_ids", F.lit("clash")).withColumn("licenses", F.lit(7))
+    got = licenses.scan(many).collect()
+    assert len(got) == len(ODD) and all(r.licenses == [] and r.sentence_ids == [] for r in got)
+    assert licenses.scan(many.limit(0)).count() == 0
+    long = spark.createDataFrame([(1, "All rights reserved. " * 20_000), (1, "All rights reserved. " * 20_000)], "doc_id int, text string")
+    assert [r.licenses for r in licenses.scan(long).collect()] == [["all-rights-reserved"]] * 2
+
+
 # urls
 def test_urls(spark):
     cases = [("http://Blog.Example.COM/en/7?x", "blog.example.com", "/en/7", "example.com/en/7", "allow"), ("https://a.com/en/8#t", "a.com", "/en/8", "com/en/", "block"), ("http://example.net/de/8", "example.net", "/de/8", "example.net/de/8", "block"), ("http://xnet/de/1", "xnet", "/de/1", None, None), ("no scheme", "", "", None, None), (None, "", "", None, None), ("x://org/es/", "org", "/es/", "org/es/", "block"), ("http://h?q=/en/", "h", "", None, None), ("ftp://É.com/en/", "É.com", "/en/", "com/en/", "block"), ("a://b://c/d", "b:", "//c/d", None, None)]
