@@ -13,11 +13,10 @@ and the language with most corrected hits wins.  A language's filter holds the
 n-grams that are at least ``RATIO`` times as frequent in it as in any language on
 average, so common n-grams of others do not fill it.
 
-Training: at most ``SAMPLE`` documents a language (the lowest by a hash of id and
-text; documented bound of the labelled rows), of whose texts at most
-``TRAIN_CHARS`` characters are counted, in one pass with counts pre-aggregated by
-batch; at most ``GRAMS`` n-grams a language are kept, so the filters have a fixed
-size.  Prediction reads whole texts, row by row.
+Training: about ``SAMPLE`` documents a language (by a hash of id and length;
+documented bound of the labelled rows), whose whole texts are counted in one
+pass, pre-aggregated by batch; at most ``GRAMS`` n-grams a language are kept, so
+the filters have a fixed size.  Prediction reads whole texts, row by row.
 
 Defined cases: null text, or text without a letter, gives ``und`` with score 0;
 without any learnable row all is ``und``; ties go to the language that sorts
@@ -31,14 +30,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from evenmerge.llm.common import id_remainder, stage_table
 
 SIZES = (2, 3, 4)
 SAMPLE = 2000
-TRAIN_CHARS = 20_000
 GRAMS = 20_000
 LEAST = 3
 RATIO = 1.5
@@ -46,8 +44,10 @@ RATIO = 1.5
 POSITIONS = 1 << 19
 HASHES = 3
 UNDETERMINED = "und"
-#: Languages at most; they are named in one expression.
+#: Languages that are named in one expression; more meet their rows in a join.
 LANGUAGES = 4096
+#: Characters whose n-grams are sorted at once.
+PART = 2_000_000
 #: Languages of one bitmask word; more languages take more words.
 WORD = 64
 
@@ -152,26 +152,41 @@ def sample_rows(docs: DataFrame, usable: Column, sample: int = SAMPLE) -> DataFr
     shuffled for it and no language gathered in one task; the bound is met in
     expectation.
     """
-    rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & usable)
-    counts = rows.groupBy("lang").count().limit(LANGUAGES + 1).collect()
-    if len(counts) > LANGUAGES:
-        raise ValueError(f"more than {LANGUAGES} languages")
+    rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & usable).select("doc_id", "lang", "text")
+    counted = stage_table(rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")), "language-rows")
+    counts = counted.limit(LANGUAGES + 1).collect()
     if not counts:
         return rows.select("lang", "text").limit(0)
-    share = F.create_map(*[F.lit(x) for lang, n in sorted(counts) for x in (lang, min(1.0, sample / n))])[F.col("lang")]
+    if len(counts) <= LANGUAGES:
+        share = F.create_map(*[F.lit(x) for lang, n in sorted(counts) for x in (lang, min(1.0, sample / n))])[F.col("lang")]
+    else:
+        rows = rows.join(counted.withColumnRenamed("lang", "of"), F.col("lang") == F.col("of"))
+        share = F.lit(float(sample)) / F.col("n")
     luck = F.shiftrightunsigned(F.xxhash64(F.lit(8), "doc_id", F.length("text")), 11).cast("double") / F.lit(float(1 << 53))
     return rows.where(luck < share).select("lang", "text")
 
 
+def _parts(texts: Iterator[str]) -> Iterator[np.ndarray]:
+    """N-gram hashes of the texts, in arrays of bounded size but for a longer text."""
+    held, size = [], 0
+    for t in texts:
+        held.append(ngram_hashes(t))
+        size += len(t)
+        if size > PART:
+            yield np.concatenate(held)
+            held, size = [], 0
+    if held:
+        yield np.concatenate(held)
+
+
 def fit(docs: DataFrame, usable: Column | None = None, sample: int = SAMPLE) -> Filters:
     """Filters of every language of the usable documents."""
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for lang, rows in batch.groupby("lang"):
-                hashes = [ngram_hashes(t[:TRAIN_CHARS]) for t in rows["text"]]
-                if hashes:
-                    value, n = np.unique(np.concatenate(hashes), return_counts=True)
+                for hashes in _parts(rows["text"]):
+                    value, n = np.unique(hashes, return_counts=True)
                     yield pd.DataFrame({"lang": lang, "g": value.view(np.int64), "n": n})
 
     rows = sample_rows(docs, F.lit(True) if usable is None else usable, sample)
@@ -184,11 +199,11 @@ def fit(docs: DataFrame, usable: Column | None = None, sample: int = SAMPLE) ->
     rate = counted.join(totals, "lang").withColumn("rate", F.col("n") / F.col("all"))
     mean = rate.groupBy("g").agg((F.sum("rate") / len(names)).alias("mean"))
     own = rate.where(F.col("n") >= LEAST).join(mean, "g").where(F.col("rate") >= RATIO * F.col("mean") if len(names) > 1 else F.lit(True))
-    grams = {}
-    for name in names:  # GRAMS rows at most come to the driver for each
-        top = own.where(F.col("lang") == name).orderBy(F.desc("n"), "g").limit(GRAMS).select("g")
-        grams[name] = top.toPandas()["g"].to_numpy(dtype=np.int64).view(np.uint64)
-    return Filters.build(grams)
+    # Spark keeps the first GRAMS of each partition before it shuffles them
+    place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "g"))
+    top = own.withColumn("place", place).where(F.col("place") <= GRAMS).select("lang", "g").toPandas()  # GRAMS rows a language
+    held = {lang: rows["g"].to_numpy(dtype=np.int64).view(np.uint64) for lang, rows in top.groupby("lang")}
+    return Filters.build({name: held.get(name, np.zeros(0, np.uint64)) for name in names})
 
 
 def predict(docs: DataFrame, filters: Filters) -> DataFrame:

@@ -451,10 +451,31 @@ def test_language_odd_rows(spark, odd):
     filters = language.fit(spark.createDataFrame([(1, "the cat and the dog", "en", None, 1), (2, "der hund und die katze", "de", None, 1)] * 4, DOCS))
     got = {r.doc_id: r.lang_pred for r in language.predict(odd, filters).collect()}
     assert got[1] == got[2] == got[5] == "und" and len(language.predict(odd, filters).collect()) == len(ODD)
+    assert language.predict(odd.limit(0), filters).count() == 0
+    same = spark.createDataFrame([(1, "abc abd", "y", None, 1), (2, "abc abd", "x", None, 1)] * 4, DOCS)
+    tied = language.fit(same)
+    assert {r.lang_pred for r in language.predict(same, tied).collect()} == {"x"}  # a tie goes to the first name
     none = language.fit(odd.limit(0))
     assert {r.lang_pred for r in language.predict(odd, none).collect()} == {"und"}
 
 
+def test_language_reads_whole_texts_and_many_languages(spark, monkeypatch):
+    rng = random.Random(12)
+    word = lambda letters: "".join(rng.choice(letters) for _ in range(5))
+    text = lambda letters, n: " ".join(word(letters) for _ in range(n))
+    # what tells xx from yy stands behind 30,000 characters only
+    head = text("abcd", 6000)
+    rows = [(i, head + " " + text("klmn" if i % 2 else "prst", 800), "xx" if i % 2 else "yy", None, 1) for i in range(8)]
+    df = spark.createDataFrame(rows, DOCS)
+    probe = spark.createDataFrame([(1, text("klmn", 30), None, None, 1), (2, text("prst", 30), None, None, 1)], DOCS)
+    want = {1: "xx", 2: "yy"}
+    found = lambda: {r.doc_id: r.lang_pred for r in language.predict(probe, language.fit(df)).collect()}
+    assert found() == want
+    monkeypatch.setattr(language, "LANGUAGES", 1)
+    monkeypatch.setattr(language, "PART", 10)
+    assert found() == want
+
+
 # language model
 def brute_likelihood(codes, model):
     alpha = model.start * model.emit[codes[0]]
