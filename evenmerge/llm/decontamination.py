@@ -16,11 +16,16 @@ The item index is broadcast in blocks of at most ``BLOCK_WINDOWS`` windows; a
 larger benchmark takes one pass over the documents a block, so what is broadcast
 never grows with the data.  Documents are read whole, row by row, unshuffled.
 
+An item of a single window is indexed as it reads at the start of a sentence and
+inside one.  An item without a window of ``LITERALS`` literal tokens (short, or
+mostly numbers and names) says too little as a template: it is matched by its
+exact words, values included, if it has ``EXACT`` of them or more.
+
 Defined cases: null and empty texts match nothing, on either side; an item too
-short for a window is one window of all its tokens if it has ``LITERALS``
-literal ones, else it cannot be found; repeated rows are judged each; repeated
-items match each; null item ids stay null; empty tables give no rows; extra
-columns are ignored or kept.
+short for a window is one window of all its tokens; items of fewer than
+``EXACT`` words that are no window match nothing; repeated rows are judged each;
+repeated items match each; null item ids stay null; empty tables give no rows;
+extra columns are ignored or kept.
 """
 
 from __future__ import annotations
@@ -40,6 +45,7 @@ WINDOW = 8
 LITERALS = 4
 COVERAGE = 0.5
 CONSISTENT = 0.8
+EXACT = 3
 BLOCK_WINDOWS = 1_000_000
 CACHE = 500_000
 
@@ -57,12 +63,38 @@ _ENDS = frozenset(".!?:")
 _UNKNOWN = 0x3D4D51C2D82B14B1
 _NUM, _UNIT, _NAME = np.uint64(0x51ED270B9F1B3A01), np.uint64(0x7C3A1F0E44D2B903), np.uint64(0x2B8E1C5D90A7F605)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
+_INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 
 
 def _word_hash(word: str) -> int:
     return int.from_bytes(hashlib.blake2b(word.encode("utf-8", "replace"), digest_size=8).digest(), "little")
 
 
+class Plain:
+    """Raw token -> hash of its lower-cased core; cached."""
+
+    def __init__(self) -> None:
+        self.cache: dict[str, int] = {}
+
+    def codes(self, tokens: list[str]) -> np.ndarray:
+        """Codes of the tokens; 0 for those without a core."""
+        if len(self.cache) > CACHE:
+            self.cache.clear()
+        for t in set(tokens).difference(self.cache):
+            core = t.strip(_EDGE).lower()
+            self.cache[t] = (_word_hash(core) | 1) if core else 0
+        return np.fromiter((self.cache[t] for t in tokens), dtype=np.uint64, count=len(tokens))
+
+
+def exact_hashes(codes: np.ndarray, size: int) -> np.ndarray:
+    """Hash of every run of ``size`` codes, from prefix sums whatever the size."""
+    if len(codes) < size:
+        return np.zeros(0, np.uint64)
+    place = np.arange(len(codes), dtype=np.uint64)
+    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(codes * _BASE**place, dtype=np.uint64)])
+    return (total[size:] - total[:-size]) * _INVERSE ** place[: len(codes) - size + 1]
+
+
 class Canon:
     """Raw token -> (code in a sentence, code at its start, code after a number, ends a sentence); cached."""
 
@@ -73,6 +105,7 @@ class Canon:
         self.ends = np.zeros(1024, bool)
         self.known = known
         self.words: dict[str, int] = {}
+        self.plain = Plain()
 
     def row(self, token: str) -> tuple[int, int, int, bool]:
         if token.isalpha():
@@ -116,8 +149,8 @@ class Canon:
             return np.fromiter((cache[t] for t in tokens), dtype=np.int64, count=len(tokens))
 
 
-def template(text: str | None, canon: Canon) -> tuple[np.ndarray, np.ndarray, list[str]]:
-    """(codes, index of the raw token, raw tokens) of the canonical text."""
+def template(text: str | None, canon: Canon, begins: bool = True) -> tuple[np.ndarray, np.ndarray, list[str]]:
+    """(codes, index of the raw token, raw tokens) of the canonical text; ``begins``: its first token starts a sentence."""
     text = text or ""
     if _GLUED.search(text):
         text = _GLUED.sub(r"\1 \2", text)
@@ -126,7 +159,7 @@ def template(text: str | None, canon: Canon) -> tuple[np.ndarray, np.ndarray, li
         return np.zeros(0, np.uint64), np.zeros(0, np.int64), tokens
     ids = canon.ids(tokens)
     three, ends = canon.table[ids], canon.ends[ids]
-    start = np.concatenate([[True], ends[:-1]])
+    start = np.concatenate([[begins], ends[:-1]])
     codes = np.where(start, three[:, 1], three[:, 0])
     number = codes == _NUM
     follows = np.concatenate([[False], number[:-1]])
@@ -191,21 +224,42 @@ class Index:
     sizes: set[int] = field(default_factory=set)
     windows: int = 0
 
+    exact: dict[int, list[int]] = field(default_factory=lambda: defaultdict(list))
+    exact_codes: dict[int, np.ndarray] = field(default_factory=dict)
+
     def add(self, item_id: int | None, text: str | None, canon: Canon) -> None:
         codes, at, raw = template(text, canon)
+        found = self._add(item_id, codes, at, raw)
+        if found == 1:
+            inside, at, raw = template(text, canon, begins=False)
+            if not np.array_equal(inside, codes):
+                self._add(item_id, inside, at, raw)
+        if not found:
+            plain = canon.plain.codes(raw)
+            plain = plain[plain != 0]
+            if len(plain) >= EXACT:
+                self.exact[int(exact_hashes(plain, len(plain))[0])].append(len(self.items))
+                self.exact_codes[len(self.items)] = plain
+                self.items.append((item_id, 1, len(plain)))
+                self.codes.append(codes)
+                self.values.append([])
+                self.windows += 1
+
+    def _add(self, item_id: int | None, codes: np.ndarray, at: np.ndarray, raw: list[str]) -> int:
+        """Index the windows of a template; returns how many there are."""
         size = min(WINDOW, len(codes))
         hashes = window_hashes(codes, size) if size >= LITERALS else []
         found = [(int(h), k) for k, h in enumerate(hashes) if h]
-        if not found:
-            return
-        n = len(self.items)
-        self.items.append((item_id, len(found), size))
-        self.codes.append(codes)
-        self.values.append([raw[i].strip(_EDGE).lower() for i in at])
-        self.sizes.add(size)
-        for h, k in found:
-            self.places[h].append((n, k))
-        self.windows += len(found)
+        if found:
+            n = len(self.items)
+            self.items.append((item_id, len(found), size))
+            self.codes.append(codes)
+            self.values.append([raw[i].strip(_EDGE).lower() for i in at])
+            self.sizes.add(size)
+            for h, k in found:
+                self.places[h].append((n, k))
+            self.windows += len(found)
+        return len(found)
 
     def sealed(self, known: dict[str, int]) -> Index:
         bits = max(16, (max(1, len(self.places)) * 16).bit_length())
@@ -214,6 +268,8 @@ class Index:
         keys = np.fromiter(self.places, dtype=np.uint64, count=len(self.places))
         self.filter[(keys * _BASE) >> self.shift] = True
         self.places = dict(self.places)
+        self.exact = dict(self.exact)
+        self.exact_keys = np.fromiter(self.exact, dtype=np.uint64, count=len(self.exact))
         self.known = dict(known)
         return self
 
@@ -227,7 +283,22 @@ class Index:
                 for item, k in self.places.get(int(h[i]), ()):
                     if self.items[item][2] == size:
                         hits[item].append((i, k))
-        return [got for item, pairs in hits.items() for got in self._occurrences(item, pairs, codes, at, raw)]
+        found = [got for item, pairs in hits.items() for got in self._occurrences(item, pairs, codes, at, raw)]
+        return found + self._verbatim(raw, canon) if self.exact else found
+
+    def _verbatim(self, raw: list[str], canon: Canon) -> list[tuple[int, int, int, int, int]]:
+        """Occurrences of the items that are matched word by word; those of one item do not overlap."""
+        plain, out, done = canon.plain.codes(raw), [], {}
+        at = np.flatnonzero(plain)
+        plain = plain[at]
+        for size in {len(c) for c in self.exact_codes.values()}:
+            h = exact_hashes(plain, size)
+            for i in np.flatnonzero(np.isin(h, self.exact_keys)).tolist():
+                for item in self.exact[int(h[i])]:
+                    if i >= done.get(item, 0) and np.array_equal(self.exact_codes[item], plain[i : i + size]):
+                        done[item] = i + size
+                        out.append((item, 1, int(at[i]), int(at[i + size - 1]) + 1, 0))
+        return out
 
     def _occurrences(self, item: int, pairs: list[tuple[int, int]], codes: np.ndarray, at: np.ndarray, raw: list[str]) -> list[tuple[int, int, int, int, int]]:
         """Accepted occurrences of one item, by place; ``pairs``: its (document position, item window) hits."""
@@ -298,7 +369,7 @@ def indexes(benchmark: DataFrame) -> Iterator[Index]:
         block.add(row[0], row[1], canon)
         if block.windows >= BLOCK_WINDOWS:
             yield block.sealed(canon.words)
-            block = Index()
+            canon, block = Canon(), Index()  # the words of a block are its own
     yield block.sealed(canon.words)
 
 

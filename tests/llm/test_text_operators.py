@@ -357,6 +357,33 @@ def test_items_that_repeat_their_windows(item):
     assert [m[1] for m in see(item + " other things stand in between here. " * 20 + item)] == [windows] * 2
 
 
+SHORT = ["What is 12 + 15 - 7 * 3 ?", "Compute 3/4 of 96 km", "Is Paris in France?", "Who wrote Hamlet?", "Name the 3 largest rivers of Europe by length.", "12 Anna 13 Bob 14 Carl 15 David 16 Emma 17 Frank"]
+
+
+@pytest.mark.parametrize("item", SHORT)
+@pytest.mark.parametrize("before", ["Some heading\n", "and so he asked ", "It ended. ", ""])
+def test_items_without_a_full_window(item, before):
+    canon, index = dec.Canon(), dec.Index()
+    for k, text in enumerate(SHORT):
+        index.add(k, text, canon)
+    index.add(99, "Yes 4", canon)  # too little to be an item
+    index.sealed(canon.words)
+    see = lambda t: [(index.items[m[0]][0], " ".join(dec.template(t, dec.Canon(index.known))[2][m[2] : m[3]])) for m in index.matches(t, dec.Canon(index.known))]
+    got = see(before + item + " and more words follow here. Yes 4 ")
+    assert [k for k, _ in got] == [SHORT.index(item)]
+    assert got[0][1].split()[0] in item.split()[:2]  # the first of two windows may miss the item's first word
+    assert see("What is 11 + 15 - 7 * 3 ? Who wrote this? Is it in France? Compute 3/5 of 96 km") == []
+
+
+def test_exact_runs_have_one_hash_wherever_they_stand():
+    rng = np.random.default_rng(2)
+    codes = rng.integers(1, 1 << 63, 300, dtype=np.uint64)
+    for size in (1, 3, 299, 300):
+        h = dec.exact_hashes(codes, size)
+        assert len(h) == 301 - size and all(h[i] == dec.exact_hashes(codes[i : i + size], size)[0] for i in (0, len(h) // 2, len(h) - 1))
+    assert len(dec.exact_hashes(codes, 301)) == 0
+
+
 def test_chains_keep_alignment_and_slots():
     item = "The first shop sells 5 apples and 6 ripe pears to us . The first shop sells 3 apples and 3 ripe pears to us ."
     canon, index = dec.Canon(), dec.Index()
