@@ -26,3 +26,4 @@ def spark():
 
 SMALL = "/root/testdata/sf0.001"
 MEDIUM = "/root/testdata/sf0.01"
+LARGE = "/root/testdata/sf0.1"
