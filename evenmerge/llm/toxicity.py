@@ -13,11 +13,13 @@ Since all is linear up to the softmax, scoring needs one number an n-gram bucket
 (``BUCKETS`` floats, fixed size, broadcast), and reads whole texts in one
 row-local pass.
 
-Training rows: at most ``SAMPLE`` labelled documents of each class (the lowest by
-a hash of their id), of at most ``TRAIN_CHARS`` characters each.
+Training rows: about ``SAMPLE`` labelled documents of each class and about
+``CHARS`` characters of their whole texts, whichever is less, by a hash of the id;
+no document is left out for its length.
 
 Defined cases: null and empty texts get the score of an empty bag; a null label
-is no label; a document with several labels is toxic if one says so; without
+is no label; a document with several labels is toxic if one says so, one with
+several texts is read in the one that sorts first; without
 training rows of both classes the score is the smoothed share of toxic labels
 for all; repeated rows are scored each; extra columns are ignored or kept.
 """
@@ -32,10 +34,10 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evenmerge.llm.common import id_remainder
+from evenmerge.llm.common import fraction_hash, id_remainder, stage_table
 
 SAMPLE = 3000
-TRAIN_CHARS = 150_000
+CHARS = 30_000_000
 BUCKETS = 1 << 17
 DIM = 8
 WINDOW = 6
@@ -179,22 +181,27 @@ def train(texts: list[str], labels: list[int], seed: int = 7, warm: int = 130, r
     return Model((table @ (head[:, 1] - head[:, 0])).astype(np.float32), bias)
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, usable: Column, sample: int = SAMPLE) -> DataFrame:
-    """text, toxic of the bounded sample: ``sample`` documents a class at most."""
-    known = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & usable).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    taken = None
-    for of in (0, 1):
-        part = known.where((F.col("toxic") > 0) == F.lit(bool(of))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-        taken = part if taken is None else taken.unionByName(part)
-    short = docs.where(F.col("text").isNotNull() & (F.length("text") <= TRAIN_CHARS)).select("doc_id", "text")
-    # at most 2 * sample ids: the broadcast is bounded by the parameter
-    return short.join(F.broadcast(taken.select("doc_id", (F.col("toxic") > 0).cast("int").alias("toxic"))), "doc_id").select("doc_id", "text", "toxic")
+def training_rows(docs: DataFrame, labels: DataFrame, usable: Column, sample: int = SAMPLE, chars: int = CHARS) -> DataFrame:
+    """doc_id, text, toxic of the bounded sample: about ``sample`` documents and ``chars`` characters a class.
+
+    Only ids and lengths are shuffled; the bounds are met in expectation.
+    """
+    known = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & usable).groupBy("doc_id").agg((F.max("toxic") > 0).cast("int").alias("toxic"))
+    texts = docs.where(F.col("text").isNotNull()).select("doc_id", F.col("text").cast("string").alias("text"))
+    sizes = texts.select("doc_id", F.length("text").alias("size")).groupBy("doc_id").agg(F.max("size").alias("size"))
+    held = stage_table(known.join(sizes, "doc_id"), "toxicity-labelled")
+    shares = {r["toxic"]: min(1.0, sample / r["n"], chars / max(1, r["all"])) for r in held.groupBy("toxic").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("all")).collect()}
+    if not shares:
+        return texts.select("doc_id", "text", F.lit(0).alias("toxic")).limit(0)
+    share = F.create_map(*[F.lit(x) for pair in sorted(shares.items()) for x in pair])[F.col("toxic")]
+    taken = held.where(fraction_hash("doc_id", seed=10) < share).select("doc_id", "toxic")
+    # about 2 * sample ids: the broadcast is bounded by the parameter
+    return texts.join(F.broadcast(taken), "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text"))
 
 
 def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, sample: int = SAMPLE) -> Model:
     """Model from labelled documents; ``usable`` restricts the label rows."""
-    rows = training_rows(docs, labels, F.lit(True) if usable is None else usable, sample).limit(4 * sample).toPandas()
-    rows = rows.drop_duplicates().sort_values(["doc_id", "text"])
+    rows = training_rows(docs, labels, F.lit(True) if usable is None else usable, sample).toPandas().sort_values("doc_id")
     return train(rows["text"].tolist(), rows["toxic"].tolist())
 
 
