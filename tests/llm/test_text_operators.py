@@ -11,7 +11,7 @@ import duckdb
 import numpy as np
 import pandas as pd
 import pytest
-from conftest import MEDIUM, SMALL
+from conftest import LARGE, MEDIUM, SMALL
 from pyspark.sql import functions as F
 
 from evenmerge.llm import decontamination as dec
@@ -444,6 +444,24 @@ def test_toxicity_held_out(spark):
     assert both[both.toxic == 1].predicted.mean() > 0.35 > 0.05 > both[both.toxic == 0].predicted.mean()
 
 
+def test_toxicity_held_out_with_more_labels(spark):
+    got = toxicity.op10_toxicity(spark, LARGE).toPandas()
+    both = got[got.held_out].merge(spark.read.parquet(f"{LARGE}/labels.parquet").toPandas(), on="doc_id")
+    assert both[both.toxic == 1].predicted.mean() > 0.8 and both[both.toxic == 0].predicted.mean() < 0.05
+
+
+def test_toxicity_sample_keeps_long_documents_and_one_text_an_id(spark):
+    rows = [(1, "bad " * 60_000), (2, "b text"), (2, "a text"), (2, "a text"), (3, None), (4, "fine")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("toxic", F.lit("clash"))
+    labels = spark.createDataFrame([(1, 1), (2, 0), (3, 0), (4, None)], "doc_id bigint, toxic int")
+    got = sorted((r.doc_id, len(r.text), r.toxic) for r in toxicity.training_rows(docs, labels, F.lit(True)).collect())
+    assert got == [(1, 240_000, 1), (2, 6, 0)]
+    assert toxicity.training_rows(docs, labels.limit(0), F.lit(True)).count() == 0
+    model = toxicity.train(["", "x y", "bad bad"], [0, 0, 1])
+    empty = docs.limit(0).select(toxicity.scorer(spark, model)("text"))
+    assert empty.count() == 0
+
+
 def test_toxicity_odd_rows(spark, odd):
     labels = spark.createDataFrame([(2, 1, None), (4, 0, 1), (4, 1, 0), (9, 1, 1), (None, 1, 1)], "doc_id bigint, quality int, toxic int")
     model = toxicity.fit(odd, labels)
@@ -520,8 +538,10 @@ def test_forward_is_exact():
     rng = np.random.default_rng(3)
     model = tiny_model(rng)
     seqs = [rng.integers(0, 7, n).astype(np.int32) for n in (1, 5, 3, 40, 12, 1)]
-    got = hmm.forward(seqs, model)
-    assert np.allclose(got, [brute_likelihood(s, model) for s in seqs])
+    want = [brute_likelihood(s, model) for s in seqs]
+    assert np.allclose(hmm.forward(seqs, model)[0], want) and np.allclose(hmm.likelihoods(seqs, model), want)
+    for block in (1, 2, 5, 39):
+        assert np.allclose(hmm.likelihoods(seqs, model, block), want)
     total = sum(math.exp(brute_likelihood(np.array([a, b]), model)) for a in range(7) for b in range(7))
     assert math.isclose(total, 1, rel_tol=1e-9)
 
@@ -531,7 +551,7 @@ def test_expected_counts_match_enumeration():
     model = tiny_model(rng, 4, 2)
     seqs = [np.array([0, 1, 2], np.int32), np.array([3, 3], np.int32)]
     emit, move, start = np.zeros((4, 2)), np.zeros((2, 2)), np.zeros(2)
-    hmm.expected(seqs, model, emit, move, start)
+    hmm.expected([hmm.Part(s) for s in seqs], model, emit, move, start)
     e2, m2, s2 = np.zeros((4, 2)), np.zeros((2, 2)), np.zeros(2)
     for seq in seqs:
         paths = {}
@@ -551,6 +571,20 @@ def test_expected_counts_match_enumeration():
     assert np.allclose(emit, e2, atol=1e-5) and np.allclose(move, m2, atol=1e-5) and np.allclose(start, s2, atol=1e-5)
 
 
+def test_expected_counts_do_not_depend_on_blocks():
+    rng = np.random.default_rng(6)
+    model = tiny_model(rng)
+    seqs = [rng.integers(0, 7, n).astype(np.int32) for n in (1, 50, 7, 23, 24, 300, 2)]
+    counts = lambda texts: (e := np.zeros((7, 3)), m := np.zeros((3, 3)), s := np.zeros(3), hmm.expected(texts, model, e, m, s))
+    want = counts([hmm.Part(s) for s in seqs])
+    for block in (1, 3, 8, 299):
+        cut = hmm.parts(seqs, model, block)
+        assert max(len(p.codes) for p in cut) <= block and sum(len(p.codes) for p in cut) == sum(map(len, seqs))
+        got = counts(cut)
+        assert all(np.allclose(a, b, rtol=1e-4, atol=1e-4) for a, b in zip(got, want))
+    assert np.isclose(want[2].sum(), len(seqs)) and np.isclose(want[1].sum(), sum(len(s) - 1 for s in seqs), rtol=1e-4)
+
+
 def test_hmm_scores(spark, odd):
     got = hmm.op7_hmm_score(spark, SMALL).toPandas()
     rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()]
