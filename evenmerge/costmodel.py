@@ -54,3 +54,22 @@ def choose_runs(n: int, row_bytes: int, memory_bytes: int, p: int) -> tuple[int,
     fan_in = max(2, memory_bytes // (1 << 20))
     passes = max(1, math.ceil(math.log(m, fan_in))) if m > 1 else 1
     return m, max(1, p), passes
+
+
+#: Bytes of a run or piece that a task sorts, and bytes assumed where a plan has no estimate.
+TASK_BYTES = 256 << 20
+UNKNOWN = 1 << 40
+
+
+def from_data(df: DataFrame, runs: int | None = None, pieces: int | None = None) -> tuple[int, int]:
+    """(runs, pieces) for a DataFrame: what is given, else from the size its plan estimates and the cores there are.
+
+    At least one a core, and so many that a task sorts about TASK_BYTES.
+    """
+    if runs is not None and pieces is not None:
+        return runs, pieces
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    size = min(size, UNKNOWN)  # joins multiply estimates
+    row = 100
+    m, p, _ = choose_runs(size // row, row, 2 * TASK_BYTES, df.sparkSession.sparkContext.defaultParallelism)
+    return m if runs is None else runs, max(p, m) if pieces is None else pieces

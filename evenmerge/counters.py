@@ -16,6 +16,8 @@ class CostCounters:
     basis_rows: int = 0
     cases: Counter = field(default_factory=Counter)
     per_level: list[int] = field(default_factory=list)
+    #: Keys fetched ahead that no step has used.
+    unused: int = 0
     jobs: int = 0
 
 
@@ -38,6 +40,16 @@ class Counted:
     __hash__ = None
 
 
+class Bare(Counted):
+    """Key without its address in comparisons: equal keys of different places are equal."""
+
+    __slots__ = ()
+
+    def __lt__(self, other: Counted) -> bool:
+        self.counters.comparisons += 1
+        return self.value[0] < other.value[0]
+
+
 class Largest:
     """Heap entry: the largest comes first."""
 

@@ -18,11 +18,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from evenmerge.runs import RunSet
+from evenmerge.runs import FENCE, RunSet
 
-FENCE = 128
 #: Rows of a level that is ranked outright, in one task, at most; rows times targets there at most.
-SMALL = 1_000_000
+SMALL = 50_000
 PRODUCT = 20_000_000
 
 
@@ -70,7 +69,9 @@ def _levels(rows: DataFrame, order: list, ranks: list[int], sizes: dict[int, int
 
 def cuts(runs: RunSet, ranks: list[int], every: int = FENCE, small: int | None = None) -> DataFrame:
     """Cut table at the ranks."""
-    small = max(20_000, min(SMALL, PRODUCT // max(1, len(ranks)))) if small is None else small
+    # below some blocks of all runs a bracket is no smaller than its level
+    least = 4 * (2 * len(runs.sizes) + 2) * every
+    small = max(least, min(SMALL, PRODUCT // max(1, len(ranks)))) if small is None else small
     spark, sizes = runs.spark, {r: n for r, n in runs.sizes.items() if n}
     total = sum(sizes.values())
     listed = spark.createDataFrame([(t, r, total) for t, r in enumerate(ranks, 1)], "target_id int, num bigint, den bigint")

@@ -12,7 +12,7 @@ from collections.abc import Generator, Iterable
 from dataclasses import dataclass, field
 from fractions import Fraction
 
-from evenmerge.counters import CostCounters, Counted, Largest
+from evenmerge.counters import Bare, CostCounters, Counted, Largest
 from evenmerge.probe import Probe
 from evenmerge.runs import RunSet
 
@@ -46,20 +46,26 @@ def rank_of(target: Fraction | int | float, total: int) -> int:
 
 
 class _Known:
-    """Keys a search has seen, as counted composites (key, run, position)."""
+    """Keys a search has seen, as counted composites (key, run, position).
 
-    def __init__(self, counters: CostCounters) -> None:
-        self.counters, self.keys = counters, {}
+    A look-up counts when a step needs its key; what is fetched ahead and never
+    needed is ``unused``.
+    """
+
+    def __init__(self, counters: CostCounters, kind: type[Counted] = Counted) -> None:
+        self.counters, self.keys, self.used, self.kind = counters, {}, set(), kind
 
     def need(self, wanted: Iterable[tuple[int, int]], ahead: Iterable[tuple[int, int]] = ()) -> Generator:
+        wanted = list(wanted)
+        self.used.update(wanted)
         missing = [w for w in wanted if w not in self.keys]
         if missing:
             missing += [w for w in ahead if w not in self.keys]
             got = yield list(dict.fromkeys(missing))
             for w, k in got.items():
                 if w not in self.keys:
-                    self.keys[w] = Counted((k, *w), self.counters)
-                    self.counters.lookups += 1
+                    self.keys[w] = self.kind((k, *w), self.counters)
+        self.counters.lookups, self.counters.unused = len(self.used), len(self.keys) - len(self.used)
 
     def at(self, run: int, pos: int) -> Counted:
         return self.keys[(run, pos)]
@@ -101,10 +107,18 @@ def settle(heads: dict[int, int], counts: dict[int, int], stride: int, surplus:
     return ceiling
 
 
-def search(sizes: dict[int, int], rank: int, trace: bool = False) -> Search:
-    """Cut vector whose head is the ``rank`` smallest rows by (key, run, position)."""
+#: What equal keys are compared by: their address, which makes cuts unique, or nothing more.
+TIES = {"canonical": Counted, "loose": Bare}
+
+
+def search(sizes: dict[int, int], rank: int, trace: bool = False, ties: str = "canonical") -> Search:
+    """Cut vector whose head is the ``rank`` smallest rows by (key, run, position).
+
+    ``ties="loose"`` compares bare keys: the head has the asked size and no key
+    above the tail's, but several cut vectors may be right.
+    """
     counters = CostCounters()
-    known, steps = _Known(counters), []
+    known, steps = _Known(counters, TIES[ties]), []
     total = sum(sizes.values())
     if rank in (0, total):
         cut = dict.fromkeys(sizes, 0) if rank == 0 else dict(sizes)
@@ -165,13 +179,41 @@ def run_searches(searches: list[Search], probe: Probe) -> list[CutResult]:
     return results
 
 
-def find_cut(sizes: dict[int, int], target: Fraction | int | float, probe: Probe, trace: bool = False) -> CutResult:
-    return run_searches([search(sizes, rank_of(target, sum(sizes.values())), trace)], probe)[0]
+def find_cut(sizes: dict[int, int], target: Fraction | int | float, probe: Probe, trace: bool = False, ties: str = "canonical") -> CutResult:
+    return run_searches([search(sizes, rank_of(target, sum(sizes.values())), trace, ties)], probe)[0]
 
 
-def find_cuts(sizes: dict[int, int], targets: list[Fraction | int | float], probe: Probe) -> list[CutResult]:
+def find_cuts(sizes: dict[int, int], targets: list[Fraction | int | float], probe: Probe, ties: str = "canonical") -> list[CutResult]:
     total = sum(sizes.values())
-    return run_searches([search(sizes, rank_of(t, total)) for t in targets], probe)
+    return run_searches([search(sizes, rank_of(t, total), ties=ties) for t in targets], probe)
+
+
+def place(run: int, size: int, most: tuple) -> Generator:
+    """Rows of a run whose composite (key, run, position) is not above ``most``, by halving strides: log2 look-ups."""
+    at, stride = 0, 1 << max(0, size.bit_length() - 1)
+    counters = CostCounters()
+    while stride and size:
+        if at + stride <= size:
+            counters.lookups += 1
+            key = (yield [(run, at + stride)])[(run, at + stride)]
+            counters.comparisons += 1
+            if not most < (key, run, at + stride):
+                at += stride
+        stride //= 2
+    return CutResult({run: at}, None, counters)
+
+
+def places(sizes: dict[int, int], bounds: list[tuple], probe: Probe) -> list[CutResult]:
+    """For each bound (a composite, or one that ends in infinities to take in all equal keys): rows of each run not above it."""
+    found = run_searches([place(r, n, b) for b in bounds for r, n in sorted(sizes.items())], probe)
+    out, m = [], len(sizes)
+    for k in range(len(bounds)):
+        mine, counters = found[k * m : (k + 1) * m], CostCounters()
+        for x in mine:
+            counters.lookups += x.counters.lookups
+            counters.comparisons += x.counters.comparisons
+        out.append(CutResult({r: p for x in mine for r, p in x.cut.items()}, None, counters))
+    return out
 
 
 def invariants(runs: dict[int, list], cut: dict[int, int]) -> tuple[int, bool]:
@@ -181,4 +223,4 @@ def invariants(runs: dict[int, list], cut: dict[int, int]) -> tuple[int, bool]:
     return sum(cut.values()), not heads or not tails or max(heads) <= min(tails)
 
 
-__all__ = ["CutResult", "RunSet", "find_cut", "find_cuts", "invariants", "rank_of", "run_searches", "search", "settle"]
+__all__ = ["CutResult", "RunSet", "find_cut", "find_cuts", "invariants", "place", "places", "rank_of", "run_searches", "search", "settle"]

@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from evenmerge import cuts as cut_tables
+from evenmerge.cuts import general
+from evenmerge.probe import BlockProbe
 from evenmerge.runs import RunSet
 
 
@@ -34,43 +36,22 @@ def pages(runs: RunSet, page_bytes: int, size_col: str) -> DataFrame:
     return numbered.select("run_id", F.explode(F.sequence("_first", "_until")).alias("page"), "last", *runs.key.names).select("run_id", F.col("page").alias("pos"), "last", *runs.key.names)
 
 
-def equal_page_pieces(runs: RunSet, pieces: int, page_bytes: int, size_col: str, method: str = "bracket") -> DataFrame:
-    """Cut table in rows: piece j ends, in every run, with the pages of the first j/pieces of all pages, rows brought in order."""
-    paged = pages(runs, page_bytes, size_col).persist()
-    page_runs = RunSet(paged, runs.key)
-    page_cuts = cut_tables.equal_pieces(page_runs, pieces, method).withColumnRenamed("cut_pos", "page_pos")
-    ends = page_cuts.join(paged.select("run_id", F.col("pos").alias("page_pos"), "last", *runs.key.names), ["run_id", "page_pos"], "left")
-    # the largest page key of each cut is where the rows are cut: everything up to it belongs to the piece
-    largest = ends.where(F.col("last").isNotNull()).withColumn("pos", F.col("last"))
-    order = W.partitionBy("target_id").orderBy(*[_flip(c) for c in _order_of(runs)])
-    ceiling = largest.withColumn("_n", F.row_number().over(order)).where("_n = 1")
-    names = runs.key.names
-    ranks = ceiling.select("target_id", F.struct(*names, "run_id", "pos").alias("ceiling"))
-    rows = runs.keyed()
-    inside = rows.join(F.broadcast(ranks), _not_above(runs, "ceiling"))  # one row a piece is broadcast
-    counts = inside.groupBy("target_id", "run_id").agg(F.max("pos").alias("cut_pos"))
-    grid = page_cuts.select("target_id", "num", "den", "run_id")
-    return grid.join(counts, ["target_id", "run_id"], "left").select("target_id", "num", "den", "run_id", F.coalesce("cut_pos", F.lit(0)).cast("bigint").alias("cut_pos"))
+def equal_page_pieces(runs: RunSet, pieces: int, page_bytes: int, size_col: str, method: str = "auto") -> DataFrame:
+    """Cut table in rows: piece j ends, in every run, with the pages of the first j/pieces of all pages, rows brought in order.
 
-
-def _order_of(runs: RunSet) -> list[tuple[str, bool, bool]]:
-    return [*[(p.name, p.descending, p.nulls_first) for p in runs.key.parts], ("run_id", False, True), ("pos", False, True)]
-
-
-def _flip(part: tuple[str, bool, bool]):
-    name, descending, nulls_first = part
-    c = F.col(name)
-    if descending:
-        return c.asc_nulls_last() if nulls_first else c.asc_nulls_first()
-    return c.desc_nulls_last() if nulls_first else c.desc_nulls_first()
-
-
-def _not_above(runs: RunSet, other: str):
-    """Composite (key, run, position) of a row is not above that of ``other``."""
-    above = F.lit(False)
-    for name, descending, nulls_first in reversed(_order_of(runs)):
-        mine, its = F.col(name), F.col(f"{other}.{name}")
-        greater = (mine < its) if descending else (mine > its)
-        null_above = (mine.isNotNull() & its.isNull()) if nulls_first else (mine.isNull() & its.isNotNull())
-        above = F.coalesce(greater, F.lit(False)) | null_above | (mine.eqNullSafe(its) & above)
-    return ~above
+    The largest page key of each page cut is where the rows are cut: every run is
+    searched for it by halving strides, all searches in lockstep.
+    """
+    page_runs = RunSet(pages(runs, page_bytes, size_col).persist(), runs.key)
+    total = page_runs.total
+    ranks = cut_tables.piece_ranks(total, pieces)
+    ends = page_runs.df.join(cut_tables.at_ranks(page_runs, ranks, method).select("target_id", "run_id", F.col("cut_pos").alias("pos")), ["run_id", "pos"])
+    # one row a run and target
+    ceilings: dict[int, tuple] = {}
+    for row in ends.collect():
+        ceilings[row["target_id"]] = max(ceilings.get(row["target_id"], ()), (runs.key.value(row), row["run_id"], row["last"]))
+    page_runs.release()
+    targets = sorted(ceilings)
+    found = dict(zip(targets, general.places(runs.sizes, [ceilings[t] for t in targets], BlockProbe(runs)), strict=True))
+    none = dict.fromkeys(runs.sizes, 0)
+    return cut_tables.to_df(runs.spark, [(t, r, total, found[t].cut if t in found else none) for t, r in enumerate(ranks, 1)])

@@ -46,7 +46,7 @@ def rank_of_key(runs: RunSet, every: int = 64):
 
 
 def exact_percentile(column: str, numerator: int, denominator: int) -> Column:
-    """Aggregate: key at rank max(1, ceil(f n)) of each group; the group is sorted in memory."""
+    """Aggregate: key at rank max(1, ceil(f n)) of each group, for groups that fit a task; :func:`grouped.percentiles` has no such bound."""
     rows = F.sort_array(F.collect_list(column))
     rank = F.greatest(F.lit(1), F.ceil(F.size(rows) * F.lit(numerator) / F.lit(denominator)))
     return F.when(F.size(rows) > 0, F.element_at(rows, rank.cast("int")))

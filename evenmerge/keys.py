@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 RESERVED = ("run_id", "pos", "piece_id")
+#: Columns of this beginning are the engine's own.
+OWN = "__em_"
 
 
 @total_ordering
@@ -82,6 +84,11 @@ class SortKey:
     def check(self, df: DataFrame) -> None:
         """Reject key columns without an order and inputs that use reserved names."""
         kinds = {f.name: f.dataType for f in df.schema.fields}
+        for c in df.columns:
+            if c in RESERVED or c.startswith(OWN):
+                raise ValueError(f"{c} is a reserved name")
+        if len(set(df.columns)) < len(df.columns):
+            raise ValueError("columns need names of their own")
         for p in self.parts:
             if p.name not in kinds:
                 raise ValueError(f"no column {p.name} to sort by")
@@ -99,6 +106,13 @@ class SortKey:
         return df.withColumns(floats) if floats else df
 
 
+def added(df: DataFrame, *names: str) -> None:
+    """Refuse output names that the input has."""
+    for name in names:
+        if name in df.columns:
+            raise ValueError(f"there is a column {name} already")
+
+
 def _element(v: Any, p: Part) -> tuple:
     if v is None:
         return (0 if p.nulls_first else 2,)

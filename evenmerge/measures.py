@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from evenmerge.runs import RunSet
 
@@ -15,17 +16,30 @@ def size_error(cuts: DataFrame) -> DataFrame:
 
 
 def magnitude_violations(runs: RunSet, cuts: DataFrame) -> DataFrame:
-    """target_id, violations: 1 where a head key lies above a tail key (single ascending key)."""
-    name = runs.key.names[0]
-    rows = runs.keyed().join(cuts.select("target_id", "run_id", "cut_pos"), "run_id")
-    sides = rows.groupBy("target_id").agg(F.max(F.when(F.col("pos") <= F.col("cut_pos"), F.col(name))).alias("h"), F.min(F.when(F.col("pos") > F.col("cut_pos"), F.col(name))).alias("t"))
-    return sides.select("target_id", F.coalesce((F.col("h") > F.col("t")).cast("int"), F.lit(0)).alias("violations"))
+    """target_id, violations: 1 where a head key lies above a tail key, for any key.
+
+    In a sorted run only the rows next to a cut can tell, so two rows a run and
+    target are met by their address.
+    """
+    sides = cuts.select("target_id", "run_id", F.explode(F.array(F.struct(F.lit(True).alias("head"), F.col("cut_pos").alias("pos")), F.struct(F.lit(False).alias("head"), (F.col("cut_pos") + 1).alias("pos")))).alias("s")).select("target_id", "run_id", "s.*")
+    met = runs.keyed().join(sides, ["run_id", "pos"]).select("target_id", "head", F.struct(*runs.key.names).alias("k"))
+    # rows in key order, heads first among equals: a head behind a tail is a violation
+    order = W.partitionBy("target_id").orderBy(*[_ordered(p) for p in runs.key.parts], F.col("head").desc())
+    placed = met.withColumn("n", F.row_number().over(order))
+    told = placed.groupBy("target_id").agg(F.max(F.when(F.col("head"), F.col("n"))).alias("h"), F.min(F.when(~F.col("head"), F.col("n"))).alias("t"))
+    every = cuts.select("target_id").distinct()
+    return every.join(told, "target_id", "left").select("target_id", F.coalesce((F.col("h") > F.col("t")).cast("int"), F.lit(0)).alias("violations"))
+
+
+def _ordered(p):
+    c = F.col(f"k.{p.name}")
+    if p.descending:
+        return c.desc_nulls_first() if p.nulls_first else c.desc_nulls_last()
+    return c.asc_nulls_first() if p.nulls_first else c.asc_nulls_last()
 
 
 def piece_sizes(cuts: DataFrame) -> DataFrame:
     """piece (1-based), rows: differences of consecutive head sizes."""
-    from pyspark.sql import Window as W
-
     heads = cuts.groupBy("target_id").agg(F.sum("cut_pos").alias("head"))
     before = F.coalesce(F.lag("head").over(W.partitionBy(F.lit(0)).orderBy("target_id")), F.lit(0))  # one row a piece
     return heads.select(F.col("target_id").alias("piece"), (F.col("head") - before).cast("bigint").alias("rows"))
@@ -54,3 +68,8 @@ def rank_error(cuts: DataFrame, exact: DataFrame) -> DataFrame:
 def merge_io(rows: int, passes: int, workers: int) -> float:
     """Rows read and written by one worker over all passes of a balanced merge."""
     return 2.0 * rows * passes / workers
+
+
+def worker_io(report: dict) -> dict[str, int]:
+    """Measured rows of the busiest worker: read and written over all passes of a merge that reported its rounds."""
+    return {"passes": report["passes"], "rows": 2 * sum(report["largest"])}

@@ -2,25 +2,33 @@
 
 from __future__ import annotations
 
-import heapq
 from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
+from evenmerge.counters import CostCounters, Counted
+from evenmerge.keys import added
 from evenmerge.runs import RunSet
 
 
 def assign_piece(runs: RunSet, cuts: DataFrame) -> DataFrame:
     """Rows with ``piece_id``: 0-based number of cuts of the row's run that lie below it.
 
-    A run's cuts come as one sorted array a run, so the join has as many rows as
-    there are runs on its small side, and a row looks through its own run's cuts.
+    Cuts that were found from the driver stand in the plan; others come as one
+    sorted array a run, in a join with as many rows as there are runs.  A row
+    looks through its own run's cuts.
     """
-    lists = cuts.groupBy("run_id").agg(F.sort_array(F.collect_list("cut_pos")).alias("_cuts"))
+    vectors = getattr(cuts, "vectors", None)
+    if vectors and any(vectors):
+        held = {r: sorted(v[r] for v in vectors if r in v) for r in sorted({r for v in vectors for r in v})}
+        own = F.create_map(*[x for r, at in held.items() for x in (F.lit(r), F.array(*[F.lit(c).cast("bigint") for c in at]))])[F.col("run_id")]
+        return runs.df.withColumn("piece_id", F.size(F.filter(own, lambda c: c < F.col("pos"))).cast("int"))
+    lists = cuts.groupBy("run_id").agg(F.sort_array(F.collect_list("cut_pos")).alias("__em_cuts"))
     tagged = runs.df.join(lists, "run_id")
-    return tagged.withColumn("piece_id", F.size(F.filter("_cuts", lambda c: c < F.col("pos"))).cast("int")).drop("_cuts")
+    return tagged.withColumn("piece_id", F.size(F.filter("__em_cuts", lambda c: c < F.col("pos"))).cast("int")).drop("__em_cuts")
 
 
 def ship(tagged: DataFrame, pieces: int) -> DataFrame:
@@ -43,29 +51,78 @@ def merge_pieces(runs: RunSet, cuts: DataFrame, pieces: int, engine: str = "sort
     key = runs.key
 
     def merge(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        frames = [b for b in batches if len(b)]
-        if not frames:
-            return
-        whole = pd.concat(frames, ignore_index=True)
-        whole = whole.astype({c: object for c, kind in whole.dtypes.items() if pd.api.types.is_string_dtype(kind)})
-        slices = [part.sort_values("pos") for _, part in whole.groupby("run_id")]
-        order = [i for _, i in heapq.merge(*[[(key_of(key, r), i) for i, r in zip(s.index, s.to_dict("records"), strict=True)] for s in slices])]
-        yield whole.loc[order]
+        whole = _whole(batches)
+        if whole is not None:
+            yield whole.loc[_kway(whole, key, CostCounters())]
 
     return shipped.mapInPandas(merge, shipped.schema)
 
 
+def comparisons(runs: RunSet, cuts: DataFrame, pieces: int) -> DataFrame:
+    """piece_id, rows, slices, comparisons: what the k-way merge of each piece costs its worker; keys only are shipped."""
+    key = runs.key
+    keyed = RunSet(runs.keyed(), key, runs.sizes)
+    shipped = ship(assign_piece(keyed, cuts), pieces)
+
+    def merge(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        whole = _whole(batches)
+        if whole is not None:
+            counters = CostCounters()
+            _kway(whole, key, counters)
+            yield pd.DataFrame({"piece_id": [int(whole["piece_id"].iloc[0])], "rows": [len(whole)], "slices": [whole["run_id"].nunique()], "comparisons": [counters.comparisons]})
+
+    return shipped.mapInPandas(merge, "piece_id int, rows bigint, slices bigint, comparisons bigint")
+
+
+def _whole(batches: Iterator[pd.DataFrame]) -> pd.DataFrame | None:
+    frames = [b for b in batches if len(b)]
+    if not frames:
+        return None
+    whole = pd.concat(frames, ignore_index=True)
+    return whole.astype({c: object for c, kind in whole.dtypes.items() if pd.api.types.is_string_dtype(kind)})
+
+
+def _kway(whole: pd.DataFrame, key, counters: CostCounters) -> list[int]:
+    """Index of the rows in merged order, by a tournament of the slices' first rows: at most ceil(log2 slices) comparisons a row."""
+    slices = []
+    for _, part in whole.groupby("run_id"):
+        part = part.sort_values("pos")
+        slices.append([(Counted(key_of(key, r), counters), i) for i, r in zip(part.index, part.to_dict("records"), strict=True)])
+    leaves = 1 << max(0, (len(slices) - 1).bit_length())
+    heads = [0] * len(slices)
+
+    def better(a: int, b: int) -> int:
+        if a < 0 or b < 0:
+            return max(a, b)
+        return b if slices[b][heads[b]][0] < slices[a][heads[a]][0] else a
+
+    tree = [-1] * leaves + [s if s < len(slices) else -1 for s in range(leaves)]
+    for node in range(leaves - 1, 0, -1):
+        tree[node] = better(tree[2 * node], tree[2 * node + 1])
+    order = []
+    while tree[1] >= 0:
+        won = tree[1]
+        order.append(slices[won][heads[won]][1])
+        heads[won] += 1
+        node = leaves + won
+        tree[node] = won if heads[won] < len(slices[won]) else -1
+        while node > 1:
+            node //= 2
+            tree[node] = better(tree[2 * node], tree[2 * node + 1])
+    return order
+
+
 def key_of(key, row: dict) -> tuple:
     clean = {p.name: (None if row[p.name] is None or row[p.name] is pd.NaT else row[p.name]) for p in key.parts}
     return (*key.value(clean), row["run_id"], row["pos"])
 
 
-def global_rank(merged: DataFrame, order: list[Column]) -> DataFrame:
-    """``rank`` (1-based) over all pieces: place in the piece plus the sizes of those before; no one-task window."""
-    from pyspark.sql import Window as W
-
-    sizes = merged.groupBy("piece_id").agg(F.count(F.lit(1)).alias("_n"))
+def global_rank(merged: DataFrame, order: list[Column], name: str = "rank") -> DataFrame:
+    """``name`` (1-based) over all pieces: place in the piece plus the sizes of those before; no one-task window."""
+    added(merged, name)
+    sizes = merged.groupBy("piece_id").agg(F.count(F.lit(1)).alias("__em_n"))
     # one row a piece
-    before = sizes.withColumn("_before", F.coalesce(F.sum("_n").over(W.partitionBy(F.lit(0)).orderBy("piece_id").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
+    before = sizes.withColumn("__em_before", F.coalesce(F.sum("__em_n").over(W.partitionBy(F.lit(0)).orderBy("piece_id").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
     place = F.row_number().over(W.partitionBy("piece_id").orderBy(*order))
-    return merged.withColumn("_place", place).join(before.drop("_n"), "piece_id").withColumn("rank", (F.col("_place") + F.col("_before")).cast("bigint")).drop("_place", "_before")
+    placed = merged.withColumn("__em_place", place).join(F.broadcast(before.drop("__em_n")), "piece_id")
+    return placed.withColumn(name, (F.col("__em_place") + F.col("__em_before")).cast("bigint")).drop("__em_place", "__em_before")

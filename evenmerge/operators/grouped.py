@@ -1,106 +1,167 @@
-"""Duplicate elimination, grouping, set operations over pieces."""
+"""Duplicate elimination, grouping, set operations by a sorted pass over exact pieces.
+
+Rows lie in their piece's task, so groups are aggregated there without another
+exchange.  Only the keys at cuts can reach into several pieces; their partial
+results, a few a cut, are put together afterwards.
+"""
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 
 from evenmerge import sort
-from evenmerge.operators.ordered import TAGS, _all
-
-#: name -> (partial, final) over a partial column
-PARTIALS = {
-    "count": (lambda c: F.count(c), lambda p: F.sum(p)),
-    "sum": (lambda c: F.sum(c), lambda p: F.sum(p)),
-    "min": (lambda c: F.min(c), lambda p: F.min(p)),
-    "max": (lambda c: F.max(c), lambda p: F.max(p)),
+from evenmerge.keys import added
+
+
+def _sd(parts: Column, ddof: int) -> Column:
+    """Standard deviation from a few (rows, mean, variance) structs."""
+    n = F.aggregate(parts, F.lit(0.0), lambda s, p: s + p["n"])
+    mean = F.aggregate(parts, F.lit(0.0), lambda s, p: s + p["n"] * F.coalesce(p["m"], F.lit(0.0))) / n
+    square = F.aggregate(parts, F.lit(0.0), lambda s, p: s + F.when(p["n"] > 0, p["n"] * (p["v"] + (p["m"] - mean) * (p["m"] - mean))).otherwise(0.0))
+    return F.when(n > ddof, F.sqrt(square / (n - ddof)))
+
+
+def _moments(c: str) -> Column:
+    return F.struct(F.count(c).cast("double").alias("n"), F.avg(c).alias("m"), F.var_pop(c).alias("v"))
+
+
+def _ends(pick):
+    def partial(c) -> Column:
+        value, by = c
+        return F.struct(pick(F.struct(F.col(value).alias("v")), F.col(by)).alias("x"), pick(F.col(by), F.col(by)).alias("by"))
+
+    return partial
+
+
+#: name -> (partial of a piece, final of the partials of several pieces, result of a final partial)
+AGGREGATES = {
+    "count": (lambda c: F.count(F.lit(1) if c == "*" else c), F.sum, lambda p: p),
+    "sum": (lambda c: F.sum(c), F.sum, lambda p: p),
+    "min": (lambda c: F.min(c), F.min, lambda p: p),
+    "max": (lambda c: F.max(c), F.max, lambda p: p),
+    "avg": (lambda c: F.struct(F.sum(c).alias("s"), F.count(c).alias("n")), lambda p: F.struct(F.sum(F.col(p)["s"]).alias("s"), F.sum(F.col(p)["n"]).alias("n")), lambda p: p["s"] / p["n"]),
+    # partials of a group are as many as the pieces it spans
+    "stddev": (lambda c: F.array(_moments(c)), lambda p: F.flatten(F.collect_list(p)), lambda p: _sd(p, 1)),
+    "stddev_pop": (lambda c: F.array(_moments(c)), lambda p: F.flatten(F.collect_list(p)), lambda p: _sd(p, 0)),
+    # ("first", (value, order column))
+    "first": (_ends(F.min_by), lambda p: F.min_by(F.col(p), F.col(p)["by"]), lambda p: p["x"]["v"]),
+    "last": (_ends(F.max_by), lambda p: F.max_by(F.col(p), F.col(p)["by"]), lambda p: p["x"]["v"]),
 }
 
 
-def distinct(df: DataFrame, columns: list[str] | None = None, pieces: int = 8, runs: int = 8) -> DataFrame:
-    """Distinct values of the columns: a row goes if it equals its predecessor in the global order."""
-    columns = columns or df.columns
-    formed, tagged = sort.piecewise(df.select(*columns), columns, pieces, runs)
-    value = F.struct(*columns)
-    order = W.partitionBy("piece_id").orderBy(*formed.key.full_order())
-    marked = tagged.select("piece_id", *columns, F.lag(value).over(order).alias("_before"))
-    # the last value of each piece, carried over empty pieces: one row a piece
-    ends = tagged.groupBy("piece_id").agg(F.max_by(value, F.struct(*[_rankable(c) for c in columns])).alias("_end"))
-    carried = ends.withColumn("_last", F.lag("_end").over(W.partitionBy(F.lit(0)).orderBy("piece_id"))).select("piece_id", "_last")
-    kept = marked.join(carried, "piece_id").where(~value.eqNullSafe(F.coalesce("_before", "_last")))
-    return kept.select(*columns)
+def _at_cuts(tagged: DataFrame, keys: list[str]) -> DataFrame:
+    """Keys that end a piece: the only ones that can go on in the next; one row a piece."""
+    top = tagged.groupBy("piece_id").agg(F.max(F.struct(*[F.struct(F.col(c).isNotNull().alias("some"), F.col(c).alias("v")) for c in keys])).alias("end"))
+    return F.broadcast(top.select(*[F.col("end")[f"col{i + 1}"]["v"].alias(f"__em_k{i}") for i in range(len(keys))]).distinct())
 
 
-def _rankable(name: str) -> Column:
-    """Struct that is largest where an ascending sort with nulls first ends."""
-    return F.struct(F.col(name).isNotNull().alias("some"), F.col(name).alias("v"))
+def _sorted_pass(df: DataFrame, keys: list[str], partials: list[Column], pieces: int | None, runs: int | None) -> tuple[DataFrame, DataFrame]:
+    """(groups of one piece, groups at cuts), both with their partials."""
+    _, tagged, _ = sort.piecewise(df, keys, pieces, runs)
+    groups = tagged.groupBy("piece_id", *keys).agg(*partials)
+    edges = _at_cuts(tagged, keys)
+    same = reduce(lambda a, b: a & b, (F.col(c).eqNullSafe(F.col(f"__em_k{i}")) for i, c in enumerate(keys)))
+    return groups.join(edges, same, "left_anti"), groups.join(edges, same, "left_semi")
 
 
-def group_agg(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int = 8, runs: int = 8) -> DataFrame:
-    """Group by keys: partial in each piece, final over the groups that straddle.
+def group_agg(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int | None = None, runs: int | None = None) -> DataFrame:
+    """Group by keys.
 
-    ``aggs``: output name -> (function of PARTIALS or "avg", column).
+    ``aggs``: output name -> (function of AGGREGATES, column), "*" for all rows;
+    "count_distinct" too, which takes a pass of its own over distinct pairs.
     """
-    _, tagged = sort.piecewise(df, keys, pieces, runs)
-    return _final(_partial(tagged, ["piece_id", *keys], aggs), keys, aggs)
+    added(df.select(*keys), *aggs)
+    plain = {n: a for n, a in aggs.items() if a[0] != "count_distinct"}
+    used = {c for _, c in plain.values() for c in (c if isinstance(c, tuple) else (c,))} - {"*"}
+    rows = df.select(*dict.fromkeys([*keys, *sorted(used)]))
+    partials = [AGGREGATES[fn][0](c).alias(f"__em_p{i}") for i, (fn, c) in enumerate(plain.values())] or [F.lit(1).alias("__em_p")]
+    whole, cut = _sorted_pass(rows, keys, partials, pieces, runs)
+    names = [f"__em_p{i}" for i in range(len(plain))]
+    joined = cut.groupBy(*keys).agg(*([AGGREGATES[fn][1](p).alias(p) for p, (fn, _) in zip(names, plain.values(), strict=True)] or [F.lit(1).alias("__em_p")]))
+    both = whole.select(*keys, *names).unionByName(joined.select(*keys, *names))
+    out = both.select(*keys, *[AGGREGATES[fn][2](F.col(p)).alias(n) for p, (n, (fn, _)) in zip(names, plain.items(), strict=True)])
+    for name, (fn, column) in aggs.items():
+        if fn == "count_distinct":
+            pairs = distinct(df.select(*keys, F.col(column).alias("__x")), None, pieces, runs)
+            counted = group_agg(pairs, keys, {"__y": ("count", "__x")}, pieces, runs).select(*[F.col(c).alias(f"__k{i}") for i, c in enumerate(keys)], F.col("__y").alias(name))
+            same = reduce(lambda a, b: a & b, (F.col(c).eqNullSafe(F.col(f"__k{i}")) for i, c in enumerate(keys)))
+            out = out.join(counted, same).drop(*[f"__k{i}" for i in range(len(keys))])
+    return out.select(*keys, *aggs)
 
 
-def _partial(df: DataFrame, by: list[str], aggs: dict[str, tuple[str, str]]) -> DataFrame:
-    out = []
-    for name, (fn, column) in aggs.items():
-        if fn == "avg":
-            out += [F.sum(column).alias(f"_s_{name}"), F.count(column).alias(f"_c_{name}")]
-        else:
-            out.append(PARTIALS[fn][0](column if column != "*" else F.lit(1)).alias(f"_p_{name}"))
-    return df.groupBy(*by).agg(*out)
+def distinct(df: DataFrame, columns: list[str] | None = None, pieces: int | None = None, runs: int | None = None) -> DataFrame:
+    """Distinct values of the columns: one row a group, in the piece where the group lies."""
+    columns = columns or df.columns
+    whole, cut = _sorted_pass(df.select(*columns), columns, [F.lit(1).alias("__em_p")], pieces, runs)
+    return whole.select(*columns).unionByName(cut.select(*columns).distinct())
+
 
+def percentiles(df: DataFrame, keys: list[str], value: str, numerator: int, denominator: int, pieces: int | None = None, runs: int | None = None, name: str = "percentile") -> DataFrame:
+    """Value at rank max(1, ceil(f n)) of the non-null values of each group, from global ranks: no group is gathered in one task."""
+    from evenmerge.operators.ordered import row_number
 
-def _final(partial: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], grouping=None) -> DataFrame:
-    out = [(F.sum(f"_s_{n}") / F.sum(f"_c_{n}")).alias(n) if fn == "avg" else PARTIALS[fn][1](f"_p_{n}").alias(n) for n, (fn, _) in aggs.items()]
-    return (grouping(partial) if grouping else partial.groupBy(*keys)).agg(*out)
+    added(df.select(*keys), name)
+    ranked = row_number(df.select(*keys, value).where(F.col(value).isNotNull()), [*keys, value], pieces, runs, "__r")
+    spans = ranked.groupBy(*keys).agg(F.min("__r").alias("__lo"), F.count(F.lit(1)).alias("__n"))
+    at = F.col("__lo") + F.greatest(F.lit(1), F.ceil(F.col("__n") * numerator / denominator)) - 1
+    wanted = spans.select(at.cast("bigint").alias("__at"))
+    return ranked.join(wanted, F.col("__r") == F.col("__at")).select(*keys, F.col(value).alias(name))
 
 
-def rollup(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int = 8, runs: int = 8) -> DataFrame:
-    """Totals of every prefix of the keys, from partials of the finest groups."""
-    _, tagged = sort.piecewise(df, keys, pieces, runs)
-    return _final(_partial(tagged, ["piece_id", *keys], aggs), keys, aggs, lambda p: p.rollup(*keys))
+def grouping_sets(df: DataFrame, keys: list[str], sets: list[list[str]], aggs: dict[str, tuple[str, str]], pieces: int | None = None, runs: int | None = None) -> DataFrame:
+    """Totals of the given subsets of the keys, from the partials of the finest groups of one sorted pass.
 
+    Keys left out of a set are null.  "count_distinct" is not among the aggregates here.
+    """
+    used = {c for _, c in aggs.values() for c in (c if isinstance(c, tuple) else (c,))} - {"*"}
+    names = [f"__em_p{i}" for i in range(len(aggs))]
+    whole, cut = _sorted_pass(df.select(*dict.fromkeys([*keys, *sorted(used)])), keys, [AGGREGATES[fn][0](c).alias(p) for p, (fn, c) in zip(names, aggs.values(), strict=True)], pieces, runs)
+    fine = whole.unionByName(cut)
+    # a row of the finest groups stands in every set; sets are few, and so are fine groups against rows
+    marks = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), *[(F.col(k) if k in s else F.lit(None)).cast(dict(df.dtypes)[k]).alias(k) for k in keys]) for i, s in enumerate(sets)]))
+    spread = fine.select(marks.alias("__em_s"), *names)
+    summed = spread.groupBy("__em_s").agg(*[AGGREGATES[fn][1](p).alias(p) for p, (fn, _) in zip(names, aggs.values(), strict=True)])
+    return summed.select(*[F.col("__em_s")[k].alias(k) for k in keys], *[AGGREGATES[fn][2](F.col(p)).alias(n) for p, (n, (fn, _)) in zip(names, aggs.items(), strict=True)])
 
-def cube(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int = 8, runs: int = 8) -> DataFrame:
-    """Totals of every subset of the keys, from partials of the finest groups."""
-    _, tagged = sort.piecewise(df, keys, pieces, runs)
-    return _final(_partial(tagged, ["piece_id", *keys], aggs), keys, aggs, lambda p: p.cube(*keys))
 
+def rollup(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int | None = None, runs: int | None = None) -> DataFrame:
+    """Totals of every prefix of the keys."""
+    return grouping_sets(df, keys, [keys[:n] for n in range(len(keys), -1, -1)], aggs, pieces, runs)
 
-def _counted(left: DataFrame, right: DataFrame, pieces: int, runs: int) -> DataFrame:
-    both = left.withColumn("_l", F.lit(1)).withColumn("_r", F.lit(0)).unionByName(right.withColumn("_l", F.lit(0)).withColumn("_r", F.lit(1)))
-    return group_agg(both, left.columns, {"l": ("sum", "_l"), "r": ("sum", "_r")}, pieces, runs)
 
+def cube(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int | None = None, runs: int | None = None) -> DataFrame:
+    """Totals of every subset of the keys."""
+    return grouping_sets(df, keys, [[k for i, k in enumerate(keys) if bits >> i & 1] for bits in range(1 << len(keys))], aggs, pieces, runs)
 
-def union(left: DataFrame, right: DataFrame, all: bool = False, pieces: int = 8, runs: int = 8) -> DataFrame:
+
+def _counted(left: DataFrame, right: DataFrame, pieces: int | None, runs: int | None) -> DataFrame:
+    both = left.withColumn("__l", F.lit(1)).withColumn("__r", F.lit(0)).unionByName(right.withColumn("__l", F.lit(0)).withColumn("__r", F.lit(1)))
+    return group_agg(both, left.columns, {"__ln": ("sum", "__l"), "__rn": ("sum", "__r")}, pieces, runs)
+
+
+def union(left: DataFrame, right: DataFrame, all: bool = False, pieces: int | None = None, runs: int | None = None) -> DataFrame:
     both = left.unionByName(right)
     return both if all else distinct(both, left.columns, pieces, runs)
 
 
 def _copies(counted: DataFrame, columns: list[str], n: Column) -> DataFrame:
-    return counted.withColumn("_n", n).where("_n > 0").select(*columns, F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("_n"))).alias("_i")).drop("_i")
+    return counted.withColumn("__n", n).where("__n > 0").select(*columns, F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("__n"))).alias("__i")).drop("__i")
 
 
-def intersect(left: DataFrame, right: DataFrame, all: bool = False, pieces: int = 8, runs: int = 8) -> DataFrame:
+def intersect(left: DataFrame, right: DataFrame, all: bool = False, pieces: int | None = None, runs: int | None = None) -> DataFrame:
     """Rows of both sides; ``all`` keeps as many copies as the side with fewer."""
     counted = _counted(left, right, pieces, runs)
     if all:
-        return _copies(counted, left.columns, F.least("l", "r"))
-    return counted.where("l > 0 and r > 0").select(*left.columns)
+        return _copies(counted, left.columns, F.least("__ln", "__rn"))
+    return counted.where("__ln > 0 and __rn > 0").select(*left.columns)
 
 
-def except_(left: DataFrame, right: DataFrame, all: bool = False, pieces: int = 8, runs: int = 8) -> DataFrame:
+def except_(left: DataFrame, right: DataFrame, all: bool = False, pieces: int | None = None, runs: int | None = None) -> DataFrame:
     """Rows of the left side only; ``all`` keeps the copies the right side does not match."""
     counted = _counted(left, right, pieces, runs)
     if all:
-        return _copies(counted, left.columns, F.col("l") - F.col("r"))
-    return counted.where("l > 0 and r = 0").select(*left.columns)
-
-
-__all__ = ["TAGS", "_all", "cube", "distinct", "except_", "group_agg", "intersect", "rollup", "union"]
+        return _copies(counted, left.columns, F.col("__ln") - F.col("__rn"))
+    return counted.where("__ln > 0 and __rn = 0").select(*left.columns)

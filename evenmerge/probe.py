@@ -6,9 +6,10 @@ from collections.abc import Iterable
 from typing import Protocol
 
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from evenmerge.counters import CostCounters
-from evenmerge.runs import RunSet
+from evenmerge.runs import FENCE, RunSet
 
 #: Requests of one job at most; more take several jobs, so the broadcast stays bounded.
 REQUESTS = 200_000
@@ -62,63 +63,149 @@ class TableProbe:
         return {w: self.known[w] for w in wanted}
 
 
-class RowIndexProbe(TableProbe):
-    """Addresses rows of stored runs by the files' row index; one file a run."""
+class BlockProbe(TableProbe):
+    """Look-ups by stride levels: a coarse level is read whole once, finer ones in blocks around what is asked.
 
-    def __init__(self, runs: RunSet) -> None:
+    Levels are the powers of ``every``.  Positions that are a multiple of a level's
+    stride are found in that level, read from stored fences where the runs have
+    them.  A level of at most ``budget`` rows is one job; else a job reads the rows
+    within ``REACH`` strides of the asked ones, by ranges of (run, position) that
+    prune files, row groups and pages.  A search therefore takes a job a level, and
+    one more where a correction leaves its blocks.
+    """
+
+    REACH = 48
+    #: Ranges of one filter; more ranges meet the rows in a join of blocks.
+    RANGES = 256
+
+    def __init__(self, runs: RunSet, every: int = FENCE, budget: int = 50_000) -> None:
         super().__init__(runs)
+        self.every, self.budget, self.whole = every, budget, set()
+        self.total = runs.total
+
+    def _stride(self, pos: int) -> int:
+        stride = 1
+        while pos % (stride * self.every) == 0 and self.total // stride > self.budget:
+            stride *= self.every
+        return stride
+
+    def rows_of(self, stride: int):
+        return self.runs.level(stride)
+
+    def fetch(self, wanted: Iterable[tuple[int, int]]) -> dict[tuple[int, int], tuple]:
+        wanted = set(wanted)
+        levels: dict[int, list[tuple[int, int]]] = {}
+        for w in wanted:
+            if w not in self.known:
+                levels.setdefault(self._stride(w[1]), []).append(w)
+        for stride, asked in levels.items():
+            if self.total // stride <= self.budget:
+                if stride not in self.whole:
+                    self._take(self.rows_of(stride))
+                    self.whole.add(stride)
+            else:
+                self._near(stride, asked)
+        return {w: self.known[w] for w in wanted}
+
+    def _near(self, stride: int, asked: list[tuple[int, int]]) -> None:
+        ranges: list[list[int]] = []
+        for run, pos in sorted(asked):
+            low, high = pos - self.REACH * stride, pos + self.REACH * stride
+            if ranges and ranges[-1][0] == run and low <= ranges[-1][2]:
+                ranges[-1][2] = max(high, ranges[-1][2])
+            else:
+                ranges.append([run, low, high])
+        rows = self.rows_of(stride)
+        if len(ranges) <= self.RANGES:
+            near = F.lit(False)
+            for run, low, high in ranges:
+                near = near | ((F.col("run_id") == run) & (F.col("pos") >= low) & (F.col("pos") <= high))
+            self._take(rows.where(near))
+            return
+        width = self.REACH * stride
+        blocks = sorted({(run, b) for run, low, high in ranges for b in range(max(0, low) // width, high // width + 1)})
+        for at in range(0, len(blocks), REQUESTS):
+            wanted = self.runs.spark.createDataFrame(blocks[at : at + REQUESTS], "run_id int, block bigint")
+            numbered = rows.withColumn("block", F.floor(F.col("pos") / width).cast("bigint"))
+            self._take(numbered.join(F.broadcast(wanted), ["run_id", "block"]))  # at most REQUESTS rows
+
+    def _take(self, rows) -> None:
+        self.counters.jobs += 1
+        for row in rows.collect():
+            self.known[(row["run_id"], row["pos"])] = self.runs.key.value(row)
+
+
+class RowIndexProbe(BlockProbe):
+    """Addresses rows of stored runs by the files' row index; one file a run."""
+
+    def __init__(self, runs: RunSet, **more) -> None:
+        super().__init__(runs, **more)
         if not runs.path:
             raise ValueError("row index look-ups need stored runs")
         files = runs.df.select("run_id", F.input_file_name().alias("f")).distinct().groupBy("run_id").count().where("count > 1").count()
         if files:
             raise ValueError("a run is spread over several files")
 
-    def rows(self):
+    def rows_of(self, stride: int):
         base = self.runs.df.select("run_id", "_metadata.row_index", *self.runs.key.names)
-        return base.withColumn("pos", F.col("row_index") + 1).drop("row_index")
+        rows = base.withColumn("pos", F.col("row_index") + 1).drop("row_index")
+        return rows if stride == 1 else rows.where(F.col("pos") % stride == 0)
 
 
-class FenceIndexProbe(TableProbe):
-    """Every ``every``-th row of each run is kept in a table of its own; others are found in the block after it."""
+class FenceIndexProbe(BlockProbe):
+    """A table of every ``every``-th row is kept; other rows are found in the block around the nearest fence."""
 
-    def __init__(self, runs: RunSet, every: int = 64) -> None:
-        super().__init__(runs)
-        self.every = every
+    def __init__(self, runs: RunSet, every: int = 64, budget: int = 50_000) -> None:
+        super().__init__(runs, every, budget)
         self.fences = runs.keyed().where(F.col("pos") % every == 0).persist()
 
-    def fetch(self, wanted: Iterable[tuple[int, int]]) -> dict[tuple[int, int], tuple]:
-        wanted = set(wanted)
-        on = sorted(w for w in wanted if w[1] % self.every == 0 and w not in self.known)
-        if on:
-            asked = self.runs.spark.createDataFrame(on, "run_id int, pos bigint")
-            self.counters.jobs += 1
-            for row in self.fences.join(asked, ["run_id", "pos"]).collect():
-                self.known[(row["run_id"], row["pos"])] = self.runs.key.value(row)
-        return super().fetch(wanted)
+    def rows_of(self, stride: int):
+        return self.runs.level(1) if stride == 1 else self.fences.where(F.col("pos") % stride == 0)
+
+    def release(self) -> None:
+        self.fences.unpersist()
 
 
 class AverageSizeProbe(TableProbe):
-    """Variable-length rows: the position is estimated from the average row size, then corrected.
+    """Variable-length rows, in pages: the page of a position is estimated from the run's average row size.
 
-    ``misses`` counts look-ups whose estimated page was not the row's page.
+    Rows are kept with the page they begin in.  A look-up reads the estimated page
+    and its neighbours; where the row is not there (``misses``) the bounds of the
+    page that was read say which way to go, in steps that double.
     """
 
     def __init__(self, runs: RunSet, size_col: str, page_bytes: int = 8192) -> None:
         super().__init__(runs)
-        from pyspark.sql import Window as W
-
         self.page_bytes, self.misses = page_bytes, 0
-        upto = W.partitionBy("run_id").orderBy("pos").rowsBetween(W.unboundedPreceding, 0)
-        self.sized = runs.df.select("run_id", "pos", *runs.key.names, F.sum(size_col).over(upto).alias("_end"), F.col(size_col).alias("_bytes"))
-        self.average = {r["run_id"]: r["a"] for r in runs.df.groupBy("run_id").agg(F.avg(size_col).alias("a")).collect()}
+        before = W.partitionBy("run_id").orderBy("pos").rowsBetween(W.unboundedPreceding, -1)
+        begin = F.coalesce(F.sum(F.coalesce(F.col(size_col), F.lit(0))).over(before), F.lit(0))
+        self.paged = runs.df.select("run_id", "pos", *runs.key.names, F.floor(begin / page_bytes).cast("bigint").alias("page")).persist()
+        self.average = {r["run_id"]: float(r["a"] or 0) for r in runs.df.groupBy("run_id").agg(F.avg(size_col).alias("a")).collect()}
 
     def fetch(self, wanted: Iterable[tuple[int, int]]) -> dict[tuple[int, int], tuple]:
         wanted = set(wanted)
-        new = sorted(w for w in wanted if w not in self.known)
-        if new:
-            asked = self.runs.spark.createDataFrame([(r, p, int((p - 1) * self.average[r] // self.page_bytes)) for r, p in new], "run_id int, pos bigint, guess bigint")
+        guess = {w: int((w[1] - 1) * self.average[w[0]] // self.page_bytes) for w in wanted if w not in self.known}
+        reach = dict.fromkeys(guess, 1)
+        while guess:
+            asked = [(r, page) for (r, p), at in guess.items() for page in range(max(0, at - reach[(r, p)]), at + reach[(r, p)] + 1)]
+            pages = self.runs.spark.createDataFrame(sorted(set(asked)), "run_id int, page bigint")
             self.counters.jobs += 1
-            for row in self.sized.join(asked, ["run_id", "pos"]).collect():
-                self.misses += (row["_end"] - row["_bytes"]) // self.page_bytes != row["guess"]
+            held: dict[int, list[tuple[int, int]]] = {}
+            for row in self.paged.join(F.broadcast(pages), ["run_id", "page"]).collect():
                 self.known[(row["run_id"], row["pos"])] = self.runs.key.value(row)
+                held.setdefault(row["run_id"], []).append((row["pos"], row["page"]))
+            left = [w for w in guess if w not in self.known]
+            self.misses += len(left)
+            for w in left:
+                below = [x for x in held.get(w[0], ()) if x[0] < w[1]]
+                above = [x for x in held.get(w[0], ()) if x[0] > w[1]]
+                reach[w] *= 2
+                if below and (not above or w[1] - max(below)[0] <= min(above)[0] - w[1]):
+                    guess[w] = max(below)[1] + reach[w]
+                elif above:
+                    guess[w] = max(0, min(above)[1] - reach[w])
+            guess = {w: guess[w] for w in left}
         return {w: self.known[w] for w in wanted}
+
+    def release(self) -> None:
+        self.paged.unpersist()

@@ -11,6 +11,16 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from evenmerge.keys import RESERVED, Part, SortKey
+from evenmerge.storage import written
+
+#: Rows from one fence to the next; levels of fences are its powers.
+FENCE = 128
+
+
+def _is_power(n: int, base: int) -> bool:
+    while n > 1 and n % base == 0:
+        n //= base
+    return n == 1
 
 
 @dataclass
@@ -41,45 +51,84 @@ class RunSet:
         """run_id, pos and key columns: all that a cut search reads."""
         return self.df.select("run_id", "pos", *self.key.names)
 
+    def level(self, stride: int) -> DataFrame:
+        """Every ``stride``-th row of each run; from the stored fences where there are some of that stride."""
+        if self.path and stride >= FENCE and stride <= max(self.sizes.values(), default=0) and _is_power(stride, FENCE):
+            return self.spark.read.parquet(f"{self.path}/fences/{stride}").select("run_id", "pos", *self.key.names)
+        return self.keyed() if stride == 1 else self.keyed().where(F.col("pos") % stride == 0)
+
+    def release(self) -> None:
+        """Let go of persisted rows."""
+        self.df.unpersist()
+
 
 def _ties(df: DataFrame, key: SortKey, tie_cols: Sequence[str] | None) -> list[Column]:
     names = [c for c in (df.columns if tie_cols is None else tie_cols) if c not in key.names and c not in RESERVED]
     kinds = dict(df.dtypes)
-    return [F.col(c).asc_nulls_first() for c in names if not kinds[c].startswith(("map", "variant"))]
+    return [F.col(f"`{c}`").asc_nulls_first() for c in names if "map<" not in kinds[c] and "variant" not in kinds[c]]
+
+
+def _in_place(df: DataFrame) -> bool:
+    """Whether a task that runs again finds its rows in the same order: scans and narrow steps, no shuffle."""
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    return "Exchange" not in plan and "Python" not in plan and "Pandas" not in plan
+
+
+def dealt(df: DataFrame, num_runs: int) -> DataFrame:
+    """``run_id`` of ``num_runs`` equal runs, whatever the rows hold: by partition and place in it, like cards.
+
+    Rows whose place may change when a task runs again are written first.
+    """
+    df = df if _in_place(df) else written(df, "rows")
+    at = F.monotonically_increasing_id()
+    place = F.shiftright(at, 33) + at.bitwiseAND(F.lit((1 << 33) - 1))
+    return df.withColumn("run_id", F.pmod(place, F.lit(num_runs)).cast("int"))
 
 
 def form(df: DataFrame, key: SortKey, run_by: Column | None = None, num_runs: int | None = None, tie_cols: Sequence[str] | None = None) -> RunSet:
-    """Runs by an expression, by ``num_runs`` hash classes, or by the partitions that are there.
+    """Runs by an expression, by ``num_runs`` equal shares, or by the partitions that are there.
 
-    The order inside a run is the key, then all remaining columns, so positions
-    do not change when a task runs again.
+    One exchange by run id places the rows, one sort numbers them.  The order
+    inside a run is the key, then all remaining columns, so positions do not
+    change when a task runs again.
     """
     key.check(df)
-    for c in RESERVED:
-        if c in df.columns:
-            raise ValueError(f"{c} is a reserved name")
     df = key.normalised(df)
     if run_by is not None:
-        run = run_by.cast("int")
+        rows = df.withColumn("run_id", run_by.cast("int"))
+        # ids wrap round the partitions; several runs in one are numbered apart
+        tasks = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     elif num_runs is not None:
-        run = F.pmod(F.xxhash64(*[F.col(c) for c in df.columns if not dict(df.dtypes)[c].startswith(("map", "variant"))]), F.lit(num_runs)).cast("int")
+        rows, tasks = dealt(df, num_runs), num_runs
     else:
-        run = F.spark_partition_id()
+        df = df if _in_place(df) else written(df, "rows")
+        rows, tasks = df.withColumn("run_id", F.spark_partition_id()), None
     order = W.partitionBy("run_id").orderBy(*key.order(), *_ties(df, key, tie_cols))
-    rows = df.withColumn("run_id", run).withColumn("pos", F.row_number().over(order).cast("bigint"))
-    return RunSet(rows, key)
+    rows = rows if tasks is None else rows.repartitionById(tasks, "run_id")
+    return RunSet(rows.withColumn("pos", F.row_number().over(order).cast("bigint")), key)
 
 
 def kept(runs: RunSet) -> RunSet:
-    """The same runs, persisted in memory and on disk for the jobs that follow."""
+    """The same runs, persisted in memory and on disk for the jobs that follow; :meth:`RunSet.release` ends it."""
     return RunSet(runs.df.persist(), runs.key, runs._sizes, runs.path)
 
 
 def store(runs: RunSet, path: str) -> RunSet:
-    """Write runs as one directory a run, in order, with a manifest of sizes and key."""
+    """Write runs as one directory a run, in order, with a manifest of sizes and key, and fences.
+
+    ``fences``: every ``FENCE``-th row of each run, every ``FENCE`` ** 2-th and so
+    on, one folder a level, so that a look-up reads a few blocks a level.
+    """
     spark = runs.spark
-    runs.df.repartition("run_id").sortWithinPartitions("run_id", "pos").write.mode("overwrite").partitionBy("run_id").parquet(f"{path}/rows")
-    stored = RunSet(spark.read.parquet(f"{path}/rows").withColumn("run_id", F.col("run_id").cast("int")), runs.key, path=path)
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    placed = runs.df.repartitionById(tasks, "run_id").sortWithinPartitions("run_id", "pos")
+    placed.write.mode("overwrite").partitionBy("run_id").option("parquet.block.size", 32 << 20).parquet(f"{path}/rows")
+    rows = spark.read.parquet(f"{path}/rows").withColumn("run_id", F.col("run_id").cast("int"))
+    stored = RunSet(rows, runs.key, path=path)
+    stride, longest = FENCE, max(stored.sizes.values(), default=0)
+    while stride <= longest:
+        stored.keyed().where(F.col("pos") % stride == 0).repartitionById(tasks, "run_id").sortWithinPartitions("run_id", "pos").write.mode("overwrite").parquet(f"{path}/fences/{stride}")
+        stride *= FENCE
     manifest = [(json.dumps([[p.name, p.descending, p.nulls_first] for p in runs.key.parts]), json.dumps(sorted(stored.sizes.items())))]
     spark.createDataFrame(manifest, "key string, sizes string").coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest")
     return stored

@@ -16,32 +16,39 @@ def as_key(key: SortKey | str | list) -> SortKey:
 
 
 def parallel_sort(
-    df: DataFrame, key: SortKey | str | list, runs: int = 8, pieces: int = 8, run_by: Column | None = None, cut_method: str = "bracket", engine: str = "sort", store: str | None = None
+    df: DataFrame, key: SortKey | str | list, runs: int | None = None, pieces: int | None = None, run_by: Column | None = None, cut_method: str = "auto", engine: str = "sort", store: str | None = None
 ) -> DataFrame:
     """``df`` in global order over exactly balanced partitions, with run_id, pos and piece_id.
 
-    ``store``: folder for the runs, as at scale; without it they are persisted, so
-    that cut search and merge do not form them again.
+    ``runs`` and ``pieces`` follow the data where they are not given.  ``store``:
+    folder for the runs, as at scale; without it they are persisted, so that cut
+    search and merge do not form them again.
     """
+    runs, pieces = costmodel.from_data(df, runs, pieces)
     formed = run_sets.form(df, as_key(key), run_by=run_by, num_runs=None if run_by is not None else runs)
     formed = run_sets.store(formed, store) if store else run_sets.kept(formed)
     table = cuts.equal_pieces(formed, pieces, cut_method)
     return merge.merge_pieces(formed, table, pieces, engine)
 
 
-def sorted_by(key, pieces: int = 8, runs: int = 8):
+def sorted_by(key, pieces: int | None = None, runs: int | None = None):
     """For ``df.transform``."""
     return lambda df: parallel_sort(df, key, runs, pieces).drop("run_id", "pos", "piece_id")
 
 
-def piecewise(df: DataFrame, key, pieces: int, runs: int = 8, run_by: Column | None = None) -> tuple[RunSet, DataFrame]:
-    """(runs, rows with piece_id) without the final order inside the pieces."""
+def piecewise(df: DataFrame, key, pieces: int | None = None, runs: int | None = None, run_by: Column | None = None) -> tuple[RunSet, DataFrame, int]:
+    """(runs, rows with piece_id in the partition of their piece, number of pieces), without the order inside the pieces.
+
+    What is grouped, windowed or joined by ``piece_id`` first needs no further exchange.
+    """
+    runs, pieces = costmodel.from_data(df, runs, pieces)
     formed = run_sets.kept(run_sets.form(df, as_key(key), run_by=run_by, num_runs=None if run_by is not None else runs))
-    return formed, merge.assign_piece(formed, cuts.equal_pieces(formed, pieces))
+    return formed, merge.ship(merge.assign_piece(formed, cuts.equal_pieces(formed, pieces)), pieces), pieces
 
 
-def explain_plan(df: DataFrame, key, runs: int = 8, pieces: int = 8, row_bytes: int = 100) -> str:
+def explain_plan(df: DataFrame, key, runs: int | None = None, pieces: int | None = None, row_bytes: int = 100) -> str:
     """Expected levels, look-ups and shuffle volume, and the plan."""
+    runs, pieces = costmodel.from_data(df, runs, pieces)
     n = df.count()
     longest = max(1, -(-n // runs))
     lines = [
