@@ -69,7 +69,7 @@ def equal_pieces(runs: RunSet, pieces: int, method: str = "auto", probe: Probe |
     if method == "padded":
         if pieces != len(runs.sizes):
             raise ValueError("padded cuts make as many pieces as runs")
-        results = padded.find_cuts(runs.sizes, probe or BlockProbe(runs))
+        results = padded.find_cuts(runs.sizes, probe or BlockProbe(runs), fill=True)
         return to_df(runs.spark, [(i, i, pieces, padded.real_rows(x.cut, runs.sizes)) for i, x in enumerate(results, 1)])
     return at_ranks(runs, piece_ranks(runs.total, pieces), method, probe)
 

@@ -121,11 +121,8 @@ def search(sizes: dict[int, int], rank: int, trace: bool = False, ties: str = "c
     known, steps = _Known(counters, TIES[ties]), []
     total = sum(sizes.values())
     if rank in (0, total):
-        cut = dict.fromkeys(sizes, 0) if rank == 0 else dict(sizes)
-        if rank == 0 or total == 0:
-            return CutResult(cut, None, counters, steps)
-        yield from known.need([(r, n) for r, n in sizes.items() if n])
-        return CutResult(cut, max(known.at(r, n) for r, n in sizes.items() if n).value[0], counters, steps)
+        # nothing to look up, so no ceiling either
+        return CutResult(dict.fromkeys(sizes, 0) if rank == 0 else dict(sizes), None, counters, steps)
     stride = 1 << (max(sizes.values()).bit_length() - 1)
     counts = {r: n // stride for r, n in sizes.items()}
     yield from known.need([(r, stride) for r, c in counts.items() if c])
@@ -159,23 +156,28 @@ def search(sizes: dict[int, int], rank: int, trace: bool = False, ties: str = "c
 
 
 def run_searches(searches: list[Search], probe: Probe) -> list[CutResult]:
-    """Advance all searches together; each round is one fetch of the union of their requests."""
+    """Advance all searches together; each round is one fetch of the union of their requests.
+
+    Keys that the probe holds already are given without a round, so every search
+    has come as far as it can before the next one.
+    """
     results: list[CutResult | None] = [None] * len(searches)
-    wanted: dict[int, list] = {}
-    for k, s in enumerate(searches):
+    held = getattr(probe, "known", {})
+
+    def advance(k: int, send) -> list[tuple[int, int]] | None:
         try:
-            wanted[k] = next(s)
+            wanted = send()
+            while all(w in held for w in wanted):
+                wanted = searches[k].send({w: held[w] for w in wanted})
+            return wanted
         except StopIteration as end:
             results[k] = end.value
+            return None
+
+    wanted = {k: ws for k, s in enumerate(searches) if (ws := advance(k, lambda s=s: next(s)))}
     while wanted:
         keys = probe.fetch({w for ws in wanted.values() for w in ws})
-        after = {}
-        for k, ws in wanted.items():
-            try:
-                after[k] = searches[k].send({w: keys[w] for w in ws})
-            except StopIteration as end:
-                results[k] = end.value
-        wanted = after
+        wanted = {k: more for k, ws in wanted.items() if (more := advance(k, lambda k=k, ws=ws: searches[k].send({w: keys[w] for w in ws})))}
     return results
 
 

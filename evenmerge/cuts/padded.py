@@ -1,7 +1,8 @@
 """Cuts of equal runs whose length with pads is a power of two plus one.
 
 A run has rows at positions 1..N-1, N a power of two; positions 0 and N are pads
-below and above all keys.  For i of m parts the head has exactly i (N + 1)
+below and above all keys.  Shorter runs may be filled up with more pads above, so
+that any run set can be cut this way.  For i of m parts the head has exactly i (N + 1)
 elements, pads counted.  Real rows of a head are therefore i (N + 1) - m, at
 least 0 and at most m (N - 1).
 """
@@ -27,11 +28,14 @@ def first_level(i: int, m: int) -> int:
 class _Padded:
     """Keys of one search, pads answered without a look-up."""
 
-    def __init__(self, length: int, counters: CostCounters) -> None:
-        self.length, self.counters, self.keys = length, counters, {}
+    def __init__(self, length: int, counters: CostCounters, sizes: dict[int, int] | None = None) -> None:
+        self.length, self.counters, self.keys, self.sizes = length, counters, {}, sizes or {}
+
+    def _pad(self, run: int, pos: int) -> bool:
+        return pos > self.sizes.get(run, self.length - 1)
 
     def need(self, wanted) -> Generator:
-        missing = [w for w in dict.fromkeys(wanted) if 0 < w[1] < self.length and w not in self.keys]
+        missing = [w for w in dict.fromkeys(wanted) if w[1] > 0 and not self._pad(*w) and w not in self.keys]
         if missing:
             got = yield missing
             for w, k in got.items():
@@ -41,15 +45,15 @@ class _Padded:
     def at(self, run: int, pos: int) -> Counted:
         if pos == 0:
             return Counted(((0,), run, pos), self.counters)
-        if pos == self.length:
+        if self._pad(run, pos):
             return Counted(((2,), run, pos), self.counters)
         return self.keys[(run, pos)]
 
 
-def search(runs: list[int], length: int, i: int, trace: bool = False):
+def search(runs: list[int], length: int, i: int, trace: bool = False, sizes: dict[int, int] | None = None):
     """Cut of part ``i`` of ``len(runs)``; cut positions are those of the last head element, 0 the lower pad."""
     m, counters = len(runs), CostCounters()
-    known, steps = _Padded(length, counters), []
+    known, steps = _Padded(length, counters, sizes), []
     top = length.bit_length() - 1
     level = first_level(i, m)
     if level > top:
@@ -108,7 +112,9 @@ def search(runs: list[int], length: int, i: int, trace: bool = False):
     return CutResult(last, ceiling.value[0][1] if len(ceiling.value[0]) > 1 else None, counters, steps)
 
 
-def _checked(sizes: dict[int, int]) -> int:
+def _checked(sizes: dict[int, int], fill: bool = False) -> int:
+    if fill:
+        return 1 << max(sizes.values(), default=0).bit_length()
     lengths = set(sizes.values())
     if len(lengths) != 1:
         raise ValueError("padded cuts need runs of one length")
@@ -118,16 +124,16 @@ def _checked(sizes: dict[int, int]) -> int:
     return length
 
 
-def find_cut(sizes: dict[int, int], i: int, probe: Probe, trace: bool = False) -> CutResult:
-    """Cut of part i of m = number of runs, 1 <= i <= m."""
+def find_cut(sizes: dict[int, int], i: int, probe: Probe, trace: bool = False, fill: bool = False) -> CutResult:
+    """Cut of part i of m = number of runs, 1 <= i <= m; ``fill`` pads shorter runs."""
     if not 1 <= i <= len(sizes):
         raise ValueError("1 <= i <= m")
-    return run_searches([search(sorted(sizes), _checked(sizes), i, trace)], probe)[0]
+    return run_searches([search(sorted(sizes), _checked(sizes, fill), i, trace, sizes)], probe)[0]
 
 
-def find_cuts(sizes: dict[int, int], probe: Probe) -> list[CutResult]:
-    length = _checked(sizes)
-    return run_searches([search(sorted(sizes), length, i) for i in range(1, len(sizes) + 1)], probe)
+def find_cuts(sizes: dict[int, int], probe: Probe, fill: bool = False) -> list[CutResult]:
+    length = _checked(sizes, fill)
+    return run_searches([search(sorted(sizes), length, i, sizes=sizes) for i in range(1, len(sizes) + 1)], probe)
 
 
 def real_rows(cut: dict[int, int], sizes: dict[int, int]) -> dict[int, int]:

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from evenmerge import sort
 from evenmerge.keys import added
+from evenmerge.runs import RunSet
 
 
 def _sd(parts: Column, ddof: int) -> Column:
@@ -52,17 +53,18 @@ AGGREGATES = {
 }
 
 
-def _at_cuts(tagged: DataFrame, keys: list[str]) -> DataFrame:
-    """Keys that end a piece: the only ones that can go on in the next; one row a piece."""
-    top = tagged.groupBy("piece_id").agg(F.max(F.struct(*[F.struct(F.col(c).isNotNull().alias("some"), F.col(c).alias("v")) for c in keys])).alias("end"))
-    return F.broadcast(top.select(*[F.col("end")[f"col{i + 1}"]["v"].alias(f"__em_k{i}") for i in range(len(keys))]).distinct())
+def _at_cuts(formed: RunSet, keys: list[str]) -> DataFrame:
+    """Keys of the rows before the cuts, one a run and cut: the largest of a cut is the only key that can go on in the next piece."""
+    ends = formed.cuts.select("run_id", F.col("cut_pos").alias("pos"))
+    last = formed.keyed().join(F.broadcast(ends), ["run_id", "pos"])  # cuts times runs rows
+    return F.broadcast(last.select(*[F.col(c).alias(f"__em_k{i}") for i, c in enumerate(keys)]).distinct())
 
 
 def _sorted_pass(df: DataFrame, keys: list[str], partials: list[Column], pieces: int | None, runs: int | None) -> tuple[DataFrame, DataFrame]:
     """(groups of one piece, groups at cuts), both with their partials."""
-    _, tagged, _ = sort.piecewise(df, keys, pieces, runs)
+    formed, tagged, _ = sort.piecewise(df, keys, pieces, runs)
     groups = tagged.groupBy("piece_id", *keys).agg(*partials)
-    edges = _at_cuts(tagged, keys)
+    edges = _at_cuts(formed, keys)
     same = reduce(lambda a, b: a & b, (F.col(c).eqNullSafe(F.col(f"__em_k{i}")) for i, c in enumerate(keys)))
     return groups.join(edges, same, "left_anti"), groups.join(edges, same, "left_semi")
 

@@ -2,22 +2,25 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
+from datetime import datetime
 from fractions import Fraction
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from evenmerge import costmodel, cuts, functions, measures, merge, percentile, streaming
+from evenmerge import costmodel, cuts, functions, measures, merge, percentile, sort, streaming
 from evenmerge import runs as run_sets
 from evenmerge.baselines import splitters, trees
-from evenmerge.cuts import padded, paged, pairwise
+from evenmerge.cuts import bracket, general, padded, paged, pairwise
 from evenmerge.keys import SortKey
 from evenmerge.operators import grouped, joins, ordered
-from evenmerge.probe import MemoryProbe, TableProbe
+from evenmerge.probe import AverageSizeProbe, BlockProbe, FenceIndexProbe, MemoryProbe, RowIndexProbe, TableProbe
 from evenmerge.runs import RunSet
 from evenmerge.sources import table
+from evenmerge.storage import new_path
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -84,12 +87,17 @@ def _sql_first(name: str) -> str:
         s AS (SELECT j AS target_id, k AS splitter FROM r, fn, range(1, {pieces}) AS x(j) WHERE run_id = (SELECT run_id FROM f) AND pos = (j * n1 + {pieces} - 1) // {pieces})""")
 
 
-def _sql_sampled(name: str) -> str:
+def _sql_sampled(name: str, chosen: str = "pos % 64 = 0", more: str = "") -> str:
+    """``chosen``: which rows are the sample; ``more``: what follows, an order and a limit."""
     pieces = RUN_SETS[name][3]
-    return _sql_splitter_cuts(name, f"""q AS (SELECT k, row_number() OVER (ORDER BY k NULLS FIRST, run_id, pos) AS n, count(*) OVER () AS every FROM r WHERE pos % 64 = 0),
+    return _sql_splitter_cuts(name, f"""taken AS (SELECT * FROM r WHERE {chosen} {more}), q AS (SELECT k, row_number() OVER (ORDER BY k NULLS FIRST, run_id, pos) AS n, count(*) OVER () AS every FROM taken),
         s AS (SELECT j AS target_id, k AS splitter FROM q, range(1, {pieces}) AS x(j) WHERE n = greatest(1, (j * every) // {pieces}))""")
 
 
+#: A row's luck in samples: the first 32 bits of a hash of seed, run and position.
+_SQL_LUCK = "(('0x' || substr(md5('1,' || run_id || ',' || pos), 1, 8))::BIGINT / 4294967296.0)"
+
+
 def register(name: str, sql: str | None = None):
     def add(fn):
         QUERIES[name] = fn
@@ -110,6 +118,9 @@ def _register_cuts() -> None:
     for name in ("lineitem_price", "lineitem_returnflag", "lineitem_discount", "orders_date", "orders_price", "events_day", "documents_lang"):
         pieces = RUN_SETS[name][3]
         register(f"cuts_general_{name}", _sql_cuts(name))(lambda s, d, n=name, p=pieces: cuts.equal_pieces(run_set(s, d, n), p, "general"))
+    for name in ("lineitem_price", "lineitem_returnflag", "orders_date", "events_day"):
+        # levels and brackets at their smallest, so that the recursion is two levels deep and more
+        register(f"cuts_bracket_deep_{name}", _sql_cuts(name))(lambda s, d, n=name, p=RUN_SETS[name][3]: bracket.cuts(r := run_set(s, d, n), cuts.piece_ranks(r.total, p), every=8, small=100))
     register("cuts_rank_orders_price", _sql_cuts("orders_price"))(lambda s, d: cuts.equal_pieces(run_set(s, d, "orders_price"), 7, "rank"))
     for name in ("lineitem_returnflag", "orders_date"):
         pieces = RUN_SETS[name][3]
@@ -127,6 +138,11 @@ def _sql_sizes(sql: str) -> str:
     return f"SELECT target_id AS piece, (head - coalesce(lag(head) OVER (ORDER BY target_id), 0))::BIGINT AS rows FROM (SELECT target_id, sum(cut_pos) AS head FROM ({sql}) GROUP BY target_id)"
 
 
+for _name in ("lineitem_price", "lineitem_returnflag", "orders_date"):
+    register(f"cuts_bernoulli_{_name}", _sql_sampled(_name, f"{_SQL_LUCK} < 0.05"))(lambda s, d, n=_name: splitters.sampled(run_set(s, d, n), RUN_SETS[n][3], mode="bernoulli", fraction=0.05))
+    register(f"cuts_reservoir_{_name}", _sql_sampled(_name, more=f"ORDER BY {_SQL_LUCK}, run_id, pos LIMIT 500", chosen="true"))(lambda s, d, n=_name: splitters.sampled(run_set(s, d, n), RUN_SETS[n][3], mode="reservoir", size=500))
+
+
 METHODS = (("exact", lambda r, p: cuts.equal_pieces(r, p), _sql_cuts), ("first_run", splitters.first_run, _sql_first), ("sampled", splitters.sampled, _sql_sampled))
 IMBALANCE_ORACLE = " UNION ALL ".join(
     f"SELECT '{name}' AS run_set, '{method}' AS method, round(max(rows) / avg(rows), 6) AS imbalance FROM ({_sql_sizes(sql(name))})" for name in RUN_SETS for method, _, sql in METHODS
@@ -157,24 +173,96 @@ def speedup_bound(spark, sf_dir):
     return found.select("rows", "largest", F.round("speedup", 6).alias("speedup"), F.round("efficiency", 6).alias("efficiency"))
 
 
-@register("speedup_by_processors", " UNION ALL ".join(
-    f"SELECT {p} AS processors, '{m}' AS method, round(sum(rows) / max(rows), 6) AS speedup FROM ({_sql_sizes(sql)})"
-    for p in (2, 4, 8, 16)
-    for m, sql in (
-        ("exact", _sql_cuts("lineitem_quantity").replace("(j * n) // 8", f"(j * n) // {p}").replace("range(1, 9)", f"range(1, {p + 1})")),
-        ("first_run", _sql_first("lineitem_quantity").replace("(j * n) // 8", f"(j * n) // {p}").replace("range(1, 9)", f"range(1, {p + 1})").replace("range(1, 8)", f"range(1, {p})").replace("j * n1 + 8 - 1) // 8", f"j * n1 + {p} - 1) // {p}").replace("UNION ALL SELECT 8,", f"UNION ALL SELECT {p},")),
-    )
-))
-def speedup_by_processors(spark, sf_dir):
-    """Balance-bound speed-up against the number of workers, exact and first-run cuts on tied keys."""
-    held, out = run_set(spark, sf_dir, "lineitem_quantity"), None
-    for p in (2, 4, 8, 16):
-        for method, table_ in (("exact", cuts.equal_pieces(held, p)), ("first_run", splitters.first_run(held, p))):
-            row = measures.speedup_bound(measures.piece_sizes(table_)).select(F.lit(p).alias("processors"), F.lit(method).alias("method"), F.round("speedup", 6).alias("speedup"))
+def _with_pieces(sql: str, p: int) -> str:
+    """A cut table's SQL for p pieces instead of eight."""
+    for of, to in (("(j * n) // 8", f"(j * n) // {p}"), ("range(1, 9)", f"range(1, {p + 1})"), ("range(1, 8)", f"range(1, {p})"), ("j * n1 + 8 - 1) // 8", f"j * n1 + {p} - 1) // {p}"), ("UNION ALL SELECT 8,", f"UNION ALL SELECT {p},")):
+        sql = sql.replace(of, to)
+    return sql
+
+
+def _speedups(name: str, workers: tuple[int, ...]) -> None:
+    sql = " UNION ALL ".join(f"SELECT {p} AS processors, '{m}' AS method, round(sum(rows) / max(rows), 6) AS speedup FROM ({_sql_sizes(_with_pieces(of(name), p))})" for p in workers for m, of in (("exact", _sql_cuts), ("first_run", _sql_first)))
+
+    def query(spark, sf_dir):
+        """Balance-bound speed-up against the number of workers, exact and first-run cuts."""
+        held, out = run_set(spark, sf_dir, name), None
+        for p in workers:
+            for method, fn in (("exact", cuts.equal_pieces), ("first_run", splitters.first_run)):
+                row = measures.speedup_bound(measures.piece_sizes(fn(held, p))).select(F.lit(p).alias("processors"), F.lit(method).alias("method"), F.round("speedup", 6).alias("speedup"))
+                out = row if out is None else out.unionByName(row)
+        return out
+
+    register("speedup_by_processors" if name == "lineitem_quantity" else f"speedup_by_processors_{name}", sql)(query)
+
+
+for _name in ("lineitem_quantity", "lineitem_price", "lineitem_returnflag"):
+    _speedups(_name, (1, 2, 4, 8, 10, 16, 32))
+
+
+# the sweep over runs, targets and pieces
+SWEPT_RUNS, SWEPT_PIECES = (1, 2, 3, 5, 8, 16), (1, 2, 4, 7, 8, 16)
+SWEPT_FRACTIONS = (Fraction(0), *(Fraction(n, 100) for n in (1, 10, 25)), Fraction(1, 3), *(Fraction(n, 100) for n in (50, 75, 99)), Fraction(1))
+
+
+def _sql_orders(m: int, key: str) -> str:
+    return f"""r AS (SELECT (o_orderkey % {m})::INT AS run_id, {key} AS k, row_number() OVER (PARTITION BY o_orderkey % {m} ORDER BY {key}) AS pos FROM orders),
+        g AS (SELECT run_id, row_number() OVER (ORDER BY k, run_id, pos) AS rk FROM r), total AS (SELECT count(*) AS n FROM r)"""
+
+
+def _sweep_runs(key: str) -> None:
+    listed = ", ".join(f"({i}, {f.numerator}, {f.denominator})" for i, f in enumerate(SWEPT_FRACTIONS, 1))
+    sql = " UNION ALL ".join(f"""SELECT * FROM (WITH {_sql_orders(m, key)}, f(target_id, a, b) AS (VALUES {listed}), t AS (SELECT target_id, (2 * a * n + b) // (2 * b) AS num FROM f, total)
+        SELECT {m} AS runs, target_id, num::BIGINT AS rank, u::INT AS run_id, (SELECT count(*) FROM g WHERE run_id = u AND rk <= num)::BIGINT AS cut_pos FROM t, range(0, {m}) AS x(u))""" for m in SWEPT_RUNS)
+
+    def query(spark, sf_dir):
+        """Cut vectors of the general method for every number of runs and every fraction."""
+        out = None
+        for m in SWEPT_RUNS:
+            held = run_sets.kept(run_sets.form(table(spark, sf_dir, "orders").select("o_orderkey", key), SortKey.of(key), run_by=F.expr(f"o_orderkey % {m}")))
+            found = cuts.at_ranks(held, [general.rank_of(f, held.total) for f in SWEPT_FRACTIONS], "general")
+            part = found.select(F.lit(m).alias("runs"), "target_id", F.col("num").alias("rank"), "run_id", "cut_pos")
+            out = part if out is None else out.unionByName(part)
+        return out
+
+    register(f"sweep_runs_{key}", sql)(query)
+
+
+for _key in ("o_totalprice", "o_orderstatus"):
+    _sweep_runs(_key)
+
+
+@register("sweep_pieces", " UNION ALL ".join(
+    f"SELECT {m} AS runs, {p} AS pieces, (n // {p})::BIGINT AS least, ((n + {p} - 1) // {p})::BIGINT AS most FROM (SELECT count(*) AS n FROM orders)" for m in SWEPT_RUNS for p in SWEPT_PIECES))
+def sweep_pieces(spark, sf_dir):
+    """Smallest and largest piece for every number of runs and pieces, on a key of three values."""
+    out = None
+    for m in SWEPT_RUNS:
+        held = run_sets.kept(run_sets.form(table(spark, sf_dir, "orders").select("o_orderkey", "o_orderstatus"), SortKey.of("o_orderstatus"), run_by=F.expr(f"o_orderkey % {m}")))
+        for p in SWEPT_PIECES:
+            sizes = measures.piece_sizes(cuts.equal_pieces(held, p))
+            row = sizes.agg(F.min("rows").alias("least"), F.max("rows").alias("most")).select(F.lit(m).alias("runs"), F.lit(p).alias("pieces"), "least", "most")
             out = row if out is None else out.unionByName(row)
     return out
 
 
+@register("run_sizes_of_three_values", "SELECT 8::BIGINT AS runs, (count(*) // 8)::BIGINT AS least, ((count(*) + 7) // 8)::BIGINT AS most FROM lineitem")
+def run_sizes(spark, sf_dir):
+    """Runs of rows that hold nothing but a key of three values are equal all the same."""
+    formed = run_sets.form(table(spark, sf_dir, "lineitem").select("l_returnflag"), SortKey.of("l_returnflag"), num_runs=8)
+    sizes = formed.df.groupBy("run_id").agg(F.count(F.lit(1)).alias("n"))
+    return sizes.agg(F.count(F.lit(1)).alias("runs"), F.min("n").alias("least"), F.max("n").alias("most"))
+
+
+@register("loose_ties_returnflag", "SELECT j::INT AS target_id, 0::BIGINT AS error, 0 AS violations FROM range(1, 9) AS x(j)")
+def loose_ties(spark, sf_dir):
+    """Cuts that compare bare keys: any valid ones, so what is checked is their size and order."""
+    held = run_set(spark, sf_dir, "lineitem_returnflag")
+    ranks = cuts.piece_ranks(held.total, 8)
+    found = general.find_cuts(held.sizes, ranks, BlockProbe(held), ties="loose")
+    made = cuts.to_df(spark, [(t, r, held.total, x.cut) for t, (r, x) in enumerate(zip(ranks, found, strict=True), 1)])
+    return measures.size_error(made).join(measures.magnitude_violations(held, made), "target_id")
+
+
 @register("size_error_lineitem_discount", "SELECT j::INT AS target_id, 0::BIGINT AS error FROM range(1, 9) AS x(j)")
 def size_error(spark, sf_dir):
     return measures.size_error(cuts.equal_pieces(run_set(spark, sf_dir, "lineitem_discount"), 8))
@@ -186,21 +274,15 @@ def magnitude(spark, sf_dir):
     return measures.magnitude_violations(held, cuts.equal_pieces(held, 8))
 
 
-# equal runs with pads: the most rows of 2^k - 1 a run that the events allow
-def _padded_runs(spark, sf_dir) -> RunSet:
-    events = table(spark, sf_dir, "events")
-    rows = events.count()
-    length = 1 << ((rows // 8 + 1).bit_length() - 1)
-    return run_sets.kept(run_sets.form(events.where(F.col("event_id") < 8 * (length - 1)), SortKey.of("value"), run_by=F.expr("event_id % 8")))
-
-
-@register("cuts_padded_events", """WITH len AS (SELECT (2 ** floor(log2(count(*) // 8 + 1)))::BIGINT AS l FROM events),
-    r AS (SELECT (event_id % 8)::INT AS run_id, value AS k, row_number() OVER (PARTITION BY event_id % 8 ORDER BY value NULLS FIRST) AS pos FROM events, len WHERE event_id < 8 * (l - 1)),
+# equal runs with pads: all events, runs filled up to a power of two
+@register("cuts_padded_events", """WITH r AS (SELECT (event_id % 8)::INT AS run_id, value AS k, row_number() OVER (PARTITION BY event_id % 8 ORDER BY value NULLS FIRST) AS pos FROM events),
+    len AS (SELECT (2 ** (floor(log2(max(pos))) + 1))::BIGINT AS l, count(*) AS n FROM r),
     g AS (SELECT run_id, row_number() OVER (ORDER BY k NULLS FIRST, run_id, pos) AS rk FROM r)
-    SELECT i::INT AS target_id, i::BIGINT AS num, 8::BIGINT AS den, u::INT AS run_id, (SELECT count(*) FROM g WHERE run_id = u AND rk <= least(greatest(i * (l + 1) - 8, 0), 8 * (l - 1)))::BIGINT AS cut_pos
+    SELECT i::INT AS target_id, i::BIGINT AS num, 8::BIGINT AS den, u::INT AS run_id, (SELECT count(*) FROM g WHERE run_id = u AND rk <= least(greatest(i * (l + 1) - 8, 0), n))::BIGINT AS cut_pos
     FROM len, range(1, 9) AS x(i), range(0, 8) AS y(u)""")
 def cuts_padded(spark, sf_dir):
-    return cuts.equal_pieces(_padded_runs(spark, sf_dir), 8, "padded")
+    held = run_sets.kept(run_sets.form(table(spark, sf_dir, "events"), SortKey.of("value"), run_by=F.expr("event_id % 8")))
+    return cuts.equal_pieces(held, 8, "padded")
 
 
 _PAIR = """r AS (SELECT (o_orderkey % 2)::INT AS run_id, o_totalprice AS k, row_number() OVER (PARTITION BY o_orderkey % 2 ORDER BY o_totalprice) AS pos FROM orders),
@@ -215,6 +297,34 @@ def cuts_pairwise(spark, sf_dir):
     return cuts.to_df(spark, [(j, j * held.total // 5, held.total, x.cut) for j, x in enumerate(found, 1)])
 
 
+@register("cuts_halve_orders", f"""WITH {_PAIR} SELECT u::INT AS run_id, (SELECT count(*) FROM g WHERE run_id = u AND rk <= n // 2)::BIGINT AS cut_pos FROM total, range(0, 2) AS y(u)""")
+def cuts_halve(spark, sf_dir):
+    held = run_sets.kept(run_sets.form(table(spark, sf_dir, "orders"), SortKey.of("o_totalprice"), run_by=F.expr("o_orderkey % 2")))
+    found = pairwise.halve(held.sizes, BlockProbe(held))
+    return spark.createDataFrame(sorted(found.cut.items()), "run_id int, cut_pos bigint")
+
+
+# every way to look a row up gives the same cuts
+def _probe_cuts(spark, sf_dir, name: str, make) -> DataFrame:
+    held = run_set(spark, sf_dir, name)
+    return cuts.equal_pieces(held, RUN_SETS[name][3], "general", make(held))
+
+
+def _stored(held: RunSet) -> RunSet:
+    return run_sets.store(held, new_path(held.spark, "runs"))
+
+
+def _sized(held: RunSet) -> RunSet:
+    return RunSet(held.df.withColumn("__em_bytes", F.length("o_orderpriority") * 10 + F.length("o_orderstatus")), held.key, held.sizes)
+
+
+for _kind, _make in {
+    "table": TableProbe, "block": lambda h: BlockProbe(h, budget=2_000), "fence": lambda h: FenceIndexProbe(h, 16, budget=500), "stored": lambda h: BlockProbe(_stored(h), budget=200),
+    "row_index": lambda h: RowIndexProbe(_stored(h), budget=200), "average_size": lambda h: AverageSizeProbe(_sized(h), "__em_bytes"), "memory": MemoryProbe.of,
+}.items():
+    register(f"probe_{_kind}_orders_price", _sql_cuts("orders_price"))(lambda s, d, f=_make: _probe_cuts(s, d, "orders_price", f))
+
+
 @register("split_orders_tenth", """WITH g AS (SELECT row_number() OVER (ORDER BY o_totalprice) AS rk, count(*) OVER () AS n, o_totalprice AS k FROM orders)
     SELECT CASE WHEN rk <= (2 * n + 10) // 20 THEN 'head' ELSE 'tail' END AS part, count(*)::BIGINT AS rows, min(k) AS least, max(k) AS largest FROM g GROUP BY 1""")
 def split_tenth(spark, sf_dir):
@@ -235,6 +345,24 @@ for _name in ("lineitem_price", "lineitem_quantity", "lineitem_shipdate", "event
     register(f"percentiles_exact_{_name}", _sql_percentiles(_name))(lambda s, d, n=_name: percentile.exact(run_set(s, d, n), FRACTIONS))
 
 
+for _name in ("lineitem_quantity", "events_value"):
+    register(f"percentiles_general_{_name}", _sql_percentiles(_name))(lambda s, d, n=_name: percentile.exact(run_set(s, d, n), FRACTIONS, "general"))
+    register(f"percentiles_bracket_{_name}", _sql_percentiles(_name))(lambda s, d, n=_name: percentile.exact(run_set(s, d, n), FRACTIONS, "bracket"))
+
+
+@register("percentile_comparators", """WITH f(num, den) AS (VALUES (1, 10), (1, 4), (1, 2), (3, 4), (99, 100)), g AS (SELECT o_totalprice AS k, row_number() OVER (ORDER BY o_totalprice) AS rk, count(*) OVER () AS n FROM orders)
+    SELECT f.num::BIGINT AS num, f.den::BIGINT AS den, k AS exact, k AS disc, true AS approx_near FROM f, g WHERE rk = greatest(1, (f.num * n + f.den - 1) // f.den)""")
+def percentile_comparators(spark, sf_dir):
+    """Exact percentiles by cuts, by Spark's percentile_disc, and whether approx_percentile comes within a hundredth of the ranks."""
+    held, out = run_set(spark, sf_dir, "orders_price"), None
+    for f in (Fraction(1, 10), Fraction(1, 4), Fraction(1, 2), Fraction(3, 4), Fraction(99, 100)):
+        told = held.df.agg(F.expr(f"percentile_disc({float(f)}) WITHIN GROUP (ORDER BY o_totalprice)").alias("disc"), F.approx_percentile("o_totalprice", float(f), 10_000).alias("approx"))
+        near = held.df.join(told).agg(F.first("disc").alias("disc"), (F.abs(F.sum((F.col("o_totalprice") <= F.col("approx")).cast("int")) / held.total - float(f)) <= 0.01).alias("approx_near"))  # one row
+        part = percentile.exact(held, [f]).select("num", "den", F.col("o_totalprice").alias("exact")).join(near)
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 # whole sorts: every method gives the same global order
 def _ranked(held: RunSet, merged: DataFrame) -> DataFrame:
     """Global rank and key of rows that lie sorted in pieces."""
@@ -249,6 +377,11 @@ def _sql_sorted(name: str) -> str:
 
 for _name in ("lineitem_price", "lineitem_returnflag", "events_value", "documents_chars", "orders_date"):
     register(f"sorted_{_name}", _sql_sorted(_name))(lambda s, d, n=_name: _ranked(h := run_set(s, d, n), merge.merge_pieces(h, cuts.equal_pieces(h, 8), 8)))
+register("sorted_general_lineitem_price", _sql_sorted("lineitem_price"))(lambda s, d: _ranked(h := run_set(s, d, "lineitem_price"), merge.merge_pieces(h, cuts.equal_pieces(h, 8, "general"), 8)))
+register("sorted_bracket_lineitem_returnflag", _sql_sorted("lineitem_returnflag"))(lambda s, d: _ranked(h := run_set(s, d, "lineitem_returnflag"), merge.merge_pieces(h, cuts.equal_pieces(h, 8, "bracket"), 8)))
+register("sorted_stored_orders_price", "SELECT row_number() OVER (ORDER BY o_totalprice)::BIGINT AS rank, o_totalprice FROM orders")(
+    lambda s, d: merge.global_rank(sort.parallel_sort(table(s, d, "orders").select("o_totalprice"), "o_totalprice", 5, 6, store=new_path(s, "runs")), [F.col("o_totalprice").asc(), F.col("run_id"), F.col("pos")]).select("rank", "o_totalprice"))
+register("sorted_native_orders_price", "SELECT o_totalprice FROM orders")(lambda s, d: table(s, d, "orders").select("o_totalprice").orderBy("o_totalprice"))
 register("sorted_kway_orders_price", _sql_sorted("orders_price"))(lambda s, d: _ranked(h := run_set(s, d, "orders_price"), merge.merge_pieces(h, cuts.equal_pieces(h, 4), 4, "kway")))
 for _name, _sorted in {
     "sequential": lambda r: trees.sequential(r)[0], "binary_merge": lambda r: trees.binary_merge(r)[0], "kway_tree": lambda r: trees.kway_tree(r, 3, 2)[0],
@@ -265,19 +398,70 @@ def sorted_key_ranges(spark, sf_dir):
 
 
 # pages
-@register("pages_documents")
-def pages_documents(spark, sf_dir):
+def _sql_pages(source: str, key: str, ident: str, text: str, page: int = 4096) -> str:
+    """Rows and bytes of four pieces of equal pages: page by page in SQL."""
+    return f"""WITH r AS (SELECT ({ident} % 4)::INT AS run_id, {key} AS k, coalesce(strlen({text}), 0) AS b, row_number() OVER w AS pos, sum(coalesce(strlen({text}), 0)) OVER w AS upto FROM {source} WINDOW w AS (PARTITION BY {ident} % 4 ORDER BY {key}, {ident} ROWS UNBOUNDED PRECEDING)),
+        last AS (SELECT run_id, max(pos) AS rows, max(upto) AS bytes FROM r GROUP BY run_id),
+        p AS (SELECT run_id, k, pos, unnest(range(((upto - b) // {page})::BIGINT + 1, (upto // {page} + CASE WHEN pos = rows AND bytes % {page} <> 0 THEN 1 ELSE 0 END)::BIGINT + 1)) AS page FROM r JOIN last USING (run_id)),
+        g AS (SELECT *, row_number() OVER (ORDER BY k, run_id, page) AS rk, count(*) OVER () AS n FROM p),
+        ceiling AS (SELECT k, run_id, pos FROM g, range(1, 5) AS x(j) WHERE rk = j * n // 4),
+        placed AS (SELECT r.*, (SELECT count(*) FROM ceiling c WHERE (c.k, c.run_id, c.pos) < (r.k, r.run_id, r.pos)) AS piece FROM r)
+        SELECT piece::INT AS piece_id, count(*)::BIGINT AS rows, sum(b)::BIGINT AS bytes, min(k) AS least, max(k) AS largest FROM placed GROUP BY 1"""
+
+
+def _paged(spark, sf_dir, source: str, key: str, ident: str, text: str) -> DataFrame:
     """Rows and bytes of pieces with equal pages of 4 KiB."""
-    docs = table(spark, sf_dir, "documents").withColumn("bytes", F.octet_length("text")).drop("text")
-    held = run_sets.kept(run_sets.form(docs, SortKey.of("n_chars"), run_by=F.expr("doc_id % 4")))
+    rows = table(spark, sf_dir, source).select(ident, key, F.octet_length(text).cast("bigint").alias("bytes"))
+    held = run_sets.kept(run_sets.form(rows, SortKey.of(key), run_by=F.expr(f"{ident} % 4")))
     placed = merge.assign_piece(held, paged.equal_page_pieces(held, 4, 4096, "bytes"))
-    return placed.groupBy("piece_id").agg(F.count(F.lit(1)).alias("rows"), F.sum("bytes").cast("bigint").alias("bytes"), F.min("n_chars").alias("least"), F.max("n_chars").alias("largest"))
+    return placed.groupBy("piece_id").agg(F.count(F.lit(1)).alias("rows"), F.sum("bytes").cast("bigint").alias("bytes"), F.min(key).alias("least"), F.max(key).alias("largest"))
+
 
+register("pages_documents", _sql_pages("documents", "n_chars", "doc_id", "text"))(lambda s, d: _paged(s, d, "documents", "n_chars", "doc_id", "text"))
+register("pages_pages", _sql_pages("pages", "url", "page_id", "html"))(lambda s, d: _paged(s, d, "pages", "url", "page_id", "html"))
 
-# cost model and the worked example
-@register("cost_model_60000")
+
+# cost model with measured rows and imbalance, costs of merging, and the worked example
+@register("cost_model", f"""WITH s AS (SELECT sum(rows) AS n, max(rows) / avg(rows) AS x FROM ({_sql_sizes(_sql_first('lineitem_returnflag'))})), longest AS (SELECT max(c) AS l FROM (SELECT count(*) AS c FROM lineitem GROUP BY l_orderkey % 8))
+    SELECT method, round(comparisons, 3) AS comparisons, round(ios, 3) AS ios, passes FROM (
+        SELECT 'exact_cut_search' AS method, 24 * log2(l) AS comparisons, 8 * log2(l) AS ios, 0::DOUBLE AS passes FROM longest
+        UNION ALL SELECT 'exact_cuts_merge', n * 3 / 8, n / 8, 1 FROM s UNION ALL SELECT 'pairwise_chain', n * 3 / 8, n * 3 / 8, 3 FROM s
+        UNION ALL SELECT 'approximate_splitters_merge', n * 3 / 8 * x, n / 8 * x, 1 FROM s UNION ALL SELECT 'sequential_merge', n * 3, n, 1 FROM s
+        UNION ALL SELECT 'binary_merge_tree', n / 4 + n / 2 + n, n / 4 + n / 2 + n, 3 FROM s UNION ALL SELECT 'kway_tree', n * 3, n, 1 FROM s
+        UNION ALL SELECT 'pipelined_kway_tree', n * 3, n, 1 FROM s UNION ALL SELECT 'block_bitonic', n / 8 * 6, n / 8 * 6, 6 FROM s
+        UNION ALL SELECT 'key_range_buckets', n / 8 * x * log2(n / 8 * x), n / 8 * x, 1 FROM s)""")
 def cost_model(spark, sf_dir):
-    return costmodel.table(spark, 60_000, 8, 8, imbalance=2.673)
+    """All methods' costs for lineitem in eight runs and pieces; the imbalance of splitters is that measured on l_returnflag."""
+    held = run_set(spark, sf_dir, "lineitem_returnflag")
+    told = measures.balance(measures.piece_sizes(splitters.first_run(held, 8))).first()
+    found = costmodel.table(spark, held.total, 8, 8, longest=max(held.sizes.values()), imbalance=told["imbalance"], largest_bucket=told["largest"])
+    return found.select("method", F.round("comparisons", 3).alias("comparisons"), F.round("ios", 3).alias("ios"), "passes")
+
+
+def _sql_busiest(name: str) -> str:
+    """Rows of the busiest worker of each merge, by the sizes of the runs."""
+    return f"""WITH n AS (SELECT run_id, count(*) AS c, row_number() OVER (ORDER BY run_id) - 1 AS i FROM (SELECT ({RUN_SETS[name][2]})::INT AS run_id FROM {RUN_SETS[name][0]}) GROUP BY run_id),
+        a AS (SELECT sum(c) AS n, max(c) AS l, count(*) AS m FROM n), two AS (SELECT max(c) AS l FROM (SELECT sum(c) AS c FROM n GROUP BY i // 2)), four AS (SELECT max(c) AS l FROM (SELECT sum(c) AS c FROM n GROUP BY i // 4))
+        SELECT method, passes::BIGINT AS passes, (2 * rows)::BIGINT AS rows FROM (SELECT 'exact_cuts' AS method, 1 AS passes, (n + 7) // 8 AS rows FROM a UNION ALL SELECT 'sequential', 1, n FROM a
+            UNION ALL SELECT 'binary_merge', 3, two.l + four.l + n FROM a, two, four UNION ALL SELECT 'block_bitonic', 6, 6 * l FROM a)"""
+
+
+@register("merge_io", _sql_busiest("orders_price"))
+def merge_io(spark, sf_dir):
+    """Rows that the busiest worker reads and writes over all passes: one pass over its piece with exact cuts, more and more rows in trees."""
+    held = run_set(spark, sf_dir, "orders_price")
+    pieces = measures.piece_sizes(cuts.equal_pieces(held, 8)).agg(F.max("rows")).first()[0]
+    told = {"exact_cuts": {"passes": 1, "largest": [pieces]}, "sequential": trees.sequential(held)[1], "binary_merge": trees.binary_merge(held)[1], "block_bitonic": trees.block_bitonic(held)[1]}
+    return spark.createDataFrame([(m, w["passes"], w["rows"]) for m, r in told.items() for w in (measures.worker_io(r),)], "method string, passes bigint, rows bigint")
+
+
+@register("merge_comparisons", """SELECT j::INT AS piece_id, (((j + 1) * n) // 4 - (j * n) // 4)::BIGINT AS rows, 7::BIGINT AS slices, true AS within FROM (SELECT count(*) AS n FROM orders), range(0, 4) AS x(j)""")
+def merge_comparisons(spark, sf_dir):
+    """Comparisons of each worker's k-way merge, counted; within: at most ceil(log2 slices) a row, and no fewer than rows less one slice's."""
+    held = run_set(spark, sf_dir, "orders_price")
+    told = merge.comparisons(held, cuts.equal_pieces(held, 4), 4)
+    within = (F.col("comparisons") <= (F.col("rows") + F.col("slices")) * F.ceil(F.log2("slices"))) & (F.col("comparisons") >= F.col("rows"))
+    return told.select("piece_id", "rows", "slices", within.alias("within"))
 
 
 EXAMPLE = {1: [4, 20, 21, 27, 28, 29, 31], 2: [1, 2, 9, 13, 14, 15, 19], 3: [2, 3, 4, 5, 6, 6, 7], 4: [7, 8, 9, 10, 11, 12, 21]}
@@ -292,13 +476,15 @@ def worked_example(spark, sf_dir):
     return spark.createDataFrame(rows, "stride int, cut1 int, cut2 int, cut3 int, cut4 int, ceiling int, surplus int")
 
 
-@register("search_cost_lineitem_price")
+@register("search_cost_lineitem_price", """WITH n AS (SELECT count(*) AS c FROM lineitem GROUP BY l_orderkey % 8), top AS (SELECT floor(log2(max(c)))::INT AS levels FROM n)
+    SELECT j::INT AS target_id, levels, (SELECT count(*) FROM n, top t WHERE c >= 2 ** t.levels)::BIGINT AS basis_rows, true AS few_lookups, true AS few_comparisons FROM top, range(1, 8) AS x(j)""")
 def search_cost(spark, sf_dir):
-    """Look-ups, comparisons and levels of the general method for eight pieces."""
+    """Levels and basis of the general method for eight pieces; look-ups at most 3 m + 1 a level, comparisons of order m log m."""
     held, spent = run_set(spark, sf_dir, "lineitem_price"), []
-    cuts.at_ranks(held, cuts.piece_ranks(held.total, 8), "general", counters=spent)
-    rows = [(t, c.lookups, c.comparisons, c.levels, c.basis_rows) for t, c in enumerate(spent, 1)]
-    return spark.createDataFrame(rows, "target_id int, lookups bigint, comparisons bigint, levels int, basis_rows int")
+    cuts.at_ranks(held, cuts.piece_ranks(held.total, 8)[:-1], "general", counters=spent)
+    m = len(held.sizes)
+    rows = [(t, c.levels, c.basis_rows, all(n <= 3 * m + 1 for n in c.per_level) and c.lookups <= (3 * m + 1) * c.levels + m, c.comparisons <= 6 * m * math.ceil(math.log2(m)) * (c.levels + 1)) for t, c in enumerate(spent, 1)]
+    return spark.createDataFrame(rows, "target_id int, levels int, basis_rows bigint, few_lookups boolean, few_comparisons boolean")
 
 
 @register("nation_three_runs", """WITH r AS (SELECT n_name, (n_regionkey % 3)::INT AS run_id, row_number() OVER (PARTITION BY n_regionkey % 3 ORDER BY n_name) AS pos FROM nation),
@@ -326,6 +512,33 @@ register("op_rollup", "SELECT l_returnflag, l_linestatus, count(*)::BIGINT AS ro
 register("op_cube", "SELECT l_returnflag, l_linestatus, count(*)::BIGINT AS rows, sum(l_quantity) AS qty FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")(
     lambda s, d: grouped.cube(table(s, d, "lineitem").select(*_LI), ["l_returnflag", "l_linestatus"], {"rows": ("count", "*"), "qty": ("sum", "l_quantity")}))
 
+_MORE = {"rows": ("count", "*"), "sizes": ("count_distinct", "p_size"), "sd": ("stddev", "p_retailprice"), "sd_pop": ("stddev_pop", "p_retailprice"), "cheapest": ("first", ("p_name", "p_partkey")), "last": ("last", ("p_name", "p_partkey"))}
+register("op_group_more", "SELECT p_brand, count(*)::BIGINT AS rows, count(DISTINCT p_size)::BIGINT AS sizes, round(stddev_samp(p_retailprice), 6) AS sd, round(stddev_pop(p_retailprice), 6) AS sd_pop, arg_min(p_name, p_partkey) AS cheapest, arg_max(p_name, p_partkey) AS last FROM part GROUP BY 1")(
+    lambda s, d: grouped.group_agg(table(s, d, "part"), ["p_brand"], _MORE, pieces=7).withColumns({"sd": F.round("sd", 6), "sd_pop": F.round("sd_pop", 6)}))
+register("op_grouping_sets", "SELECT l_returnflag, l_linestatus, l_linenumber, count(*)::BIGINT AS rows, max(l_quantity) AS most FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_linenumber), ())")(
+    lambda s, d: grouped.grouping_sets(table(s, d, "lineitem").select(*_LI), ["l_returnflag", "l_linestatus", "l_linenumber"], [["l_returnflag", "l_linestatus"], ["l_linenumber"], []], {"rows": ("count", "*"), "most": ("max", "l_quantity")}))
+register("op_group_percentile", "SELECT l_linenumber, quantile_disc(l_extendedprice, 0.9) AS p90 FROM lineitem GROUP BY 1")(lambda s, d: grouped.percentiles(table(s, d, "lineitem"), ["l_linenumber"], "l_extendedprice", 9, 10, name="p90"))
+register("op_not_in", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_custkey % 3 > 0)")(
+    lambda s, d: joins.not_in(table(s, d, "customer").select("c_custkey"), table(s, d, "orders").where("o_custkey % 3 > 0"), "c_custkey", "o_custkey"))
+register("op_not_in_with_null", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT CASE WHEN o_custkey % 7 > 0 THEN o_custkey END FROM orders)")(
+    lambda s, d: joins.not_in(table(s, d, "customer").select("c_custkey"), table(s, d, "orders").select(F.expr("CASE WHEN o_custkey % 7 > 0 THEN o_custkey END").alias("k")), "c_custkey", "k"))
+register("op_range_sum", "SELECT p_partkey, sum(p_size) OVER (ORDER BY p_retailprice RANGE BETWEEN 20 PRECEDING AND 5 FOLLOWING)::BIGINT AS range_sum FROM part")(
+    lambda s, d: ordered.range_sum(table(s, d, "part").select("p_partkey", "p_size", "p_retailprice"), "p_retailprice", "p_size", 20, 5).select("p_partkey", "range_sum"))
+register("op_share_of_total", "SELECT o_orderkey, round(o_custkey / sum(o_custkey) OVER (), 12) AS share FROM orders")(
+    lambda s, d: ordered.share_of_total(table(s, d, "orders").select("o_orderkey", "o_custkey"), "o_orderkey", "o_custkey").select("o_orderkey", F.round("share", 12).alias("share")))
+
+
+def _indexed(spark, sf_dir) -> str:
+    path = new_path(spark, "index")
+    ordered.build_index(table(spark, sf_dir, "orders").select("o_orderkey", "o_orderdate"), "o_orderdate", path, 8, 4)
+    return path
+
+
+register("op_index_range", "SELECT o_orderkey, o_orderdate FROM orders WHERE o_orderdate BETWEEN TIMESTAMP '1997-01-01' AND TIMESTAMP '1998-06-30'")(
+    lambda s, d: ordered.index_range(s, _indexed(s, d), "o_orderdate", datetime(1997, 1, 1), datetime(1998, 6, 30)))
+register("op_index_lookup", "SELECT o_orderkey, o_orderdate FROM orders WHERE o_orderdate = TIMESTAMP '1998-03-04'")(
+    lambda s, d: ordered.index_lookup(s, _indexed(s, d), "o_orderdate", datetime(1998, 3, 4)))
+
 _ORDERS = lambda s, d: table(s, d, "orders").select(F.col("o_orderkey").alias("k"), "o_totalprice")
 _LINES = lambda s, d: table(s, d, "lineitem").select(F.col("l_orderkey").alias("k"), "l_linenumber", "l_quantity")
 _L, _R = "(SELECT o_orderkey AS k, o_totalprice FROM orders) a", "(SELECT l_orderkey AS k, l_linenumber, l_quantity FROM lineitem) b"

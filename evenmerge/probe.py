@@ -66,28 +66,37 @@ class TableProbe:
 class BlockProbe(TableProbe):
     """Look-ups by stride levels: a coarse level is read whole once, finer ones in blocks around what is asked.
 
-    Levels are the powers of ``every``.  Positions that are a multiple of a level's
-    stride are found in that level, read from stored fences where the runs have
-    them.  A level of at most ``budget`` rows is one job; else a job reads the rows
-    within ``REACH`` strides of the asked ones, by ranges of (run, position) that
-    prune files, row groups and pages.  A search therefore takes a job a level, and
-    one more where a correction leaves its blocks.
+    The coarsest level is the finest one of at most ``budget`` rows; each level after
+    it is ``every`` times finer.  Stored runs have the powers of ``every`` as fences
+    and levels.  A position is found in the coarsest level that has it.  The
+    coarsest level is one job; in others a job reads the rows within ``REACH``
+    strides of the asked ones, by ranges of (run, position) that prune files, row
+    groups and pages.  A search takes about a job a level, and one more where a
+    correction leaves its blocks.
     """
 
-    REACH = 48
+    REACH = 192
     #: Ranges of one filter; more ranges meet the rows in a join of blocks.
     RANGES = 256
+    #: Ranges that are named one by one to the scan.
+    PRUNED = 12
 
     def __init__(self, runs: RunSet, every: int = FENCE, budget: int = 50_000) -> None:
         super().__init__(runs)
-        self.every, self.budget, self.whole = every, budget, set()
-        self.total = runs.total
+        self.every, self.whole = every, False
+        first, step = 1, every if self.by_powers() else 2
+        while runs.total // first > budget:
+            first *= step
+        self.levels = [first]
+        while self.levels[-1] > 1:
+            self.levels.append(max(1, self.levels[-1] // every))
+
+    def by_powers(self) -> bool:
+        """Whether levels are the powers of ``every``."""
+        return self.runs.path is not None
 
     def _stride(self, pos: int) -> int:
-        stride = 1
-        while pos % (stride * self.every) == 0 and self.total // stride > self.budget:
-            stride *= self.every
-        return stride
+        return next(s for s in self.levels if pos % s == 0)
 
     def rows_of(self, stride: int):
         return self.runs.level(stride)
@@ -99,10 +108,10 @@ class BlockProbe(TableProbe):
             if w not in self.known:
                 levels.setdefault(self._stride(w[1]), []).append(w)
         for stride, asked in levels.items():
-            if self.total // stride <= self.budget:
-                if stride not in self.whole:
+            if stride == self.levels[0]:
+                if not self.whole:
                     self._take(self.rows_of(stride))
-                    self.whole.add(stride)
+                    self.whole = True
             else:
                 self._near(stride, asked)
         return {w: self.known[w] for w in wanted}
@@ -117,10 +126,12 @@ class BlockProbe(TableProbe):
                 ranges.append([run, low, high])
         rows = self.rows_of(stride)
         if len(ranges) <= self.RANGES:
-            near = F.lit(False)
+            held: dict[int, list] = {}
             for run, low, high in ranges:
-                near = near | ((F.col("run_id") == run) & (F.col("pos") >= low) & (F.col("pos") <= high))
-            self._take(rows.where(near))
+                held.setdefault(run, []).append(F.struct(F.lit(low).cast("bigint").alias("low"), F.lit(high).cast("bigint").alias("high")))
+            own = F.create_map(*[x for run, spans in held.items() for x in (F.lit(run), F.array(*spans))])[F.col("run_id")]
+            near = F.exists(own, lambda s: (F.col("pos") >= s["low"]) & (F.col("pos") <= s["high"]))
+            self._take(rows.where(self._coarse(ranges)).where(near))
             return
         width = self.REACH * stride
         blocks = sorted({(run, b) for run, low, high in ranges for b in range(max(0, low) // width, high // width + 1)})
@@ -129,6 +140,19 @@ class BlockProbe(TableProbe):
             numbered = rows.withColumn("block", F.floor(F.col("pos") / width).cast("bigint"))
             self._take(numbered.join(F.broadcast(wanted), ["run_id", "block"]))  # at most REQUESTS rows
 
+    def _coarse(self, ranges: list[list[int]]):
+        """A filter of a few literals that files, row groups and pages are pruned by: neighbouring ranges as one."""
+        wide = [list(r) for r in ranges]
+        while len(wide) > self.PRUNED and any(a[0] == b[0] for a, b in zip(wide, wide[1:])):
+            k = min((k for k in range(len(wide) - 1) if wide[k][0] == wide[k + 1][0]), key=lambda k: wide[k + 1][1] - wide[k][2])
+            wide[k : k + 2] = [[wide[k][0], wide[k][1], wide[k + 1][2]]]
+        if len(wide) > self.PRUNED:
+            return F.col("run_id").isin(sorted({r[0] for r in ranges}))
+        out = F.lit(False)
+        for run, low, high in wide:
+            out = out | ((F.col("run_id") == run) & (F.col("pos") >= low) & (F.col("pos") <= high))
+        return out
+
     def _take(self, rows) -> None:
         self.counters.jobs += 1
         for row in rows.collect():
@@ -159,6 +183,9 @@ class FenceIndexProbe(BlockProbe):
         super().__init__(runs, every, budget)
         self.fences = runs.keyed().where(F.col("pos") % every == 0).persist()
 
+    def by_powers(self) -> bool:
+        return True
+
     def rows_of(self, stride: int):
         return self.runs.level(1) if stride == 1 else self.fences.where(F.col("pos") % stride == 0)
 

@@ -31,6 +31,8 @@ class RunSet:
     key: SortKey
     _sizes: dict[int, int] | None = field(default=None, repr=False)
     path: str | None = None
+    #: Cut table of the pieces the rows were sent to, if they were.
+    cuts: DataFrame | None = field(default=None, repr=False)
 
     @property
     def sizes(self) -> dict[int, int]:

@@ -43,7 +43,8 @@ def piecewise(df: DataFrame, key, pieces: int | None = None, runs: int | None =
     """
     runs, pieces = costmodel.from_data(df, runs, pieces)
     formed = run_sets.kept(run_sets.form(df, as_key(key), run_by=run_by, num_runs=None if run_by is not None else runs))
-    return formed, merge.ship(merge.assign_piece(formed, cuts.equal_pieces(formed, pieces)), pieces), pieces
+    formed.cuts = cuts.equal_pieces(formed, pieces)
+    return formed, merge.ship(merge.assign_piece(formed, formed.cuts), pieces), pieces
 
 
 def explain_plan(df: DataFrame, key, runs: int | None = None, pieces: int | None = None, row_bytes: int = 100) -> str:
