@@ -53,8 +53,7 @@ def test_general_is_the_unique_cut(runs, seed):
     if 0 < rank < total:
         assert found.counters.levels == int(math.log2(longest))
         assert found.counters.basis_rows <= m
-        # a correction looks one row further each way than it must
-        assert all(n <= (3 * m + 1) + 2 * m for n in found.counters.per_level)
+        assert all(n <= 3 * m + 1 for n in found.counters.per_level)
         assert found.counters.comparisons <= 40 * m * (math.ceil(math.log2(m)) + 1) * (found.counters.levels + 1)
 
 
@@ -94,6 +93,21 @@ def test_late_short_runs_empty_runs_and_ends():
         general.rank_of(Fraction(3, 2), total)
 
 
+def test_padded_runs_of_any_length():
+    runs = {0: list(range(0, 90, 3)), 1: [5] * 7, 2: [], 3: list(range(40))}
+    sizes_ = sizes(runs)
+    length = 64
+    for i in range(1, 5):
+        found = padded.find_cut(sizes_, i, MemoryProbe(runs), fill=True)
+        assert padded.real_rows(found.cut, sizes_) == brute(runs, min(max(i * (length + 1) - 4, 0), sum(sizes_.values())))
+
+
+def test_halves_of_two_runs():
+    for a, b in (([1, 3, 5, 7], [2, 2, 2]), ([], [1, 2]), ([4] * 5, [4] * 6), ([], [])):
+        runs = {0: a, 1: b}
+        assert pairwise.halve(sizes(runs), MemoryProbe(runs)).cut == brute(runs, (len(a) + len(b)) // 2)
+
+
 def test_fraction_is_within_a_row():
     for n in (1, 2, 7, 10, 99):
         for f in (Fraction(1, 3), Fraction(1, 2), Fraction(99, 100), 0.1):
