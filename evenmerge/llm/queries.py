@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from evenmerge.llm import licenses
+from evenmerge.llm import licenses, urls
 from evenmerge.llm.decontamination import op9_decontamination
 from evenmerge.llm.hmm import op7_hmm_score
 from evenmerge.llm.hnsw import op1_hnsw_near_duplicates
@@ -28,5 +28,6 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op3_url_filter": urls.oracle(),
     "op5_license_scan": licenses.oracle(),
 }

@@ -8,11 +8,16 @@ and the bucket weights are their combination, so a step costs the square of the
 number of labelled rows whatever the number of buckets.  Scoring is row-local
 against a constant array of bucket weights.
 
+The labelled table is made from word lists by :func:`labelled_urls`; every fourth
+row is held out of training and only measures it (see tests).  The threshold is
+that of the regression, one half.
+
 Rules (host, path prefix, verdict) overrule the model; the longest one that fits
 wins.
 
 Defined cases: a null url or one without ``://`` has empty host and path and is
-judged like any other; repeated rows are judged each; extra columns are ignored.
+judged like any other; repeated rows are judged each; extra columns are ignored;
+an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -22,9 +27,9 @@ from pyspark.sql import functions as F
 
 BUCKETS = 2048
 SIZES = (3, 4)
-THRESHOLD = 0.4
-STEPS = 400
-RATE = 0.05
+THRESHOLD = 0.5
+STEPS = 120
+RATE = 0.25
 RIDGE = 0.001
 
 #: Fixed values: (host, path prefix, verdict), given by the task.
@@ -36,25 +41,30 @@ RULES = [
     ("org", "/es/", "block"),
 ]
 
-#: The labelled table: 1 is to be blocked.
-LABELLED = [
-    (1, "http://spam-offers.example.info/buy/1"), (1, "https://www.cheap-meds.example.info/order"), (1, "http://casino-royal.example.biz/play"),
-    (1, "https://free-bets-now.example.biz/bonus"), (1, "http://adult-chat.example.biz/x/9"), (1, "https://ads-server.example.info/track?id=1"),
-    (1, "http://pills-online.example.info/cheap/2"), (1, "https://spam-blast.example.biz/mail"), (1, "http://win-casino.example.info/spin/88"),
-    (1, "https://betting-free.example.info/odds"), (1, "http://xxx-adult.example.info/video/3"), (1, "https://track-clicks.example.biz/ads/banner"),
-    (1, "http://farm-links.example.biz/spam/link"), (1, "https://cheap-watches.example.biz/sale"), (1, "http://m.casino-slots.example.info/win"),
-    (1, "https://blog.pills-cheap.example.biz/ed/5"), (1, "http://www.spam-farm-two.example.info/a/12"), (1, "https://adult-x-cams.example.biz/live"),
-    (1, "http://free-casino-bets.example.info/win/7"), (1, "https://ads-track-pixel.example.info/p.gif"), (1, "http://loan-fast-cash.example.biz/apply"),
-    (1, "https://replica-bags.example.info/cheap"), (1, "http://clickbait-ads.example.biz/top10"), (1, "https://malware-download.example.info/crack"),
-    (0, "https://www.library.example.edu/catalog/12"), (0, "http://news.example.info/world/2024"), (0, "https://blog.garden.example.biz/plants/3"),
-    (0, "http://m.recipes.example.info/soup"), (0, "https://docs.toolkit.example.io/guide/start"), (0, "http://www.history.example.edu/rome"),
-    (0, "https://weather.example.info/today"), (0, "http://blog.travel.example.info/fr/825"), (0, "https://museum.example.edu/en/25"),
-    (0, "http://forum.bikes.example.biz/thread/676"), (0, "https://wiki.physics.example.edu/energy"), (0, "http://www.school.example.edu/en/148"),
-    (0, "https://m.thther.example.info/en/685"), (0, "http://therin.example.biz/fr/770"), (0, "https://blog.tionsh.example.info/es/533"),
-    (0, "http://www.ththen.example.biz/de/612"), (0, "https://there.example.info/de/414"), (0, "http://ththon.example.biz/en/369"),
-    (0, "https://papers.example.edu/archive/10"), (0, "http://radio.example.info/program/4"), (0, "https://www.thering.example.info/fr/328"),
-    (0, "http://m.theron.example.biz/es/978"), (0, "https://music.example.info/notes/65"), (0, "http://blog.cooking.example.biz/en/960"),
-]
+#: Words of hosts and paths that are to be blocked, and of others.
+BLOCKED = "casino bets betting poker slots jackpot lottery pills meds viagra replica watches cheap loan payday cash adult xxx cams escort spam clickbait popup tracker adserver malware crack keygen warez torrent".split()
+ALLOWED = "library news garden recipes guide history weather travel museum forum wiki school papers radio music cooking science health sports science books maps city nature energy family theatre village harbour kitchen".split()
+#: Syllables of made-up words: most hosts hold no telling word, and those are not blocked.
+SYLLABLES = "ba ren to li mer ka sun do vel pin gra se mon ti ral".split()
+UNKNOWN = [SYLLABLES[n % 15] + SYLLABLES[(4 * n + 7) % 15] + SYLLABLES[(7 * n + 2) % 15][: n % 3] for n in range(30)]
+#: Frames of hosts and paths, the same for both, so that only words tell.
+FRAMES = ["http://www.{0}-{1}.example.info/{1}/7", "https://{0}.example.biz/en/{1}", "http://blog.{0}{1}.example.org/", "https://m.{1}.example.com/a/{0}?id=3"]
+
+
+def labelled_urls() -> list[tuple[int, str]]:
+    """(label, url): 1 is to be blocked; each word with the one three places on, in one of the frames in turn."""
+    out = []
+    for label, words in ((1, BLOCKED), (0, ALLOWED), (0, UNKNOWN)):
+        for n, word in enumerate(words):
+            for turn in (n, n + 1):
+                out.append((label, FRAMES[turn % len(FRAMES)].format(word, words[(n + 3 * (turn - n + 1)) % len(words)])))
+    return out
+
+
+def parted(rows: list[tuple[int, str]]) -> tuple[list[tuple[int, str]], list[tuple[int, str]]]:
+    """(training rows, held-out rows): every fourth row is held out."""
+    return [r for i, r in enumerate(rows) if i % 4 != 3], [r for i, r in enumerate(rows) if i % 4 == 3]
+
 
 HOST = r"(?s)^.*?://([^/?#]*)"
 PATH = r"(?s)^.*?://[^/?#]*([^?#]*)"
@@ -90,7 +100,7 @@ def train(spark: SparkSession, labelled: list[tuple[int, str]] | None = None) ->
 
     An intercept takes the place after the last bucket.
     """
-    rows = labelled or LABELLED
+    rows = labelled or parted(labelled_urls())[0]
     if len(rows) > 2000:
         raise ValueError("the Gram form is for a small labelled table (2000 rows at most)")
     data = spark.createDataFrame([(i, float(y), u) for i, (y, u) in enumerate(rows)], "i int, y double, url string")
@@ -156,3 +166,37 @@ def op3_url_filter(spark, sf_dir):
     """Verdict on every page's url."""
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet")
     return judge(pages, train(spark)).select("page_id", "host", "path", "rule", "verdict", F.round("score", 6).alias("score"))
+
+
+def oracle() -> str:
+    """DuckDB SQL of op3_url_filter: rules, training and scoring over the labelled rows as they are listed."""
+    quoted = lambda t: "'" + t.replace("'", "''") + "'"
+    rows = parted(labelled_urls())[0]
+    labelled = ", ".join(f"({i}, {float(y)}::DOUBLE, {quoted(u)})" for i, (y, u) in enumerate(rows))
+    host = r"translate(coalesce(regexp_extract(url, '^(?s:.*?)://([^/?#]*)', 1), ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    path = r"coalesce(regexp_extract(url, '^(?s:.*?)://[^/?#]*([^?#]*)', 1), '')"
+    grams = lambda part, mark: " || ".join(f"list_transform(range(1, greatest(length({part}) + 2 - {n - 2}, 1)), lambda i: '{mark}' || substr('^' || {part} || '$', i::BIGINT, {n}))" for n in SIZES)
+    buckets = f"list_distinct(list_transform({grams('host', 'h')} || {grams('path', 'p')}, lambda g: ('0x' || substr(md5(g), 1, 6))::BIGINT % {BUCKETS}))"
+    fits = lambda h, p: f"(host = {quoted(h)} OR ends_with(host, {quoted('.' + h)})) AND starts_with(path, {quoted(p)})"
+    longest = sorted(RULES, key=lambda r: -len(r[0]) - len(r[1]))
+    rule = " ".join(f"WHEN {fits(h, p)} THEN {quoted(h + p)}" for h, p, _ in longest)
+    said = " ".join(f"WHEN {fits(h, p)} THEN {quoted(v)}" for h, p, v in longest)
+    return f"""
+        WITH RECURSIVE labelled(i, y, url) AS (VALUES {labelled}),
+        cut AS (SELECT i, y, {host} AS host, {path} AS path FROM labelled),
+        seen AS (SELECT i, y, {buckets} AS b FROM cut),
+        gram AS (SELECT a.i, list(len(list_intersect(a.b, c.b)) / sqrt(len(a.b)::DOUBLE * len(c.b)) + 1.0 ORDER BY c.i) AS line FROM seen a, seen c GROUP BY a.i),
+        all_rows AS (SELECT list(line ORDER BY i) AS g FROM gram), marks AS (SELECT list(y ORDER BY i) AS y FROM seen),
+        step(n, c) AS (
+            SELECT 0, list_transform(range(0, {len(rows)}), lambda x: 0::DOUBLE)
+            UNION ALL
+            SELECT n + 1, list_transform(range(1, {len(rows) + 1}), lambda k: c[k] * {1.0 - RATE * RIDGE!r} + {RATE!r} * (y[k] - 1 / (1 + exp(-list_dot_product(g[k], c)))))
+            FROM step, all_rows, marks WHERE n < {STEPS}),
+        fitted AS (SELECT i, unnest(b) AS k, c[i + 1] / sqrt(len(b)::DOUBLE) AS w FROM seen, step WHERE n = {STEPS}),
+        weight AS (SELECT k, sum(w) AS w FROM fitted GROUP BY k), base AS (SELECT list_sum(c) AS w FROM step WHERE n = {STEPS}),
+        parts AS (SELECT row_number() OVER () AS r, page_id, {host} AS host, {path} AS path FROM pages),
+        held AS (SELECT *, {buckets} AS b FROM parts),
+        summed AS (SELECT r, sum(w) AS s FROM (SELECT r, unnest(b) AS k FROM held) JOIN weight USING (k) GROUP BY r),
+        scored AS (SELECT held.*, 1 / (1 + exp(-(base.w + coalesce(s, 0) / sqrt(greatest(len(b), 1)::DOUBLE)))) AS score FROM held CROSS JOIN base LEFT JOIN summed USING (r))
+        SELECT page_id, host, path, CASE {rule} END AS rule, coalesce(CASE {said} END, CASE WHEN score >= {THRESHOLD} THEN 'block' ELSE 'allow' END) AS verdict, round(score, 6) AS score FROM scored
+    """

@@ -202,6 +202,40 @@ def test_url_model_learns(spark):
     assert got[1] > urls.THRESHOLD > got[2]
 
 
+def test_url_model_on_held_out_rows(spark):
+    train, held = urls.parted(urls.labelled_urls())
+    assert not {u for _, u in train} & {u for _, u in held} and len(held) >= 40
+    pages = spark.read.parquet(f"{MEDIUM}/pages.parquet")
+    hosts = {r[0] for r in pages.select(urls.host_of(F.col("url"))).distinct().collect()}
+    assert not hosts & {u.split("/")[2] for _, u in train}  # nothing of what is judged is learnt
+    df = spark.createDataFrame([(i, u) for i, (_, u) in enumerate(held)], "page_id int, url string")
+    got = {r.page_id: r.verdict for r in urls.judge(df, urls.train(spark), rules=[]).collect()}
+    right = {y: [got[i] == ("block" if y else "allow") for i, (z, _) in enumerate(held) if z == y] for y in (0, 1)}
+    assert sum(right[0]) >= 0.95 * len(right[0]) and sum(right[1]) >= 0.8 * len(right[1])
+
+
+def test_url_sql(spark):
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW pages AS SELECT * FROM read_parquet('{SMALL}/pages.parquet')")
+    con.sql("CREATE VIEW odd AS SELECT * FROM (VALUES (1, NULL), (2, ''), (3, 'no scheme'), (4, 'http://Blog.Example.COM/en/7?x'), (5, 'a://b://c/d'), (6, 'x://h')) t(page_id, url)")
+    plain = lambda rows: sorted(((r["page_id"], r["host"], r["path"], r["rule"], r["verdict"], r["score"]) for r in rows), key=str)
+    asked = lambda sql: [dict(zip(("page_id", "host", "path", "rule", "verdict", "score"), r, strict=True)) for r in con.sql(sql).fetchall()]
+    assert plain(asked(ORACLES["op3_url_filter"])) == plain(QUERIES["op3_url_filter"](spark, SMALL).collect())
+    pages = spark.createDataFrame([(1, None), (2, ""), (3, "no scheme"), (4, "http://Blog.Example.COM/en/7?x"), (5, "a://b://c/d"), (6, "x://h")], "page_id int, url string")
+    got = urls.judge(pages, urls.train(spark)).withColumn("score", F.round("score", 6)).collect()
+    assert plain(asked(ORACLES["op3_url_filter"].replace("FROM pages", "FROM odd"))) == plain(got)
+
+
+def test_url_odd_rows(spark):
+    weights = urls.train(spark)
+    long = "http://" + "a" * 9_000 + ".example.com/en/" + "b" * 9_000
+    rows = [(1, long, "mine", "s", 1), (1, long, "mine", "s", 1), (None, None, None, None, None)]
+    pages = spark.createDataFrame(rows, "page_id int, url string, host string, score string, logit int").withColumn("b", F.lit("x"))
+    got = urls.judge(pages, weights).collect()
+    assert len(got) == 3 and sorted(len(r.host) for r in got) == [0, 9_012, 9_012] and {r.verdict for r in got if r.page_id} == {"block"}
+    assert urls.judge(pages.limit(0), weights).count() == 0
+
+
 # PII
 PATTERNS = dict(email=r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", ip=r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", card=r"[0-9]([\x20-]?[0-9])+", phone=r"\+[0-9][\x20().0-9-]+[0-9]")
 
