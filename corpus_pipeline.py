@@ -4,6 +4,12 @@ Each stage takes (spark, docs, sf_dir), works on all rows its predecessor kept
 and returns a DataFrame; all but the last return the columns of ``docs``.  The
 result of a stage is written as Parquet and read again for the next one, so a
 lost executor costs tasks of one stage.
+
+Defined cases, in every stage: null and empty texts are kept (they hold no toxic
+word, no copy, no benchmark item, no personal data) and have size 0 in the mix;
+repeated rows are judged each, and count as copies of each other; null ids,
+languages and sources are values like others; extra columns come through; an
+empty table gives an empty table.
 """
 
 from __future__ import annotations

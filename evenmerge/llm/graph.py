@@ -4,8 +4,10 @@ Every round re-links each node's larger neighbours, then its smaller ones, to
 its smallest neighbour; the rounds needed grow with the logarithm of the number
 of nodes.  Edges stay distributed; each round is written to the shared folder,
 so neither lineage nor the loss of an executor piles up.  Minima are
-pre-aggregated before they are shuffled and joined back to the edges, so the
-centre of a star may have any number of links.
+pre-aggregated before they are shuffled.  The minima of nodes with a great share
+of all links, at most ``SPREAD`` times two by their definition, are broadcast to
+the links; only those of other nodes meet their links in a shuffle, where no key
+has more than a ``SPREAD``-th of them.
 """
 
 from __future__ import annotations
@@ -16,10 +18,20 @@ from pyspark.sql import functions as F
 from evenmerge.llm.common import drop_stage, stage_table
 
 
-def _star(pairs: DataFrame) -> DataFrame:
-    """Rows (u, v, m): m is the smallest of u and its neighbours v."""
-    least = pairs.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("at"), F.least("u", "m").alias("m"))
-    return pairs.join(least, F.col("u") == F.col("at")).select("u", "v", "m")
+#: Links over this number make a node one of the great; LEAST links at least.
+SPREAD = 20_000
+LEAST = 256
+
+
+def _star(pairs: DataFrame, links: int) -> DataFrame:
+    """Rows (u, v, m): m is the smallest of u and its neighbours v; ``links``: how many pairs there are at most."""
+    great = max(LEAST, links // SPREAD)
+    least = pairs.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select(F.col("u").alias("at"), F.least("u", "m").alias("m"), "n")
+    few = F.broadcast(least.where(F.col("n") >= great).select(F.col("at").alias("hub"), F.col("m").alias("low")))  # pairs / great rows at most
+    marked = pairs.join(few, F.col("u") == F.col("hub"), "left")
+    near = marked.where(F.col("hub").isNotNull()).select("u", "v", F.col("low").alias("m"))
+    rest = marked.where(F.col("hub").isNull()).select("u", "v")
+    return near.unionByName(rest.join(least.where(F.col("n") < great), F.col("u") == F.col("at")).select("u", "v", "m"))
 
 
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
@@ -29,10 +41,11 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """
     links = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where(F.col(a).isNotNull() & F.col(b).isNotNull() & (F.col(a) != F.col(b))).distinct()
     links, seen = stage_table(links, "links"), None
+    n = links.count()
     while True:
         both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        large = _star(both).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
-        starred = _star(large)
+        large = _star(both, 2 * n).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+        starred = _star(large, 2 * n)
         small = starred.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(starred.select("u", F.col("m").alias("v"))).where("u != v").distinct()
         after = stage_table(small, "links")
         drop_stage(links)
@@ -40,6 +53,6 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         now = tuple(links.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if now == seen:
             break
-        seen = now
+        seen, n = now, now[0]
     roots = links.select("v").distinct()
     return links.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(roots.select(F.col("v").alias("node"), F.col("v").alias("root")))

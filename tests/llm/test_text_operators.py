@@ -642,6 +642,28 @@ def test_hmm_scores(spark, odd):
 
 
 # pipeline
+def test_pipeline_stages_on_odd_rows(spark, tmp_path):
+    import corpus_pipeline
+
+    bench = spark.read.parquet(f"{SMALL}/benchmark.parquet")
+    item = bench.first().text
+    rows = [*ODD, (77, f"Here it is. {item} And more.", "en", "a", 1), (78, "write to q.mail@site.org now", "en", "a", 1), (79, "a b c d e f", "en", "z", 1), (80, "A b c d e  f", "en", "z", 1)]
+    docs = spark.createDataFrame(rows, DOCS).withColumn("score", F.lit("mine")).withColumn("row", F.lit(1)).withColumn("_spans", F.lit("x"))
+    bench.write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame([(2, 1, None), (4, 0, 0), (None, 1, 1)], "doc_id bigint, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    kept = {}
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, docs, str(tmp_path))
+        assert out.columns == docs.columns and out.dtypes == docs.dtypes
+        assert stage(spark, docs.limit(0), str(tmp_path)).count() == 0
+        kept[name] = sorted((r.doc_id, r.text) for r in out.where("doc_id is not null and doc_id <> 4 and text is not null").collect())
+        assert out.where("text is null").count() == 1 and out.where("doc_id is null").count() == 1
+    ids = lambda name: [d for d, _ in kept[name]]
+    assert ids("toxicity") == [2, 2, 5, 77, 78, 79, 80] and ids("near_copies") == [2, 2, 5, 77, 78, 79]
+    assert ids("decontamination") == [2, 2, 5, 78, 79, 80] and dict(kept["pii"])[78] == "write to [EMAIL] now"
+    assert corpus_pipeline.mix_sources(spark, docs, str(tmp_path)).count() == len(rows)
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 
