@@ -185,15 +185,18 @@ def oracle() -> str:
         WITH RECURSIVE labelled(i, y, url) AS (VALUES {labelled}),
         cut AS (SELECT i, y, {host} AS host, {path} AS path FROM labelled),
         seen AS (SELECT i, y, {buckets} AS b FROM cut),
-        gram AS (SELECT a.i, list(len(list_intersect(a.b, c.b)) / sqrt(len(a.b)::DOUBLE * len(c.b)) + 1.0 ORDER BY c.i) AS line FROM seen a, seen c GROUP BY a.i),
-        all_rows AS (SELECT list(line ORDER BY i) AS g FROM gram), marks AS (SELECT list(y ORDER BY i) AS y FROM seen),
+        spread AS MATERIALIZED (SELECT i, unnest(b) AS k, len(b) AS n FROM seen),
+        shared AS (SELECT a.i, c.i AS j, count(*) / sqrt(min(a.n)::DOUBLE * min(c.n)) AS s FROM spread a JOIN spread c USING (k) GROUP BY a.i, c.i),
+        gram AS (SELECT a.i, list(coalesce(s, 0) + 1.0 ORDER BY c.i) AS line FROM labelled a CROSS JOIN labelled c LEFT JOIN shared ON shared.i = a.i AND shared.j = c.i GROUP BY a.i),
+        all_rows AS MATERIALIZED (SELECT list(line ORDER BY i) AS g FROM gram), marks AS MATERIALIZED (SELECT list(y ORDER BY i) AS y FROM seen),
         step(n, c) AS (
             SELECT 0, list_transform(range(0, {len(rows)}), lambda x: 0::DOUBLE)
             UNION ALL
             SELECT n + 1, list_transform(range(1, {len(rows) + 1}), lambda k: c[k] * {1.0 - RATE * RIDGE!r} + {RATE!r} * (y[k] - 1 / (1 + exp(-list_dot_product(g[k], c)))))
             FROM step, all_rows, marks WHERE n < {STEPS}),
-        fitted AS (SELECT i, unnest(b) AS k, c[i + 1] / sqrt(len(b)::DOUBLE) AS w FROM seen, step WHERE n = {STEPS}),
-        weight AS (SELECT k, sum(w) AS w FROM fitted GROUP BY k), base AS (SELECT list_sum(c) AS w FROM step WHERE n = {STEPS}),
+        done AS MATERIALIZED (SELECT c FROM step WHERE n = {STEPS}),
+        fitted AS (SELECT i, unnest(b) AS k, c[i + 1] / sqrt(len(b)::DOUBLE) AS w FROM seen, done),
+        weight AS (SELECT k, sum(w) AS w FROM fitted GROUP BY k), base AS (SELECT list_sum(c) AS w FROM done),
         parts AS (SELECT row_number() OVER () AS r, page_id, {host} AS host, {path} AS path FROM pages),
         held AS (SELECT *, {buckets} AS b FROM parts),
         summed AS (SELECT r, sum(w) AS s FROM (SELECT r, unnest(b) AS k FROM held) JOIN weight USING (k) GROUP BY r),
