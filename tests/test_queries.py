@@ -12,7 +12,7 @@ from evenmerge.keys import SortKey
 from evenmerge.plans.queries import ORACLES, QUERIES
 from evenmerge.sources import table
 
-TABLES = "region nation customer supplier part orders lineitem events documents labels".split()
+TABLES = "region nation customer supplier part orders lineitem events documents pages labels".split()
 
 
 def plain(value):
