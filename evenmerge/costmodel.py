@@ -56,20 +56,23 @@ def choose_runs(n: int, row_bytes: int, memory_bytes: int, p: int) -> tuple[int,
     return m, max(1, p), passes
 
 
-#: Bytes of a run or piece that a task sorts, and bytes assumed where a plan has no estimate.
+#: Bytes of a run or piece that a task sorts, bytes below which a core is not worth a task, and runs at most.
 TASK_BYTES = 256 << 20
-UNKNOWN = 1 << 40
+LEAST_BYTES = 4 << 20
+MOST = 4096
 
 
 def from_data(df: DataFrame, runs: int | None = None, pieces: int | None = None) -> tuple[int, int]:
     """(runs, pieces) for a DataFrame: what is given, else from the size its plan estimates and the cores there are.
 
-    At least one a core, and so many that a task sorts about TASK_BYTES.
+    So many that a task sorts about TASK_BYTES, at least one a core unless that
+    leaves a task less than LEAST_BYTES, at most MOST: cuts are runs times pieces.
     """
     if runs is not None and pieces is not None:
         return runs, pieces
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
-    size = min(size, UNKNOWN)  # joins multiply estimates
+    size = min(int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()), MOST * TASK_BYTES)  # joins multiply estimates
+    cores = min(df.sparkSession.sparkContext.defaultParallelism, max(8, -(-size // LEAST_BYTES)))
     row = 100
-    m, p, _ = choose_runs(size // row, row, 2 * TASK_BYTES, df.sparkSession.sparkContext.defaultParallelism)
-    return m if runs is None else runs, max(p, m) if pieces is None else pieces
+    m, p, _ = choose_runs(size // row, row, 2 * TASK_BYTES, cores)
+    m = min(m, MOST)
+    return m if runs is None else runs, max(min(p, MOST), m) if pieces is None else pieces

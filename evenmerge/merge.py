@@ -14,21 +14,36 @@ from evenmerge.keys import added
 from evenmerge.runs import RunSet
 
 
+#: Cuts from one that all rows look at to the next.
+STEP = 64
+
+
 def assign_piece(runs: RunSet, cuts: DataFrame) -> DataFrame:
     """Rows with ``piece_id``: 0-based number of cuts of the row's run that lie below it.
 
     Cuts that were found from the driver stand in the plan; others come as one
     sorted array a run, in a join with as many rows as there are runs.  A row
-    looks through its own run's cuts.
+    looks through every ``STEP``-th of its own run's cuts, then through those from
+    one of them to the next.
     """
     vectors = getattr(cuts, "vectors", None)
     if vectors and any(vectors):
         held = {r: sorted(v[r] for v in vectors if r in v) for r in sorted({r for v in vectors for r in v})}
         own = F.create_map(*[x for r, at in held.items() for x in (F.lit(r), F.array(*[F.lit(c).cast("bigint") for c in at]))])[F.col("run_id")]
-        return runs.df.withColumn("piece_id", F.size(F.filter(own, lambda c: c < F.col("pos"))).cast("int"))
+        return runs.df.withColumn("piece_id", _below(own, max(map(len, held.values()))))
     lists = cuts.groupBy("run_id").agg(F.sort_array(F.collect_list("cut_pos")).alias("__em_cuts"))
-    tagged = runs.df.join(lists, "run_id")
-    return tagged.withColumn("piece_id", F.size(F.filter("__em_cuts", lambda c: c < F.col("pos"))).cast("int")).drop("__em_cuts")
+    every = F.filter("__em_cuts", lambda c, i: (i + 1) % STEP == 0)
+    tagged = runs.df.join(lists.withColumn("__em_every", every), "run_id")
+    return tagged.withColumn("piece_id", _below(F.col("__em_cuts"), STEP + 1, F.col("__em_every"))).drop("__em_cuts", "__em_every")
+
+
+def _below(cuts: Column, most: int, every: Column | None = None) -> Column:
+    """How many of the sorted ``cuts``, at most ``most`` where that is known, lie below a row's position."""
+    count = lambda a: F.size(F.filter(a, lambda c: c < F.col("pos")))
+    if most <= STEP:
+        return count(cuts).cast("int")
+    skipped = count(F.filter(cuts, lambda c, i: (i + 1) % STEP == 0) if every is None else every) * STEP
+    return (skipped + count(F.slice(cuts, skipped + 1, F.lit(STEP)))).cast("int")
 
 
 def ship(tagged: DataFrame, pieces: int) -> DataFrame:

@@ -581,6 +581,13 @@ def windowed(spark, sf_dir):
     return found.select(F.col("start").cast("timestamp_ntz").alias("start"), "rows", "key")
 
 
+@register("windowed_percentile_by_cuts", """SELECT date_trunc('day', ts) AS start, quantile_disc(value, 0.9) AS key FROM events GROUP BY 1""")
+def windowed_by_cuts(spark, sf_dir):
+    """90th percentile of each day, by exact ranks."""
+    found = streaming.windowed_percentile_by_cuts(table(spark, sf_dir, "events"), "ts", "value", 9, 10)
+    return found.select(F.col("start").cast("timestamp_ntz").alias("start"), "key")
+
+
 @register("group_percentile", "SELECT event_type, count(*)::BIGINT AS rows, quantile_disc(value, 0.5) AS median FROM events GROUP BY 1")
 def group_percentile(spark, sf_dir):
     return table(spark, sf_dir, "events").groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"), functions.exact_percentile("value", 1, 2).alias("median"))

@@ -3,14 +3,16 @@
 from __future__ import annotations
 
 import json
+from fractions import Fraction
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import Window as W
 
-from evenmerge import cuts, merge, runs as run_sets
+from evenmerge import cuts, merge, percentile, runs as run_sets
 from evenmerge.keys import SortKey
+from evenmerge.operators import grouped
 from evenmerge.runs import RunSet
 
 
@@ -95,3 +97,17 @@ def windowed_percentile(df: DataFrame, time: str, value: str, fraction: float, w
     frame = F.session_window(time, session) if session else F.window(time, window, slide) if slide else F.window(time, window)
     found = rows.groupBy(frame.alias("w")).agg(F.count(value).alias("rows"), F.expr(f"percentile_disc({fraction}) WITHIN GROUP (ORDER BY {value})").alias("key"))
     return found.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "rows", "key")
+
+
+def windowed_percentile_by_cuts(df: DataFrame, time: str, value: str, numerator: int, denominator: int, window: str = "1 day", pieces: int | None = None, runs: int | None = None) -> DataFrame:
+    """The same key of each tumbling window, by exact ranks over pieces: no window's rows are gathered, whatever share of all rows it has.
+
+    For closed windows, as stored runs or batches hold them.
+    """
+    rows = event_time(df, time).select(F.window(time, window)["start"].alias("start"), value)
+    return grouped.percentiles(rows, ["start"], value, numerator, denominator, pieces, runs, "key")
+
+
+def run_percentile(spark: SparkSession, path: str, key: SortKey, fractions: list[Fraction]) -> DataFrame:
+    """Exact percentiles of all that a stream has brought so far, by cuts of its runs."""
+    return percentile.exact(stream_runs(spark, path, key), fractions)

@@ -83,7 +83,7 @@ def test_counts_follow_the_data(spark):
     assert costmodel.from_data(df) == (p, p) and costmodel.from_data(df, 3) == (3, p) and costmodel.from_data(df, 3, 2) == (3, 2)
     big = spark.range(1 << 40)
     m, pieces = costmodel.from_data(big)
-    assert pieces >= m >= costmodel.UNKNOWN // (2 * costmodel.TASK_BYTES)
+    assert pieces == m == costmodel.MOST
 
 
 def test_look_ups_stay_in_their_bound_and_few_jobs(spark, tmp_path):
@@ -154,6 +154,18 @@ def test_magnitude_violations_are_seen(spark):
     assert {r.target_id: r.violations for r in measures.magnitude_violations(falling, wrong).collect()} == {1: 1, 2: 0, 3: 0}
 
 
+def test_many_cuts_are_searched_in_steps(spark):
+    held = run_sets.kept(run_sets.form(table(spark, SMALL, "orders").select("o_orderkey"), SortKey.of("o_orderkey"), num_runs=3))
+    ends = [*range(0, 1500, 7), 1500, 1500]
+    named = cuts.at_ranks(held, ends, "general")
+    joined = named.select("*")  # a plan that cannot name the vectors
+    assert named.vectors and not hasattr(joined, "vectors")
+    want = {k: sum(e < k for e in ends) for k in range(1, 1501)}
+    place = {r.o_orderkey: n for n, r in enumerate(held.df.orderBy("o_orderkey", "run_id", "pos").select("o_orderkey").collect(), 1)}
+    for cut in (named, joined):
+        assert {place[r.o_orderkey]: r.piece_id for r in merge.assign_piece(held, cut).collect()} == want
+
+
 def test_merge_comparisons(spark):
     held = run_sets.kept(run_sets.form(table(spark, SMALL, "orders").select("o_totalprice"), SortKey.of("o_totalprice"), num_runs=5))
     told = merge.comparisons(held, cuts.equal_pieces(held, 3), 3).collect()

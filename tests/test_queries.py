@@ -1,6 +1,7 @@
 """Every query with SQL against that SQL in DuckDB; streaming runs."""
 
 import math
+from fractions import Fraction
 
 import duckdb
 import pytest
@@ -60,6 +61,8 @@ def test_stream_fed_runs(spark, tmp_path):
     ranks = [100, 500]
     rows = lambda df: sorted((r.target_id, r.run_id, r.cut_pos) for r in df.collect())
     assert rows(cuts.at_ranks(held, ranks, "general")) == rows(cuts.by_rank(held, ranks))
+    got = streaming.run_percentile(spark, str(tmp_path / "out"), key, [Fraction(9, 10)]).first()
+    assert got["value"] == events.selectExpr("percentile_disc(0.9) WITHIN GROUP (ORDER BY value)").first()[0]
     streaming.add_run(events.limit(5), 0, key, str(tmp_path / "out"))  # replayed batch
     assert streaming.stream_runs(spark, str(tmp_path / "out"), key).total == events.count()
     assert streaming.compact(spark, str(tmp_path / "out"), key, 2, most=3)
