@@ -1,7 +1,8 @@
 """Duplicate elimination, grouping, set operations by a sorted pass over exact pieces.
 
-Rows lie in their piece's task, so groups are aggregated there without another
-exchange.  Only the keys at cuts can reach into several pieces; their partial
+Rows are aggregated before their first exchange, so a hot key is a few rows a split
+there; what comes out of it are the runs.  Their rows then lie in their piece's task, so
+groups are put together there without another exchange.  Only the keys at cuts can reach into several pieces; their partial
 results, a few a cut, are put together afterwards.
 """
 
@@ -44,7 +45,7 @@ AGGREGATES = {
     "min": (lambda c: F.min(c), F.min, lambda p: p),
     "max": (lambda c: F.max(c), F.max, lambda p: p),
     "avg": (lambda c: F.struct(F.sum(c).alias("s"), F.count(c).alias("n")), lambda p: F.struct(F.sum(F.col(p)["s"]).alias("s"), F.sum(F.col(p)["n"]).alias("n")), lambda p: p["s"] / p["n"]),
-    # partials of a group are as many as the pieces it spans
+    # partials of a group are as many as the runs and pieces it spans
     "stddev": (lambda c: F.array(_moments(c)), lambda p: F.flatten(F.collect_list(p)), lambda p: _sd(p, 1)),
     "stddev_pop": (lambda c: F.array(_moments(c)), lambda p: F.flatten(F.collect_list(p)), lambda p: _sd(p, 0)),
     # ("first", (value, order column))
@@ -60,13 +61,20 @@ def _at_cuts(formed: RunSet, keys: list[str]) -> DataFrame:
     return F.broadcast(last.select(*[F.col(c).alias(f"__em_k{i}") for i, c in enumerate(keys)]).distinct())
 
 
-def _sorted_pass(df: DataFrame, keys: list[str], partials: list[Column], pieces: int | None, runs: int | None) -> tuple[DataFrame, DataFrame]:
-    """(groups of one piece, groups at cuts), both with their partials."""
-    formed, tagged, _ = sort.piecewise(df, keys, pieces, runs)
-    groups = tagged.groupBy("piece_id", *keys).agg(*partials)
+def _merged(parts: dict[str, str]) -> list[Column]:
+    """Partials, name -> function, of several rows of a group as one."""
+    return [AGGREGATES[fn][1](p).alias(p) for p, fn in parts.items()] or [F.lit(1).alias("__em_p")]
+
+
+def _sorted_pass(df: DataFrame, keys: list[str], aggs: list[tuple[str, str]], pieces: int | None, runs: int | None) -> tuple[DataFrame, DataFrame, dict[str, str]]:
+    """(groups of one piece, groups at cuts, names of the partials with their functions) for ``aggs`` of (function, column)."""
+    parts = {f"__em_p{i}": fn for i, (fn, _) in enumerate(aggs)}
+    first = [AGGREGATES[fn][0](c).alias(p) for p, (fn, c) in zip(parts, aggs, strict=True)] or [F.lit(1).alias("__em_p")]
+    formed, tagged, _ = sort.piecewise(df, keys, pieces, runs, combine=lambda rows: rows.groupBy("run_id", *keys).agg(*first))
+    groups = tagged.groupBy("piece_id", *keys).agg(*_merged(parts))
     edges = _at_cuts(formed, keys)
     same = reduce(lambda a, b: a & b, (F.col(c).eqNullSafe(F.col(f"__em_k{i}")) for i, c in enumerate(keys)))
-    return groups.join(edges, same, "left_anti"), groups.join(edges, same, "left_semi")
+    return groups.join(edges, same, "left_anti"), groups.join(edges, same, "left_semi"), parts
 
 
 def group_agg(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int | None = None, runs: int | None = None) -> DataFrame:
@@ -79,12 +87,10 @@ def group_agg(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]],
     plain = {n: a for n, a in aggs.items() if a[0] != "count_distinct"}
     used = {c for _, c in plain.values() for c in (c if isinstance(c, tuple) else (c,))} - {"*"}
     rows = df.select(*dict.fromkeys([*keys, *sorted(used)]))
-    partials = [AGGREGATES[fn][0](c).alias(f"__em_p{i}") for i, (fn, c) in enumerate(plain.values())] or [F.lit(1).alias("__em_p")]
-    whole, cut = _sorted_pass(rows, keys, partials, pieces, runs)
-    names = [f"__em_p{i}" for i in range(len(plain))]
-    joined = cut.groupBy(*keys).agg(*([AGGREGATES[fn][1](p).alias(p) for p, (fn, _) in zip(names, plain.values(), strict=True)] or [F.lit(1).alias("__em_p")]))
-    both = whole.select(*keys, *names).unionByName(joined.select(*keys, *names))
-    out = both.select(*keys, *[AGGREGATES[fn][2](F.col(p)).alias(n) for p, (n, (fn, _)) in zip(names, plain.items(), strict=True)])
+    whole, cut, parts = _sorted_pass(rows, keys, list(plain.values()), pieces, runs)
+    joined = cut.groupBy(*keys).agg(*_merged(parts))
+    both = whole.select(*keys, *parts).unionByName(joined.select(*keys, *parts))
+    out = both.select(*keys, *[AGGREGATES[fn][2](F.col(p)).alias(n) for n, (p, fn) in zip(plain, parts.items(), strict=True)])
     for name, (fn, column) in aggs.items():
         if fn == "count_distinct":
             pairs = distinct(df.select(*keys, F.col(column).alias("__x")), None, pieces, runs)
@@ -97,7 +103,7 @@ def group_agg(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]],
 def distinct(df: DataFrame, columns: list[str] | None = None, pieces: int | None = None, runs: int | None = None) -> DataFrame:
     """Distinct values of the columns: one row a group, in the piece where the group lies."""
     columns = columns or df.columns
-    whole, cut = _sorted_pass(df.select(*columns), columns, [F.lit(1).alias("__em_p")], pieces, runs)
+    whole, cut, _ = _sorted_pass(df.select(*columns), columns, [], pieces, runs)
     return whole.select(*columns).unionByName(cut.select(*columns).distinct())
 
 
@@ -119,14 +125,13 @@ def grouping_sets(df: DataFrame, keys: list[str], sets: list[list[str]], aggs: d
     Keys left out of a set are null.  "count_distinct" is not among the aggregates here.
     """
     used = {c for _, c in aggs.values() for c in (c if isinstance(c, tuple) else (c,))} - {"*"}
-    names = [f"__em_p{i}" for i in range(len(aggs))]
-    whole, cut = _sorted_pass(df.select(*dict.fromkeys([*keys, *sorted(used)])), keys, [AGGREGATES[fn][0](c).alias(p) for p, (fn, c) in zip(names, aggs.values(), strict=True)], pieces, runs)
+    whole, cut, parts = _sorted_pass(df.select(*dict.fromkeys([*keys, *sorted(used)])), keys, list(aggs.values()), pieces, runs)
     fine = whole.unionByName(cut)
     # a row of the finest groups stands in every set; sets are few, and so are fine groups against rows
     marks = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), *[(F.col(k) if k in s else F.lit(None)).cast(dict(df.dtypes)[k]).alias(k) for k in keys]) for i, s in enumerate(sets)]))
-    spread = fine.select(marks.alias("__em_s"), *names)
-    summed = spread.groupBy("__em_s").agg(*[AGGREGATES[fn][1](p).alias(p) for p, (fn, _) in zip(names, aggs.values(), strict=True)])
-    return summed.select(*[F.col("__em_s")[k].alias(k) for k in keys], *[AGGREGATES[fn][2](F.col(p)).alias(n) for p, (n, (fn, _)) in zip(names, aggs.items(), strict=True)])
+    spread = fine.select(marks.alias("__em_s"), *parts)
+    summed = spread.groupBy("__em_s").agg(*_merged(parts))
+    return summed.select(*[F.col("__em_s")[k].alias(k) for k in keys], *[AGGREGATES[fn][2](F.col(p)).alias(n) for n, (p, fn) in zip(aggs, parts.items(), strict=True)])
 
 
 def rollup(df: DataFrame, keys: list[str], aggs: dict[str, tuple[str, str]], pieces: int | None = None, runs: int | None = None) -> DataFrame:

@@ -14,6 +14,8 @@ from evenmerge import costmodel, cuts, merge, runs as run_sets, sort
 from evenmerge.keys import SortKey, added
 
 TAGS = ("run_id", "pos", "piece_id")
+#: Ranks up to which a slice reads the heads of runs only.
+HEAD = 1000
 
 
 def order_by(df: DataFrame, key, pieces: int | None = None, runs: int | None = None) -> DataFrame:
@@ -22,8 +24,12 @@ def order_by(df: DataFrame, key, pieces: int | None = None, runs: int | None = N
 
 
 def slice_by_rank(df: DataFrame, key, low: int, high: int, runs: int | None = None) -> DataFrame:
-    """Rows of ranks low..high (1-based, ends included); only rows between two cuts are read on."""
-    formed = run_sets.kept(run_sets.form(df, sort.as_key(key), num_runs=costmodel.from_data(df, runs)[0]))
+    """Rows of ranks low..high (1-based, ends included); only rows between two cuts are read on.
+
+    Up to rank ``HEAD`` runs are formed of their first rows only.
+    """
+    runs, by = costmodel.from_data(df, runs)[0], sort.as_key(key)
+    formed = run_sets.kept(run_sets.heads(df, by, high, runs) if high <= HEAD else run_sets.form(df, by, num_runs=runs))
     n = formed.total
     low, high = max(1, low), min(n, high)
     if low > high:

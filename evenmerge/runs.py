@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import json
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -15,6 +15,8 @@ from evenmerge.storage import written
 
 #: Rows from one fence to the next; levels of fences are its powers.
 FENCE = 128
+#: Splits a run from which runs are made of the input's splits as they lie, without an exchange.
+SPLITS = 2
 
 
 def _is_power(n: int, base: int) -> bool:
@@ -76,38 +78,84 @@ def _in_place(df: DataFrame) -> bool:
     return "Exchange" not in plan and "Python" not in plan and "Pandas" not in plan
 
 
+def _splits(df: DataFrame) -> int:
+    return df._jdf.queryExecution().toRdd().getNumPartitions()
+
+
 def dealt(df: DataFrame, num_runs: int) -> DataFrame:
     """``run_id`` of ``num_runs`` equal runs, whatever the rows hold: by partition and place in it, like cards.
 
-    Rows whose place may change when a task runs again are written first.
+    The place of a row must not change when its task runs again, see :func:`_fixed`.
     """
-    df = df if _in_place(df) else written(df, "rows")
     at = F.monotonically_increasing_id()
     place = F.shiftright(at, 33) + at.bitwiseAND(F.lit((1 << 33) - 1))
     return df.withColumn("run_id", F.pmod(place, F.lit(num_runs)).cast("int"))
 
 
-def form(df: DataFrame, key: SortKey, run_by: Column | None = None, num_runs: int | None = None, tie_cols: Sequence[str] | None = None) -> RunSet:
+def _fixed(df: DataFrame) -> DataFrame:
+    """Rows whose place may change when a task runs again are written first."""
+    return df if _in_place(df) else written(df, "rows")
+
+
+def _by_split(df: DataFrame, num_runs: int) -> DataFrame:
+    """``run_id`` of at most ``num_runs`` runs of whole splits: what a task sends on goes to one run."""
+    return df.withColumn("run_id", F.pmod(F.spark_partition_id(), F.lit(num_runs)).cast("int"))
+
+
+def _numbered(rows: DataFrame, key: SortKey, ties: list[Column], tasks: int) -> DataFrame:
+    """Positions of rows that have a run id: one exchange by it, one sort."""
+    order = W.partitionBy("run_id").orderBy(*key.order(), *ties)
+    return rows.repartitionById(tasks, "run_id").withColumn("pos", F.row_number().over(order).cast("bigint"))
+
+
+def _where_they_lie(rows: DataFrame, key: SortKey, ties: list[Column]) -> DataFrame:
+    """A run of each partition: one sort, no exchange."""
+    at = F.monotonically_increasing_id()
+    own = {"run_id": F.shiftright(at, 33).cast("int"), "pos": at.bitwiseAND(F.lit((1 << 33) - 1)) + 1}
+    return rows.sortWithinPartitions(*key.order(), *ties).withColumns(own)
+
+
+def form(df: DataFrame, key: SortKey, run_by: Column | None = None, num_runs: int | None = None, tie_cols: Sequence[str] | None = None, combine: Callable[[DataFrame], DataFrame] | None = None) -> RunSet:
     """Runs by an expression, by ``num_runs`` equal shares, or by the partitions that are there.
 
-    One exchange by run id places the rows, one sort numbers them.  The order
-    inside a run is the key, then all remaining columns, so positions do not
-    change when a task runs again.
+    An input of many splits is sorted where it lies: a run is some neighbouring
+    splits, and only the pieces are exchanged.  Otherwise one exchange by run id
+    places the rows and one sort numbers them.  The order inside a run is the key,
+    then all remaining columns, so positions do not change when a task runs again.
+
+    ``combine``: groups the rows by run id and key.  Their exchange carries one row
+    for each key of a split and run id, and its partitions are the runs.
     """
     key.check(df)
     df = key.normalised(df)
+    ties = _ties(df, key, tie_cols)
     if run_by is not None:
-        rows = df.withColumn("run_id", run_by.cast("int"))
         # ids wrap round the partitions; several runs in one are numbered apart
         tasks = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    elif num_runs is not None:
-        rows, tasks = dealt(df, num_runs), num_runs
-    else:
-        df = df if _in_place(df) else written(df, "rows")
-        rows, tasks = df.withColumn("run_id", F.spark_partition_id()), None
-    order = W.partitionBy("run_id").orderBy(*key.order(), *_ties(df, key, tie_cols))
-    rows = rows if tasks is None else rows.repartitionById(tasks, "run_id")
-    return RunSet(rows.withColumn("pos", F.row_number().over(order).cast("bigint")), key)
+        return RunSet(_numbered(df.withColumn("run_id", run_by.cast("int")), key, ties, tasks), key)
+    df = _fixed(df)
+    many = num_runs is None or _splits(df) >= SPLITS * num_runs
+    if combine is not None:
+        num_runs = num_runs or _splits(df)
+        # the exchange of the groups is by hash, so what lies in a partition does not depend on its order
+        rows = combine(_by_split(df, num_runs) if many else dealt(df, num_runs))
+        return RunSet(_where_they_lie(rows.coalesce(num_runs), key, [F.col("run_id")]), key)
+    if not many:
+        return RunSet(_numbered(dealt(df, num_runs), key, ties, num_runs), key)
+    return RunSet(_where_they_lie(df if num_runs is None else df.coalesce(num_runs), key, ties), key)
+
+
+def heads(df: DataFrame, key: SortKey, k: int, num_runs: int) -> RunSet:
+    """Runs of which only the first ``k`` rows are there, enough for ranks up to ``k``.
+
+    A task sends on the first ``k`` of its own rows only, where Spark limits groups
+    before their exchange (``spark.sql.optimizer.windowGroupLimitThreshold``).
+    """
+    key.check(df)
+    df = _fixed(key.normalised(df))
+    order = W.partitionBy("run_id").orderBy(*key.order(), *_ties(df, key, None))
+    first = _by_split(df, num_runs).withColumn("__em_n", F.row_number().over(order)).where(F.col("__em_n") <= k)
+    return RunSet(first.withColumn("pos", F.col("__em_n").cast("bigint")).drop("__em_n"), key)
 
 
 def kept(runs: RunSet) -> RunSet:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 
 from evenmerge import costmodel, cuts, merge, runs as run_sets
@@ -36,13 +38,14 @@ def sorted_by(key, pieces: int | None = None, runs: int | None = None):
     return lambda df: parallel_sort(df, key, runs, pieces).drop("run_id", "pos", "piece_id")
 
 
-def piecewise(df: DataFrame, key, pieces: int | None = None, runs: int | None = None, run_by: Column | None = None) -> tuple[RunSet, DataFrame, int]:
+def piecewise(df: DataFrame, key, pieces: int | None = None, runs: int | None = None, run_by: Column | None = None, combine: Callable[[DataFrame], DataFrame] | None = None) -> tuple[RunSet, DataFrame, int]:
     """(runs, rows with piece_id in the partition of their piece, number of pieces), without the order inside the pieces.
 
-    What is grouped, windowed or joined by ``piece_id`` first needs no further exchange.
+    What is grouped, windowed or joined by ``piece_id`` first needs no further
+    exchange.  ``combine``: see :func:`evenmerge.runs.form`.
     """
     runs, pieces = costmodel.from_data(df, runs, pieces)
-    formed = run_sets.kept(run_sets.form(df, as_key(key), run_by=run_by, num_runs=None if run_by is not None else runs))
+    formed = run_sets.kept(run_sets.form(df, as_key(key), run_by=run_by, num_runs=None if run_by is not None else runs, combine=combine))
     formed.cuts = cuts.equal_pieces(formed, pieces)
     return formed, merge.ship(merge.assign_piece(formed, formed.cuts), pieces), pieces
 

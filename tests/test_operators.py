@@ -77,6 +77,50 @@ def test_runs_are_equal_whatever_the_rows_hold(spark):
     assert "hashpartitioning(piece_id" not in grouped_plan
 
 
+def test_inputs_of_many_splits_are_sorted_where_they_lie(spark):
+    lines = spark.range(0, 6000, 1, 9).select((F.col("id") % 3).alias("flag"), (F.col("id") * 7919 % 5003).alias("price"), "id")
+    for column in ("flag", "price"):
+        held = run_sets.kept(run_sets.form(lines, SortKey.of(column), num_runs=3))
+        again = run_sets.form(lines, SortKey.of(column), num_runs=3)
+        assert "Exchange" not in again.df._jdf.queryExecution().executedPlan().toString()
+        assert rows_of(again.keyed()) == rows_of(held.keyed())
+        assert held.total == 6000 and len(held.sizes) == 3
+        ranks = cuts.piece_ranks(6000, 4)
+        assert rows_of(cuts.at_ranks(held, ranks)) == rows_of(cuts.by_rank(held, ranks))
+        done = sort.parallel_sort(lines, column, 3, 4)
+        assert [r[0] for r in done.select(column).collect()] == [r[0] for r in lines.select(column).orderBy(column).collect()]
+        sizes = [r["count"] for r in done.groupBy("piece_id").count().collect()]
+        assert len(sizes) == 4 and max(sizes) - min(sizes) <= 1
+
+
+def test_groups_are_combined_before_their_exchange(spark, tmp_path):
+    hot = spark.range(0, 3000, 1, 9).select(F.when(F.col("id") % 3 == 0, 7).otherwise(F.col("id") % 50).alias("k"), F.col("id").alias("v"))
+    hot.repartition(8).write.parquet(str(tmp_path / "in"))
+    for rows in (hot, spark.read.parquet(str(tmp_path / "in"))):
+        held, _, _ = sort.piecewise(rows, ["k"], 4, 4, combine=lambda d: d.groupBy("run_id", "k").agg(F.sum("v").alias("v")))
+        assert held.total <= 4 * 50 and held.df.agg(F.sum("v")).first()[0] == 3000 * 2999 // 2
+        got = grouped.group_agg(rows, ["k"], {"s": ("sum", "v"), "n": ("count", "*")}, 4, 4)
+        assert rows_of(got) == rows_of(hot.groupBy("k").agg(F.sum("v").alias("s"), F.count(F.lit(1)).alias("n")))
+        plan = grouped.group_agg(rows, ["k"], {"s": ("sum", "v")}, 4, 4)._jdf.queryExecution().executedPlan().toString()
+        assert "partial_sum" in plan and "hashpartitioning(piece_id" not in plan
+
+
+def test_heads_of_runs_give_the_first_rows(spark, tmp_path):
+    rows = spark.range(0, 4000, 1, 9).select((F.col("id") * 7 % 90).alias("k"), F.when(F.col("id") % 11 > 0, F.col("id") % 13).alias("x"))
+    rows.repartition(6).write.parquet(str(tmp_path / "in"))
+    for df in (rows, spark.read.parquet(str(tmp_path / "in"))):
+        for key in ("k", "-x", ["x", "-k"]):
+            want = sort.parallel_sort(df, key, 3, 2).select("k", "x").collect()
+            name = (key if isinstance(key, str) else key[0]).lstrip("-")
+            for low, high in ((1, 5), (40, 60), (3990, 9000), (990, 1010)):
+                got = [r[name] for r in ordered.slice_by_rank(df, key, low, high, 3).collect()]
+                assert sorted(got, key=str) == sorted((r[name] for r in want[low - 1 : high]), key=str)
+    assert ordered.top_k(rows, "k", 9000, 3).count() == 4000
+    assert ordered.top_k(rows.limit(0), "k", 3).count() == 0
+    plan = run_sets.heads(rows, SortKey.of("k"), 10, 3).df._jdf.queryExecution().executedPlan().toString()
+    assert plan.index("Exchange") < plan.rindex("WindowGroupLimit")  # limited below the exchange too
+
+
 def test_counts_follow_the_data(spark):
     df = table(spark, SMALL, "orders")
     p = spark.sparkContext.defaultParallelism
