@@ -15,6 +15,8 @@ from evenmerge.runs import RunSet
 
 #: Fences that are broadcast at most.
 FENCES = 1_000_000
+#: Rows that ``equal_cuts`` takes at most, as one task holds their keys.
+ROWS = 5_000_000
 
 
 def rank_of_key(runs: RunSet, every: int = 64):
@@ -53,14 +55,21 @@ def exact_percentile(column: str, numerator: int, denominator: int) -> Column:
 
 
 class EqualCuts:
-    """Table function: rows (run_id, pos, key) of one partition -> (target_id, run_id, cut_pos) of ``pieces`` pieces."""
+    """Table function: rows (run_id, pos, key) of one partition -> (target_id, run_id, cut_pos) of ``pieces`` pieces.
+
+    It refuses more than ``ROWS`` rows; :func:`evenmerge.cuts.equal_pieces` has no such bound.
+    """
+
+    most = ROWS
 
     def __init__(self) -> None:
         self.runs: dict[int, list] = {}
-        self.pieces = 1
+        self.pieces, self.rows = 1, 0
 
     def eval(self, row, pieces: int) -> None:
-        self.pieces = pieces
+        self.pieces, self.rows = pieces, self.rows + 1
+        if self.rows > self.most:
+            raise ValueError("too many rows for equal_cuts; use cuts.equal_pieces")
         self.runs.setdefault(row["run_id"], []).append((row["pos"], row["key"]))
 
     def terminate(self):

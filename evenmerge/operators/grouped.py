@@ -48,9 +48,11 @@ AGGREGATES = {
     # partials of a group are as many as the runs and pieces it spans
     "stddev": (lambda c: F.array(_moments(c)), lambda p: F.flatten(F.collect_list(p)), lambda p: _sd(p, 1)),
     "stddev_pop": (lambda c: F.array(_moments(c)), lambda p: F.flatten(F.collect_list(p)), lambda p: _sd(p, 0)),
-    # ("first", (value, order column))
+    # ("first", (value, order column)), and so "last" and "list"
     "first": (_ends(F.min_by), lambda p: F.min_by(F.col(p), F.col(p)["by"]), lambda p: p["x"]["v"]),
     "last": (_ends(F.max_by), lambda p: F.max_by(F.col(p), F.col(p)["by"]), lambda p: p["x"]["v"]),
+    # all values of a group, nulls too, in order: one row of the result holds them
+    "list": (lambda c: F.collect_list(F.struct(F.col(c[1]).alias("by"), F.col(c[0]).alias("v"))), lambda p: F.flatten(F.collect_list(p)), lambda p: F.transform(F.sort_array(p), lambda x: x["v"])),
 }
 
 

@@ -515,6 +515,8 @@ register("op_cube", "SELECT l_returnflag, l_linestatus, count(*)::BIGINT AS rows
 _MORE = {"rows": ("count", "*"), "sizes": ("count_distinct", "p_size"), "sd": ("stddev", "p_retailprice"), "sd_pop": ("stddev_pop", "p_retailprice"), "cheapest": ("first", ("p_name", "p_partkey")), "last": ("last", ("p_name", "p_partkey"))}
 register("op_group_more", "SELECT p_brand, count(*)::BIGINT AS rows, count(DISTINCT p_size)::BIGINT AS sizes, round(stddev_samp(p_retailprice), 6) AS sd, round(stddev_pop(p_retailprice), 6) AS sd_pop, arg_min(p_name, p_partkey) AS cheapest, arg_max(p_name, p_partkey) AS last FROM part GROUP BY 1")(
     lambda s, d: grouped.group_agg(table(s, d, "part"), ["p_brand"], _MORE, pieces=7).withColumns({"sd": F.round("sd", 6), "sd_pop": F.round("sd_pop", 6)}))
+register("op_group_list", "SELECT p_brand, count(*)::BIGINT AS rows, string_agg(p_partkey::VARCHAR, ',' ORDER BY p_retailprice, p_partkey) AS parts FROM part GROUP BY 1")(
+    lambda s, d: grouped.group_agg(table(s, d, "part").select("p_brand", F.col("p_partkey").cast("string").alias("part"), F.struct("p_retailprice", "p_partkey").alias("by")), ["p_brand"], {"rows": ("count", "*"), "parts": ("list", ("part", "by"))}, pieces=7).withColumn("parts", F.array_join("parts", ",")))
 register("op_grouping_sets", "SELECT l_returnflag, l_linestatus, l_linenumber, count(*)::BIGINT AS rows, max(l_quantity) AS most FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_linenumber), ())")(
     lambda s, d: grouped.grouping_sets(table(s, d, "lineitem").select(*_LI), ["l_returnflag", "l_linestatus", "l_linenumber"], [["l_returnflag", "l_linestatus"], ["l_linenumber"], []], {"rows": ("count", "*"), "most": ("max", "l_quantity")}))
 register("op_group_percentile", "SELECT l_linenumber, quantile_disc(l_extendedprice, 0.9) AS p90 FROM lineitem GROUP BY 1")(lambda s, d: grouped.percentiles(table(s, d, "lineitem"), ["l_linenumber"], "l_extendedprice", 9, 10, name="p90"))

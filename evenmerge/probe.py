@@ -13,6 +13,8 @@ from evenmerge.runs import FENCE, RunSet
 
 #: Requests of one job at most; more take several jobs, so the broadcast stays bounded.
 REQUESTS = 200_000
+#: Rows of the level that a search reads whole: so many of each run, within these ends.
+LEAST_ROWS, ROWS_OF_A_RUN, MOST_ROWS = 8_000, 64, 50_000
 
 
 class Probe(Protocol):
@@ -66,8 +68,8 @@ class TableProbe:
 class BlockProbe(TableProbe):
     """Look-ups by stride levels: a coarse level is read whole once, finer ones in blocks around what is asked.
 
-    The coarsest level is the finest one of at most ``budget`` rows; each level after
-    it is ``every`` times finer.  Stored runs have the powers of ``every`` as fences
+    The coarsest level is the finest one of at most ``budget`` rows (by default some of
+    each run); each level after it is ``every`` times finer.  Stored runs have the powers of ``every`` as fences
     and levels.  A position is found in the coarsest level that has it.  The
     coarsest level is one job; in others a job reads the rows within ``REACH``
     strides of the asked ones, by ranges of (run, position) that prune files, row
@@ -81,9 +83,10 @@ class BlockProbe(TableProbe):
     #: Ranges that are named one by one to the scan.
     PRUNED = 12
 
-    def __init__(self, runs: RunSet, every: int = FENCE, budget: int = 50_000) -> None:
+    def __init__(self, runs: RunSet, every: int = FENCE, budget: int | None = None) -> None:
         super().__init__(runs)
         self.every, self.whole = every, False
+        budget = budget or min(MOST_ROWS, max(LEAST_ROWS, ROWS_OF_A_RUN * len(runs.sizes)))
         first, step = 1, every if self.by_powers() else 2
         while runs.total // first > budget:
             first *= step
@@ -179,7 +182,7 @@ class RowIndexProbe(BlockProbe):
 class FenceIndexProbe(BlockProbe):
     """A table of every ``every``-th row is kept; other rows are found in the block around the nearest fence."""
 
-    def __init__(self, runs: RunSet, every: int = 64, budget: int = 50_000) -> None:
+    def __init__(self, runs: RunSet, every: int = 64, budget: int | None = None) -> None:
         super().__init__(runs, every, budget)
         self.fences = runs.keyed().where(F.col("pos") % every == 0).persist()
 

@@ -141,7 +141,8 @@ def form(df: DataFrame, key: SortKey, run_by: Column | None = None, num_runs: in
         rows = combine(_by_split(df, num_runs) if many else dealt(df, num_runs))
         return RunSet(_where_they_lie(rows.coalesce(num_runs), key, [F.col("run_id")]), key)
     if not many:
-        return RunSet(_numbered(dealt(df, num_runs), key, ties, num_runs), key)
+        # each run is a partition, so the sort need not begin with the run id
+        return RunSet(_where_they_lie(dealt(df, num_runs).repartitionById(num_runs, "run_id"), key, ties), key)
     return RunSet(_where_they_lie(df if num_runs is None else df.coalesce(num_runs), key, ties), key)
 
 

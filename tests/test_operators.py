@@ -8,7 +8,7 @@ from conftest import SMALL
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from evenmerge import costmodel, cuts, measures, merge, runs as run_sets, sort
+from evenmerge import costmodel, cuts, functions, measures, merge, runs as run_sets, sort
 from evenmerge.baselines import splitters
 from evenmerge.cuts import bracket, general
 from evenmerge.keys import SortKey
@@ -234,6 +234,8 @@ def test_grouping_over_cuts_and_nulls(spark):
     want = df.groupBy("k").agg(F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY x)").alias("percentile"))
     assert rows_of(got) == rows_of(want)
     assert grouped.group_agg(df.limit(0), ["k"], two, 3, 2).count() == 0
+    got = grouped.group_agg(df, ["k"], {"xs": ("list", ("x", "id"))}, 5, 3)
+    assert {r.k: r.xs for r in got.collect()} == {k: [x for a, _, x, _ in rows if a == k] for k in (None, 0, 1, 2)}
 
 
 def test_windows_over_cuts_and_nulls(spark):
@@ -274,3 +276,13 @@ def test_sort_by_stored_runs_and_defaults(spark, tmp_path):
     for done in (sort.parallel_sort(df, "o_orderstatus", 3, 4, store=str(tmp_path / "s")), sort.parallel_sort(df, "o_orderstatus"), df.transform(sort.sorted_by("o_orderstatus", 5))):
         got = [r[0] for r in done.select("o_orderstatus").collect()]
         assert got == sorted(got) and len(got) == 1500
+
+
+def test_equal_cuts_refuses_more_rows_than_a_task_holds(monkeypatch):
+    monkeypatch.setattr(functions.EqualCuts, "most", 3)
+    udtf = functions.EqualCuts()
+    for pos in range(1, 4):
+        udtf.eval({"run_id": 0, "pos": pos, "key": pos}, 3)
+    assert list(udtf.terminate()) == [(1, 0, 1), (2, 0, 2), (3, 0, 3)]
+    with pytest.raises(ValueError, match="too many rows"):
+        udtf.eval({"run_id": 0, "pos": 4, "key": 4}, 3)
