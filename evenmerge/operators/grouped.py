@@ -1,7 +1,7 @@
 """Duplicate elimination, grouping, set operations by a sorted pass over exact pieces.
 
-Rows are aggregated before their first exchange, so a hot key is a few rows a split
-there; what comes out of it are the runs.  Their rows then lie in their piece's task, so
+Rows are aggregated a run and key before their first exchange, so a hot key is a few
+rows a split there, and a run holds one row a key.  These lie in their piece's task, so
 groups are put together there without another exchange.  Only the keys at cuts can reach into several pieces; their partial
 results, a few a cut, are put together afterwards.
 """

@@ -123,8 +123,9 @@ def form(df: DataFrame, key: SortKey, run_by: Column | None = None, num_runs: in
     places the rows and one sort numbers them.  The order inside a run is the key,
     then all remaining columns, so positions do not change when a task runs again.
 
-    ``combine``: groups the rows by run id and key.  Their exchange carries one row
-    for each key of a split and run id, and its partitions are the runs.
+    ``combine``: groups the rows by run id and key, so that no exchange carries more
+    than a row for each key of a split and run id.  Where keys hardly repeat this
+    costs an exchange more.
     """
     key.check(df)
     df = key.normalised(df)
@@ -137,12 +138,13 @@ def form(df: DataFrame, key: SortKey, run_by: Column | None = None, num_runs: in
     many = num_runs is None or _splits(df) >= SPLITS * num_runs
     if combine is not None:
         num_runs = num_runs or _splits(df)
-        # the exchange of the groups is by hash, so what lies in a partition does not depend on its order
-        rows = combine(_by_split(df, num_runs) if many else dealt(df, num_runs))
-        return RunSet(_where_they_lie(rows.coalesce(num_runs), key, [F.col("run_id")]), key)
-    if not many:
+        # partitions of the groups' own exchange may be put together at run time, so they cannot be the runs
+        rows, ties = combine(_by_split(df, num_runs) if many else dealt(df, num_runs)), []
+    elif not many:
+        rows = dealt(df, num_runs)
+    if combine is not None or not many:
         # each run is a partition, so the sort need not begin with the run id
-        return RunSet(_where_they_lie(dealt(df, num_runs).repartitionById(num_runs, "run_id"), key, ties), key)
+        return RunSet(_where_they_lie(rows.repartitionById(num_runs, "run_id"), key, ties), key)
     return RunSet(_where_they_lie(df if num_runs is None else df.coalesce(num_runs), key, ties), key)
 
 

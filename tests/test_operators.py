@@ -103,6 +103,9 @@ def test_groups_are_combined_before_their_exchange(spark, tmp_path):
         assert rows_of(got) == rows_of(hot.groupBy("k").agg(F.sum("v").alias("s"), F.count(F.lit(1)).alias("n")))
         plan = grouped.group_agg(rows, ["k"], {"s": ("sum", "v")}, 4, 4)._jdf.queryExecution().executedPlan().toString()
         assert "partial_sum" in plan and "hashpartitioning(piece_id" not in plan
+        late = grouped.group_agg(rows, ["k"], {"s": ("sum", "v"), "n": ("count", "*")}, 4, 4)
+        spark.catalog.clearCache()  # runs that are formed anew are the same
+        assert rows_of(late) == rows_of(got)
 
 
 def test_heads_of_runs_give_the_first_rows(spark, tmp_path):
