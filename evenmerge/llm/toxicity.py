@@ -26,7 +26,7 @@ for all; repeated rows are scored each; extra columns are ignored or kept.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -49,6 +49,9 @@ TABLE_RATE = 3e4
 HEAD_RATE = 1e-3
 EDGE = ".,;:!?\"'()[]{}<>|*#$%&-_=+/\\~`«»“”„…–—"
 CACHE = 400_000
+#: Words whose n-grams training reads at once, and elements of a portion of a step.
+WORDS = 20_000
+CELLS = 500_000
 
 
 def words_of(text: str | None) -> list[str]:
@@ -106,15 +109,60 @@ def _spans(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
     return np.repeat(lo - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes) + np.arange(sizes.sum())
 
 
-def _by_word(texts: list[str]) -> tuple[np.ndarray, np.ndarray, list[str]]:
+def _by_word(texts: Iterable[str]) -> tuple[np.ndarray, np.ndarray, list[str]]:
     """(word numbers of all documents, words a document, vocabulary); text by text, to hold few strings."""
     place: dict[str, int] = {}
     parts = [np.array([place.setdefault(w, len(place)) for w in words_of(t) or ["_"]], dtype=np.int32) for t in texts]
-    return np.concatenate(parts), np.array([len(p) for p in parts]), list(place)
+    return np.concatenate(parts or [np.zeros(0, np.int32)]), np.array([len(p) for p in parts], dtype=np.int64), list(place)
+
+
+def _codes(vocabulary: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """(buckets of all words' n-grams, word after word; n-grams a word), some words at a time."""
+    codes, counts = [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
+    for at in range(0, len(vocabulary), WORDS):
+        some = vocabulary[at : at + WORDS]
+        owner, code = ngrams(some)
+        codes.append(code[np.argsort(owner, kind="stable")].astype(np.int32))
+        counts.append(np.bincount(owner, minlength=len(some)))
+    return np.concatenate(codes), np.concatenate(counts)
+
+
+def _portions(sizes: np.ndarray, most: int) -> list[tuple[slice, slice]]:
+    """(groups, elements) of neighbouring groups of about ``most`` elements."""
+    ends = np.cumsum(sizes)
+    cuts = np.unique(np.concatenate([[0], np.searchsorted(ends, np.arange(most, ends[-1], most)), [len(sizes)]]))
+    return [(slice(a, b), slice(ends[a - 1] if a else 0, ends[b - 1])) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+
+
+def _sums(values: np.ndarray, index: np.ndarray, sizes: np.ndarray, portions: list[tuple[slice, slice]]) -> np.ndarray:
+    """Sum of ``values[index]`` over each group."""
+    out = np.empty(len(sizes), np.float64)
+    for g, e in portions:
+        out[g] = np.add.reduceat(values[index[e]], np.cumsum(sizes[g]) - sizes[g])
+    return out
+
+
+def _spread(shares: np.ndarray, index: np.ndarray, sizes: np.ndarray, portions: list[tuple[slice, slice]], length: int) -> np.ndarray:
+    """Each group's share added to all its elements' places."""
+    out = np.zeros(length)
+    for g, e in portions:
+        out += np.bincount(index[e], weights=np.repeat(shares[g], sizes[g]), minlength=length)
+    return out
 
 
 def train(texts: list[str], labels: list[int], seed: int = 7, warm: int = 130, rounds: int = 130) -> Model:
-    """Fit on documents; bounded by the caller's sample.
+    """Fit on documents; bounded by the caller's sample."""
+    return _train(*_by_word(texts), labels, seed, warm, rounds) if len(set(labels)) > 1 else _share(labels)
+
+
+def _share(labels: list[int]) -> Model:
+    """The smoothed share of toxic labels for all."""
+    rate = (sum(labels) + 1) / (len(labels) + 2)
+    return Model(np.zeros(BUCKETS, np.float32), float(np.log(rate / (1 - rate))))
+
+
+def _train(flat: np.ndarray, lengths: np.ndarray, vocabulary: list[str], labels: list[int], seed: int = 7, warm: int = 130, rounds: int = 130) -> Model:
+    """Fit on documents given as word numbers, by passes over portions of bounded size.
 
     With two classes the softmax error of a bag is one number times the
     difference of the two heads, so the gradient of every n-gram vector is one
@@ -124,20 +172,16 @@ def train(texts: list[str], labels: list[int], seed: int = 7, warm: int = 130, r
     highest window of each toxic document and the ``HARD`` highest of the rest.
     """
     y = np.asarray(labels, dtype=np.int64)
-    if len(set(labels)) < 2:
-        rate = (y.sum() + 1) / (len(y) + 2)
-        return Model(np.zeros(BUCKETS, np.float32), float(np.log(rate / (1 - rate))))
-    flat, lengths, vocabulary = _by_word(texts)
-    owner, code = ngrams(vocabulary)
-    code = code[np.argsort(owner, kind="stable")].astype(np.int32)
-    counts = np.bincount(owner, minlength=len(vocabulary))
-    starts = np.cumsum(counts) - counts
-    del owner, vocabulary
+    code, counts = _codes(vocabulary)
+    vocabulary.clear()
+    by_word, by_doc = _portions(counts, CELLS), _portions(lengths, CELLS)
     doc_start, per_doc = np.cumsum(lengths) - lengths, -(-lengths // WINDOW)
     window_doc = np.repeat(np.arange(len(y)), per_doc)
     rank = np.arange(len(window_doc)) - (np.cumsum(per_doc) - per_doc)[window_doc]
     windows = rank * WINDOW + doc_start[window_doc]
     window_end = np.minimum(windows + WINDOW, (doc_start + lengths)[window_doc])
+    window_size = window_end - windows
+    by_window = _portions(window_size, CELLS)
     span = np.maximum(lengths, 24)
 
     rng = np.random.default_rng(seed)
@@ -152,26 +196,26 @@ def train(texts: list[str], labels: list[int], seed: int = 7, warm: int = 130, r
     for step in range(warm + rounds):
         lean = head[:, 1] - head[:, 0]
         gain = table @ lean
-        word = np.add.reduceat(gain[code], starts) / counts
+        word = _sums(gain, code, counts, by_word) / counts
         if step < warm:
-            logit = np.add.reduceat(word[flat], doc_start) / span
+            logit = _sums(word, flat, lengths, by_doc) / span
             error = balanced(1 / (1 + np.exp(-np.clip(logit + bias, -30, 30))) - y, y)
-            pull = np.bincount(flat, weights=np.repeat(error / span, lengths), minlength=len(counts))
+            pull = _spread(error / span, flat, lengths, by_doc, len(counts))
             speed = TABLE_RATE
         else:
             if step == warm:  # from means over documents to windows
                 table *= WINDOW / 24
                 table_speed *= 0
                 word *= WINDOW / 24
-            logit = np.add.reduceat(word[flat], windows) / WINDOW
+            logit = _sums(word, flat, window_size, by_window) / WINDOW
             chosen = np.lexsort((-logit, window_doc))[rank < np.where(y[window_doc] == 1, 1, HARD)]
             if step == warm:
                 bias = -float(np.median(logit[chosen]))
-            of, sizes = y[window_doc[chosen]], window_end[chosen] - windows[chosen]
+            of, sizes = y[window_doc[chosen]], window_size[chosen]
             error = balanced(1 / (1 + np.exp(-np.clip(logit[chosen] + bias, -30, 30))) - of, of)
             pull = np.bincount(flat[_spans(windows[chosen], window_end[chosen])], weights=np.repeat(error / WINDOW, sizes), minlength=len(counts))
             speed = TABLE_RATE * (WINDOW / 24) ** 2
-        blame = np.bincount(code, weights=np.repeat(pull / counts, counts), minlength=BUCKETS).astype(np.float32)
+        blame = _spread(pull / counts, code, counts, by_word, BUCKETS).astype(np.float32)
         table_speed = 0.9 * table_speed + blame
         head_speed = 0.9 * head_speed + blame @ table
         table -= speed * table_speed[:, None] * lean
@@ -201,8 +245,16 @@ def training_rows(docs: DataFrame, labels: DataFrame, usable: Column, sample: in
 
 def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, sample: int = SAMPLE) -> Model:
     """Model from labelled documents; ``usable`` restricts the label rows."""
-    rows = training_rows(docs, labels, F.lit(True) if usable is None else usable, sample).toPandas().sort_values("doc_id")
-    return train(rows["text"].tolist(), rows["toxic"].tolist())
+    found: list[int] = []
+
+    def texts() -> Iterator[str]:
+        # partition by partition, so that the driver holds a few texts and else the numbers of their words
+        for row in training_rows(docs, labels, F.lit(True) if usable is None else usable, sample).orderBy("doc_id").toLocalIterator():
+            found.append(row["toxic"])
+            yield row["text"]
+
+    words = _by_word(texts())
+    return _train(*words, found) if len(set(found)) > 1 else _share(found)
 
 
 def scorer(spark: SparkSession, model: Model):

@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import tracemalloc
 import zlib
 from collections import Counter
 
@@ -504,6 +505,19 @@ def test_toxicity_odd_rows(spark, odd):
     assert toxicity.train([], []).gain.sum() == 0
 
 
+def test_toxicity_training_takes_bounded_memory():
+    rng = np.random.default_rng(3)
+    letters = np.array(list("abcdefghijklmnopqrstuvwxyz"))
+    words = ["".join(w) for w in letters[rng.integers(0, 26, (60_000, 12))]]
+    texts = [" ".join(words[k : k + 60]) for k in range(0, len(words), 60)]
+    tracemalloc.start()
+    toxicity.train(texts, [k % 2 for k in range(len(texts))], warm=1, rounds=1)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 80e6
+
+
+
 # language
 def test_language_held_out(spark):
     got = language.op8_language(spark, MEDIUM).toPandas()
