@@ -41,7 +41,7 @@ from evenmerge.llm.jaccard import forest
 THRESHOLD = 0.9
 #: Vectors of a shard at most on average (fewer where their bytes pass SHARD_BYTES), and shards at least.
 SHARD = 65_536
-SHARD_BYTES = 64 << 20
+SHARD_BYTES = 16 << 20
 SHARDS = 4
 #: Queries of a task: a graph is sent once for so many, fewer bytes than the queries themselves.
 QUERIES = 32_768
@@ -52,6 +52,8 @@ BEAM = 24
 FULL = 0.25
 #: Cells of a block of cosines.
 CELLS = 2_000_000
+#: Cells of similarities that an audit holds at once.
+AUDITED = 8_000_000
 #: Audited vectors of a shard, and of the whole table for all shards.
 AUDIT = 256
 ASKED = 512
@@ -238,6 +240,12 @@ def node_groups(g: Graph, threshold: float) -> np.ndarray:
     return forest(n, np.concatenate(left), np.concatenate(right)) if left else np.zeros(0, np.int64)
 
 
+def _met(who: np.ndarray, group: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(query, group) once each: a beam holds many nodes of one group."""
+    both = np.unique(np.stack([who, group]), axis=1)
+    return both[0], both[1]
+
+
 def walk(g: Graph, q: np.ndarray, threshold: float, beam: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(query, node, crowded) above the threshold less the slack, as the beams hold them; a query is crowded if links fill a share of its beam."""
     block = max(16, min(256, 24_000_000 // max(1, len(g.vectors))))
@@ -273,8 +281,9 @@ def search(g: Graph, q: np.ndarray, threshold: float, beam: int) -> Iterator[tup
     crowd, met = [], []
     for who, node, crowded in walk(g, q, threshold, beam):
         yield who[~crowded], node[~crowded]
-        crowd.append(who[crowded])
-        met.append(g.groups[node[crowded]])
+        w, m = _met(who[crowded], g.groups[node[crowded]])
+        crowd.append(w)
+        met.append(m)
     for who, members in crowds(np.concatenate(crowd), np.concatenate(met), g.groups) if crowd else ():
         rows, cols = np.nonzero(q[who] @ g.vectors[members].T >= threshold - SLACK)
         yield who[rows], members[cols]
@@ -294,17 +303,21 @@ def audited(g: Graph, threshold: float, recall: float = RECALL, asked: np.ndarra
     queries = g.vectors[pick] if asked is None or not len(asked) else np.concatenate([g.vectors[pick], asked])
     if not len(queries):
         return g
-    # what rounding may put on either side of the threshold is no miss
-    sims = queries @ g.vectors.T
-    truth = (sims >= threshold + SLACK) & (sims < 1 - 1e-6)
-    linked = np.flatnonzero(truth.any(1))
-    truth, queries = truth[linked], queries[linked]
-    while len(linked):
-        found = np.zeros_like(truth)
-        for rows, nodes in search(g, queries, threshold, g.beam):
-            found[rows, nodes] = True
-        per = (found & truth).sum(1) / truth.sum(1)
-        if per.mean() >= recall and per.min() >= WORST:
+    step = max(1, AUDITED // n)
+    while True:
+        per = []
+        for at in range(0, len(queries), step):
+            some = queries[at : at + step]
+            sims = some @ g.vectors.T
+            # what rounding may put on either side of the threshold is no miss
+            truth = (sims >= threshold + SLACK) & (sims < 1 - 1e-6)
+            del sims
+            linked = np.flatnonzero(truth.any(1))
+            found = np.zeros((len(linked), n), bool)
+            for rows, nodes in search(g, some[linked], threshold, g.beam):
+                found[rows, nodes] = True
+            per += ((found & truth[linked]).sum(1) / truth[linked].sum(1)).tolist()
+        if not per or np.mean(per) >= recall and min(per) >= WORST:
             break
         g.beam *= 2
         if g.beam > WIDEST:
@@ -394,8 +407,9 @@ def links(vectors: DataFrame, threshold: float = THRESHOLD, shard: int = SHARD,
         union = _Union(len(names))
         crowd, met = [], []
         for who, node, crowded in walk(g, asking.astype(np.float32), threshold, g.beam):
-            crowd.append(who[crowded])
-            met.append(g.groups[node[crowded]])
+            w, m = _met(who[crowded], g.groups[node[crowded]])
+            crowd.append(w)
+            met.append(m)
             w, v = who[~crowded], node[~crowded]
             real = (np.einsum("kd,kd->k", asking[w], units[v]) >= threshold) & (qid[w] != vids[v])
             w, v = w[real], v[real]

@@ -1,6 +1,7 @@
 """Jaccard join and embedding near-duplicates against brute force, and their defined cases."""
 
 import random
+import tracemalloc
 from math import comb
 
 import numpy as np
@@ -171,6 +172,24 @@ def test_hnsw_audit_and_widening():
     assert (found & truth).sum() >= 0.99 * truth.sum()
 
 
+def test_hnsw_audit_takes_bounded_memory():
+    rng = np.random.default_rng(4)
+    v = rng.normal(size=(60_000, 8)).astype(np.float32)
+    v /= np.linalg.norm(v, axis=1)[:, None]
+    # no walks, only what the audit itself holds: all pairs are below the threshold
+    g = hnsw.Graph(v, [np.full((len(v), 2), -1, dtype=np.int64)], 0)
+    tracemalloc.start()
+    hnsw.audited(g, 1.0, asked=v[:512])
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 80e6
+
+
+def test_hnsw_met_groups_are_named_once():
+    who, group = hnsw._met(np.array([1, 1, 0, 1]), np.array([7, 7, 7, 3]))
+    assert sorted(zip(who.tolist(), group.tolist())) == [(0, 7), (1, 3), (1, 7)]
+
+
 def test_hnsw_on_embeddings_with_planted_groups(spark):
     rows = [(r.vec_id, list(r.embedding)) for r in spark.read.parquet(f"{SMALL}/embeddings.parquet").collect()]
     rng = np.random.default_rng(9)
