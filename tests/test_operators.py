@@ -8,7 +8,7 @@ from conftest import SMALL
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from evenmerge import costmodel, cuts, functions, measures, merge, runs as run_sets, sort
+from evenmerge import costmodel, cuts, functions, measures, merge, probe, runs as run_sets, sort
 from evenmerge.baselines import splitters
 from evenmerge.cuts import bracket, general
 from evenmerge.keys import SortKey
@@ -289,3 +289,26 @@ def test_equal_cuts_refuses_more_rows_than_a_task_holds(monkeypatch):
     assert list(udtf.terminate()) == [(1, 0, 1), (2, 0, 2), (3, 0, 3)]
     with pytest.raises(ValueError, match="too many rows"):
         udtf.eval({"run_id": 0, "pos": 4, "key": 4}, 3)
+
+
+@pytest.mark.parametrize("every", [4, 128])
+def test_equal_cuts_of_more_rows_than_a_task_holds(spark, every):
+    held = run_sets.form(table(spark, SMALL, "orders"), SortKey.of("o_orderdate"), run_by=F.expr("o_orderkey % 5"))
+    held.df.selectExpr("run_id", "pos", "o_orderdate AS key").createOrReplaceTempView("many_runs")
+    functions.register(spark)
+    got = spark.sql(functions.equal_cuts(held, "many_runs", 6, every, most=100))
+    want = cuts.by_rank(held, cuts.piece_ranks(held.total, 6))
+    rows = lambda df: sorted((r.target_id, r.run_id, r.cut_pos) for r in df.collect())
+    assert rows(got) == rows(want)
+
+
+def test_memory_look_ups_of_runs_that_stay_spread(spark, monkeypatch):
+    held = run_sets.kept(run_sets.form(table(spark, SMALL, "orders"), SortKey.of("o_orderdate"), run_by=F.expr("o_orderkey % 5")))
+    monkeypatch.setattr(probe, "MOST_ROWS", 20)
+    assert isinstance(MemoryProbe.of(held), MemoryProbe) and isinstance(MemoryProbe.of(held, most=1_000), probe.SpreadMemoryProbe)
+    spread = probe.SpreadMemoryProbe(held, pack=8)
+    got = cuts.equal_pieces(held, 7, "general", spread)
+    assert spread.top > 8 and len(spread.known) < held.total
+    rows = lambda df: sorted((r.target_id, r.run_id, r.cut_pos) for r in df.collect())
+    assert rows(got) == rows(cuts.by_rank(held, cuts.piece_ranks(held.total, 7)))
+    spread.release()
