@@ -8,7 +8,7 @@ import pytest
 from conftest import SMALL
 from pyspark.sql import functions as F
 
-from evenmerge import cuts, streaming
+from evenmerge import cuts, percentile, streaming
 from evenmerge.keys import SortKey
 from evenmerge.plans.queries import ORACLES, QUERIES
 from evenmerge.sources import table
@@ -49,6 +49,18 @@ def test_query_equals_sql(spark, duck, name):
     spark.catalog.clearCache()
 
 
+def test_percentile_comparators_search_once_for_all_fractions(spark, monkeypatch):
+    asked, exact = [], percentile.exact
+    monkeypatch.setattr(percentile, "exact", lambda runs, fractions, *more: asked.append(len(fractions)) or exact(runs, fractions, *more))
+    assert QUERIES["percentile_comparators"](spark, SMALL).count() == 5 and asked == [5]
+
+
+def test_worked_example_reads_the_events(spark, tmp_path):
+    table(spark, SMALL, "events").where("event_id < 28").write.parquet(str(tmp_path / "events.parquet"))
+    got = sorted(QUERIES["worked_example_padded"](spark, str(tmp_path)).collect(), reverse=True)
+    assert [r.stride for r in got] == [8, 4, 2, 1] and [sum(r[1:5]) for r in got] == [0, 8, 12, 14]
+
+
 def test_stream_fed_runs(spark, tmp_path):
     key = SortKey.of("value")
     events = table(spark, SMALL, "events")
