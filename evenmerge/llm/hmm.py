@@ -9,8 +9,7 @@ does not depend on the state, so a text's probability is the forward recursion
 over symbols times the product of the second steps, exactly.
 
 Training: token counts over all training texts (summed within batches, then by a
-shuffle); a start from a bounded sample of whole encoded texts on the driver
-(about ``SAMPLE`` texts and ``SAMPLE_TOKENS`` tokens, by a hash); then ``PASSES``
+shuffle); a start from the counts, with states set apart at random; then ``PASSES``
 Baum-Welch passes over every whole training text, each partition adding up
 expected counts that are summed by symbol.  A long text is not cut: the transfer
 matrices of its blocks of ``BLOCK`` symbols, multiplied up, give each block the
@@ -37,15 +36,12 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evenmerge.llm.common import fraction_hash, id_remainder, stage_table
+from evenmerge.llm.common import id_remainder, stage_table
 
 STATES = 8
 HEAD = 40_000
 TAILS = 256
-PASSES = 2
-SAMPLE = 1500
-SAMPLE_TOKENS = 1_500_000
-SAMPLE_ROUNDS = 14
+PASSES = 4
 #: Symbols of a text that one recursion runs through.
 BLOCK = 2048
 ADD = 0.1
@@ -400,19 +396,9 @@ def baum_welch(encoded: DataFrame, model: Model, words: Vocabulary) -> Model:
     return Model.from_counts(start, move, emit, words)
 
 
-def train(encoded: DataFrame, words: Vocabulary, passes: int = PASSES, sample: int = SAMPLE) -> Model:
+def train(encoded: DataFrame, words: Vocabulary, passes: int = PASSES) -> Model:
+    """Baum-Welch passes over all training rows, from a start that the counts of all of them give."""
     model = Model.initial(words)
-    trained = encoded.where("train")
-    texts, tokens = trained.agg(F.count(F.lit(1)), F.sum("n_tokens")).first()
-    share = min(1.0, sample / max(1, texts), SAMPLE_TOKENS / max(1, tokens or 1))
-    # about so many texts and tokens come to the driver, whatever the partitions
-    rows = trained.where(fraction_hash("doc_id", "n_tokens", "n_known", seed=7) < share).select("doc_id", "n_tokens", "n_known", "codes").toPandas()
-    rows["codes"] = rows["codes"].map(bytes)
-    seqs = _decoded(rows.sort_values(["doc_id", "n_tokens", "n_known", "codes"])["codes"].tolist())
-    for _ in range(SAMPLE_ROUNDS if seqs else 0):
-        emit, move, start = np.zeros_like(model.emit), np.zeros_like(model.move), np.zeros_like(model.start)
-        expectations(seqs, model, emit, move, start)
-        model = Model.from_counts(start, move, emit, words)
     for _ in range(passes):
         model = baum_welch(encoded, model, words)
     return model

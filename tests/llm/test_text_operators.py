@@ -655,6 +655,20 @@ def test_hmm_scores(spark, odd):
     assert hmm.score(odd.limit(0), F.lit(True)).count() == 0
 
 
+def test_hmm_learns_from_all_training_texts_alone(spark):
+    texts = [f"{'a b c d'.split()[k % 4]} w{k} {'x y'.split()[k % 2]} w{k % 7}" for k in range(40)]
+    rows = spark.createDataFrame([(k, k, k % 5 > 0, t) for k, t in enumerate(texts)], "rid bigint, doc_id bigint, train boolean, text string")
+    words = hmm.vocabulary(hmm.token_counts(rows.where("train")))
+    encoded = hmm.encode(rows, words)
+    want = hmm.Model.initial(words)
+    seqs = hmm._decoded([bytes(r.codes) for r in encoded.where("train").collect()])
+    emit, move, start = np.zeros_like(want.emit), np.zeros_like(want.move), np.zeros_like(want.start)
+    hmm.expectations(seqs, want, emit, move, start)
+    want, got = hmm.Model.from_counts(start, move, emit, words), hmm.train(encoded, words, passes=1)
+    assert np.allclose(got.emit, want.emit) and np.allclose(got.move, want.move) and np.allclose(got.start, want.start)
+
+
+
 # pipeline
 def test_pipeline_stages_on_odd_rows(spark, tmp_path):
     import corpus_pipeline
