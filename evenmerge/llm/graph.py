@@ -7,12 +7,15 @@ so neither lineage nor the loss of an executor piles up.  Minima are
 pre-aggregated before they are shuffled.  The minima of nodes with a great share
 of all links, at most ``SPREAD`` times two by their definition, are broadcast to
 the links; only those of other nodes meet their links in a shuffle, where no key
-has more than a ``SPREAD``-th of them.
+has more than a ``SPREAD``-th of them.  The minima and the links of each star are
+written before they are read again, so a plan holds one star's joins and two
+broadcasts, whatever the round; a plan of both stars repeats each of its inputs
+dozens of times, which fills the driver.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from evenmerge.llm.common import drop_stage, stage_table
@@ -23,10 +26,9 @@ SPREAD = 20_000
 LEAST = 256
 
 
-def _star(pairs: DataFrame, links: int) -> DataFrame:
-    """Rows (u, v, m): m is the smallest of u and its neighbours v; ``links``: how many pairs there are at most."""
+def _star(pairs: DataFrame, least: DataFrame, links: int) -> DataFrame:
+    """Rows (u, v, m): m is the smallest of u and its neighbours v, by ``least``; ``links``: how many pairs there are at most."""
     great = max(LEAST, links // SPREAD)
-    least = pairs.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select(F.col("u").alias("at"), F.least("u", "m").alias("m"), "n")
     few = F.broadcast(least.where(F.col("n") >= great).select(F.col("at").alias("hub"), F.col("m").alias("low")))  # pairs / great rows at most
     marked = pairs.join(few, F.col("u") == F.col("hub"), "left")
     near = marked.where(F.col("hub").isNotNull()).select("u", "v", F.col("low").alias("m"))
@@ -34,6 +36,29 @@ def _star(pairs: DataFrame, links: int) -> DataFrame:
     return near.unionByName(rest.join(least.where(F.col("n") < great), F.col("u") == F.col("at")).select("u", "v", "m"))
 
 
+def _least(pairs: DataFrame) -> DataFrame:
+    """(at, m, n), written: the smallest of each node u and its neighbours v, and how many these are."""
+    return stage_table(pairs.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select(F.col("u").alias("at"), F.least("u", "m").alias("m"), "n"), "least")
+
+
+def _links(*ends: tuple[str, str]) -> Column:
+    """Several links (u, v) of one row."""
+    return F.inline(F.array(*[F.struct(F.col(a).alias("u"), F.col(b).alias("v")) for a, b in ends]))
+
+
+def _round(links: DataFrame, n: int) -> DataFrame:
+    """The links after a large and a small star, written; ``n``: how many there are before."""
+    both = links.select(_links(("u", "v"), ("v", "u")))
+    least = _least(both)
+    large = stage_table(_star(both, least, 2 * n).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct(), "links")
+    drop_stage(least)
+    least = _least(large)
+    small = stage_table(_star(large, least, 2 * n).select(_links(("v", "m"), ("u", "m"))).where("u != v").distinct(), "links")
+    drop_stage(least)
+    drop_stage(large)
+    return small
+
+
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, root) of every node with a link; root is the smallest node of its component.
 
@@ -43,11 +68,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     links, seen = stage_table(links, "links"), None
     n = links.count()
     while True:
-        both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        large = _star(both, 2 * n).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
-        starred = _star(large, 2 * n)
-        small = starred.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(starred.select("u", F.col("m").alias("v"))).where("u != v").distinct()
-        after = stage_table(small, "links")
+        after = _round(links, n)
         drop_stage(links)
         links = after
         now = tuple(links.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())

@@ -15,7 +15,8 @@ row-local pass.
 
 Training rows: about ``SAMPLE`` labelled documents of each class and about
 ``CHARS`` characters of their whole texts, whichever is less, by a hash of the id;
-no document is left out for its length.
+no document is left out for its length.  They are trained on in one task of an
+executor.
 
 Defined cases: null and empty texts get the score of an empty bag; a null label
 is no label; a document with several labels is toxic if one says so, one with
@@ -31,6 +32,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -243,18 +245,30 @@ def training_rows(docs: DataFrame, labels: DataFrame, usable: Column, sample: in
     return texts.join(F.broadcast(taken), "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text"))
 
 
-def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, sample: int = SAMPLE) -> Model:
-    """Model from labelled documents; ``usable`` restricts the label rows."""
+def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(gain, bias) of the model of all rows; holds few texts and else the numbers of their words."""
     found: list[int] = []
 
     def texts() -> Iterator[str]:
-        # partition by partition, so that the driver holds a few texts and else the numbers of their words
-        for row in training_rows(docs, labels, F.lit(True) if usable is None else usable, sample).orderBy("doc_id").toLocalIterator():
-            found.append(row["toxic"])
-            yield row["text"]
+        for batch in batches:
+            for text, toxic in zip(batch.column("text"), batch.column("toxic").to_pylist(), strict=True):
+                found.append(toxic)
+                yield text.as_py()
 
     words = _by_word(texts())
-    return _train(*words, found) if len(set(found)) > 1 else _share(found)
+    model = _train(*words, found) if len(set(found)) > 1 else _share(found)
+    yield pa.RecordBatch.from_arrays([pa.array([model.gain.tobytes()], pa.binary()), pa.array([model.bias], pa.float64())], ["gain", "bias"])
+
+
+def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, sample: int = SAMPLE) -> Model:
+    """Model from labelled documents; ``usable`` restricts the label rows.
+
+    One task of an executor reads the bounded sample by id and trains; the driver
+    gets the model's ``BUCKETS`` numbers and no text.
+    """
+    rows = training_rows(docs, labels, F.lit(True) if usable is None else usable, sample).select("doc_id", "text", "toxic")
+    got = rows.repartition(1).sortWithinPartitions("doc_id").mapInArrow(learn, "gain binary, bias double").collect()
+    return Model(np.frombuffer(got[0]["gain"], np.float32), got[0]["bias"]) if got else _share([])
 
 
 def scorer(spark: SparkSession, model: Model):

@@ -113,6 +113,25 @@ def test_components_of_a_long_chain_and_a_star(spark):
     assert got == {**{i: 0 for i in range(61)}, **{1000 + i: 1000 for i in range(200)}}
 
 
+def test_components_keep_each_plan_small(spark, monkeypatch):
+    # a round in one plan had 48 broadcasts and 189 exchanges, and took more than the driver's memory
+    plans = []
+
+    def seen(df, name, write=graph.stage_table):
+        plans.append(df._jdf.queryExecution().toString().split("== Physical Plan ==")[1])
+        return write(df, name)
+
+    monkeypatch.setattr(graph, "stage_table", seen)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    pairs = [(i, i + 1) for i in range(20)] + [(100, 100 + i) for i in range(1, 400)]
+    try:
+        got = {r.node: r.root for r in graph.components(spark.createDataFrame(pairs, "a bigint, b bigint")).collect()}
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert got == {**{i: 0 for i in range(21)}, **{100 + i: 100 for i in range(400)}}
+    assert max(p.count("Exchange") for p in plans) <= 12 and max(p.count("BroadcastExchange") for p in plans) <= 2
+
+
 def brute_vectors(rows, threshold=0.9):
     links, parent = [0] * len(rows), list(range(len(rows)))
     unit = []

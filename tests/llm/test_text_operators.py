@@ -505,6 +505,18 @@ def test_toxicity_odd_rows(spark, odd):
     assert toxicity.train([], []).gain.sum() == 0
 
 
+def test_toxicity_trains_on_an_executor(spark, monkeypatch):
+    docs = spark.createDataFrame([(k, f"{'vile scum' if k % 2 else 'kind soul'} w{k % 5}") for k in range(60)], "doc_id bigint, text string")
+    labels = docs.select("doc_id", (F.col("doc_id") % 2).cast("int").alias("toxic"))
+    rows = sorted((r.doc_id, r.text, r.toxic) for r in toxicity.training_rows(docs, labels, F.lit(True)).collect())
+    want = toxicity.train([t for _, t, _ in rows], [x for _, _, x in rows])
+    monkeypatch.setattr(toxicity, "_train", lambda *_: pytest.fail("trained in the driver's process"))
+    monkeypatch.setattr(toxicity, "_by_word", lambda *_: pytest.fail("texts read in the driver's process"))
+    got = toxicity.fit(docs, labels)
+    assert np.array_equal(got.gain, want.gain) and got.bias == want.bias
+    assert toxicity.fit(docs, labels.limit(0)).bias == 0
+
+
 def test_toxicity_training_takes_bounded_memory():
     rng = np.random.default_rng(3)
     letters = np.array(list("abcdefghijklmnopqrstuvwxyz"))
