@@ -14,7 +14,9 @@ Baum-Welch passes over every whole training text, each partition adding up
 expected counts that are summed by symbol.  A long text is not cut: the transfer
 matrices of its blocks of ``BLOCK`` symbols, multiplied up, give each block the
 exact state probabilities that enter and leave it, so blocks run in lockstep
-with other texts and memory does not grow with the text's length.  What a pass returns has HEAD + TAILS
+with other texts and memory does not grow with the text's length.  Texts in lockstep
+lie step after step, with a row for each state, so that a step reads and writes
+slices of long rows.  What a pass returns has HEAD + TAILS
 rows whatever the data, and so has the broadcast model.  Scores read whole texts;
 tail tokens meet their counts in a shuffle join.
 
@@ -160,25 +162,36 @@ def _lockstep(seqs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarra
     return order, first, active
 
 
+def _by_step(seqs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Sequences in lockstep: (order, place of each symbol's sequence in it, symbols, first symbol of each step and the end, active at each step).
+
+    Symbols are laid out step after step, so what a step reads and writes is a slice.
+    """
+    order, first, active = _lockstep(seqs)
+    ends = np.concatenate([[0], np.cumsum(active)])
+    place = np.arange(ends[-1]) - np.repeat(ends[:-1], active)
+    symbols = np.concatenate([seqs[k] for k in order])[first[place] + np.repeat(np.arange(len(active)), active)]
+    return order, place, symbols, ends, active
+
+
 def forward(seqs: list[np.ndarray], model: Model, entries: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(natural log likelihood, last state distribution) of each sequence (none empty), by the scaled recursion in lockstep.
 
     ``entries``: state distribution of each sequence's first symbol, the model's start by default.
     """
-    order, first, active = _lockstep(seqs)
-    flat = np.concatenate([seqs[k] for k in order])
-    loglik, alpha = np.zeros(len(seqs)), model.start if entries is None else entries[order]
-    last = np.zeros((len(seqs), len(model.start)))
-    for t, n in enumerate(active):
-        e = model.emit[flat[first[:n] + t]]
-        alpha = (alpha if t == 0 else alpha[:n] @ model.move) * e
-        scale = alpha.sum(1)
-        alpha /= scale[:, None]
-        loglik[:n] += np.log(scale)
-        last[:n] = alpha
-    out, ends = np.zeros(len(seqs)), np.zeros_like(last)
-    out[order], ends[order] = loglik, last
-    return out, ends
+    order, place, symbols, ends, active = _by_step(seqs)
+    emission, moves = model.emit.T.copy().take(symbols, 1), model.move.T.copy()
+    alpha = np.repeat(model.start[:, None], len(seqs), 1) if entries is None else entries[order].T
+    last, scales = np.empty((len(model.start), len(seqs))), np.empty(len(symbols))
+    for t, n in enumerate(active.tolist()):
+        at = slice(ends[t], ends[t + 1])
+        alpha = (alpha if t == 0 else moves @ alpha[:, :n]) * emission[:, at]
+        scale = np.add.reduce(alpha, 0, out=scales[at])
+        alpha /= scale
+        last[:, :n] = alpha
+    out, states = np.zeros(len(seqs)), np.empty(last.T.shape)
+    out[order], states[order] = np.bincount(place, weights=np.log(scales), minlength=len(seqs)), last.T
+    return out, states
 
 
 def transfers(blocks: list[np.ndarray], model: Model) -> tuple[np.ndarray, np.ndarray]:
@@ -188,13 +201,17 @@ def transfers(blocks: list[np.ndarray], model: Model) -> tuple[np.ndarray, np.nd
     states = len(model.start)
     held, scales = np.empty((len(blocks), states, states)), np.zeros(len(blocks))
     now = np.broadcast_to(np.eye(states), held.shape)
+    now = now.reshape(-1, states)
     for t, n in enumerate(active):
-        now = (now[:n] @ model.move) * model.emit[flat[first[:n] + t]][:, None, :]
-        if t % 8 == 7 or t + 1 == len(active) or active[t + 1] < n:
+        left = active[t + 1] if t + 1 < len(active) else 0
+        # one product over the rows of all matrices
+        now = (now[: n * states] @ model.move).reshape(n, states, states) * model.emit[flat[first[:n] + t]][:, None, :]
+        if t % 8 == 7 or left < n:
             size = now.max((1, 2))
-            now = now / size[:, None, None]
+            now /= size[:, None, None]
             scales[:n] += np.log(size)
-        held[:n] = now
+            held[left:n] = now[left:]
+        now = now.reshape(-1, states)
     matrix, scale = np.empty_like(held), np.empty_like(scales)
     matrix[order], scale[order] = held, scales
     return matrix, scale
@@ -261,43 +278,44 @@ def likelihoods(seqs: list[np.ndarray], model: Model, block: int | None = None)
 
 def expected(texts: list[Part], model: Model, emit: np.ndarray, move: np.ndarray, start: np.ndarray) -> float:
     """Add the expected counts of the parts (none empty), in single precision a part; returns their log likelihood."""
-    order, first, active = _lockstep([p.codes for p in texts])
+    order, _, symbols, ends, active = _by_step([p.codes for p in texts])
     texts = [texts[k] for k in order]
-    flat = np.concatenate([p.codes for p in texts])
-    states = len(model.start)
-    emission, moves = model.emit.astype(np.float32), model.move.astype(np.float32)
-    alphas, scales = np.empty((len(flat), states), np.float32), np.empty(len(flat), np.float32)
-    alpha = np.stack([model.start if p.before is None else p.before @ model.move for p in texts]).astype(np.float32)
-    for t, n in enumerate(active):
-        at = first[:n] + t
-        alpha = emission[flat[at]] * (alpha if t == 0 else alpha[:n] @ moves)
-        s = alpha.sum(1)
-        alpha /= s[:, None]
-        alphas[at], scales[at] = alpha, s
-    gamma = np.empty_like(alphas)
-    beta = np.stack([np.ones(states) if p.after is None else p.after for p in texts])
-    ends = alphas[np.concatenate([first[1:], [len(flat)]]) - 1]
-    beta = (beta / (beta * ends).sum(1)[:, None]).astype(np.float32)
-    steps = np.zeros((states, states))
-    after = 0
-    for t in range(len(active) - 1, -1, -1):
-        n = active[t]
-        at = first[:n] + t
-        if after:
-            nxt = first[:after] + t + 1
-            w = emission[flat[nxt]] * beta[:after] / scales[nxt][:, None]
-            steps += alphas[at[:after]].T @ w
-            beta[:after] = w @ moves.T
-        gamma[at] = alphas[at] * beta[:n]
-        after = n
+    states, steps = len(model.start), active.tolist()
+    moves = model.move.astype(np.float32)
+    back = moves.T.copy()
+    # rows are states, so that every step works on long rows
+    near = model.emit.T.astype(np.float32, order="C").take(symbols, 1)
+    alphas, scales = np.empty((states, len(symbols)), np.float32), np.empty(len(symbols), np.float32)
+    alpha = np.stack([model.start if p.before is None else p.before @ model.move for p in texts], 1).astype(np.float32)
+    for t, n in enumerate(steps):
+        at = slice(ends[t], ends[t + 1])
+        alpha = (alpha if t == 0 else back @ alpha[:, :n]) * near[:, at]
+        scale = np.add.reduce(alpha, 0, out=scales[at])
+        alpha = np.divide(alpha, scale, out=alphas[:, at])
+    near /= scales
+    # of each part its last symbol: of step t those beyond the next step's
+    at_end = ends[np.array([len(p.codes) for p in texts]) - 1] + np.arange(len(texts))
+    beta = np.stack([np.ones(states) if p.after is None else p.after for p in texts], 1)
+    beta = (beta / (beta * alphas[:, at_end]).sum(0)).astype(np.float32)
+    betas, moved = np.empty_like(alphas), np.zeros((states, states))
+    betas[:, at_end] = beta
+    for t in range(len(steps) - 2, -1, -1):
+        n, nxt = steps[t + 1], slice(ends[t + 1], ends[t + 2])
+        here = slice(ends[t], ends[t] + n)
+        w = near[:, nxt]
+        w *= betas[:, nxt]
+        moved += alphas[:, here] @ w.T
+        betas[:, here] = moves @ w
+    n = steps[0]
     joined = np.array([p.before is not None for p in texts])
     if joined.any():  # the step from the block before
-        w = (emission[flat[first]] * beta / scales[first][:, None])[joined]
-        steps += np.stack([p.before for p in texts if p.before is not None]).T @ w
-    move += steps * model.move
-    start += gamma[first[~joined]].sum(0)
+        w = (near[:, :n] * betas[:, :n])[:, joined]
+        moved += np.stack([p.before for p in texts if p.before is not None], 1) @ w.T
+    gamma = np.multiply(alphas, betas, out=betas)
+    move += moved * model.move
+    start += gamma[:, :n][:, ~joined].sum(1)
     for k in range(states):
-        emit[:, k] += np.bincount(flat, weights=gamma[:, k], minlength=len(emit))
+        emit[:, k] += np.bincount(symbols, weights=gamma[k], minlength=len(emit))
     return float(np.log(scales, dtype=np.float64).sum())
 
 

@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import tracemalloc
 import zlib
 from collections import Counter
@@ -645,6 +646,51 @@ def test_expected_counts_do_not_depend_on_blocks():
     assert np.isclose(want[2].sum(), len(seqs)) and np.isclose(want[1].sum(), sum(len(s) - 1 for s in seqs), rtol=1e-4)
 
 
+def rowwise_counts(seqs, model):
+    """The recursions with a gather of rows a step, as they were when a pass took most of the budget."""
+    order, first, active = hmm._lockstep(seqs)
+    flat = np.concatenate([seqs[k] for k in order])
+    emission, moves = model.emit.astype(np.float32), model.move.astype(np.float32)
+    alphas, scales = np.empty((len(flat), len(moves)), np.float32), np.empty(len(flat), np.float32)
+    alpha = np.repeat(model.start[None, :], len(seqs), 0).astype(np.float32)
+    for t, n in enumerate(active):
+        at = first[:n] + t
+        alpha = emission[flat[at]] * (alpha if t == 0 else alpha[:n] @ moves)
+        s = alpha.sum(1)
+        alpha /= s[:, None]
+        alphas[at], scales[at] = alpha, s
+    gamma, beta, steps, after = np.empty_like(alphas), np.ones((len(seqs), len(moves)), np.float32), 0, 0
+    for t in range(len(active) - 1, -1, -1):
+        n = active[t]
+        at = first[:n] + t
+        if after:
+            nxt = first[:after] + t + 1
+            w = emission[flat[nxt]] * beta[:after] / scales[nxt][:, None]
+            steps = steps + alphas[at[:after]].T @ w
+            beta[:after] = w @ moves.T
+        gamma[at], after = alphas[at] * beta[:n], n
+    return np.stack([np.bincount(flat, weights=gamma[:, k], minlength=len(emission)) for k in range(len(moves))], 1), steps * model.move, gamma[first].sum(0)
+
+
+def test_expected_counts_take_less_time_than_by_rows():
+    rng = np.random.default_rng(8)
+    model = tiny_model(rng, 20_000, 8)
+    seqs = [rng.integers(0, 20_000, n).astype(np.int32) for n in rng.integers(300, 600, 400)]
+    zeros = lambda: (np.zeros((20_000, 8)), np.zeros((8, 8)), np.zeros(8))
+    counts = zeros()
+    hmm.expected([hmm.Part(s) for s in seqs], model, *counts)
+    assert all(np.allclose(a, b, rtol=1e-3, atol=1e-3) for a, b in zip(counts, rowwise_counts(seqs, model), strict=True))
+    ours, rows = [], []
+    for _ in range(5):
+        began = time.perf_counter()
+        hmm.expected([hmm.Part(s) for s in seqs], model, *zeros())
+        ours.append(time.perf_counter() - began)
+        began = time.perf_counter()
+        rowwise_counts(seqs, model)
+        rows.append(time.perf_counter() - began)
+    assert min(ours) < 0.8 * min(rows)
+
+
 def test_hmm_scores(spark, odd):
     got = hmm.op7_hmm_score(spark, SMALL).toPandas()
     rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()]
