@@ -11,6 +11,10 @@ has more than a ``SPREAD``-th of them.  The minima and the links of each star ar
 written before they are read again, so a plan holds one star's joins and two
 broadcasts, whatever the round; a plan of both stars repeats each of its inputs
 dozens of times, which fills the driver.
+
+``united`` is for link tables with many more links than nodes, such as the
+forests of the block pairs of a large group: only one link a node goes through
+the rounds, the others are read once more, between the components found so far.
 """
 
 from __future__ import annotations
@@ -59,13 +63,17 @@ def _round(links: DataFrame, n: int) -> DataFrame:
     return small
 
 
+def _ordered(edges: DataFrame, a: str, b: str) -> DataFrame:
+    """Distinct links (u, v), u the larger; without null ends and loops."""
+    return edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where(F.col(a).isNotNull() & F.col(b).isNotNull() & (F.col(a) != F.col(b))).distinct()
+
+
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, root) of every node with a link; root is the smallest node of its component.
 
     Links with a null end and loops are no links.
     """
-    links = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where(F.col(a).isNotNull() & F.col(b).isNotNull() & (F.col(a) != F.col(b))).distinct()
-    links, seen = stage_table(links, "links"), None
+    links, seen = stage_table(_ordered(edges, a, b), "links"), None
     n = links.count()
     while True:
         after = _round(links, n)
@@ -77,3 +85,24 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         seen, n = now, now[0]
     roots = links.select("v").distinct()
     return links.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(roots.select(F.col("v").alias("node"), F.col("v").alias("root")))
+
+
+def united(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+    """As ``components``; the rounds take each node's link to its smallest neighbour, then what still joins two components."""
+    links = stage_table(_ordered(edges, a, b), "links")
+    roots = stage_table(components(links.groupBy("u").agg(F.min("v").alias("v")), "u", "v"), "roots")
+    return joined(roots, links, "u", "v")
+
+
+def joined(roots: DataFrame, edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+    """(node, root) of the components ``roots``, a written table, after further links; these may name nodes that it has not."""
+    left, right = roots.select(F.col("node").alias("u"), F.col("root").alias("top")), roots.select(F.col("node").alias("v"), F.col("root").alias("top"))
+    # the first ends meet as roots before the second ones are looked up, so a hot second end is few rows
+    half = _ordered(edges, a, b).join(left, "u", "left").select(F.coalesce("top", "u").alias("u"), "v").distinct()
+    rest = half.join(right, "v", "left").select("u", F.coalesce("top", "v").alias("v")).where("u != v").distinct()
+    rest = stage_table(rest, "rest")
+    if rest.isEmpty():
+        return roots
+    tops = stage_table(components(rest, "u", "v"), "tops")
+    old = roots.join(tops.select(F.col("node").alias("root"), F.col("root").alias("top")), "root", "left").select("node", F.coalesce("top", "root").alias("root"))
+    return old.unionByName(tops.join(roots.select("node"), "node", "left_anti").select("node", "root"))

@@ -7,7 +7,11 @@ Documents are sets of five-word shingles.  The join runs in these steps:
    further work is on classes.
 2. Classes that share a band of ``ROWS`` values are candidates.  Buckets are
    split into blocks and pairs of blocks, so no task sees more than two blocks
-   and a hot bucket is spread.
+   and a hot bucket is spread.  Blocks are compared within themselves first;
+   pairs of blocks follow only in buckets that this leaves in several components,
+   and there only pairs of classes from different ones, as all that is sought
+   here is components.  Classes of the bucket's largest component, which need no
+   comparison with each other, meet the blocks of the others alone.
 3. In a block pair the MinHash values are compared ``STEP`` at a time.  With a
    uniform prior, the posterior of the similarity after m of n matches is
    Beta(m + 1, n - m + 1); a pair goes as soon as the posterior probability of
@@ -18,7 +22,9 @@ Documents are sets of five-word shingles.  The join runs in these steps:
    survivors are verified exactly: by set intersection, or, where nearly all
    survive, by a product of incidence matrices in column slabs.
 5. Verified links are summed to a count a class and a spanning forest; its
-   components are the result's.
+   components are the result's.  A class has a row in each of its block pairs,
+   but only one link a class, to the smallest, and what still joins two
+   components go through the rounds of components.
 
 Links between all classes found are counted, but no list of pairs is made, so a
 group of thousands of near copies costs its comparisons and no rows.
@@ -42,7 +48,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from evenmerge.llm.common import stage_table
-from evenmerge.llm.graph import components
+from evenmerge.llm.graph import joined, united
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -164,13 +170,34 @@ def _pair_index(side: np.ndarray, same: bool) -> tuple[np.ndarray, np.ndarray]:
     return np.repeat(a, len(b)), np.tile(b, len(a))
 
 
+def _in_own_block(df: DataFrame, key: str, count: Column, block: int) -> DataFrame:
+    """Rows with the number of blocks of their group and their own one."""
+    return df.withColumn("_blocks", F.ceil(count / block).cast("int")).withColumn("_own", F.pmod(F.xxhash64(key), F.col("_blocks")).cast("int"))
+
+
+def in_blocks(df: DataFrame, key: str, count: Column, block: int = BLOCK) -> DataFrame:
+    """Rows dealt to their own block alone: the pairs bi = bj of ``in_block_pairs``."""
+    return _in_own_block(df, key, count, block).select("*", F.col("_own").alias("bi"), F.col("_own").alias("bj"), F.lit(0).alias("side")).drop("_blocks", "_own")
+
+
 def in_block_pairs(df: DataFrame, group: list[str], key: str, count: Column, block: int = BLOCK) -> DataFrame:
     """Rows dealt to pairs of blocks: columns bi, bj and side (0 or 1) are added."""
-    df = df.withColumn("_blocks", F.ceil(count / block).cast("int")).withColumn("_own", F.pmod(F.xxhash64(key), F.col("_blocks")).cast("int"))
+    df = _in_own_block(df, key, count, block)
     df = df.withColumn("_other", F.explode(F.sequence(F.lit(0), F.col("_blocks") - 1)))
     return df.select("*", F.least("_own", "_other").alias("bi"), F.greatest("_own", "_other").alias("bj"), (F.col("_own") > F.col("_other")).cast("int").alias("side")).drop("_blocks", "_own", "_other")
 
 
+def between_blocks(left: DataFrame, right: DataFrame, key: str, count: Column, other: Column, block: int = BLOCK) -> DataFrame:
+    """Rows of two parts of each group dealt to pairs of a block of either; ``count`` and ``other``: rows of the parts. bj is negative."""
+
+    def dealt(df: DataFrame, own: Column, many: Column) -> DataFrame:
+        return _in_own_block(df, key, own, block).withColumn("_other", F.explode(F.sequence(F.lit(0), F.ceil(many / block).cast("int") - 1)))
+
+    a = dealt(left, count, other).select("*", F.col("_own").alias("bi"), (-1 - F.col("_other")).alias("bj"), F.lit(0).alias("side"))
+    b = dealt(right, other, count).select("*", F.col("_other").alias("bi"), (-1 - F.col("_own")).alias("bj"), F.lit(1).alias("side"))
+    return a.unionByName(b).drop("_blocks", "_own", "_other")
+
+
 def grouped(df: DataFrame, group: list[str]) -> DataFrame:
     """Whole groups, one after the other, in the partitions of the result."""
     return df.repartition(*group).sortWithinPartitions(*group)
@@ -250,25 +277,46 @@ def fingerprint(docs: DataFrame) -> DataFrame:
     return rows.mapInPandas(scan, "doc_id bigint, th bigint, key binary, n bigint, sig binary")
 
 
-def _candidate_edges(classes: DataFrame, threshold: float, tolerance: float) -> DataFrame:
-    """Forest edges (a, b) of pairs that share a band and survive the pruning."""
-    bands = F.array(*[F.xxhash64(F.lit(b), F.substring("sig", b * ROWS * 2 + 1, ROWS * 2)) for b in range(BANDS)])
-    banded = classes.select("key", F.explode(bands).alias("h"))
-    shared = banded.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where("c > 1")
-    members = banded.join(shared, "h").join(classes.select("key", "sig"), "key")
-    dealt = in_block_pairs(members, ["h"], "key", F.col("c")).select("h", "bi", "bj", "side", "key", "sig")
+def _survivor_forest(dealt: DataFrame, threshold: float, tolerance: float) -> DataFrame:
+    """Forest edges (a, b) between the roots of pairs of rows (h, bi, bj, side, root, sig) that differ in root and survive the pruning."""
 
     def prune(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame, starts in whole_groups(batches, ["h", "bi", "bj"]):
-            sigs, label = _sigs(frame), np.arange(len(frame))
+            sigs = _sigs(frame)
+            node, roots = pd.factorize(frame["root"], sort=True)
+            every = np.arange(len(roots))
+            label = every
             for i, j in _pairs_of(frame, starts):
+                apart = label[node[i]] != label[node[j]]
+                i, j = i[apart], j[apart]
                 alive = survivors(sigs, i, j, threshold, tolerance)
-                label = np.minimum(label, forest(len(frame), i[alive], j[alive]))
-            linked = np.flatnonzero(label != np.arange(len(frame)))
-            keys = frame["key"].to_numpy()
-            yield pd.DataFrame({"a": keys[linked], "b": keys[label[linked]]}).drop_duplicates()
+                label = forest(len(roots), np.concatenate([every, node[i[alive]]]), np.concatenate([label, node[j[alive]]]))
+            linked = np.flatnonzero(label != every)
+            roots = np.asarray(roots)
+            yield pd.DataFrame({"a": roots[linked], "b": roots[label[linked]]})
+
+    return grouped(dealt.select("h", "bi", "bj", "side", "root", "sig"), ["h", "bi", "bj"]).mapInPandas(prune, "a binary, b binary")
 
-    return grouped(dealt, ["h", "bi", "bj"]).mapInPandas(prune, "a binary, b binary").distinct()
+
+def _candidates(classes: DataFrame, threshold: float, tolerance: float) -> DataFrame:
+    """(node, root): components of the classes that share a band and survive the pruning, written."""
+    bands = F.array(*[F.xxhash64(F.lit(b), F.substring("sig", b * ROWS * 2 + 1, ROWS * 2)) for b in range(BANDS)])
+    banded = classes.select("key", F.explode(bands).alias("h"))
+    shared = banded.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where("c > 1")
+    buckets = stage_table(banded.join(shared, "h"), "jaccard-buckets")
+    sigs = classes.select("key", "sig")
+    within = in_blocks(buckets.join(sigs, "key"), "key", F.col("c")).withColumn("root", F.col("key"))
+    found = stage_table(united(_survivor_forest(within, threshold, tolerance)), "jaccard-maybe")
+    placed = buckets.where(F.col("c") > BLOCK).join(found.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
+    parts = placed.groupBy("h", "root").agg(F.count(F.lit(1)).alias("n"))
+    largest = parts.groupBy("h").agg(F.max(F.struct("n", "root")).alias("most"), F.count(F.lit(1)).alias("k")).where("k > 1")
+    apart = stage_table(placed.join(largest, "h").select("h", "key", "root", (F.col("c") - F.col("most.n")).alias("few"), F.col("most.n").alias("many"), (F.col("root") == F.col("most.root")).alias("main")), "jaccard-apart")
+    if apart.isEmpty():
+        return found
+    few, many = apart.where("not main"), apart.where("main")
+    dealt = in_block_pairs(few, ["h"], "key", F.col("few")).unionByName(between_blocks(few, many, "key", F.col("few"), F.col("many")))
+    more = stage_table(_survivor_forest(dealt.join(sigs, "key"), threshold, tolerance).distinct(), "jaccard-across")
+    return stage_table(joined(found, more), "jaccard-maybe")
 
 
 def _exact(sets: list[np.ndarray], i: np.ndarray, j: np.ndarray, threshold: float) -> np.ndarray:
@@ -351,9 +399,9 @@ def labelled(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = T
     first = F.min(F.struct(F.col("doc_id").isNull().alias("no"), "doc_id", "th"))
     classes = some.groupBy("key").agg(first.alias("f"), F.count(F.lit(1)).alias("m"), F.first("sig").alias("sig"))
     classes = stage_table(classes.select("key", F.col("f.doc_id").alias("doc_id"), F.col("f.th").alias("th"), "m", "sig", "f"), "jaccard-classes")
-    maybe = stage_table(components(_candidate_edges(classes, threshold, tolerance)), "jaccard-maybe")
+    maybe = _candidates(classes, threshold, tolerance)
     parts = stage_table(_verified(docs, classes, maybe, threshold, tolerance), "jaccard-links")
-    linked = components(parts.select(F.col("key").alias("a"), F.col("root").alias("b")))
+    linked = united(parts.select(F.col("key").alias("a"), F.col("root").alias("b")))
     counts = parts.groupBy("key").agg(F.sum("links").alias("links"))
     members = classes.select("key", "f").join(linked, F.col("key") == F.col("node"))
     chosen = members.groupBy("root").agg(F.min("f").alias("chosen"))

@@ -75,6 +75,56 @@ def test_large_group_is_counted_without_pairs(spark):
     assert got == {d: (links[i], component[i]) for i, (d, _) in enumerate(rows)}
 
 
+def test_large_group_sends_a_link_a_class_through_the_rounds(spark, monkeypatch):
+    # each block pair has a forest of its own: 32 bands of them were a number of links by the square of the group
+    rng = random.Random(6)
+    words = vocabulary(rng, 2000)
+    text = " ".join(rng.choice(words) for _ in range(60))
+    far = mutated(rng, text, words, 5)
+    rows = [(i, mutated(rng, text if i % 12 else far, words, 1 + i % 3)) for i in range(700)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    sent = []
+
+    def counted(links, n, one=graph._round):
+        sent.append(n)
+        return one(links, n)
+
+    monkeypatch.setattr(graph, "_round", counted)
+    got = {r.doc_id: (r.n_links, r.component_id) for r in jaccard.join(df).collect()}
+    links, component = brute_links(rows)
+    assert got == {d: (links[i], component[i]) for i, (d, _) in enumerate(rows)}
+    assert sent and max(sent) < len(rows)
+
+
+def test_united_equals_components(spark):
+    rng = random.Random(7)
+    pairs = [(at + rng.randrange(nodes), at + rng.randrange(nodes)) for at, nodes, n in ((0, 200, 80), (1000, 200, 190), (2000, 40, 700)) for _ in range(n)]
+    df = spark.createDataFrame([*pairs, (None, 3), (5, 5)], "a bigint, b bigint")
+    whole = sorted(map(tuple, graph.components(df).collect()))
+    assert sorted(map(tuple, graph.united(df).collect())) == whole
+    first = graph.stage_table(graph.components(df.where("a % 3 = 0")), "roots")
+    assert sorted(map(tuple, graph.joined(first, df.where("a % 3 <> 0")).collect())) == whole
+
+
+def test_bucket_in_several_components_is_compared_across_blocks(spark):
+    # two halves of a bucket that link only across its blocks: every pair of different roots must meet
+    rng = np.random.default_rng(5)
+    sig = rng.integers(0, 1 << 16, jaccard.HASHES, dtype=np.uint16)
+    other = sig.copy()
+    other[: jaccard.HASHES // 2] += 1
+    rows = [(b"%04d" % i, "m" if i < 250 else "f%04d" % i, (sig if i % 2 else other).tobytes()) for i in range(500)]
+    df = spark.createDataFrame([(1, k, bytearray(r.encode()), bytearray(s)) for k, r, s in rows], "h bigint, key binary, root binary, sig binary")
+    few, many = df.where("root <> cast('m' as binary)"), df.where("root = cast('m' as binary)")
+    n = jaccard.F.lit(250)
+    dealt = jaccard.in_block_pairs(few, ["h"], "key", n, 60).unionByName(jaccard.between_blocks(few, many, "key", n, n, 60))
+    met = dealt.alias("x").join(dealt.alias("y"), ["h", "bi", "bj"]).where("x.key < y.key and (bi = bj or x.side <> y.side)")
+    pairs = {(bytes(r.a), bytes(r.b)) for r in met.selectExpr("x.key a", "y.key b").collect()}
+    assert pairs == {(a, b) for a, x, _ in rows for b, y, _ in rows if a < b and x != y}
+    edges = jaccard._survivor_forest(dealt, jaccard.THRESHOLD, jaccard.TOLERANCE)
+    roots = {bytes(r.node).decode(): bytes(r.root).decode() for r in graph.components(edges).collect()}
+    assert len(roots) == 251 and len(set(roots.values())) == 1
+
+
 def test_whole_table(spark):
     docs = spark.read.parquet(f"{SMALL}/documents.parquet")
     rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()]
