@@ -15,10 +15,10 @@ expected counts that are summed by symbol.  A long text is not cut: the transfer
 matrices of its blocks of ``BLOCK`` symbols, multiplied up, give each block the
 exact state probabilities that enter and leave it, so blocks run in lockstep
 with other texts and memory does not grow with the text's length.  Texts in lockstep
-lie step after step, with a row for each state, so that a step reads and writes
-slices of long rows.  What a pass returns has HEAD + TAILS
-rows whatever the data, and so has the broadcast model.  Scores read whole texts;
-tail tokens meet their counts in a shuffle join.
+lie step after step, so that what a step reads and writes lies together; emissions are
+shares of the likeliest state's, so that sums are scaled every ``SCALED`` steps only.
+What a pass returns has HEAD + TAILS rows whatever the data, and so has the broadcast
+model.  Scores read whole texts; tail tokens meet their counts in a shuffle join.
 
 Defined cases: null text is empty and has the end only; without training texts
 all counts are 0 and the symbols equally likely; repeated rows are scored each;
@@ -28,13 +28,14 @@ null ids count as training rows; extra columns are ignored.
 from __future__ import annotations
 
 import zlib
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
-from itertools import repeat
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -46,36 +47,71 @@ TAILS = 256
 PASSES = 4
 #: Symbols of a text that one recursion runs through.
 BLOCK = 2048
+#: Bytes of texts that are split into tokens at once.
+PORTION = 4 << 20
+#: Steps from one scaling to the next in training and in transfer matrices.
+SCALED = 4
 ADD = 0.1
 END = ""
 
 
-def tokens_of(text: str | None) -> list[str]:
-    """Words of a text, A-Z in lower case; the end is not among them."""
-    # bytes know just these blanks and capitals
-    joined = b" ".join((text or "").encode("utf-8", "replace").lower().split()).decode()
-    return joined.split(" ") if joined else []
+def portions(texts: pa.Array) -> Iterator[tuple[int, int]]:
+    """(first row, number of rows) of neighbouring texts with about ``PORTION`` bytes in all, one text at least."""
+    sizes = pc.binary_length(texts).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+    cuts = np.flatnonzero(np.diff((np.cumsum(sizes) - sizes) // PORTION, prepend=-1, append=-1))
+    yield from zip(cuts[:-1].tolist(), np.diff(cuts).tolist())
+
+
+def tokens_in(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """(distinct words, place among them of each word of the texts in turn, row of each), A-Z in lower case; the ends are not among them."""
+    # Arrow's ascii functions know just these blanks and capitals; a blank at either end of a text gives an empty word
+    lists = pc.ascii_split_whitespace(pc.ascii_lower(texts.cast(pa.string()).fill_null("")))
+    found = lists.flatten().dictionary_encode()
+    names, at = found.dictionary, found.indices.to_numpy()
+    rows = np.repeat(np.arange(len(texts)), pc.list_value_length(lists).to_numpy())
+    empty = pc.index(names, "").as_py()
+    if empty >= 0:
+        words = at != empty
+        at, rows = at[words], rows[words]
+    return names, at, rows
 
 
 def bucket_of(token: str) -> int:
     return zlib.crc32(token[-2:].encode("utf-8", "replace")) % TAILS
 
 
+def counted(texts: pa.Array) -> pa.Table:
+    """(t, c): occurrences of each token of the texts."""
+    names, at, _ = tokens_in(texts)
+    counts = np.bincount(at, minlength=len(names))
+    seen = np.flatnonzero(counts)
+    return pa.table({"t": pa.concat_arrays([names.take(pa.array(seen)), pa.array([END])]), "c": np.append(counts[seen], len(texts))})
+
+
+def merged(counts: list[pa.Table]) -> pa.Table:
+    """One row a token of several counts."""
+    return pa.concat_tables(counts).group_by("t", use_threads=False).aggregate([("c", "sum")]).rename_columns(["t", "c"])
+
+
 def token_counts(docs: DataFrame) -> DataFrame:
     """(t, c): occurrences of each token, the end as empty string."""
 
-    def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen = []
         for batch in batches:
-            seen: Counter[str] = Counter()
-            for text in batch["text"]:
-                seen.update(tokens_of(text))
-                if len(seen) > 400_000:
-                    yield pd.DataFrame({"t": list(seen), "c": list(seen.values())})
-                    seen.clear()
-            seen[END] += len(batch)
-            yield pd.DataFrame({"t": list(seen), "c": list(seen.values())})
+            texts = batch.column(0)
+            for first, n in portions(texts):
+                seen.append(counted(texts.slice(first, n)))
+                if sum(map(len, seen)) > 800_000:
+                    seen = [merged(seen)]
+                    if len(seen[0]) > 400_000:
+                        yield from seen.pop().to_batches()
+        if seen:
+            yield from merged(seen).to_batches()
+        seen.clear()
+        pa.default_memory_pool().release_unused()
 
-    return docs.select(F.col("text").cast("string").alias("text")).mapInPandas(count, "t string, c bigint").groupBy("t").agg(F.sum("c").alias("c"))
+    return docs.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "t string, c bigint").groupBy("t").agg(F.sum("c").alias("c"))
 
 
 @dataclass
@@ -134,6 +170,12 @@ class Model:
     move: np.ndarray
     emit: np.ndarray  # symbols x states
 
+    @cached_property
+    def scaled(self) -> tuple[np.ndarray, np.ndarray]:
+        """Probability of each symbol in its likeliest state, and its emissions as shares of that in single precision."""
+        most = self.emit.max(1)
+        return most, (self.emit / most[:, None]).astype(np.float32)
+
     @staticmethod
     def initial(words: Vocabulary, states: int = STATES, seed: int = 11) -> Model:
         rng = np.random.default_rng(seed)
@@ -170,7 +212,7 @@ def _by_step(seqs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray
     order, first, active = _lockstep(seqs)
     ends = np.concatenate([[0], np.cumsum(active)])
     place = np.arange(ends[-1]) - np.repeat(ends[:-1], active)
-    symbols = np.concatenate([seqs[k] for k in order])[first[place] + np.repeat(np.arange(len(active)), active)]
+    symbols = np.concatenate([seqs[k] for k in order])[first[place] + np.repeat(np.arange(len(active)), active)].astype(np.intp)
     return order, place, symbols, ends, active
 
 
@@ -194,26 +236,31 @@ def forward(seqs: list[np.ndarray], model: Model, entries: np.ndarray | None = N
     return out, states
 
 
-def transfers(blocks: list[np.ndarray], model: Model) -> tuple[np.ndarray, np.ndarray]:
+def transfers(blocks: list[np.ndarray], model: Model, kind: type = np.float64) -> tuple[np.ndarray, np.ndarray]:
     """(matrix, log scale) of each block: state before it -> state at its end, times the probability of its symbols."""
-    order, first, active = _lockstep(blocks)
-    flat = np.concatenate([blocks[k] for k in order])
-    states = len(model.start)
-    held, scales = np.empty((len(blocks), states, states)), np.zeros(len(blocks))
-    now = np.broadcast_to(np.eye(states), held.shape)
-    now = now.reshape(-1, states)
-    for t, n in enumerate(active):
-        left = active[t + 1] if t + 1 < len(active) else 0
-        # one product over the rows of all matrices
-        now = (now[: n * states] @ model.move).reshape(n, states, states) * model.emit[flat[first[:n] + t]][:, None, :]
-        if t % 8 == 7 or left < n:
-            size = now.max((1, 2))
-            now /= size[:, None, None]
+    order, place, symbols, ends, active = _by_step(blocks)
+    states, steps, ends = len(model.start), active.tolist(), ends.tolist()
+    most = model.scaled[0]
+    near, moves = (model.emit / most[:, None]).T.astype(kind, order="C").take(symbols, 1), model.move.T.astype(kind, order="C")
+    held = np.empty((states, states, len(blocks)))
+    # rows are the states at the end, then those before, so that every step works on long rows
+    now = np.repeat(np.eye(states, dtype=kind)[:, :, None], len(blocks), 2)
+    scales = np.bincount(place, weights=np.log(most)[symbols], minlength=len(blocks))
+    for t, n in enumerate(steps):
+        left = steps[t + 1] if t + 1 < len(steps) else 0
+        now = (moves @ now.reshape(states, -1)).reshape(now.shape)
+        now *= near[:, None, ends[t] : ends[t + 1]]
+        if t % SCALED == SCALED - 1 or left < n:
+            size = now.max((0, 1))
+            if kind is np.float32 and size.min() < 1e-15:  # too small a number between two scalings
+                return transfers(blocks, model)
+            now /= size
             scales[:n] += np.log(size)
-            held[left:n] = now[left:]
-        now = now.reshape(-1, states)
-    matrix, scale = np.empty_like(held), np.empty_like(scales)
-    matrix[order], scale[order] = held, scales
+            if left < n:
+                held[:, :, left:n] = now[:, :, left:]
+                now = now[:, :, :left].copy()
+    matrix, scale = np.empty((len(blocks), states, states)), np.empty_like(scales)
+    matrix[order], scale[order] = held.transpose(2, 1, 0), scales
     return matrix, scale
 
 
@@ -234,7 +281,7 @@ def parts(seqs: list[np.ndarray], model: Model, block: int | None = None) -> lis
     for at in range(0, len(cut), 64):
         some = cut[at : at + 64]
         _, ends = forward([c[0] for c in some], model)
-        matrices, _ = transfers([b for c in some for b in c[1:]], model)
+        matrices, _ = transfers([b for c in some for b in c[1:]], model, np.float32)
         k = 0
         for c, alpha in zip(some, ends, strict=True):
             own = matrices[k : k + len(c) - 1]
@@ -280,43 +327,48 @@ def expected(texts: list[Part], model: Model, emit: np.ndarray, move: np.ndarray
     """Add the expected counts of the parts (none empty), in single precision a part; returns their log likelihood."""
     order, _, symbols, ends, active = _by_step([p.codes for p in texts])
     texts = [texts[k] for k in order]
-    states, steps = len(model.start), active.tolist()
-    moves = model.move.astype(np.float32)
+    states, steps, ends = len(model.start), active.tolist(), ends.tolist()
+    most, table = model.scaled
+    moves, ones = model.move.astype(np.float32), np.ones((states, states), np.float32)
     back = moves.T.copy()
-    # rows are states, so that every step works on long rows
-    near = model.emit.T.astype(np.float32, order="C").take(symbols, 1)
-    alphas, scales = np.empty((states, len(symbols)), np.float32), np.empty(len(symbols), np.float32)
-    alpha = np.stack([model.start if p.before is None else p.before @ model.move for p in texts], 1).astype(np.float32)
-    for t, n in enumerate(steps):
-        at = slice(ends[t], ends[t + 1])
-        alpha = (alpha if t == 0 else back @ alpha[:, :n]) * near[:, at]
-        scale = np.add.reduce(alpha, 0, out=scales[at])
-        alpha = np.divide(alpha, scale, out=alphas[:, at])
-    near /= scales
+    # rows are symbols, step after step, so that what a step reads and writes lies together
+    near = table.take(symbols, 0)
+    alphas, scales = np.empty_like(near), {}
+    first = np.stack([model.start if p.before is None else p.before @ model.move for p in texts]).astype(np.float32)
+    lengths = np.array([len(p.codes) for p in texts])
     # of each part its last symbol: of step t those beyond the next step's
-    at_end = ends[np.array([len(p.codes) for p in texts]) - 1] + np.arange(len(texts))
-    beta = np.stack([np.ones(states) if p.after is None else p.after for p in texts], 1)
-    beta = (beta / (beta * alphas[:, at_end]).sum(0)).astype(np.float32)
-    betas, moved = np.empty_like(alphas), np.zeros((states, states))
-    betas[:, at_end] = beta
+    at_end = np.array(ends)[lengths - 1] + np.arange(len(texts))
+    for every in (SCALED, 1):
+        for t, n in enumerate(steps):
+            before, alpha = alphas[ends[t - 1] : ends[t - 1] + n] if t else first, alphas[ends[t] : ends[t + 1]]
+            np.multiply(before @ moves if t else before, near[ends[t] : ends[t + 1]], out=alpha)
+            if t % every == 0:
+                scales[t] = alpha @ ones  # the sum in each column
+                alpha /= scales[t]
+        last = alphas[at_end].sum(1)
+        if min(last.min(), *(x.min() for x in scales.values())) > 1e-15:  # else too small a number between two scalings
+            break
+    for t, scale in scales.items():
+        near[ends[t] : ends[t + 1]] /= scale
+    beta = np.stack([np.ones(states) if p.after is None else p.after for p in texts])
+    betas = np.empty_like(alphas)
+    betas[at_end] = beta / (beta * alphas[at_end]).sum(1)[:, None]
+    moved = np.zeros((states, states))
     for t in range(len(steps) - 2, -1, -1):
-        n, nxt = steps[t + 1], slice(ends[t + 1], ends[t + 2])
-        here = slice(ends[t], ends[t] + n)
-        w = near[:, nxt]
-        w *= betas[:, nxt]
-        moved += alphas[:, here] @ w.T
-        betas[:, here] = moves @ w
+        here, nxt = slice(ends[t], ends[t] + steps[t + 1]), slice(ends[t + 1], ends[t + 2])
+        w = np.multiply(near[nxt], betas[nxt], out=near[nxt])
+        moved += alphas[here].T @ w
+        np.matmul(w, back, out=betas[here])
     n = steps[0]
     joined = np.array([p.before is not None for p in texts])
     if joined.any():  # the step from the block before
-        w = (near[:, :n] * betas[:, :n])[:, joined]
-        moved += np.stack([p.before for p in texts if p.before is not None], 1) @ w.T
+        moved += np.stack([p.before for p in texts if p.before is not None], 1) @ (near[:n] * betas[:n])[joined]
     gamma = np.multiply(alphas, betas, out=betas)
     move += moved * model.move
-    start += gamma[:, :n][:, ~joined].sum(1)
-    for k in range(states):
-        emit[:, k] += np.bincount(symbols, weights=gamma[k], minlength=len(emit))
-    return float(np.log(scales, dtype=np.float64).sum())
+    start += gamma[:n][~joined].sum(0)
+    for k, weights in enumerate(gamma.T.astype(np.float64, order="C")):
+        emit[:, k] += np.bincount(symbols, weights=weights, minlength=len(emit))
+    return float(sum(np.log(x[:, 0], dtype=np.float64).sum() for x in scales.values()) + np.log(last, dtype=np.float64).sum() + np.log(most)[symbols].sum())
 
 
 def _batches(seqs: list[np.ndarray], tokens: int = 200_000) -> Iterator[list[int]]:
@@ -344,43 +396,50 @@ def expectations(seqs: list[np.ndarray], model: Model, emit: np.ndarray, move: n
         expected([texts[k] for k in group], model, emit, move, start)
 
 
+def coded(texts: pa.Array, words: Vocabulary) -> dict[str, pa.Array]:
+    """n_tokens, n_known, base and score parts of the head, codes and tail tokens of each text."""
+    heads, n = len(words.head_count), len(texts)
+    names, at, rows = tokens_in(texts)
+    symbol = pc.index_in(names, value_set=pa.array(list(words.head), pa.string())).fill_null(-1).to_numpy().copy()
+    rare = np.flatnonzero(symbol < 0)
+    suffix = pc.utf8_slice_codeunits(names.take(pa.array(rare)), -2).dictionary_encode()
+    symbol[rare] = heads + np.array([bucket_of(t) for t in suffix.dictionary.to_pylist()], np.int32)[suffix.indices.to_numpy()]
+    codes = np.full(len(at) + n, words.head[END], np.int32)
+    codes[np.arange(len(at)) + rows] = symbol[at]
+    stop = np.cumsum(np.bincount(rows, minlength=n) + 1)
+    start = np.concatenate([[0], stop[:-1]])
+    # of each symbol, what it adds to a text's sums
+    known = np.concatenate([words.head_count > 0, np.zeros(TAILS, bool)]).astype(np.int64)
+    base = np.concatenate([np.log10(words.head_count + ADD), np.zeros(TAILS)]) - np.log10(words.base_divisor())
+    second = np.concatenate([np.zeros(heads), -np.log10(words.tail_divisors())])
+    far = np.flatnonzero(symbol[at] >= heads)
+    keys, times = np.unique(rows[far] * len(names) + at[far], return_counts=True)
+    row, name = np.divmod(keys, max(1, len(names)))
+    bounds = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=n))]).astype(np.int32)
+    return {
+        "n_tokens": pa.array(stop - start),
+        "n_known": pa.array(np.add.reduceat(known[codes], start)),
+        "base": pa.array(np.add.reduceat(base[codes], start)),
+        "second": pa.array(np.add.reduceat(second[codes], start)),
+        "codes": pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(np.append(0, 4 * stop).astype(np.int32)), pa.py_buffer(codes)]),
+        "tail": pa.ListArray.from_arrays(bounds, names.take(pa.array(name))),
+        "tail_n": pa.ListArray.from_arrays(bounds, pa.array(times.astype(np.int32))),
+    }
+
+
 def encode(docs: DataFrame, words: Vocabulary) -> DataFrame:
     """rid, doc_id, train, n_tokens, n_known, base and score parts of the head, codes, tail tokens."""
     shared = docs.sparkSession.sparkContext.broadcast(words)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        w = shared.value
-        heads = len(w.head_count)
-        base = np.log10(w.head_count + ADD) - np.log10(w.base_divisor())
-        base_tail, tail = -np.log10(w.base_divisor()), -np.log10(w.tail_divisors())
-        known = w.head_count > 0
-        end = w.head[END]
-        buckets: dict[str, int] = {}
-        def one(text: str | None) -> tuple:
-            tokens = tokens_of(text)
-            codes = np.fromiter(map(w.head.get, tokens, repeat(-1)), dtype=np.int32, count=len(tokens))
-            rare: Counter[str] = Counter()
-            for k in np.flatnonzero(codes < 0).tolist():
-                t = tokens[k]
-                rare[t] += 1
-                b = buckets.get(t[-2:])
-                if b is None:
-                    b = buckets[t[-2:]] = bucket_of(t)
-                codes[k] = heads + b
-            codes = np.append(codes, np.int32(end)).astype(np.int32)
-            near, far = codes[codes < heads], codes[codes >= heads] - heads
-            first = float(base[near].sum() + base_tail * len(far))
-            return len(codes), int(known[near].sum()), first, float(tail[far].sum()), codes.tobytes(), list(rare), list(rare.values())
-
-        names = ["n_tokens", "n_known", "base", "second", "codes", "tail", "tail_n"]
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, len(batch), 256):  # few documents' tokens in memory at once
-                part = batch.iloc[at : at + 256]
-                frame = pd.DataFrame([one(t) for t in part["text"]], columns=names)
-                yield pd.concat([part[["rid", "doc_id", "train"]].reset_index(drop=True), frame], axis=1)
+            for first, n in portions(batch.column("text")):  # few documents' tokens in memory at once
+                part = batch.slice(first, n)
+                yield pa.RecordBatch.from_pydict({k: part.column(k) for k in ("rid", "doc_id", "train")} | coded(part.column("text"), shared.value))
+        pa.default_memory_pool().release_unused()
 
     schema = "rid bigint, doc_id bigint, train boolean, n_tokens bigint, n_known bigint, base double, second double, codes binary, tail array<string>, tail_n array<int>"
-    return docs.mapInPandas(run, schema)
+    return docs.mapInArrow(run, schema)
 
 
 def baum_welch(encoded: DataFrame, model: Model, words: Vocabulary) -> Model:
@@ -389,6 +448,7 @@ def baum_welch(encoded: DataFrame, model: Model, words: Vocabulary) -> Model:
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         m = shared.value
+        np.empty(30 << 20, np.uint8)  # once let go, malloc keeps arrays up to this size instead of mapping their pages anew each time
         emit, move, start = np.zeros_like(m.emit), np.zeros_like(m.move), np.zeros_like(m.start)
         for batch in batches:
             expectations(_decoded(batch["codes"].tolist()), m, emit, move, start)

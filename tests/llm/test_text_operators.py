@@ -12,6 +12,7 @@ from collections import Counter
 import duckdb
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import pytest
 from conftest import LARGE, MEDIUM, SMALL
 from pyspark.sql import functions as F
@@ -713,6 +714,73 @@ def test_hmm_scores(spark, odd):
     assert hmm.score(odd.limit(0), F.lit(True)).count() == 0
 
 
+def by_words(texts, words):
+    """Token counts and rows of the encoding word by word, as they were made when op7 went over its budget."""
+    counts, rows, buckets, heads = Counter(), [], {}, len(words.head_count)
+    for text in texts:
+        joined = b" ".join((text or "").encode().lower().split()).decode()
+        tokens = joined.split(" ") if joined else []
+        counts.update(tokens)
+        counts[""] += 1
+        codes = np.fromiter((words.head.get(t, -1) for t in tokens), np.int32, len(tokens))
+        rare = Counter()
+        for k in np.flatnonzero(codes < 0).tolist():
+            t = tokens[k]
+            rare[t] += 1
+            b = buckets.get(t[-2:])
+            if b is None:
+                b = buckets[t[-2:]] = zlib.crc32(t[-2:].encode()) % hmm.TAILS
+            codes[k] = heads + b
+        codes = np.append(codes, np.int32(words.head[""]))
+        near, far = codes[codes < heads], codes[codes >= heads] - heads
+        base = np.log10(words.head_count[near] + 0.1).sum() - len(codes) * np.log10(words.base_divisor())
+        rows.append((len(codes), int((words.head_count[near] > 0).sum()), base, -np.log10(words.tail_divisors()[far]).sum(), codes.tobytes(), rare))
+    return counts, rows
+
+
+def test_hmm_counts_and_codes_are_those_of_single_words_in_less_time(monkeypatch):
+    rng = np.random.default_rng(9)
+    vocab = np.array([f"{'Ä' * (k % 3 == 0)}W{k}\u2003x" for k in range(30_000)])
+    odd = [None, "", " a  b\x1cc ", "\t\n", "x\x0by\x0cz\rÄ\xa0q r\x85s", "q", "\x00 a\x00b \x1f", "ÿ 𝒳 q𝒳 Q𝒳"]
+    texts = [*odd, *(" ".join(vocab[(rng.random(n) ** 3 * 30_000).astype(int)]) for n in rng.integers(1, 900, 600)), *odd]
+    names = list(dict.fromkeys("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in w) for w in ["", "a", "q", *vocab[:2000]]))
+    words = hmm.Vocabulary({w: k for k, w in enumerate(names)}, np.arange(len(names)) * 1.0, np.arange(hmm.TAILS) * 2.0, np.arange(hmm.TAILS) * 1.0, 10**6, 10**4)
+    column = pa.array(texts)
+
+    def ours():
+        cut = [column.slice(first, n) for first, n in hmm.portions(column)]
+        assert sum(map(len, cut)) == len(texts)
+        return hmm.merged([hmm.counted(c) for c in cut]), [hmm.coded(c, words) for c in cut]
+
+    want, rows = by_words(texts, words)
+    for size in (1, 10_000, hmm.PORTION):
+        monkeypatch.setattr(hmm, "PORTION", size)
+        counts, codes = ours()
+        assert len(counts) == len(want) and dict(zip(counts["t"].to_pylist(), counts["c"].to_pylist())) == want
+        got = [r for c in codes for r in zip(*(x.to_pylist() for x in c.values()))]
+        for (n, known, base, second, symbols, tail, tail_n), row in zip(got, rows, strict=True):
+            assert (n, known, symbols) == (row[0], row[1], row[4]) and np.allclose((base, second), row[2:4], rtol=1e-12)
+            assert len(tail) == len(row[5]) and dict(zip(tail, tail_n)) == row[5]
+    spent = {ours: [], by_words: []}
+    for _ in range(5):
+        for f in spent:
+            began = time.process_time()
+            f() if f is ours else f(texts, words)
+            spent[f].append(time.process_time() - began)
+    assert min(spent[ours]) < 0.6 * min(spent[by_words])
+
+
+def test_expected_counts_where_a_few_steps_underflow():
+    # states all but exclude each other's symbols: between two scalings the sums leave single precision
+    model = hmm.Model(np.array([0.5, 0.5]), np.array([[1 - 1e-14, 1e-14], [1e-14, 1 - 1e-14]]), np.array([[1 - 1e-14, 1e-14], [1e-14, 1 - 1e-14]]))
+    seqs = [np.array([0, 1] * 20, np.int32), np.array([1, 0, 0], np.int32)]
+    for block in (100, 6):
+        counts = np.zeros((2, 2)), np.zeros((2, 2)), np.zeros(2)
+        found = hmm.expected(hmm.parts(seqs, model, block), model, *counts)
+        assert np.isclose(found, sum(brute_likelihood(s, model) for s in seqs), rtol=1e-5)
+        assert np.isclose(counts[0].sum(), 43) and np.isclose(counts[1].sum(), 41) and np.isclose(counts[2].sum(), 2)
+
+
 def test_hmm_learns_from_all_training_texts_alone(spark):
     texts = [f"{'a b c d'.split()[k % 4]} w{k} {'x y'.split()[k % 2]} w{k % 7}" for k in range(40)]
     rows = spark.createDataFrame([(k, k, k % 5 > 0, t) for k, t in enumerate(texts)], "rid bigint, doc_id bigint, train boolean, text string")
